@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from lexiflow.llm.decontaminate import OP6_SQL, op6_decontamination
+from lexiflow.llm.near_dup import op9_near_dup
 from lexiflow.llm.packing import op4_packing
 from lexiflow.llm.token_counts import op8_token_counts
 from lexiflow.llm.token_files import op5_token_files
@@ -12,5 +13,6 @@ QUERIES = {
     "op5_token_files": op5_token_files,
     "op6_decontamination": op6_decontamination,
     "op8_token_counts": op8_token_counts,
+    "op9_near_dup": op9_near_dup,
 }
 ORACLES = {"op6_decontamination": OP6_SQL}
