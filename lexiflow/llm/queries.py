@@ -3,15 +3,19 @@
 from __future__ import annotations
 
 from lexiflow.llm.decontaminate import OP6_SQL, op6_decontamination
+from lexiflow.llm.lang_id import op7_language_id
 from lexiflow.llm.near_dup import op9_near_dup
 from lexiflow.llm.packing import op4_packing
 from lexiflow.llm.token_counts import op8_token_counts
 from lexiflow.llm.token_files import op5_token_files
+from lexiflow.llm.url_filter import op1_url_filter
 
 QUERIES = {
+    "op1_url_filter": op1_url_filter,
     "op4_packing": op4_packing,
     "op5_token_files": op5_token_files,
     "op6_decontamination": op6_decontamination,
+    "op7_language_id": op7_language_id,
     "op8_token_counts": op8_token_counts,
     "op9_near_dup": op9_near_dup,
 }
