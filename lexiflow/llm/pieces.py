@@ -20,8 +20,8 @@ END_ID = 1
 #: letters of Latin-1 and of Latin Extended-A (but the dotted capital I).
 UNSAFE = re.compile("[^\x00-\x1b\x20-\x7fÀ-ÖØ-öø-įı-ſ]")
 #: How the two vocabularies split a text, written for safe characters.
-BYTE_SPLIT = re.compile(r"'(?:[stmd]|re|ve|ll)| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
-WORD_SPLIT = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|\d|(?:[^\s\w]|_)+")
+BYTE_SPLIT = re.compile(r" ?[^\W\d_]+|'(?:[stmd]|re|ve|ll)| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
+WORD_SPLIT = re.compile(r"[^\W\d_]+|'s|'t|'re|'ve|'m|'ll|'d|\d|(?:[^\s\w]|_)+")
 LONGEST = 48
 
 
@@ -40,6 +40,8 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.lib = Tokenizer.from_file(path)
+        if hasattr(self.lib.model, "_resize_cache"):
+            self.lib.model._resize_cache(0)  # the memo here stands in for the library's own
         self.split = {"byte": BYTE_SPLIT, "word": WORD_SPLIT}[kind].findall
         self.lower = kind == "word"
         self.shown = {b: c for c, b in byte_alphabet().items()}
@@ -50,35 +52,37 @@ class PieceEncoder:
     def _library(self, text: str) -> bytes:
         return np.asarray(self.lib.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _learn(self, pieces: list[list[str]]) -> None:
-        new = list(set().union(*pieces).difference(self.memo))
+    def _learn(self, pieces: list[list[str]]) -> list[str]:
+        """Puts what is new into the memo; gives the long pieces among it, which are not to stay."""
+        met = set().union(*pieces)
+        new = met.difference(self.memo)
         if len(new) + len(self.memo) > self.cap:
-            self.memo.clear()
-            new = list(set().union(*pieces))
+            self.memo = {p: self.memo[p] for p in met.intersection(self.memo)}
         tokenize, shown, memo = self.lib.model.tokenize, self.shown, self.memo
         for piece in new:
-            memo[piece] = struct.pack(f"<{len(found)}I", *[t.id for t in found]) if (found := tokenize(piece.encode().decode("latin-1").translate(shown))) else b""
+            found = tokenize(piece.encode().decode("latin-1").translate(shown))
+            memo[piece] = struct.pack(f"<{len(found)}I", *[t.id for t in found])
+        return [p for p in new if len(p) > LONGEST]
 
     def packed(self, texts: list[str | None]) -> list[bytes]:
         out: list[bytes] = [b""] * len(texts)
-        split, short, pieces = self.split, [], []
+        split, lower, unsafe, special = self.split, self.lower, UNSAFE.search, self.special
+        short, pieces = [], []
         for i, text in enumerate(texts):
             if not text:
                 continue
-            if UNSAFE.search(text) or any(s in text for s in self.special):
+            if unsafe(text) or ("<|" in text and any(s in text for s in special)):
                 out[i] = self._library(text)
             else:
-                found = split(text.lower() if self.lower else text)
-                if found and max(map(len, found)) > LONGEST:
-                    out[i] = self._library(text)
-                else:
-                    short.append(i)
-                    pieces.append(found)
+                short.append(i)
+                pieces.append(split(text.lower() if lower else text))
         if pieces:
-            self._learn(pieces)
+            long = self._learn(pieces)
             get = self.memo.__getitem__
             for i, found in zip(short, pieces):
                 out[i] = b"".join(map(get, found))
+            for p in long:
+                del self.memo[p]
         return out
 
 
