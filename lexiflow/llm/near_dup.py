@@ -7,11 +7,10 @@ Empty bins borrow from bins that a fixed sequence of universal hashes picks
 words are one node. In a bucket, edges form a star around its least node instead
 of all pairs; each edge is confirmed on full shingle sets.
 
-A star can miss a link between two outer nodes. So later rounds look again at
-the buckets whose nodes are still in several classes: first around new centres,
-then, for what little is left, over the pairs of nodes of different classes. The
-distance 1 - similarity is a metric, so a pair whose distances to a common
-centre differ by more than the limit can't be linked and is not compared.
+A star can miss a link between two outer nodes. So the buckets whose nodes are
+still in several classes are looked at again: the nodes outside a bucket's largest
+class meet all its nodes, block by block on full sets, so that no link between
+classes is lost.
 
 Null texts and texts without words have an empty set and no link. Rows with a
 null id get no class and are kept. Rows that share an id share its class.
@@ -237,17 +236,9 @@ def duplicate_classes(docs: DataFrame, size: int = 5, percent: int = 80, id_col:
     classes = components(scratch, linked, "classes-0")
     rest = scratch.keep(_open_buckets(buckets, classes), "open-0")
     if rest.limit(1).count():
-        again = settle(scratch.keep(_second_stars(rest, fits), "stars-1"), "tried-1")
-        tried = tried.unionByName(again)
-        if close(again).limit(1).count():
-            linked = linked.unionByName(close(again))
-            classes = components(scratch, linked, "classes-1")
-            rest = scratch.keep(_open_buckets(rest.drop("root"), classes), "open-1")
-        left = scratch.keep(_pairs(rest, tried, percent, fits), "pairs")
-        if left.limit(1).count():
-            more = settle(left, "tried-2")
-            if close(more).limit(1).count():
-                classes = components(scratch, linked.unionByName(close(more)), "classes-2")
+        more = scratch.keep(_rest_links(scratch, texts, rest, size, percent), "links-rest")
+        if more.limit(1).count():
+            classes = components(scratch, linked.unionByName(more), "classes-2")
     member = owner.groupBy("id").agg(F.min("rep").alias("rep")).join(classes.select(F.col("node").alias("rep"), "root"), "rep", "left")
     member = scratch.keep(member.select("id", F.coalesce("root", "rep").alias("root")), "member")
     out = rows.select("id", "n_shingles").join(member, "id", "left")
@@ -269,33 +260,56 @@ def _open_buckets(buckets: DataFrame, classes: DataFrame) -> DataFrame:
     return held.join(spans, "key")
 
 
-def _second_stars(rest: DataFrame, fits) -> DataFrame:
-    """A new star for each open bucket: around the least node outside the class of the first centre."""
-    first = rest.filter("id = centre").select("key", F.col("root").alias("old")).distinct()
-    new = rest.join(first, "key").filter("root != old").groupBy("key").agg(F.min(F.struct("id", "n_shingles", "root")).alias("c"))
-    new = new.select("key", F.col("c.id").alias("a"), F.col("c.n_shingles").alias("size_a"), F.col("c.root").alias("root_a"))
-    return rest.join(new, "key").filter((F.col("root") != F.col("root_a")) & (F.col("id") != F.col("centre")) & fits("n_shingles", "size_a")).select("a", F.col("id").alias("b")).distinct()
+def _rest_links(scratch: Scratch, texts: DataFrame, rest: DataFrame, size: int, percent: int, few: int = 64, many: int = 256) -> DataFrame:
+    """Links (a, b) between nodes of different classes in the open buckets, from full sets.
 
+    Buckets with the same largest class are taken together. Nodes outside that
+    class stand in blocks of about ``few``, all nodes in groups of about ``many``;
+    each block meets each group once and a matrix of the block's sets counts all
+    overlaps with a node at a time. Of a node's links with one class one is given.
+    """
+    main = rest.groupBy("key", "root").count().groupBy("key").agg(F.max(F.struct("count", "root")).alias("m")).select("key", F.col("m.root").alias("main"))
+    member = scratch.keep(rest.join(main, "key").select("main", "id", "root").distinct(), "members")
+    sizes = member.groupBy("main").agg(F.ceil(F.count("*") / many).alias("groups"), F.ceil(F.count_if(F.col("root") != F.col("main")) / few).alias("blocks"))
 
-def _pairs(rest: DataFrame, tried: DataFrame, percent: int, fits) -> DataFrame:
-    """Pairs of one bucket but different classes that the metric does not rule out.
+    def sets():
+        def step(batch: pa.RecordBatch):
+            held = batch.column(1).to_pylist()
+            for a, b in slabs(held):
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array([shingle_set(words(t), size).tobytes() for t in held[a:b]], pa.binary())], names=["id", "held"])
 
-    A bucket's largest class is never paired inside itself; by the triangle
-    inequality two nodes whose distances to the bucket's centre differ by more
-    than the limit are not linked.
-    """
-    far = tried.select(F.col("a").alias("centre"), F.col("b").alias("id"), (1 - F.col("shared") / F.col("total")).alias("d"))
-    marked = rest.join(far, ["centre", "id"], "left").withColumn("d", F.when(F.col("id") == F.col("centre"), 0.0).otherwise(F.col("d")))
-    most = rest.groupBy("key", "root").count().groupBy("key").agg(F.max(F.struct("count", "root")).alias("m")).select("key", F.col("m.root").alias("main"))
-    marked = marked.join(most, "key")
-    x = marked.filter("root != main").select("key", "main", F.col("id").alias("a"), F.col("root").alias("ra"), F.col("n_shingles").alias("na"), F.col("d").alias("da"))
-    y = marked.select("key", F.col("id").alias("b"), F.col("root").alias("rb"), F.col("n_shingles").alias("nb"), F.col("d").alias("db"))
-    limit = 1 - percent / 100 + 1e-9
-    near = F.coalesce(F.abs(F.col("da") - F.col("db")) <= limit, F.lit(True))
-    once = (F.col("rb") == F.col("main")) | (F.col("a") < F.col("b"))
-    pairs = x.join(y, "key").filter((F.col("ra") != F.col("rb")) & once & near & fits("na", "nb")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    seen = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    return pairs.join(seen, ["a", "b"], "left_anti")
+        return step
+
+    kept = pump(texts.join(member.select("id").distinct(), "id", "left_semi").groupBy("id").agg(F.min("text").alias("text")), "id bigint, held binary", sets)
+    full = scratch.keep(member.join(sizes, "main").join(kept, "id"), "member-sets")
+    packed = F.collect_list(F.struct("id", "root", "held"))
+    groups = full.withColumn("j", F.pmod(F.xxhash64("id"), "groups")).groupBy("main", "j").agg(packed.alias("nodes"))
+    blocks = full.filter("root != main").withColumn("b", F.pmod(F.xxhash64("id", F.lit(1)), "blocks")).groupBy("main", "b", "groups").agg(packed.alias("block"))
+    met = groups.join(blocks.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("groups") - 1))), ["main", "j"]).select("nodes", "block")
+
+    def work():
+        def step(batch: pa.RecordBatch):
+            for nodes, block in zip(batch.column(0), batch.column(1)):
+                nodes, block = nodes.as_py(), block.as_py()
+                held = [np.frombuffer(x["held"], np.uint64) for x in block]
+                ids, roots = np.asarray([x["id"] for x in block]), np.asarray([x["root"] for x in block])
+                lens = np.asarray([len(h) for h in held])
+                all_of, at = np.unique(np.concatenate(held), return_inverse=True)
+                table = np.zeros((len(all_of) + 1, len(held)), np.uint8)
+                table[at, np.repeat(np.arange(len(held)), lens)] = 1
+                out = {}
+                for x in nodes:
+                    mine = np.frombuffer(x["held"], np.uint64)
+                    place = np.searchsorted(all_of, mine)
+                    place = place[all_of[np.minimum(place, len(all_of) - 1)] == mine]
+                    shared = table[place].sum(axis=0, dtype=np.int64)
+                    for k in np.flatnonzero((shared * 100 >= (len(mine) + lens - shared) * percent) & (roots != x["root"])):
+                        out[int(ids[k]), x["root"]] = x["id"]
+                yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in out], pa.int64()), pa.array(list(out.values()), pa.int64())], names=["a", "b"])
+
+        return step
+
+    return pump(met, "a bigint, b bigint", work)
 
 
 def keep_one(docs: DataFrame, size: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
