@@ -31,6 +31,7 @@ LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 BINS, ROWS = 256, 6
 ATTEMPTS = 64
 M1, M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
+BROADCAST_IDS = 2_000_000
 WORDS_KEPT = 500_000
 _known: dict[bytes, int] = {}
 
@@ -215,17 +216,17 @@ def duplicate_classes(docs: DataFrame, size: int = 5, percent: int = 80, id_col:
     keys = nodes.groupBy("key").agg(F.count("*").alias("n"), F.min(F.struct("id", "n_shingles")).alias("c")).filter("n > 1")
     keys = scratch.keep(keys.select("key", "n", F.col("c.id").alias("centre"), F.col("c.n_shingles").alias("centre_size")), "keys")
     buckets = scratch.keep(nodes.join(keys, "key"), "buckets")
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    repeats = bool(owner.groupBy("id").count().filter("count > 1").limit(1).count())
+    texts = scratch.keep(_needed(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")), buckets, scratch, repeats), "texts")
     # an id that owns several word sequences ties those nodes together
     several = owner.groupBy("id").agg(F.min("rep").alias("m"), F.max("rep").alias("x")).filter("m != x").select("id", "m")
     linked = owner.join(several, "id").filter("rep != m").select(F.col("rep").alias("a"), F.col("m").alias("b")).distinct()
-    repeats = bool(owner.groupBy("id").count().filter("count > 1").limit(1).count())
 
     def fits(x: str, y: str):
         return F.least(x, y) * 100 >= F.greatest(x, y) * percent
 
     def settle(edges: DataFrame, name: str) -> DataFrame:
-        return scratch.keep(confirm(edges, _needed(texts, edges, repeats), size), name)
+        return scratch.keep(confirm(edges, texts, size), name)
 
     def close(found: DataFrame) -> DataFrame:
         return found.filter(F.col("shared") * 100 >= F.col("total") * percent).select("a", "b")
@@ -246,10 +247,11 @@ def duplicate_classes(docs: DataFrame, size: int = 5, percent: int = 80, id_col:
     return out.select(F.col("id").alias(id_col), "n_shingles", root.alias("component_id"), F.coalesce(F.col("id") == root, F.lit(True)).alias("kept"))
 
 
-def _needed(texts: DataFrame, edges: DataFrame, repeats: bool) -> DataFrame:
-    """One text for each node that an edge names."""
-    ends = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).distinct()
-    held = texts.join(ends, "id", "left_semi")
+def _needed(texts: DataFrame, buckets: DataFrame, scratch: Scratch, repeats: bool) -> DataFrame:
+    """One text for each node that shares a bucket. Their ids are broadcast up to
+    ``BROADCAST_IDS`` of them, so that other texts are not shuffled; beyond that they are joined by shuffle."""
+    ids = scratch.keep(buckets.select("id").distinct(), "needed")
+    held = texts.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, "id", "left_semi")
     return held.groupBy("id").agg(F.min("text").alias("text")) if repeats else held
 
 
@@ -280,7 +282,7 @@ def _rest_links(scratch: Scratch, texts: DataFrame, rest: DataFrame, size: int,
 
         return step
 
-    kept = pump(texts.join(member.select("id").distinct(), "id", "left_semi").groupBy("id").agg(F.min("text").alias("text")), "id bigint, held binary", sets)
+    kept = pump(texts.join(member.select("id").distinct(), "id", "left_semi"), "id bigint, held binary", sets)
     full = scratch.keep(member.join(sizes, "main").join(kept, "id"), "member-sets")
     packed = F.collect_list(F.struct("id", "root", "held"))
     groups = full.withColumn("j", F.pmod(F.xxhash64("id"), "groups")).groupBy("main", "j").agg(packed.alias("nodes"))
