@@ -1 +1,306 @@
+"""Look-up, unknown words, glued words, joined parts, spelling."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
+
+from lexiflow.catalog.base import TAGGED, TOK, VOCAB, closed_sql, closed_tag, lexicon, lexicon_sql, table, tagged_tokens, tokens, vocabulary
+from lexiflow.functions.text import phon_key
+from lexiflow.operators import segment
+from lexiflow.packs import LATIN
+from lexiflow.packs.latin import ACCENTS
+
 QUERIES, ORACLES = {}, {}
+#: Lexicon cuts: general look-up and splitting.
+LEX, SPLIT = 5, 50
+#: Glued-word search: parts of two letters or more, words of up to 24 letters.
+LEAST, LONGEST = 2, 24
+
+
+def query(sql: str | None = None):
+    def put(f):
+        QUERIES[f.__name__] = f
+        if sql:
+            ORACLES[f.__name__] = sql
+        return f
+
+    return put
+
+
+def known_words(spark, sf, least=LEX):
+    return vocabulary(spark, sf).filter(F.col("n") >= least)
+
+
+@query(f"WITH {VOCAB} SELECT t.doc_id, count(*) AS n_tokens, count(*) FILTER (WHERE v.n >= {LEX}) AS n_known FROM tok t JOIN vocab v USING (lang, word) GROUP BY t.doc_id")
+def lexicon_lookup(spark, sf):
+    """Known tokens of each document. Types are looked up once per document, not once per token."""
+    per_doc = tokens(spark, sf).groupBy("doc_id", "lang", "word").agg(F.count("*").alias("k"))
+    hit = per_doc.join(known_words(spark, sf).select("lang", "word", F.lit(1).alias("hit")), ["lang", "word"], "left")
+    return hit.groupBy("doc_id").agg(F.sum("k").alias("n_tokens"), F.coalesce(F.sum(F.when(F.col("hit").isNotNull(), F.col("k"))), F.lit(0)).alias("n_known"))
+
+
+LIGHT = [(lang, a.text) for lang, p in LATIN.items() for a in p.affixes if a.side == "suffix" and a.light]
+LIGHT_SQL = ", ".join(f"('{lang}', '{t}')" for lang, t in LIGHT)
+
+
+@query(f"""WITH {VOCAB}, light(lang, affix) AS (VALUES {LIGHT_SQL}), k AS (SELECT * FROM vocab WHERE n >= {LEX})
+SELECT v.lang, v.word, l.affix, k.word AS stem, k.n AS stem_n FROM vocab v JOIN light l ON l.lang = v.lang AND ends_with(v.word, l.affix)
+JOIN k ON k.lang = v.lang AND k.word = left(v.word, length(v.word) - length(l.affix)) WHERE v.n < {LEX}""")
+def light_affix_lookup(spark, sf):
+    """Unknown types whose form without a light ending is known: endings of one and two letters become join keys."""
+    vocab = vocabulary(spark, sf)
+    light = F.broadcast(spark.createDataFrame(LIGHT, "lang string, affix string"))
+    cut = vocab.filter(F.col("n") < LEX).select("lang", "word", F.explode(F.array(F.lit(1), F.lit(2))).alias("k")).filter("length(word) > k")
+    keyed = cut.select("lang", "word", F.expr("substr(word, length(word) - k + 1)").alias("affix"), F.expr("substr(word, 1, length(word) - k)").alias("stem"))
+    stems = vocab.filter(F.col("n") >= LEX).select("lang", F.col("word").alias("stem"), F.col("n").alias("stem_n"))
+    return keyed.join(light, ["lang", "affix"]).join(stems, ["lang", "stem"]).select("lang", "word", "affix", "stem", "stem_n")
+
+
+@query(f"WITH {TOK} SELECT lang, {closed_sql('lang', 'word')} AS tag, count(*) AS n FROM tok WHERE {closed_sql('lang', 'word')} IS NOT NULL GROUP BY ALL")
+def closed_class_tags(spark, sf):
+    return tokens(spark, sf).select("lang", closed_tag(F.col("lang"), F.col("word")).alias("tag")).filter("tag is not null").groupBy("lang", "tag").agg(F.count("*").alias("n"))
+
+
+@query(f"WITH {VOCAB} SELECT lang, word, n FROM vocab WHERE n < {LEX}")
+def unknown_words(spark, sf):
+    return vocabulary(spark, sf).filter(F.col("n") < LEX).select("lang", "word", "n")
+
+
+@query("""SELECT s_suppkey, n_name AS name FROM supplier JOIN nation ON s_nationkey = n_nationkey WHERE length(n_name) > 5""")
+def proper_nouns(spark, sf):
+    """Longer nation names recognised in upper-case notes, by the broadcast gazetteer."""
+    nation = table(spark, sf, "nation").select(F.col("n_nationkey"), F.col("n_name").alias("name"))
+    notes = table(spark, sf, "supplier").join(F.broadcast(nation), F.col("s_nationkey") == F.col("n_nationkey")).select("s_suppkey", F.concat(F.lit("from "), "name", F.lit("; ok")).alias("note"))
+    spans = notes.select("s_suppkey", F.explode(F.regexp_extract_all("note", F.lit(r"\p{Lu}[\p{Lu}\d_ ]+"), F.lit(0))).alias("name"))
+    return spans.join(F.broadcast(nation.filter(F.length("name") > 5)), "name", "left_semi").select("s_suppkey", "name")
+
+
+# --- glued words -----------------------------------------------------------------
+def _glued(spark, sf):
+    """(unknown types of allowed length, splitting lexicon)."""
+    vocab = vocabulary(spark, sf)
+    return vocab.filter((F.col("n") < SPLIT) & (F.length("word") <= LONGEST)).select("lang", "word"), vocab.filter(F.col("n") >= SPLIT)
+
+
+GLUED = VOCAB + f", lex AS (SELECT lang, word, n FROM vocab WHERE n >= {SPLIT}), unk AS (SELECT lang, word FROM vocab WHERE n < {SPLIT} AND length(word) <= {LONGEST})"
+
+
+@query(f"""WITH {GLUED} SELECT u.lang, u.word, a.word AS head, b.word AS tail FROM (SELECT lang, word, unnest(generate_series({LEAST}, length(word) - {LEAST})) AS k FROM unk) u
+JOIN lex a ON a.lang = u.lang AND a.word = left(u.word, k) JOIN lex b ON b.lang = u.lang AND b.word = substr(u.word, k + 1)""")
+def segment_two_part(spark, sf):
+    words, lex = _glued(spark, sf)
+    return segment.two_part(words.filter(F.length("word") >= 2 * LEAST), lex, LEAST)
+
+
+RECURSIVE = GLUED.replace("sent AS", "RECURSIVE sent AS", 1) + f""", step(lang, word, spot, parts, n_parts, score) AS (
+  SELECT lang, word, CAST(0 AS BIGINT), '', 0, CAST(0 AS BIGINT) FROM unk
+  UNION ALL SELECT s.lang, s.word, s.spot + k, CASE WHEN s.parts = '' THEN l.word ELSE s.parts || ' ' || l.word END, s.n_parts + 1, s.score + CAST(round(1000 * ln(l.n)) AS BIGINT)
+  FROM (SELECT *, unnest(generate_series({LEAST}, length(word) - spot)) AS k FROM step WHERE spot < length(word)) s JOIN lex l ON l.lang = s.lang AND l.word = substr(s.word, CAST(s.spot + 1 AS BIGINT), k)),
+done AS (SELECT * FROM step WHERE spot = length(word) AND n_parts > 1)"""
+
+
+def _lexicon_dict(lex) -> dict:
+    """The splitting lexicon for the workers, after a check of its size."""
+    size = lex.agg(F.coalesce(F.sum(F.octet_length("word") + 64), F.lit(0)).alias("b")).first()["b"]
+    if size > 256 << 20:
+        raise ValueError("the splitting lexicon is too large for the workers; raise its frequency cut")
+    return {(r.lang, r.word): r.n for r in lex.collect()}
+
+
+def _segmented(spark, sf, how="fewest"):
+    words, lex = _glued(spark, sf)
+    return segment.segment_words(words, _lexicon_dict(lex), LEAST, 1000, how)
+
+
+@query(f"WITH {RECURSIVE} SELECT lang, word, count(*) AS n_readings, min(n_parts)::BIGINT AS n_parts FROM done GROUP BY ALL")
+def segment_recursive(spark, sf):
+    """All readings of every unknown type, counted; the kernel is a bounded dynamic program on distinct words."""
+    return _segmented(spark, sf).filter("n_readings > 0").select("lang", "word", "n_readings", "n_parts")
+
+
+@query(f"WITH {RECURSIVE} SELECT lang, word, parts AS best FROM (SELECT *, row_number() OVER (PARTITION BY lang, word ORDER BY n_parts, string_split(parts, ' ')) AS r FROM done) WHERE r = 1")
+def segment_rank_fewest(spark, sf):
+    return _segmented(spark, sf).filter("n_readings > 0").select("lang", "word", "best")
+
+
+@query(f"WITH {RECURSIVE} SELECT lang, word, parts AS best FROM (SELECT *, row_number() OVER (PARTITION BY lang, word ORDER BY score DESC, string_split(parts, ' ')) AS r FROM done) WHERE r = 1")
+def segment_rank_freq(spark, sf):
+    return _segmented(spark, sf, "freq").filter("n_readings > 0").select("lang", "word", "best")
+
+
+SHORT = 6
+
+
+@query(f"WITH {RECURSIVE} SELECT lang, word, count(*) AS n_readings FROM done WHERE length(word) <= {SHORT} GROUP BY ALL")
+def segment_enumerate(spark, sf):
+    """The reference's procedure on types of up to six letters: every subset of cuts as a bit mask, all parts looked up."""
+    words, lex = _glued(spark, sf)
+    masks = words.filter((F.length("word") <= SHORT) & (F.length("word") > 1)).select("lang", "word", F.explode(F.expr("sequence(1, CAST(pow(2, length(word) - 1) AS INT) - 1)")).alias("mask"))
+    cuts = F.expr("filter(sequence(1, length(word) - 1), i -> (shiftright(mask, i - 1) & 1) = 1)")
+    ends = masks.withColumn("a", F.concat(F.array(F.lit(0)), cuts)).withColumn("b", F.concat(F.expr("slice(a, 2, size(a))"), F.array(F.length("word"))))
+    parts = ends.withColumn("parts", F.expr("transform(a, (x, i) -> substr(word, x + 1, b[i] - x))")).filter(F.forall("parts", lambda p: F.length(p) >= LEAST))
+    looked = parts.select("lang", "word", "mask", F.size("parts").alias("need"), F.explode("parts").alias("part"))
+    hit = looked.join(lex.select("lang", F.col("word").alias("part")), ["lang", "part"]).groupBy("lang", "word", "mask", "need").agg(F.count("*").alias("got")).filter("got = need")
+    return hit.groupBy("lang", "word").agg(F.count("*").alias("n_readings"))
+
+
+@query()
+def segment_greedy(spark, sf):
+    """Longest match from the left, the foil of the full search."""
+    words, lex = _glued(spark, sf)
+    shared = spark.sparkContext.broadcast(_lexicon_dict(lex))
+
+    def run(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            found = [segment.greedy(w, lambda p, lang=lang: (lang, p) in shared.value, None, LEAST) for lang, w in zip(b.column(0).to_pylist(), b.column(1).to_pylist())]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([" ".join(x) if x else None for x in found], pa.string())], names=["lang", "word", "parts"])
+
+    return words.mapInArrow(run, "lang string, word string, parts string").filter("parts is not null")
+
+
+@query(f"""WITH {VOCAB} SELECT lang, CAST(length(word) AS BIGINT) AS size, count(*) AS types, CAST(sum(length(word) - length(translate(left(word, length(word) - 1), 'aeiou', '')) - 1) AS BIGINT) AS vowel_cuts,
+  CAST(sum(CAST(pow(2, length(word) - 1) AS BIGINT)) AS BIGINT) AS all_splits FROM vocab WHERE length(word) <= {LONGEST} GROUP BY ALL""")
+def segment_cutpoint_cost(spark, sf):
+    """Cut points after a vowel, and splits that an exhaustive search would try, by word length."""
+    size = F.length("word")
+    cuts = size - F.length(F.translate(F.expr("left(word, length(word) - 1)"), "aeiou", "")) - 1
+    return vocabulary(spark, sf).filter(size <= LONGEST).groupBy("lang", size.cast("long").alias("size")).agg(
+        F.count("*").alias("types"), F.sum(cuts).cast("long").alias("vowel_cuts"), F.sum(F.pow(F.lit(2), size - 1).cast("long")).alias("all_splits")
+    )
+
+
+# --- joined parts and particles ----------------------------------------------------
+def _pairs(spark, sf):
+    """Neighbouring words of a sentence, from the array: no window over the corpus."""
+    t = tagged_tokens(spark, sf)
+    return t, W.partitionBy("doc_id", "sent_id").orderBy("pos")
+
+
+@query(f"""WITH {VOCAB}, pair AS (SELECT lang, word AS a, lead(word) OVER (PARTITION BY doc_id, sent_id ORDER BY pos) AS b FROM tok)
+SELECT p.lang, a || b AS joined, count(*) AS n_apart, any_value(v.n) AS n_joined FROM pair p JOIN vocab v ON v.lang = p.lang AND v.word = a || b WHERE v.n >= {LEX} GROUP BY p.lang, a || b""")
+def compound_join(spark, sf):
+    """Two parts written apart whose joined form the lexicon has."""
+    from lexiflow.catalog.base import word_arrays
+
+    pairs = word_arrays(spark, sf).select("lang", F.explode(F.expr("transform(slice(words, 1, size(words) - 1), (w, i) -> concat(w, words[i + 1]))")).alias("joined")).groupBy("lang", "joined").agg(F.count("*").alias("n_apart"))
+    return pairs.join(known_words(spark, sf).select("lang", F.col("word").alias("joined"), F.col("n").alias("n_joined")), ["lang", "joined"])
+
+
+@query(f"""WITH {TAGGED}, x AS (SELECT *, lead(tag) OVER w AS next_tag, lead(word) OVER w AS next FROM tagged WINDOW w AS (PARTITION BY doc_id, sent_id ORDER BY pos))
+SELECT lang, word || ' ' || next AS verb, count(*) AS n FROM x WHERE tag = 'AUX' AND next_tag = 'V' GROUP BY ALL""")
+def multipart_join(spark, sf):
+    """Auxiliary and verb as one token, the space kept inside."""
+    t, w = _pairs(spark, sf)
+    x = t.withColumns({"next_tag": F.lead("tag").over(w), "next": F.lead("word").over(w)})
+    return x.filter("tag = 'AUX' and next_tag = 'V'").groupBy("lang", F.concat_ws(" ", "word", "next").alias("verb")).agg(F.count("*").alias("n"))
+
+
+@query(f"""WITH {TAGGED}, x AS (SELECT *, lead(tag) OVER w AS next_tag, lead(word) OVER w AS next FROM tagged WINDOW w AS (PARTITION BY doc_id, sent_id ORDER BY pos))
+SELECT lang, word, CASE WHEN next_tag = 'V' AND NOT (starts_with(next, 're') OR starts_with(next, 'ge') OR starts_with(next, 'co')) THEN 'verbPrefix' ELSE 'noun' END AS tag, count(*) AS n
+FROM x WHERE word IN ('to', 'zu', 'pour', 'para') GROUP BY ALL""")
+def particle_prefix(spark, sf):
+    """A particle is a verb prefix before a verb that has no prefix of its own, else a noun."""
+    t, w = _pairs(spark, sf)
+    x = t.withColumns({"next_tag": F.lead("tag").over(w), "next": F.lead("word").over(w)}).filter(F.col("word").isin("to", "zu", "pour", "para"))
+    bare = ~(F.col("next").startswith("re") | F.col("next").startswith("ge") | F.col("next").startswith("co"))
+    return x.select("lang", "word", F.when((F.col("next_tag") == "V") & bare, "verbPrefix").otherwise("noun").alias("tag")).groupBy("lang", "word", "tag").agg(F.count("*").alias("n"))
+
+
+FOUR = """CASE WHEN prev_tag = 'N' AND next IS NULL THEN 'abbreviation' WHEN prev_tag = 'V' AND ends_with(prev, 'e') AND next_tag = 'N' THEN 'suffix_or_interjection'
+ WHEN prev_tag = 'V' AND NOT ends_with(prev, 'e') AND next IS NOT NULL THEN 'interjection' WHEN prev_tag = 'N' AND ends_with(prev, 'e') AND next IS NOT NULL THEN 'article' ELSE 'particle_undecided' END"""
+
+
+@query(f"""WITH {TAGGED}, x AS (SELECT t.* EXCLUDE (prev), lag(tag) OVER w AS prev_tag, lag(word) OVER w AS prev, lead(tag) OVER w AS next_tag, lead(word) OVER w AS next FROM tagged t WINDOW w AS (PARTITION BY doc_id, sent_id ORDER BY pos))
+SELECT lang, word, {FOUR} AS meaning, count(*) AS n FROM x WHERE word IN ('a', 'es', 'en', 'ein') GROUP BY ALL""")
+def particle_four_way(spark, sf):
+    """The four-way particle shape: the rules are tried in order; what none covers stays undecided."""
+    t, w = _pairs(spark, sf)
+    x = t.withColumns({"prev_tag": F.lag("tag").over(w), "prev": F.lag("word").over(w), "next_tag": F.lead("tag").over(w), "next": F.lead("word").over(w)}).filter(F.col("word").isin("a", "es", "en", "ein"))
+    return x.select("lang", "word", F.expr(FOUR.replace("ends_with", "endswith")).alias("meaning")).groupBy("lang", "word", "meaning").agg(F.count("*").alias("n"))
+
+
+@query(r"""SELECT lang, letter, CASE WHEN before = '.' OR after = '.' THEN 'abbreviation' ELSE 'preposition' END AS tag, count(*) AS n FROM (
+  SELECT lang, s[2:2] AS letter, s[1:1] AS before, s[3:3] AS after FROM (SELECT lang, unnest(regexp_extract_all(' ' || lower(text) || ' ', '[ .][ayé][ .]')) AS s FROM documents)) GROUP BY ALL""")
+def letter_or_abbrev(spark, sf):
+    """A single letter next to a dot is an abbreviation, else a word."""
+    hits = table(spark, sf, "documents", "lang", "text").select("lang", F.explode(F.regexp_extract_all(F.concat(F.lit(" "), F.lower("text"), F.lit(" ")), F.lit("[ .][ayé][ .]"), F.lit(0))).alias("s"))
+    dotted = (F.col("s").substr(1, 1) == ".") | (F.col("s").substr(3, 1) == ".")
+    return hits.select("lang", F.col("s").substr(2, 1).alias("letter"), F.when(dotted, "abbreviation").otherwise("preposition").alias("tag")).groupBy("lang", "letter", "tag").agg(F.count("*").alias("n"))
+
+
+# --- spelling ------------------------------------------------------------------------
+EXPAND = (("ä", "ae"), ("ö", "oe"), ("ü", "ue"), ("ß", "ss"))
+
+
+def _expanded(col):
+    for a, b in EXPAND:
+        col = F.replace(col, F.lit(a), F.lit(b))
+    return col
+
+
+def expanded_sql(col: str) -> str:
+    for a, b in EXPAND:
+        col = f"replace({col}, '{a}', '{b}')"
+    return col
+
+
+VARIANTS = f"variants AS (SELECT {expanded_sql('word')} AS variant, max({{n: n, word: word}}).word AS standard, count(*) AS n_standards FROM vocab WHERE lang = 'de' AND n >= {LEX} AND {expanded_sql('word')} <> word GROUP BY 1)"
+
+
+def variant_table(spark, sf):
+    """(variant, standard, n_standards): spellings without umlauts back to the most frequent word."""
+    words = known_words(spark, sf).filter("lang = 'de'").withColumn("variant", _expanded(F.col("word"))).filter("variant != word")
+    return words.groupBy("variant").agg(F.max(F.struct("n", "word")).alias("m"), F.count("*").alias("n_standards")).select("variant", F.col("m.word").alias("standard"), "n_standards")
+
+
+@query(f"WITH {VOCAB}, {VARIANTS} SELECT * FROM variants")
+def spell_variants(spark, sf):
+    return variant_table(spark, sf)
+
+
+@query(f"WITH {VOCAB}, {VARIANTS} SELECT v.word AS original, a.variant, a.standard, v.n, a.standard = v.word AS right FROM vocab v JOIN variants a ON a.variant = {expanded_sql('v.word')} WHERE v.lang = 'de' AND {expanded_sql('v.word')} <> v.word")
+def spelling_standard(spark, sf):
+    """Words spelled without umlauts, rewritten to the standard; ``right`` tells whether the old word comes back."""
+    dirty = vocabulary(spark, sf).filter("lang = 'de'").withColumn("variant", _expanded(F.col("word"))).filter("variant != word")
+    return dirty.join(variant_table(spark, sf), "variant").select(F.col("word").alias("original"), "variant", "standard", "n", (F.col("standard") == F.col("word")).alias("right"))
+
+
+PHON = f"replace(translate(lower(word), '{ACCENTS[0]}', '{ACCENTS[1]}'), 'ß', 'ss')"
+for _v in "aeiou":
+    PHON = f"regexp_replace({PHON}, '{_v}+', '{_v}', 'g')"
+
+
+@query(f"WITH {VOCAB} SELECT lang, phon, max({{n: n, word: word}}).word AS standard, count(*) AS n_spellings, CAST(sum(n) AS BIGINT) AS n FROM (SELECT *, {PHON} AS phon FROM vocab WHERE n >= {LEX}) GROUP BY lang, phon HAVING count(*) > 1")
+def phon_variants(spark, sf):
+    """Words of one sound key; the most frequent spelling is the standard."""
+    g = known_words(spark, sf).groupBy("lang", phon_key(F.col("word")).alias("phon")).agg(F.max(F.struct("n", "word")).alias("m"), F.count("*").alias("n_spellings"), F.sum("n").alias("n"))
+    return g.filter("n_spellings > 1").select("lang", "phon", F.col("m.word").alias("standard"), "n_spellings", "n")
+
+
+EDIT_MIN = 20
+
+
+@query(f"""WITH {VOCAB}, lex AS (SELECT * FROM vocab WHERE n >= {EDIT_MIN} AND regexp_matches(word, '^[a-z]{{6,}}$')), odd AS (SELECT * FROM vocab WHERE n < {LEX} AND regexp_matches(word, '^[a-z]{{6,}}$')),
+k1 AS (SELECT lang, word, n, unnest(list_distinct(list_transform(generate_series(0, length(word)), lambda i: CASE WHEN i = 0 THEN word ELSE left(word, i - 1) || substr(word, i + 1) END))) AS key FROM lex),
+k2 AS (SELECT lang, word, unnest(list_distinct(list_transform(generate_series(0, length(word)), lambda i: CASE WHEN i = 0 THEN word ELSE left(word, i - 1) || substr(word, i + 1) END))) AS key FROM odd),
+c AS (SELECT DISTINCT k2.lang, k2.word, k1.word AS candidate, k1.n FROM k2 JOIN k1 USING (lang, key) WHERE levenshtein(k2.word, k1.word) = 1)
+SELECT lang, word, max({{n: n, candidate: candidate}}).candidate AS suggestion, count(*) AS candidates FROM c GROUP BY lang, word""")
+def spell_edit1(spark, sf):
+    """Suggestions at one edit: both sides meet on deletion keys, so no pair is compared that shares none."""
+    vocab = vocabulary(spark, sf).filter(F.col("word").rlike("^[a-z]{6,}$"))
+    keys = F.explode(F.array_distinct(F.expr("transform(sequence(0, length(word)), i -> CASE WHEN i = 0 THEN word ELSE concat(left(word, i - 1), substr(word, i + 1)) END)"))).alias("key")
+    lex = vocab.filter(F.col("n") >= EDIT_MIN).select("lang", F.col("word").alias("candidate"), "n", keys)
+    odd = vocab.filter(F.col("n") < LEX).select("lang", "word", keys)
+    near = odd.join(lex, ["lang", "key"]).filter(F.levenshtein("word", "candidate") == 1).select("lang", "word", "candidate", "n").distinct()
+    return near.groupBy("lang", "word").agg(F.max(F.struct("n", "candidate")).alias("m"), F.count("*").alias("candidates")).select("lang", "word", F.col("m.candidate").alias("suggestion"), "candidates")
+
+
+@query(f"WITH {lexicon_sql()} SELECT lang, word, cat, n FROM lexicon")
+def lexicon_listing(spark, sf):
+    """The lexicon: word, majority tag, frequency."""
+    return lexicon(spark, sf).select("lang", "word", "cat", "n")
+
+
