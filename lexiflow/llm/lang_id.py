@@ -31,7 +31,7 @@ ASCII = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 else 32 for b in
 UNKNOWN = "und"
 ORDERS = (4, 3, 2, 1)
 MOST_LANGUAGES = 200
-FLUSH = 200_000
+FLUSH = 100_000
 
 
 def letter_runs(text: str | None) -> list[str]:
@@ -113,56 +113,53 @@ def frequent(counts: DataFrame, name: str, most: int) -> list:
 class Model:
     """Log-probability rows, one column a language, for words and for n-grams."""
 
-    def __init__(self, langs: list[str], words: dict[str, np.ndarray], grams: dict[str, np.ndarray], floor: np.ndarray):
-        self.langs, self.words, self.grams, self.floor = langs, words, grams, floor
+    def __init__(self, langs: list[str], words: list[str], word_rows: np.ndarray, grams: list[str], gram_rows: np.ndarray, floor: np.ndarray):
+        self.langs, self.words, self.word_rows, self.grams, self.gram_rows, self.floor = langs, words, word_rows, grams, gram_rows, floor
 
     @staticmethod
     def fit(words: list, grams: list, totals: dict[str, int]) -> Model:
         langs = sorted(totals)
-        at = {x: i for i, x in enumerate(langs)}
-        table: dict[str, np.ndarray] = {}
-        for lang, word, n in words:
-            table.setdefault(word, np.zeros(len(langs)))[at[lang]] = n
+        names, counts = _table(words, langs)
         sizes = np.asarray([totals[x] for x in langs], float)
-        logs = {w: np.log((c + 0.1) / (sizes + 0.1 * max(len(table), 1))).astype(np.float32) for w, c in table.items()}
-        by_order: dict[int, np.ndarray] = {n: np.zeros(len(langs)) for n in ORDERS}
-        counted: dict[str, np.ndarray] = {}
-        for lang, gram, n in grams:
-            counted.setdefault(gram, np.zeros(len(langs)))[at[lang]] = n
-        for g, c in counted.items():
-            by_order[len(g)] += c
-        floor = np.log(0.1 / (by_order[1] + 0.1 * max(len(counted), 1))).astype(np.float32)
-        gram_logs = {g: np.log((c + 0.1) / (by_order[len(g)] + 0.1 * max(len(counted), 1))).astype(np.float32) for g, c in counted.items()}
-        return Model(langs, logs, gram_logs, floor)
+        logs = np.log((counts + 0.1) / (sizes + 0.1 * max(len(names), 1)))
+        held, found = _table(grams, langs)
+        order = np.asarray([len(g) for g in held], int)
+        sums = np.vstack([found[order == n].sum(axis=0) for n in range(max(ORDERS) + 1)])
+        smooth = 0.1 * max(len(held), 1)
+        gram_logs = np.log((found + 0.1) / (sums[order] + smooth))
+        return Model(langs, names, logs.astype(np.float32), held, gram_logs.astype(np.float32), np.log(0.1 / (sums[1] + smooth)).astype(np.float32))
+
+
+def _table(rows: list, langs: list[str]) -> tuple[list[str], np.ndarray]:
+    """(items in order, their counts by language) of (lang, item, n) rows."""
+    at, column = {}, {x: i for i, x in enumerate(langs)}
+    for _, item, _ in rows:
+        at.setdefault(item, len(at))
+    out = np.zeros((len(at), len(langs)))
+    for lang, item, n in rows:
+        out[at[item], column[lang]] = n
+    return list(at), out
+
+
+class Scorer:
+    """Scores texts; rows of unseen words are kept in a bounded memo."""
+
+    def __init__(self, model: Model, cap: int = 150_000):
+        self.langs, self.cap, self.floor, self.gram_rows = model.langs, cap, model.floor, model.gram_rows
+        self.at = {w: i for i, w in enumerate(model.words)}
+        self.grams = {g: i for i, g in enumerate(model.grams)}
+        self.fixed = len(self.at)
+        self.rows = np.vstack([model.word_rows, np.zeros((cap, len(model.langs)), np.float32)]) if model.langs else np.zeros((0, 0))
 
     def unseen(self, word: str) -> np.ndarray:
         """Backed-off score of a word: the longest known n-gram at each place."""
-        held = f" {word} "
-        total = np.zeros(len(self.langs), np.float32)
-        get = self.grams.get
+        held, get, found = f" {word} ", self.grams.get, []
         for end in range(2, len(held) + 1):
             for n in ORDERS:
                 if n <= end and (row := get(held[end - n : end])) is not None:
-                    total += row
+                    found.append(row)
                     break
-            else:
-                total += self.floor
-        return total
-
-
-class Scorer:
-    """Scores texts; rows of unseen words are kept in a bounded memo."""
-
-    def __init__(self, model: Model, cap: int = 300_000):
-        self.model, self.cap = model, cap
-        self._reset()
-
-    def _reset(self) -> None:
-        self.at = {w: i for i, w in enumerate(self.model.words)}
-        self.fixed = len(self.at)
-        self.rows = np.zeros((self.fixed + self.cap, len(self.model.langs)), np.float32)
-        for i, row in enumerate(self.model.words.values()):
-            self.rows[i] = row
+        return self.gram_rows[found].sum(axis=0) + (len(held) - 1 - len(found)) * self.floor
 
     def _learn(self, words: set[str]) -> None:
         for w in words:
@@ -172,13 +169,13 @@ class Scorer:
                     del self.at[old]
                 i = self.fixed
             self.at[w] = i
-            self.rows[i] = self.model.unseen(w)
+            self.rows[i] = self.unseen(w)
 
     def score(self, text: str | None) -> tuple[str, float]:
         words = letter_runs(text)
-        if not words or not self.model.langs:
+        if not words or not self.langs:
             return UNKNOWN, 0.0
-        total = np.zeros(len(self.model.langs))
+        total = np.zeros(len(self.langs))
         for a in range(0, len(words), self.cap // 4):
             part = words[a : a + self.cap // 4]
             try:
@@ -190,10 +187,10 @@ class Scorer:
                 index = np.fromiter(map(self.at.__getitem__, part), np.int64, len(part))
             total += self.rows[index].sum(axis=0, dtype=np.float64)
         best = int(total.argmax())
-        return self.model.langs[best], float(1 / np.exp(np.maximum(total - total[best], -700)).sum())
+        return self.langs[best], float(1 / np.exp(np.maximum(total - total[best], -700)).sum())
 
 
-def train(rows: DataFrame, lang_col: str = "lang", text_col: str = "text", vocabulary: int = 60_000, ngrams: int = 60_000) -> Model:
+def train(rows: DataFrame, lang_col: str = "lang", text_col: str = "text", vocabulary: int = 50_000, ngrams: int = 50_000) -> Model:
     """Model from all of ``rows``; rows without a language or a text teach nothing.
 
     At most ``MOST_LANGUAGES`` languages, those with most words, are learned.
@@ -202,7 +199,8 @@ def train(rows: DataFrame, lang_col: str = "lang", text_col: str = "text", vocab
     words = scratch.keep(count_words(rows.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()), lang_col, text_col), "words")
     totals = {r.lang: r.n for r in words.groupBy("lang").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "lang").limit(MOST_LANGUAGES).collect()}
     if not totals:
-        return Model([], {}, {}, np.zeros(0, np.float32))
+        empty = np.zeros((0, 0), np.float32)
+        return Model([], [], empty, [], empty, empty)
     words = words.filter(F.col("lang").isin(list(totals)))
     counted = scratch.keep(count_grams(words), "grams")
     model = Model.fit(frequent(words, "word", vocabulary), frequent(counted, "gram", ngrams), totals)
@@ -247,20 +245,16 @@ def identify(docs: DataFrame, model: Model, keys: list[str], text_col: str = "te
 
 
 def keep_identified(docs: DataFrame, model: Model, least: float = 0.5, text_col: str = "text") -> DataFrame:
-    """Rows whose language is known with a score of ``least`` or more, unchanged."""
+    """Rows whose language is known with a score of ``least`` or more, unchanged. Only the text goes to the workers and only a flag comes back."""
     shared = share(docs.sparkSession, model)
-    at = docs.columns.index(text_col)
 
-    def work():
+    @F.arrow_udf("boolean")
+    def fine(texts: pa.Array) -> pa.Array:
         score = scorer(shared).score
+        found = (score(t.as_py()) for t in texts)
+        return pa.array([x != UNKNOWN and y >= least for x, y in found], pa.bool_())
 
-        def step(batch: pa.RecordBatch):
-            found = [score(t) for t in batch.column(at).to_pylist()]
-            yield batch.filter(pa.array([x != UNKNOWN and y >= least for x, y in found], pa.bool_()))
-
-        return step
-
-    return pump(docs, docs.schema, work)
+    return docs.filter(fine(F.col(text_col)))
 
 
 def held_out(id_col: str = "doc_id"):
