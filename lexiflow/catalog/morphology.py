@@ -1 +1,226 @@
+"""Affix stripping under tag contracts, automata, rules, on the word types of ``documents``."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from lexiflow.catalog.base import TAGGED, lexicon, lexicon_sql, tagged_tokens
+from lexiflow.operators import fsa, morph
+from lexiflow.packs import LATIN
+
 QUERIES, ORACLES = {}, {}
+STEM = 50  # stems must be this frequent
+LEAST = 3
+
+
+def query(sql: str | None = None):
+    def put(f):
+        QUERIES[f.__name__] = f
+        if sql:
+            ORACLES[f.__name__] = sql
+        return f
+
+    return put
+
+
+SUF = [(lang, a.text, a.yields, list(a.accepts), a.kind) for lang, p in LATIN.items() for a in p.affixes if a.side == "suffix"]
+SUF_SQL = "suf(lang, affix, yields, accepts, kind) AS (VALUES " + ", ".join(f"('{g}', '{t}', '{y}', {acc!r}, '{k}')" for g, t, y, acc, k in SUF) + ")"
+BASE = lexicon_sql() + f", {SUF_SQL}, stems AS (SELECT lang, word, n, cat FROM lexicon WHERE n >= {STEM}), targets AS (SELECT lang, word FROM lexicon)"
+LEVEL1 = f"""l1 AS (SELECT t.lang, t.word, left(t.word, length(t.word) - length(s.affix)) AS form, s.affix AS chain, s.accepts AS need, s.affix, s.yields
+  FROM targets t JOIN suf s ON s.lang = t.lang AND ends_with(t.word, s.affix) AND length(t.word) - length(s.affix) >= {LEAST})"""
+
+
+def level_sql(n: int, mode: str) -> str:
+    fits = {"chain": f"(list_contains(p.need, s.yields) OR s.yields = 'X')", "union": "TRUE", "unchecked": "TRUE"}[mode]
+    need = {"chain": "s.accepts", "union": "list_distinct(list_concat(s.accepts, p.need))", "unchecked": "s.accepts"}[mode]
+    return f"""l{n} AS (SELECT p.lang, p.word, left(p.form, length(p.form) - length(s.affix)) AS form, s.affix || '+' || p.chain AS chain, {need} AS need
+  FROM l{n - 1} p JOIN suf s ON s.lang = p.lang AND ends_with(p.form, s.affix) AND length(p.form) - length(s.affix) >= {LEAST} AND {fits})"""
+
+
+def analyses_sql(depth: int, mode: str) -> str:
+    levels = ", ".join([LEVEL1.replace(", s.affix, s.yields\n", "\n")] + [level_sql(n, mode) for n in range(2, depth + 1)])
+    union = " UNION ALL ".join(f"SELECT lang, word, form, chain, need FROM l{n}" for n in range(1, depth + 1))
+    check = "" if mode == "unchecked" else " WHERE list_contains(x.need, st.cat)"
+    return f"WITH {BASE}, {levels}, allx AS ({union}), analyses AS (SELECT DISTINCT x.lang, x.word, x.form AS stem, st.cat AS stem_tag, x.chain, st.n FROM allx x JOIN stems st ON st.lang = x.lang AND st.word = x.form{check})"
+
+
+def analyses(spark, sf, depth: int, mode: str):
+    """Analyses of the lexicon's words over its frequent stems, and that lexicon."""
+    lex = lexicon(spark, sf)
+    suffixes = morph.suffix_table(spark, LATIN)
+    return morph.analyse_table(lex.select("lang", "word"), lex.filter(F.col("n") >= STEM).select("lang", "word", "cat"), suffixes, depth, mode, LEAST), lex
+
+
+def _stems(name: str, depth: int, mode: str) -> None:
+    def run(spark, sf):
+        return analyses(spark, sf, depth, mode)[0]
+
+    run.__name__ = name
+    QUERIES[name] = run
+    ORACLES[name] = analyses_sql(depth, mode) + " SELECT lang, word, stem, stem_tag, chain FROM analyses"
+
+
+for _name, _depth, _mode in (("stem_one_affix", 1, "chain"), ("stem_chain_two", 2, "chain"), ("stem_chain_three", 3, "chain"), ("stem_union_mode", 2, "union"), ("stem_no_tag_check", 2, "unchecked")):
+    _stems(_name, _depth, _mode)
+
+BEST = """ SELECT lang, word, stem, stem_tag, chain FROM (SELECT *, row_number() OVER (PARTITION BY lang, word
+  ORDER BY length(chain) - length(replace(chain, '+', '')), length(stem) DESC, n DESC, stem, chain) AS r FROM analyses) WHERE r = 1"""
+
+
+@query(analyses_sql(3, "chain") + BEST)
+def stem_best(spark, sf):
+    """The best path of each word: fewest affixes, longest stem, most frequent."""
+    found, lex = analyses(spark, sf, 3, "chain")
+    return morph.best_stem(found, lex)
+
+
+REPAIR = (("de", "en", "e"), ("en", "ing", "e"), ("fr", "eux", "eu"), ("es", "es", "e"))
+REPAIR_SQL = ", ".join(f"('{a}', '{b}', '{c}')" for a, b, c in REPAIR)
+
+
+@query(f"WITH {BASE}, rep(lang, affix, back) AS (VALUES {REPAIR_SQL}) SELECT t.lang, t.word, r.affix, s.word AS stem, s.cat AS stem_tag FROM targets t JOIN rep r ON r.lang = t.lang AND ends_with(t.word, r.affix) JOIN stems s ON s.lang = t.lang AND s.word = left(t.word, length(t.word) - length(r.affix)) || r.back")
+def stem_rewrite(spark, sf):
+    """A letter comes back when the affix goes."""
+    lex = lexicon(spark, sf)
+    rep = F.broadcast(spark.createDataFrame([(a, b, len(b), c) for a, b, c in REPAIR], "lang string, affix string, k int, back string"))
+    cut = lex.select("lang", "word", F.explode(F.array(F.lit(2), F.lit(3))).alias("k")).filter("length(word) >= k").withColumn("affix", F.expr("substr(word, length(word) - k + 1)"))
+    forms = cut.join(rep, ["lang", "affix", "k"]).withColumn("stem", F.concat(F.expr("substr(word, 1, length(word) - k)"), "back"))
+    return forms.join(lex.filter(F.col("n") >= STEM).select("lang", F.col("word").alias("stem"), F.col("cat").alias("stem_tag")), ["lang", "stem"]).select("lang", "word", "affix", "stem", "stem_tag")
+
+
+@query(f"""WITH {BASE}, pair AS (SELECT lang, word AS a, lead(word) OVER (PARTITION BY doc_id, sent_id ORDER BY pos) AS b FROM tok),
+cand AS (SELECT DISTINCT p.lang, a, b, s.affix FROM pair p JOIN suf s ON s.lang = p.lang AND ends_with(p.b, s.affix) AND length(p.b) > length(s.affix))
+SELECT c.lang, c.a || ' ' || c.b AS phrase, c.a || left(c.b, length(c.b) - length(c.affix)) AS stem, c.affix FROM cand c JOIN stems t ON t.lang = c.lang AND t.word = c.a || left(c.b, length(c.b) - length(c.affix))""")
+def stem_half_space_retry(spark, sf):
+    """Phrases of two parts whose affix comes off only once the inner space is taken out."""
+    from lexiflow.catalog.base import word_arrays
+
+    lex = lexicon(spark, sf)
+    pairs = word_arrays(spark, sf).select("lang", F.explode(F.expr("transform(slice(words, 1, size(words) - 1), (w, i) -> struct(w AS a, words[i + 1] AS b))")).alias("p")).select("lang", "p.a", "p.b").distinct()
+    cut = pairs.select("*", F.explode(F.expr("sequence(1, least(5, length(b) - 1))")).alias("size")).filter("size >= 1 and length(b) > size").withColumn("affix", F.expr("substr(b, length(b) - size + 1)"))
+    suf = morph.suffix_table(spark, LATIN).select("lang", "affix", "size")
+    forms = cut.join(F.broadcast(suf), ["lang", "affix", "size"]).withColumn("stem", F.concat("a", F.expr("substr(b, 1, length(b) - size)")))
+    return forms.join(lex.filter(F.col("n") >= STEM).select("lang", F.col("word").alias("stem")), ["lang", "stem"]).select("lang", F.concat_ws(" ", "a", "b").alias("phrase"), "stem", "affix")
+
+
+def _trie_sql() -> str:
+    rows = ", ".join(f"('{lang}', '{a.side}', '{a.text[::-1] if a.side == 'suffix' else a.text}')" for lang, p in LATIN.items() for a in p.affixes)
+    return f"WITH aff(lang, side, t) AS (VALUES {rows}), pre AS (SELECT DISTINCT lang, side, left(t, k) AS p, k FROM (SELECT *, unnest(generate_series(1, length(t))) AS k FROM aff))"
+
+
+@query(_trie_sql() + " SELECT lang, side, count(*) + 1 AS states, (SELECT count(DISTINCT t) FROM aff a WHERE a.lang = pre.lang AND a.side = pre.side) AS accepting, count(*) AS edges FROM pre GROUP BY lang, side")
+def fsa_stats(spark, sf):
+    """States, accepting states and edges of each affix automaton (before minimising)."""
+    e = fsa.edge_table(spark, LATIN, minimal=False)
+    return e.groupBy("lang", "side").agg((F.count_distinct("dst") + 1).alias("states"), F.count_distinct(F.when(F.col("accepting"), F.col("dst"))).alias("accepting"), F.count("*").alias("edges"))
+
+
+@query(_trie_sql() + " SELECT lang, side, right(p, 1) AS ch, CAST(k AS BIGINT) AS depth, count(*) AS n FROM pre GROUP BY ALL")
+def fsa_edges(spark, sf):
+    """Edges by character and depth; depths come from walking the relation outward from the start."""
+    e = fsa.edge_table(spark, LATIN, minimal=False)
+    front, out = e.filter("src = 0").withColumn("depth", F.lit(1).cast("long")), None
+    for k in range(2, 7):
+        out = front if out is None else out.unionByName(front)
+        reached = front.select("lang", "side", F.col("dst").alias("src"))
+        front = e.join(F.broadcast(reached), ["lang", "side", "src"]).withColumn("depth", F.lit(k).cast("long"))
+    return out.groupBy("lang", "side", "ch", "depth").agg(F.count("*").alias("n"))
+
+
+@query(f"WITH {BASE} SELECT t.lang, t.word, s.affix FROM targets t JOIN suf s ON s.lang = t.lang AND ends_with(t.word, s.affix)")
+def fsa_accepts(spark, sf):
+    """Affixes that the suffix automaton finds at the end of each word, by joins with the edge relation."""
+    e = F.broadcast(fsa.edge_table(spark, LATIN, minimal=False).filter("side = 'suffix'").select("lang", "src", "ch", "dst", "accepting"))
+    at, out = lexicon(spark, sf).select("lang", "word", F.lit(0).alias("src"), F.lit(0).alias("k")), None
+    for _ in range(5):
+        nxt = at.filter("k < length(word)").withColumn("ch", F.expr("substr(word, length(word) - k, 1)")).join(e, ["lang", "src", "ch"])
+        hit = nxt.filter("accepting").select("lang", "word", F.expr("substr(word, length(word) - k)").alias("affix"))
+        out = hit if out is None else out.unionByName(hit)
+        at = nxt.select("lang", "word", F.col("dst").alias("src"), (F.col("k") + 1).alias("k"))
+    return out
+
+
+CODE = "CASE tag WHEN 'DET' THEN 'd' WHEN 'A' THEN 'a' WHEN 'N' THEN 'n' WHEN 'PREP' THEN 'p' WHEN 'AUX' THEN 'x' WHEN 'V' THEN 'v' ELSE 'o' END"
+PATTERNS = {"perfect": "xv", "phrase": "da?n", "place": "pd?n"}
+
+
+@query(f"""WITH {TAGGED}, s AS (SELECT lang, doc_id, sent_id, string_agg({CODE}, '' ORDER BY pos) AS t FROM tagged GROUP BY ALL)
+SELECT lang, rule_id, CAST(sum(n) AS BIGINT) AS n FROM (SELECT lang, unnest(['perfect', 'phrase', 'place']) AS rule_id, unnest([len(regexp_extract_all(t, 'xv')), len(regexp_extract_all(t, 'da?n')), len(regexp_extract_all(t, 'pd?n'))]) AS n FROM s) GROUP BY ALL""")
+def rule_match(spark, sf):
+    """Constituent rules with optional slots, compiled to patterns over a sentence's tag letters."""
+    from lexiflow.catalog.base import tagged_sentences
+
+    code = F.create_map(*[F.lit(x) for kv in (("DET", "d"), ("A", "a"), ("N", "n"), ("PREP", "p"), ("AUX", "x"), ("V", "v")) for x in kv])
+    t = tagged_sentences(spark, sf).select("lang", F.array_join(F.transform("tags", lambda x: F.coalesce(code[x], F.lit("o"))), "").alias("t"))
+    hits = t.select("lang", *[F.size(F.regexp_extract_all("t", F.lit(p), F.lit(0))).alias(k) for k, p in PATTERNS.items()])
+    return hits.groupBy("lang").agg(*[F.sum(k).cast("long").alias(k) for k in PATTERNS]).unpivot("lang", list(PATTERNS), "rule_id", "n")
+
+
+@query(f"""WITH {TAGGED}, x AS (SELECT *, lag(tag) OVER w AS p FROM tagged WINDOW w AS (PARTITION BY doc_id, sent_id ORDER BY pos))
+SELECT lang, CASE WHEN p = 'AUX' THEN 'perfect' WHEN ends_with(word, 'ed') OR ends_with(word, 'te') OR ends_with(word, 'ré') THEN 'past' ELSE 'present' END AS tense,
+  CASE WHEN ends_with(word, 's') OR ends_with(word, 't') THEN 'third' ELSE 'other' END AS person, count(*) AS n FROM x WHERE tag = 'V' GROUP BY ALL""")
+def verb_features(spark, sf):
+    """Tense and person of verbs from their ending and the auxiliary before them."""
+    from pyspark.sql.window import Window as W
+
+    x = tagged_tokens(spark, sf).withColumn("p", F.lag("tag").over(W.partitionBy("doc_id", "sent_id").orderBy("pos"))).filter("tag = 'V'")
+    w = F.col("word")
+    tense = F.when(F.col("p") == "AUX", "perfect").when(w.endswith("ed") | w.endswith("te") | w.endswith("ré"), "past").otherwise("present")
+    return x.select("lang", tense.alias("tense"), F.when(w.endswith("s") | w.endswith("t"), "third").otherwise("other").alias("person")).groupBy("lang", "tense", "person").agg(F.count("*").alias("n"))
+
+
+# --- W3: constructed words with known stems ------------------------------------------
+#: 150 words a language: a stem of three to six letters with a chain that the contracts allow.
+GOLD = """gold AS (SELECT lang, stem || affix AS word, stem, affix FROM (
+  SELECT st.lang, st.word AS stem, s.affix, row_number() OVER (PARTITION BY st.lang ORDER BY md5(st.word || s.affix)) AS r
+  FROM stems st JOIN suf s ON s.lang = st.lang AND list_contains(s.accepts, st.cat) WHERE length(st.word) BETWEEN 3 AND 6) WHERE r <= 150)"""
+
+
+def gold_words(spark, lex):
+    """(lang, word, stem, affix): constructed words whose analysis is known."""
+    from pyspark.sql.window import Window as W
+
+    stems = lex.filter((F.col("n") >= STEM) & F.length("word").between(3, 6)).select("lang", F.col("word").alias("stem"), "cat")
+    made = stems.join(F.broadcast(morph.suffix_table(spark, LATIN)), "lang").filter(F.array_contains("accepts", F.col("cat")))
+    r = F.row_number().over(W.partitionBy("lang").orderBy(F.md5(F.concat("stem", "affix").cast("binary"))))
+    return made.withColumn("r", r).filter("r <= 150").select("lang", F.concat("stem", "affix").alias("word"), "stem", "affix")
+
+
+def _gold_analyses(spark, sf, mode: str):
+    lex = lexicon(spark, sf)
+    gold = gold_words(spark, lex)
+    stems = lex.filter(F.col("n") >= STEM).select("lang", "word", "cat")
+    found = morph.analyse_table(gold.select("lang", "word").distinct(), stems, morph.suffix_table(spark, LATIN), 2, mode, LEAST)
+    return gold, found.select("lang", "word", "stem").distinct()
+
+
+def gold_sql(mode: str) -> str:
+    base = f"WITH {BASE}, {GOLD}, targets2 AS (SELECT DISTINCT lang, word FROM gold), " + LEVEL1.replace("FROM targets t", "FROM targets2 t").replace(", s.affix, s.yields\n", "\n")
+    check = "" if mode == "unchecked" else " WHERE list_contains(x.need, st.cat)"
+    return base + f", {level_sql(2, mode)}, allx AS (SELECT lang, word, form, need FROM l1 UNION ALL SELECT lang, word, form, need FROM l2), found AS (SELECT DISTINCT x.lang, x.word, x.form AS stem FROM allx x JOIN stems st ON st.lang = x.lang AND st.word = x.form{check})"
+
+
+def _scores(mode: str):
+    gold = "SELECT count(*) FROM (SELECT DISTINCT lang, word, stem FROM gold)"
+    right = "SELECT count(*) FROM found f SEMI JOIN gold g USING (lang, word, stem)"
+    return gold_sql(mode) + f" SELECT '{mode}' AS mode, ({gold}) AS wanted, (SELECT count(*) FROM found) AS returned, ({right}) AS right"
+
+
+def analyser_scores(spark, sf, mode: str):
+    gold, found = _gold_analyses(spark, sf, mode)
+    keys = ["lang", "word", "stem"]
+    both = gold.select(*keys).distinct().withColumn("g", F.lit(1)).join(found.withColumn("f", F.lit(1)), keys, "full")
+    return both.agg(F.lit(mode).alias("mode"), F.count("g").alias("wanted"), F.count("f").alias("returned"), F.count_if(F.col("g").isNotNull() & F.col("f").isNotNull()).alias("right"))
+
+
+for _mode in ("chain", "union", "unchecked"):
+    QUERIES[f"analyser_pr_{_mode}"] = (lambda mode: lambda spark, sf: analyser_scores(spark, sf, mode))(_mode)
+    ORACLES[f"analyser_pr_{_mode}"] = _scores(_mode)
+
+
+@query(gold_sql("chain") + " SELECT g.lang, count(*) AS returned, count(*) FILTER (WHERE length(f.stem) < length(g.stem)) AS over_stemmed FROM found f JOIN (SELECT lang, word, max(stem) AS stem FROM gold GROUP BY ALL) g USING (lang, word) GROUP BY g.lang")
+def overstemming_rate(spark, sf):
+    """Returned stems that are shorter than the known one."""
+    gold, found = _gold_analyses(spark, sf, "chain")
+    g = gold.groupBy("lang", "word").agg(F.max("stem").alias("want"))
+    return found.join(g, ["lang", "word"]).groupBy("lang").agg(F.count("*").alias("returned"), F.count_if(F.length("stem") < F.length("want")).alias("over_stemmed"))
