@@ -1 +1,316 @@
+"""Tagger: counts, decoding, cross validation, learning; tokeniser measures on planted faults."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
+
+from lexiflow.catalog.base import TAGGED, tagged_sentences, tagged_tokens, tokens
+from lexiflow.operators import tagger
+from lexiflow.packs.latin import LETTER, TAGS
+
 QUERIES, ORACLES = {}, {}
+
+
+def query(sql: str | None = None):
+    def put(f):
+        QUERIES[f.__name__] = f
+        if sql:
+            ORACLES[f.__name__] = sql
+        return f
+
+    return put
+
+
+@query(f"WITH {TAGGED} SELECT lang, tag, count(*) AS n, count(DISTINCT word) AS types FROM tagged GROUP BY ALL")
+def planted_tags(spark, sf):
+    t = tagged_tokens(spark, sf).groupBy("lang", "tag", "word").agg(F.count("*").alias("k"))
+    return t.groupBy("lang", "tag").agg(F.sum("k").alias("n"), F.count("*").alias("types"))
+
+
+TRANS = "trans AS (SELECT fold, coalesce(p, '^') AS prev, tag, count(*) AS n FROM (SELECT *, lag(tag) OVER (PARTITION BY doc_id, sent_id ORDER BY pos) AS p FROM tagged) GROUP BY ALL)"
+EMIT = "emit AS (SELECT fold, lang, word, tag, count(*) AS n FROM tagged GROUP BY ALL)"
+FOLDS = "folds AS (SELECT CAST(unnest(generate_series(0, 9)) AS INTEGER) AS fold)"
+TRANS_OUT = "trans_out AS (SELECT f.fold, prev, tag, sum(n) AS n FROM trans t, folds f WHERE t.fold <> f.fold GROUP BY ALL)"
+EMIT_OUT = "emit_out AS (SELECT f.fold, lang, word, tag, sum(n) AS n FROM emit t, folds f WHERE t.fold <> f.fold GROUP BY ALL)"
+
+
+@query(f"WITH {TAGGED}, {TRANS}, {FOLDS}, {TRANS_OUT} SELECT fold, prev, tag, CAST(n AS BIGINT) AS n FROM trans_out")
+def tag_transitions(spark, sf):
+    """Bigram counts of the training part of each fold: one pass, then total minus the fold's own."""
+    return tagger.minus_fold(tagger.transition_counts(tagged_sentences(spark, sf)), ["prev", "tag"])
+
+
+def emissions_out(sents):
+    return tagger.minus_fold(tagger.emission_counts(sents), ["lang", "word", "tag"])
+
+
+@query(f"WITH {TAGGED}, {EMIT}, {FOLDS}, {EMIT_OUT} SELECT fold, lang, tag, count(*) AS types, CAST(sum(n) AS BIGINT) AS n FROM emit_out GROUP BY ALL")
+def tag_emissions(spark, sf):
+    return emissions_out(tagged_sentences(spark, sf)).groupBy("fold", "lang", "tag").agg(F.count("*").alias("types"), F.sum("n").alias("n"))
+
+
+HAPAX = "hapax AS (SELECT fold, tag, count(*) AS n FROM (SELECT fold, lang, word, sum(n) AS s, any_value(tag) AS tag FROM emit_out GROUP BY fold, lang, word) WHERE s = 1 GROUP BY ALL)"
+
+
+@query(f"WITH {TAGGED}, {EMIT}, {FOLDS}, {EMIT_OUT}, {HAPAX} SELECT * FROM hapax")
+def hapax_prior(spark, sf):
+    return tagger.hapax_counts(emissions_out(tagged_sentences(spark, sf)))
+
+
+ENDS = "ends AS (SELECT fold, right(word, k) AS ending, tag, count(*) AS n FROM (SELECT DISTINCT fold, lang, word, tag, unnest(generate_series(1, least(4, length(word)))) AS k FROM emit_out) GROUP BY fold, ending, tag)"
+
+
+@query(f"WITH {TAGGED}, {EMIT}, {FOLDS}, {EMIT_OUT}, {ENDS} SELECT fold, ending, tag, n FROM ends")
+def rule_probabilities(spark, sf):
+    """Tag counts of word types by ending, the evidence for unknown words."""
+    return tagger.ending_counts(emissions_out(tagged_sentences(spark, sf)))
+
+
+@query(f"""WITH {TAGGED}, {EMIT}, {FOLDS}, {EMIT_OUT}, best AS (SELECT fold, lang, word, max({{n: n, tag: tag}}).tag AS guess FROM emit_out GROUP BY ALL)
+SELECT t.fold, count(*) AS tokens, count(*) FILTER (WHERE coalesce(b.guess, 'N') = t.tag) AS right, count(*) FILTER (WHERE b.guess IS NULL) AS unknown FROM tagged t LEFT JOIN best b USING (fold, lang, word) GROUP BY t.fold""")
+def unigram_tagger(spark, sf):
+    """Most frequent tag of each word; unknown words are nouns."""
+    sents = tagged_sentences(spark, sf)
+    best = emissions_out(sents).groupBy("fold", "lang", "word").agg(F.max(F.struct("n", "tag")).alias("m"))
+    own = tagger.emission_counts(sents)  # (fold, lang, word, tag, n): types, not tokens, meet the model
+    hit = own.join(best, ["fold", "lang", "word"], "left").withColumn("guess", F.coalesce(F.col("m.tag"), F.lit("N")))
+    return hit.groupBy("fold").agg(F.sum("n").alias("tokens"), F.coalesce(F.sum(F.when(F.col("guess") == F.col("tag"), F.col("n"))), F.lit(0)).alias("right"), F.coalesce(F.sum(F.when(F.col("m").isNull(), F.col("n"))), F.lit(0)).alias("unknown"))
+
+
+@query(f"WITH {TAGGED} SELECT fold, count(DISTINCT doc_id) AS docs, count(*) AS tokens FROM tagged GROUP BY fold")
+def cv_folds(spark, sf):
+    t = tokens(spark, sf).groupBy("fold", "doc_id").agg(F.count("*").alias("k"))
+    return t.groupBy("fold").agg(F.count("*").alias("docs"), F.sum("k").alias("tokens"))
+
+
+@query(f"""WITH {TAGGED}, {EMIT}, {FOLDS}, {EMIT_OUT}, seen AS (SELECT DISTINCT fold, lang, word FROM emit_out)
+SELECT t.fold, count(*) AS tokens, count(*) FILTER (WHERE s.word IS NULL) AS unknown FROM tagged t LEFT JOIN seen s USING (fold, lang, word) GROUP BY t.fold""")
+def unknown_rate(spark, sf):
+    """Test tokens whose word is absent from the fold's training part; a word of one fold only is unknown there."""
+    per = tokens(spark, sf).groupBy("lang", "word", "fold").agg(F.count("*").alias("k"))
+    folds = F.count("*").over(W.partitionBy("lang", "word"))
+    return per.withColumn("folds", folds).groupBy("fold").agg(F.sum("k").alias("tokens"), F.coalesce(F.sum(F.when(F.col("folds") == 1, F.col("k"))), F.lit(0)).alias("unknown"))
+
+
+# --- decoding: ten folds, two treatments of unknown words ------------------------------
+def decoded(spark, sf, how: str, nbest: int = 1):
+    """(doc_id, sent_id, fold, rank, path, score) and the tagged sentences."""
+    sents = tagged_sentences(spark, sf)
+    out = emissions_out(sents)
+    models = tagger.collect_models(tagger.minus_fold(tagger.transition_counts(sents), ["prev", "tag"]), out, tagger.hapax_counts(out), tagger.ending_counts(out), 2)
+    return tagger.decode(tagger.attach_counts(sents, out), models, how, nbest), sents
+
+
+def _milli(x: str) -> str:
+    return f"CAST(round(1000 * ln({x})) AS BIGINT)"
+
+
+TAG_SQL = "tags(tag, letter) AS (VALUES " + ", ".join(f"('{t}', '{c}')" for t, c in LETTER.items()) + ")"
+N = len(TAGS)
+#: Bigram Viterbi as a recursion over positions; unknown words by the tags of words seen once (prior) or by ending (morph).
+MODEL = f"""{TAGGED.replace('sent AS', 'RECURSIVE sent AS', 1)}, {TRANS}, {EMIT}, {FOLDS}, {TRANS_OUT}, {EMIT_OUT}, {HAPAX}, {ENDS}, {TAG_SQL},
+outn AS (SELECT fold, prev, sum(n) AS s FROM trans_out GROUP BY ALL), prevs AS (SELECT tag AS prev FROM tags UNION ALL SELECT '^'),
+a AS (SELECT f.fold, p.prev, t.tag, t.letter, {_milli(f'(coalesce(x.n, 0) + 1) / (coalesce(o.s, 0) + {N})')} AS s FROM folds f CROSS JOIN prevs p CROSS JOIN tags t
+  LEFT JOIN trans_out x ON x.fold = f.fold AND x.prev = p.prev AND x.tag = t.tag LEFT JOIN outn o ON o.fold = f.fold AND o.prev = p.prev),
+tn AS (SELECT f.fold, t.tag, greatest(coalesce(sum(e.n), 0), 1) AS n FROM folds f CROSS JOIN tags t LEFT JOIN emit_out e ON e.fold = f.fold AND e.tag = t.tag GROUP BY ALL),
+pri AS (SELECT fold, tag, n, n / sum(n) OVER (PARTITION BY fold) AS p FROM tn),
+hs AS (SELECT fold, sum(n) AS s FROM hapax GROUP BY fold),
+guess AS (SELECT p.fold, p.tag, {_milli(f'(coalesce(h.n, 0) + 0.01::DOUBLE) / (hs.s + 0.01::DOUBLE * {N}) / p.p')} AS s FROM pri p JOIN hs USING (fold) LEFT JOIN hapax h ON h.fold = p.fold AND h.tag = p.tag),
+es AS (SELECT fold, ending, sum(n) AS s FROM ends GROUP BY ALL HAVING sum(n) >= 2),
+words AS (SELECT DISTINCT t.fold, t.lang, t.word, w.word IS NOT NULL AS known FROM tagged t LEFT JOIN (SELECT DISTINCT fold, lang, word FROM emit_out) w USING (fold, lang, word))"""
+
+
+def emission_sql(how: str) -> str:
+    known = f"SELECT w.fold, w.lang, w.word, t.tag, coalesce({_milli('e.n / p.n')}, {tagger.NEVER}) AS s FROM words w CROSS JOIN tags t JOIN pri p ON p.fold = w.fold AND p.tag = t.tag LEFT JOIN emit_out e ON e.fold = w.fold AND e.lang = w.lang AND e.word = w.word AND e.tag = t.tag WHERE w.known"
+    if how == "prior":
+        return f"{known} UNION ALL SELECT w.fold, w.lang, w.word, g.tag, g.s FROM words w JOIN guess g ON g.fold = w.fold WHERE NOT w.known"
+    longest = "SELECT w.fold, w.lang, w.word, max(length(es.ending)) AS k FROM words w JOIN es ON es.fold = w.fold AND ends_with(w.word, es.ending) AND es.ending = right(w.word, length(es.ending)) WHERE NOT w.known GROUP BY ALL"
+    longest = "SELECT w.fold, w.lang, w.word, max(k) AS k FROM (SELECT *, unnest(generate_series(1, least(4, length(word)))) AS k FROM words WHERE NOT known) w JOIN es ON es.fold = w.fold AND es.ending = right(w.word, k) GROUP BY ALL"
+    score = _milli(f"(coalesce(x.n, 0) + 0.01::DOUBLE) / (es.s + 0.01::DOUBLE * {N}) / p.p")
+    return f"""{known} UNION ALL SELECT l.fold, l.lang, l.word, p.tag, {score} FROM ({longest}) l JOIN es ON es.fold = l.fold AND es.ending = right(l.word, l.k) JOIN pri p ON p.fold = l.fold
+      LEFT JOIN ends x ON x.fold = l.fold AND x.ending = es.ending AND x.tag = p.tag
+    UNION ALL SELECT w.fold, w.lang, w.word, g.tag, g.s FROM words w JOIN guess g ON g.fold = w.fold WHERE NOT w.known AND NOT EXISTS (SELECT 1 FROM ({longest}) l WHERE l.fold = w.fold AND l.lang = w.lang AND l.word = w.word)"""
+
+
+def viterbi_sql(how: str) -> str:
+    return f"""WITH {MODEL}, em AS ({emission_sql(how)}),
+tk AS (SELECT doc_id, sent_id, fold, lang, pos, word FROM tagged),
+v(doc_id, sent_id, fold, pos, tag, best) AS (
+  SELECT tk.doc_id, tk.sent_id, tk.fold, tk.pos, a.tag, {{s: a.s + em.s, p: a.letter}} FROM tk JOIN a ON a.fold = tk.fold AND a.prev = '^' JOIN em ON em.fold = tk.fold AND em.lang = tk.lang AND em.word = tk.word AND em.tag = a.tag WHERE tk.pos = 0
+  UNION ALL
+  SELECT tk.doc_id, tk.sent_id, tk.fold, tk.pos, a.tag, max({{s: v.best.s + a.s + em.s, p: v.best.p || a.letter}}) FROM v JOIN tk ON tk.doc_id = v.doc_id AND tk.sent_id = v.sent_id AND tk.pos = v.pos + 1
+    JOIN a ON a.fold = tk.fold AND a.prev = v.tag JOIN em ON em.fold = tk.fold AND em.lang = tk.lang AND em.word = tk.word AND em.tag = a.tag GROUP BY tk.doc_id, tk.sent_id, tk.fold, tk.pos, a.tag),
+ends_at AS (SELECT doc_id, sent_id, max(pos) AS pos FROM tk GROUP BY ALL),
+done AS (SELECT doc_id, sent_id, fold, max(best) AS best FROM v JOIN ends_at USING (doc_id, sent_id, pos) GROUP BY ALL)"""
+
+
+@query(viterbi_sql("prior") + " SELECT doc_id, sent_id, fold, best.p AS path, best.s AS score FROM done")
+def bigram_viterbi(spark, sf):
+    """The baseline: unknown words get the tags of words seen once."""
+    return decoded(spark, sf, "prior")[0].select("doc_id", "sent_id", "fold", "path", "score")
+
+
+@query(viterbi_sql("morph") + " SELECT doc_id, sent_id, fold, best.p AS path, best.s AS score FROM done")
+def morph_viterbi(spark, sf):
+    """The hybrid: unknown words by their longest known ending, in context."""
+    return decoded(spark, sf, "morph")[0].select("doc_id", "sent_id", "fold", "path", "score")
+
+
+@query()
+def nbest_tags(spark, sf):
+    """Two best paths where they are close: words whose tag stays undecided carry both."""
+    two = decoded(spark, sf, "morph", 2)[0]
+    w = W.partitionBy("doc_id", "sent_id").orderBy("rank")
+    both = two.withColumns({"other": F.lead("path").over(w), "second": F.lead("score").over(w)}).filter("rank = 1 and score - second <= 500")
+    return both.select("doc_id", "sent_id", "path", "other", (F.col("score") - F.col("second")).alias("margin"))
+
+
+def judged(spark, sf, how: str):
+    """(fold, lang, word, tag, guess): gold and predicted tag of each token."""
+    found, sents = decoded(spark, sf, how)
+    names = F.create_map(*[F.lit(x) for t, c in LETTER.items() for x in (c, t)])
+    both = sents.join(found.select("doc_id", "sent_id", "path"), ["doc_id", "sent_id"])
+    flat = both.select("fold", "lang", F.inline(F.arrays_zip("words", "tags", F.split("path", "").alias("p")))).toDF("fold", "lang", "word", "tag", "letter")
+    return flat.filter("word is not null").select("fold", "lang", "word", "tag", names[F.col("letter")].alias("guess"))
+
+
+JUDGED = "judged AS (SELECT t.fold, t.lang, t.word, t.tag, g.tag AS guess FROM tagged t JOIN done d USING (doc_id, sent_id) JOIN tags g ON g.letter = substr(d.best.p, t.pos + 1, 1))"
+KNOWN = "seen AS (SELECT fold, lang, word, known FROM words)"
+
+
+@query(viterbi_sql("morph") + f", {JUDGED} SELECT fold, count(*) AS tokens, count(*) FILTER (WHERE tag = guess) AS right FROM judged GROUP BY fold")
+def cv_accuracy(spark, sf):
+    """Ten-fold cross validation of the hybrid tagger."""
+    return judged(spark, sf, "morph").groupBy("fold").agg(F.count("*").alias("tokens"), F.count_if(F.col("tag") == F.col("guess")).alias("right"))
+
+
+@query(viterbi_sql("prior") + f", {JUDGED} SELECT fold, count(*) AS tokens, count(*) FILTER (WHERE tag = guess) AS right FROM judged GROUP BY fold")
+def cv_accuracy_baseline(spark, sf):
+    return judged(spark, sf, "prior").groupBy("fold").agg(F.count("*").alias("tokens"), F.count_if(F.col("tag") == F.col("guess")).alias("right"))
+
+
+@query()
+def cv_gain(spark, sf):
+    """Hybrid against baseline, all folds: share right and the difference in points."""
+    a, b = cv_accuracy(spark, sf), cv_accuracy_baseline(spark, sf).withColumnRenamed("right", "base")
+    j = a.join(b, ["fold", "tokens"]).agg(F.sum("tokens").alias("tokens"), F.sum("right").alias("hybrid"), F.sum("base").alias("bigram"))
+    return j.withColumn("gain_points", F.round(100 * (F.col("hybrid") - F.col("bigram")) / F.col("tokens"), 4))
+
+
+@query(viterbi_sql("morph") + f", {JUDGED}, {KNOWN} SELECT NOT s.known AS is_unknown, count(*) AS tokens, count(*) FILTER (WHERE tag = guess) AS right FROM judged j JOIN seen s USING (fold, lang, word) GROUP BY ALL")
+def known_unknown_accuracy(spark, sf):
+    j = judged(spark, sf, "morph").groupBy("lang", "word", "fold").agg(F.count("*").alias("k"), F.count_if(F.col("tag") == F.col("guess")).alias("r"))
+    split = j.withColumn("is_unknown", F.count("*").over(W.partitionBy("lang", "word")) == 1)
+    return split.groupBy("is_unknown").agg(F.sum("k").alias("tokens"), F.sum("r").alias("right"))
+
+
+@query(viterbi_sql("morph") + f", {JUDGED} SELECT tag, guess, count(*) AS n FROM judged GROUP BY ALL")
+def confusion_matrix(spark, sf):
+    return judged(spark, sf, "morph").groupBy("tag", "guess").agg(F.count("*").alias("n"))
+
+
+MASK = """CASE WHEN closed IS NOT NULL THEN closed WHEN ends_with(word, 'tion') OR ends_with(word, 'ung') OR ends_with(word, 'heit') OR ends_with(word, 'keit') OR ends_with(word, 'ción') THEN 'A,Ad,N,V' ELSE 'A,Ad,N,V,CONJ,NEG,PRON' END"""
+
+
+@query(f"WITH {TAGGED} SELECT lang, {MASK} AS mask, count(*) AS n FROM (SELECT lang, word, closed FROM raw) GROUP BY ALL")
+def constraints_mask(spark, sf):
+    """Candidate tags before decoding: one for function words, the open ones elsewhere."""
+    from lexiflow.catalog.base import closed_tag
+
+    t = tokens(spark, sf).groupBy("lang", "word").agg(F.count("*").alias("k")).withColumn("closed", closed_tag(F.col("lang"), F.col("word")))
+    return t.select("lang", F.expr(MASK.replace("ends_with", "endswith")).alias("mask"), "k").groupBy("lang", "mask").agg(F.sum("k").alias("n"))
+
+
+LEARN = """, old AS (SELECT DISTINCT lang, word FROM tagged WHERE fold <> 0), new AS (SELECT lang, word, tag, count(*) AS n FROM tagged WHERE fold = 0 GROUP BY ALL),
+learned AS (SELECT lang, word, max({n: n, tag: tag}).tag AS cat, max({n: n, tag: tag}).n AS n FROM new GROUP BY lang, word HAVING sum(n) >= 2 AND max(n) >= 0.8 * sum(n))"""
+
+
+@query(f"WITH {TAGGED}{LEARN} SELECT l.* FROM learned l ANTI JOIN old USING (lang, word)")
+def learned_words(spark, sf):
+    """Unknown words of one fold that are tagged steadily enough to enter the lexicon."""
+    t = tagged_tokens(spark, sf)
+    return tagger.learn(t.filter("fold <> 0").select("lang", "word").distinct(), t.filter("fold = 0"))
+
+
+@query(f"WITH {TAGGED}{LEARN} SELECT 1 AS round, count(*) AS tokens, count(*) FILTER (WHERE o.word IS NULL) AS unknown FROM (SELECT * FROM tagged WHERE fold = 0) t LEFT JOIN old o USING (lang, word) "
+       "UNION ALL SELECT 2, count(*), count(*) FILTER (WHERE o.word IS NULL) FROM (SELECT * FROM tagged WHERE fold = 0) t LEFT JOIN (SELECT lang, word FROM old UNION SELECT lang, word FROM learned) o USING (lang, word)")
+def self_train_round2(spark, sf):
+    """Unknown tokens before and after a round of learning."""
+    t = tagged_tokens(spark, sf)
+    old = t.filter("fold <> 0").select("lang", "word").distinct()
+    own = t.filter("fold = 0").groupBy("lang", "word").agg(F.count("*").alias("k"))
+    both = old.unionByName(tagger.learn(old, t.filter("fold = 0")).select("lang", "word"))
+
+    def rate(n, lexicon):
+        hit = own.join(lexicon.withColumn("hit", F.lit(1)), ["lang", "word"], "left")
+        return hit.agg(F.lit(n).alias("round"), F.sum("k").alias("tokens"), F.coalesce(F.sum(F.when(F.col("hit").isNull(), F.col("k"))), F.lit(0)).alias("unknown"))
+
+    return rate(1, old).unionByName(rate(2, both))
+
+
+# --- tokeniser measures: planted faults (density 115 in 400) -----------------------------
+KINDS = ("glue_digits", "code_point", "variant", "split_affix", "glue_next", "none")
+
+
+def faults(spark, sf):
+    """(lang, kind, clean, dirty, fixed) of each disturbed token; repairs use the engine's steps."""
+    from lexiflow.functions.text import separate_runs, unify_chars
+    from lexiflow.packs import LATIN
+
+    h = F.md5(F.concat_ws("-", F.col("doc_id").cast("string"), F.col("sent_id").cast("string"), F.col("pos").cast("string")).cast("binary"))
+    number = F.conv(F.substring(h, 1, 8), 16, 10).cast("long")
+    t = tokens(spark, sf).filter(number % 400 < 115).withColumn("pick", F.conv(F.substring(h, 9, 1), 16, 10).cast("int") % 3)
+    kind = F.when(F.col("pick") == 0, "glue_digits").when(F.col("pick") == 1, "code_point").otherwise("variant")
+    dirty = F.when(F.col("pick") == 0, F.concat("word", F.lit("13"))).when(F.col("pick") == 1, F.translate("word", "aeo", "аео")).otherwise(F.replace(F.replace("word", F.lit("ß"), F.lit("ss")), F.lit("ü"), F.lit("ue")))
+    d = t.select("lang", kind.alias("kind"), F.col("word").alias("clean"), dirty.alias("dirty"))
+    digits = F.regexp_extract(separate_runs(F.col("dirty")), r"^(\S+) 13$", 1)
+    fixed = F.when(F.col("kind") == "glue_digits", digits).when(F.col("kind") == "code_point", unify_chars(F.col("dirty"), LATIN["en"])).otherwise(F.col("dirty"))
+    return d.filter((F.col("kind") != "variant") | (F.col("dirty") != F.col("clean"))).withColumn("fixed", fixed)
+
+
+HIT = f"""hit AS (SELECT lang, word, CAST(('0x' || substr(h, 9, 1)) AS INTEGER) % 3 AS pick FROM (SELECT lang, word, md5(doc_id || '-' || sent_id || '-' || pos) AS h FROM tok) WHERE CAST(('0x' || substr(h, 1, 8)) AS BIGINT) % 400 < 115),
+f AS (SELECT lang, CASE pick WHEN 0 THEN 'glue_digits' WHEN 1 THEN 'code_point' ELSE 'variant' END AS kind, pick < 2 AS ok FROM hit WHERE pick < 2 OR replace(replace(word, 'ß', 'ss'), 'ü', 'ue') <> word)"""
+
+
+@query(f"WITH {TAGGED}, {HIT} SELECT kind, count(*) AS present, count(*) FILTER (WHERE ok) AS correct FROM f GROUP BY ROLLUP (kind)")
+def tokeniser_performance(spark, sf):
+    """Faults present and put right by the row-local steps, by kind and in all. Variant spellings need the
+    lexicon and count as errors here; ``spelling_standard`` handles those."""
+    return faults(spark, sf).rollup("kind").agg(F.count("*").alias("present"), F.count_if(F.col("fixed") == F.col("clean")).alias("correct"))
+
+
+@query(f"WITH {TAGGED}, {HIT} SELECT lang, kind AS cause, count(*) AS n FROM f WHERE NOT ok GROUP BY ALL")
+def error_causes(spark, sf):
+    return faults(spark, sf).filter(F.col("fixed") != F.col("clean")).groupBy("lang", F.col("kind").alias("cause")).agg(F.count("*").alias("n"))
+
+
+PHEN = r"""SELECT lang, unnest(['derivational', 'verb_prefix', 'numbers', 'abbreviations']) AS phenomenon, unnest([
+  len(regexp_extract_all(s, '(?:tion|keit|heit|ung|ment|ción|mente)(?:[^\p{L}]|$)')), len(regexp_extract_all(s, '(?:^|[^\p{L}])(?:ge|be|ver|re|co)\p{L}')), len(regexp_extract_all(s, '\d+')), len(regexp_extract_all(s, '(?:^|[^\p{L}])\p{L}\.'))]) AS n FROM top"""
+
+
+@query(f"WITH {TAGGED}, top AS (SELECT lang, lower(sentence) AS s FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY doc_id, sent_id) AS r FROM sent WHERE length(sentence) > 0) WHERE r <= 100) SELECT lang, phenomenon, CAST(sum(n) AS BIGINT) AS present FROM ({PHEN}) GROUP BY ALL")
+def phenomenon_counts(spark, sf):
+    """Phenomena in the first hundred sentences of each language (the reference's second test)."""
+    from lexiflow.catalog.base import sentences
+
+    s = sentences(spark, sf).filter(F.length("sentence") > 0)
+    top = s.withColumn("r", F.row_number().over(W.partitionBy("lang").orderBy("doc_id", "sent_id"))).filter("r <= 100").select("lang", F.lower("sentence").alias("s"))
+    n = lambda p: F.size(F.regexp_extract_all("s", F.lit(p), F.lit(0)))
+    rows = top.select("lang", n(r"(?:tion|keit|heit|ung|ment|ción|mente)(?:[^\p{L}]|$)").alias("derivational"), n(r"(?:^|[^\p{L}])(?:ge|be|ver|re|co)\p{L}").alias("verb_prefix"), n(r"\d+").alias("numbers"), n(r"(?:^|[^\p{L}])\p{L}\.").alias("abbreviations"))
+    kinds = ["derivational", "verb_prefix", "numbers", "abbreviations"]
+    return rows.unpivot("lang", kinds, "phenomenon", "n").groupBy("lang", "phenomenon").agg(F.sum("n").cast("long").alias("present"))
+
+
+@query(r"""WITH g AS (SELECT doc_id, regexp_extract_all(text, '[\p{L}\p{M}]+|\d+') AS gold, regexp_extract_all(regexp_replace(text, ' (\d)', '\1', 'g'), '[\p{L}\p{M}\d]+') AS coarse,
+  regexp_extract_all(regexp_replace(text, ' (\d)', '\1', 'g'), '[\p{L}\p{M}]+|\d+') AS fine FROM documents)
+SELECT doc_id, CAST(len(gold) AS BIGINT) AS gold, CAST(len(coarse) AS BIGINT) AS coarse, CAST(len(fine) AS BIGINT) AS fine FROM g""")
+def boundary_f1(spark, sf):
+    """Token boundaries once digits are glued: the truth, the plain tokeniser, and run separation."""
+    from lexiflow.catalog.base import table
+
+    n = lambda c, p: F.size(F.regexp_extract_all(c, F.lit(p), F.lit(0))).cast("long")
+    d = table(spark, sf, "documents", "doc_id", "text").withColumn("g", F.regexp_replace("text", r" (\d)", "$1"))
+    return d.select("doc_id", n("text", r"[\p{L}\p{M}]+|\d+").alias("gold"), n("g", r"[\p{L}\p{M}\d]+").alias("coarse"), n("g", r"[\p{L}\p{M}]+|\d+").alias("fine"))
+
+

@@ -137,7 +137,8 @@ def decode(sentences: DataFrame, models: dict[int, TaggerModel], how: str, nbest
                 model = shared.value[fold]
                 rows = []
                 for w, s in zip(words, seen):
-                    key = (fold, w, tuple(s) if s else None)
+                    s = tuple((x["tag"], x["n"]) for x in s) if s else None
+                    key = (fold, w, s)
                     if (row := cache.get(key)) is None:
                         if len(cache) > 200_000:
                             cache.clear()
