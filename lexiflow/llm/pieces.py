@@ -47,21 +47,28 @@ class PieceEncoder:
         self.shown = {b: c for c, b in byte_alphabet().items()}
         self.cap = cap
         self.memo: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
         self.special = [t.content for t in self.lib.get_added_tokens_decoder().values()]
 
     def _library(self, text: str) -> bytes:
         return np.asarray(self.lib.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def _learn(self, pieces: list[list[str]]) -> list[str]:
-        """Puts what is new into the memo; gives the long pieces among it, which are not to stay."""
+        """Puts what is new into the memo; gives the long pieces among it, which are not to stay.
+
+        The memo has two generations: a full one becomes the old one, and what is
+        met again moves on, so only pieces that were not met for long are dropped.
+        """
         met = set().union(*pieces)
-        new = met.difference(self.memo)
-        if len(new) + len(self.memo) > self.cap:
-            self.memo = {p: self.memo[p] for p in met.intersection(self.memo)}
-        tokenize, shown, memo = self.lib.model.tokenize, self.shown, self.memo
+        if len(self.memo) + len(met) > self.cap // 2:
+            self.old, self.memo = self.memo, {}
+        tokenize, shown, memo, old = self.lib.model.tokenize, self.shown, self.memo, self.old
+        new = met.difference(memo)
         for piece in new:
-            found = tokenize(piece.encode().decode("latin-1").translate(shown))
-            memo[piece] = struct.pack(f"<{len(found)}I", *[t.id for t in found])
+            if (known := old.get(piece)) is None:
+                found = tokenize(piece.encode().decode("latin-1").translate(shown))
+                known = struct.pack(f"<{len(found)}I", *[t.id for t in found])
+            memo[piece] = known
         return [p for p in new if len(p) > LONGEST]
 
     def packed(self, texts: list[str | None]) -> list[bytes]:
