@@ -10,6 +10,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 
+BATCH_ROWS = 1000
+
+
 def shared_dir(spark: SparkSession) -> str:
     """Folder that the driver and every executor can reach.
 
@@ -50,7 +53,12 @@ class Scratch:
 
 def pump(df: DataFrame, schema: str, work: Callable[[], Callable[[pa.RecordBatch], Iterable[pa.RecordBatch]]]) -> DataFrame:
     """``mapInArrow`` with a per-task set-up: ``work()`` runs once a task and gives
-    the function that turns one record batch into others."""
+    the function that turns one record batch into others.
+
+    Texts can be long, so the session's record batches are held to ``BATCH_ROWS`` rows."""
+    conf = df.sparkSession.conf
+    if not 0 < int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) <= BATCH_ROWS:
+        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         step = work()

@@ -32,7 +32,7 @@ BINS, ROWS = 256, 6
 ATTEMPTS = 64
 M1, M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 BROADCAST_IDS = 2_000_000
-WORDS_KEPT = 500_000
+WORDS_KEPT = 200_000
 _known: dict[bytes, int] = {}
 
 
