@@ -8,6 +8,7 @@ from pyspark.sql.window import Window as W
 from lexiflow.catalog.base import TAGGED, tagged_sentences, tagged_tokens, tokens
 from lexiflow.operators import tagger
 from lexiflow.packs.latin import LETTER, TAGS
+from lexiflow.plans.staging import written
 
 QUERIES, ORACLES = {}, {}
 
@@ -96,8 +97,8 @@ def unknown_rate(spark, sf):
 # --- decoding: ten folds, two treatments of unknown words ------------------------------
 def decoded(spark, sf, how: str, nbest: int = 1):
     """(doc_id, sent_id, fold, rank, path, score) and the tagged sentences."""
-    sents = tagged_sentences(spark, sf)
-    out = emissions_out(sents)
+    sents = written(tagged_sentences(spark, sf), "tagged")
+    out = written(emissions_out(sents), "emissions")
     models = tagger.collect_models(tagger.minus_fold(tagger.transition_counts(sents), ["prev", "tag"]), out, tagger.hapax_counts(out), tagger.ending_counts(out), 2)
     return tagger.decode(tagger.attach_counts(sents, out), models, how, nbest), sents
 
