@@ -33,9 +33,10 @@ def byte_alphabet() -> dict[str, int]:
 
 
 class PieceEncoder:
-    """``packed(texts)`` gives each text's ids as little-endian 32-bit bytes."""
+    """``packed(texts)`` gives each text's ids as little-endian bytes, ``width`` (4, or 2 where the
+    vocabulary allows it) for an id."""
 
-    def __init__(self, path: str, kind: str, cap: int = 500_000):
+    def __init__(self, path: str, kind: str, width: int = 4, cap: int = 400_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -44,31 +45,27 @@ class PieceEncoder:
             self.lib.model._resize_cache(0)  # the memo here stands in for the library's own
         self.split = {"byte": BYTE_SPLIT, "word": WORD_SPLIT}[kind].findall
         self.lower = kind == "word"
+        if width == 2 and self.lib.get_vocab_size() > 1 << 16:
+            raise ValueError("the vocabulary does not fit two bytes")
+        self.code, self.dtype = {4: ("I", "<u4"), 2: ("H", "<u2")}[width]
         self.shown = {b: c for c, b in byte_alphabet().items()}
         self.cap = cap
         self.memo: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
         self.special = [t.content for t in self.lib.get_added_tokens_decoder().values()]
 
     def _library(self, text: str) -> bytes:
-        return np.asarray(self.lib.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        return np.asarray(self.lib.encode(text, add_special_tokens=False).ids, self.dtype).tobytes()
 
     def _learn(self, pieces: list[list[str]]) -> list[str]:
-        """Puts what is new into the memo; gives the long pieces among it, which are not to stay.
-
-        The memo has two generations: a full one becomes the old one, and what is
-        met again moves on, so only pieces that were not met for long are dropped.
-        """
+        """Puts what is new into the memo; gives the long pieces among it, which are not to stay."""
         met = set().union(*pieces)
-        if len(self.memo) + len(met) > self.cap // 2:
-            self.old, self.memo = self.memo, {}
-        tokenize, shown, memo, old = self.lib.model.tokenize, self.shown, self.memo, self.old
-        new = met.difference(memo)
+        new = met.difference(self.memo)
+        if len(new) + len(self.memo) > self.cap:
+            self.memo = {p: self.memo[p] for p in met.intersection(self.memo)}
+        tokenize, shown, memo, pack, code = self.lib.model.tokenize, self.shown, self.memo, struct.pack, self.code
         for piece in new:
-            if (known := old.get(piece)) is None:
-                found = tokenize(piece.encode().decode("latin-1").translate(shown))
-                known = struct.pack(f"<{len(found)}I", *[t.id for t in found])
-            memo[piece] = known
+            found = tokenize(piece.encode().decode("latin-1").translate(shown))
+            memo[piece] = pack(f"<{len(found)}{code}", *[t.id for t in found])
         return [p for p in new if len(p) > LONGEST]
 
     def packed(self, texts: list[str | None]) -> list[bytes]:
@@ -93,14 +90,14 @@ class PieceEncoder:
         return out
 
 
-_encoders: dict[tuple[str, str], PieceEncoder] = {}
+_encoders: dict[tuple[str, str, int], PieceEncoder] = {}
 
 
-def encoder(path: str, kind: str) -> PieceEncoder:
+def encoder(path: str, kind: str, width: int = 4) -> PieceEncoder:
     """One encoder a Python worker, so that tasks share its memo."""
-    if (path, kind) not in _encoders:
-        _encoders[path, kind] = PieceEncoder(path, kind)
-    return _encoders[path, kind]
+    if (path, kind, width) not in _encoders:
+        _encoders[path, kind, width] = PieceEncoder(path, kind, width)
+    return _encoders[path, kind, width]
 
 
 def vocabulary(name: str) -> str:

@@ -32,6 +32,7 @@ from lexiflow.llm.common import Scratch, pump, slabs
 from lexiflow.llm.pieces import END_ID, encoder, vocabulary
 
 MAGIC, BLOCK, SEGMENT = b"LXD1", 512, 1 << 18
+END = struct.pack("<H", END_ID)
 HEAD = struct.Struct("<4sBIQ")
 
 
@@ -123,14 +124,14 @@ def write_token_files(docs: DataFrame, out: Scratch, path: str, id_col: str = "d
     bounds = sorted(set(found))
 
     def encode():
-        packed = encoder(path, "word").packed
+        packed = encoder(path, "word", 2).packed
         edges = np.asarray(bounds, np.int64)
 
         def step(batch: pa.RecordBatch):
             ids, texts = batch.column(0), batch.column(1).to_pylist()
             at = [0 if d is None else int(np.searchsorted(edges, d, "left")) for d in ids.to_pylist()]
             for a, b in slabs(texts):
-                raw = [(np.append(np.frombuffer(r, "<u4"), END_ID)).astype("<u2").tobytes() for r in packed(texts[a:b])]
+                raw = [r + END for r in packed(texts[a:b])]
                 yield pa.RecordBatch.from_arrays([pa.array(at[a:b], pa.int32()), ids.slice(a, b - a), pa.array(raw, pa.binary())], names=["shard", "id", "ids"])
 
         return step
