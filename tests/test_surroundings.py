@@ -178,3 +178,13 @@ def test_sql_functions(spark):
     got = spark.sql("SELECT w, reading FROM VALUES ('ازتو'), ('دربرابرباد') AS t(w), LATERAL readings('tl', w)")
     assert got.count() == 3
     assert {r.stem for r in spark.sql("SELECT * FROM analyses('tl', 'بیمهرگان')").collect()} == {"مهره"} and TL.lexicon
+
+
+def test_stateful_learner(spark, tmp_path):
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    src = f"file://{tmp_path}/in"
+    rows_in = [("en", "xing", "V"), ("en", "xing", "V"), ("en", "odd", "N"), ("en", "odd", "V"), ("de", "xung", "N")]
+    spark.createDataFrame(rows_in, "lang string, word string, tag string").repartition(1).write.parquet(src)
+    live = streaming.run_once(streaming.learn(streaming.read_stream(spark, src, spark.read.parquet(src).schema)), "live_learn", f"file://{tmp_path}/c")
+    assert rows(live, "lang", "word", "cat") == [("en", "xing", "V")]
+    spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
