@@ -24,7 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lexiflow.llm.common import Scratch, pump, slabs
+from lexiflow.llm.common import Scratch, pump
+from lexiflow.llm.pieces import UNSAFE
 
 LETTERS = re.compile(r"[^\W\d_]+")
 ASCII = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 else 32 for b in range(128)) + bytes(range(128, 256))
@@ -37,9 +38,10 @@ FLUSH = 100_000
 def letter_runs(text: str | None) -> list[str]:
     if not text:
         return []
-    if text.isascii():
-        return text.encode().translate(ASCII).decode().split()
-    return LETTERS.findall(text.lower())
+    if UNSAFE.search(text):
+        return LETTERS.findall(text.lower())
+    # every character beyond ASCII is a letter here
+    return text.lower().encode().translate(ASCII).decode().split()
 
 
 def grams(word: str) -> list[str]:
@@ -145,45 +147,55 @@ class Scorer:
     """Scores texts; rows of unseen words are kept in a bounded memo."""
 
     def __init__(self, model: Model, cap: int = 150_000):
-        self.langs, self.cap, self.floor, self.gram_rows = model.langs, cap, model.floor, model.gram_rows
+        self.langs, self.cap, self.floor = model.langs, cap, model.floor
+        self.gram_rows = np.vstack([model.gram_rows, np.zeros((1, len(model.langs)), np.float32)]) if model.langs else None
         self.at = {w: i for i, w in enumerate(model.words)}
         self.grams = {g: i for i, g in enumerate(model.grams)}
         self.fixed = len(self.at)
         self.rows = np.vstack([model.word_rows, np.zeros((cap, len(model.langs)), np.float32)]) if model.langs else np.zeros((0, 0))
 
-    def unseen(self, word: str) -> np.ndarray:
-        """Backed-off score of a word: the longest known n-gram at each place."""
-        held, get, found = f" {word} ", self.grams.get, []
-        for end in range(2, len(held) + 1):
-            for n in ORDERS:
-                if n <= end and (row := get(held[end - n : end])) is not None:
-                    found.append(row)
-                    break
-        return self.gram_rows[found].sum(axis=0) + (len(held) - 1 - len(found)) * self.floor
+    def unseen(self, words: list[str]) -> np.ndarray:
+        """Backed-off scores of words: at each place the row of the longest known n-gram, else the floor."""
+        get, rows, starts, missing = self.grams.get, [], [], []
+        none = len(self.gram_rows) - 1  # a row of zeros, so that no word is without a row
+        for word in words:
+            held = f" {word} "
+            starts.append(len(rows))
+            rows.append(none)
+            lost = 0
+            for end in range(2, len(held) + 1):
+                for n in ORDERS:
+                    if n <= end and (row := get(held[end - n : end])) is not None:
+                        rows.append(row)
+                        break
+                else:
+                    lost += 1
+            missing.append(lost)
+        return np.add.reduceat(self.gram_rows[rows], starts, axis=0) + np.asarray(missing, np.float32)[:, None] * self.floor
 
     def _learn(self, words: set[str]) -> None:
-        for w in words:
-            i = len(self.at)
-            if i >= len(self.rows):
-                for old in list(self.at)[self.fixed :]:
-                    del self.at[old]
-                i = self.fixed
-            self.at[w] = i
-            self.rows[i] = self.unseen(w)
+        new = sorted(words)
+        if len(self.at) + len(new) > len(self.rows):
+            for old in list(self.at)[self.fixed :]:
+                del self.at[old]
+        i = len(self.at)
+        self.rows[i : i + len(new)] = self.unseen(new)
+        self.at.update(zip(new, range(i, i + len(new))))
 
     def score(self, text: str | None) -> tuple[str, float]:
         words = letter_runs(text)
         if not words or not self.langs:
             return UNKNOWN, 0.0
         total = np.zeros(len(self.langs))
-        for a in range(0, len(words), self.cap // 4):
-            part = words[a : a + self.cap // 4]
+        size = max(1, self.cap // 4)
+        for a in range(0, len(words), size):
+            part = words[a : a + size]
             try:
                 index = np.fromiter(map(self.at.__getitem__, part), np.int64, len(part))
             except KeyError:
                 self._learn(set(part).difference(self.at))
-                if not self.at.keys() >= (again := set(part)):  # the memo was emptied on the way
-                    self._learn(again.difference(self.at))
+                if not self.at.keys() >= (met := set(part)):  # the memo was emptied on the way
+                    self._learn(met.difference(self.at))
                 index = np.fromiter(map(self.at.__getitem__, part), np.int64, len(part))
             total += self.rows[index].sum(axis=0, dtype=np.float64)
         best = int(total.argmax())
