@@ -154,20 +154,60 @@ def fit(good: DataFrame, total: int) -> Router | None:
     return Router(np.asarray([r.c for r in found]), found[0].ratio) if found else None
 
 
+def matrix(column: pa.Array) -> np.ndarray:
+    """Vectors of one length as rows."""
+    return column.flatten().to_numpy(zero_copy_only=False).reshape(len(column), -1)
+
+
 def _routed(rows: DataFrame, shared, how: str) -> DataFrame:
+    """(list, id, v): each vector, as its double components' bytes, once for each of its lists."""
+
     def work():
         def step(batch: pa.RecordBatch):
             size = max(1, min(1024, (8 << 20) // max(len(shared.value.c), 1)))
             for a in range(0, batch.num_rows, size):
                 part = batch.slice(a, size)
-                x = np.asarray(part.column(1).to_pylist(), float)
+                x = matrix(part.column(1))
                 lists = getattr(shared.value, how)(x)
-                take = np.repeat(np.arange(len(lists)), [len(s) for s in lists])
-                yield pa.RecordBatch.from_arrays([pa.array([c for s in lists for c in s], pa.int32()), part.column(0).take(pa.array(take)), part.column(1).take(pa.array(take))], names=["list", "id", "v"])
+                raw = pa.array([v.tobytes() for v in x], pa.binary())
+                take = pa.array(np.repeat(np.arange(len(lists)), [len(s) for s in lists]))
+                yield pa.RecordBatch.from_arrays([pa.array([c for s in lists for c in s], pa.int32()), part.column(0).take(take), raw.take(take)], names=["list", "id", "v"])
 
         return step
 
-    return pump(rows, "list int, id bigint, v array<double>", work)
+    return pump(rows, "list int, id bigint, v binary", work)
+
+
+HELD = 20_000
+
+
+class Nearest:
+    """The ``k`` best of each query met so far, over many blocks; distances are exact."""
+
+    def __init__(self, k: int):
+        self.k, self.best = k, {}
+
+    def meet(self, q_ids: list[int], q: np.ndarray, ids: np.ndarray, x: np.ndarray) -> None:
+        near = squared(q, x)
+        want = min(self.k + 1 + len(ids) - len(np.unique(ids)), len(ids))  # room for the query itself and for repeated ids
+        for i, name in enumerate(q_ids):
+            row = near[i]
+            cut = np.partition(row, want - 1)[want - 1]
+            pick = np.flatnonzero(row <= cut + 1e-9 * (1 + cut + (q[i] ** 2).sum()))
+            pick = pick[ids[pick] != name]
+            d, c = np.sqrt(((x[pick] - q[i]) ** 2).sum(1)), ids[pick]
+            if (old := self.best.get(name)) is not None:
+                d, c = np.concatenate([old[0], d]), np.concatenate([old[1], c])
+            order = np.lexsort((c, d))
+            d, c = d[order], c[order]
+            first = np.sort(np.unique(c, return_index=True)[1])[: self.k]
+            self.best[name] = (d[first], c[first])
+
+    def give(self) -> pa.RecordBatch:
+        held, self.best = self.best, {}
+        sizes = [len(d) for d, _ in held.values()]
+        cat = lambda i: np.concatenate([v[i] for v in held.values()]) if held else np.zeros(0)
+        return pa.RecordBatch.from_arrays([pa.array(np.repeat(np.asarray(list(held), np.int64), sizes)), pa.array(cat(1), pa.int64()), pa.array(cat(0), pa.float64())], names=["query_id", "vec_id", "score"])
 
 
 def nearest(rows: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "vec_id", vec_col: str = "embedding", block: int = 1000) -> DataFrame:
@@ -189,25 +229,18 @@ def nearest(rows: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "vec
     asks = _routed(asked.select("id", "v"), shared, "probes").groupBy("list", F.pmod(F.xxhash64("id"), F.lit(64)).alias("q")).agg(pack.alias("asked"))
     pairs = asks.join(blocks, "list").select("asked", "held")
 
-    def work():
-        def step(batch: pa.RecordBatch):
-            for asked, held in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                ids = np.asarray([h["id"] for h in held])
-                x = np.asarray([h["v"] for h in held])
-                q_out, v_out, s_out = [], [], []
-                for q in asked:
-                    d = np.sqrt(((x - np.asarray(q["v"])) ** 2).sum(1))
-                    d[ids == q["id"]] = np.inf
-                    near = np.lexsort((ids, d))[: k * COPIES]
-                    near = near[np.isfinite(d[near])]
-                    q_out += [q["id"]] * len(near)
-                    v_out += ids[near].tolist()
-                    s_out += d[near].tolist()
-                yield pa.RecordBatch.from_arrays([pa.array(q_out, pa.int64()), pa.array(v_out, pa.int64()), pa.array(s_out, pa.float64())], names=["query_id", "vec_id", "score"])
-
-        return step
-
-    found = pump(pairs, "query_id bigint, vec_id bigint, score double", work).groupBy("query_id", "vec_id").agg(F.min("score").alias("score"))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        state = Nearest(k)
+        for batch in batches:
+            for asked, held in zip(batch.column(0), batch.column(1)):
+                (q_ids, q), (ids, x) = ((part.values.field("id").to_numpy(zero_copy_only=False), np.frombuffer(b"".join(part.values.field("v").to_pylist())).reshape(len(part), -1)) for part in (asked, held))
+                state.meet(q_ids.tolist(), q, ids, x)
+            if len(state.best) > HELD:
+                yield state.give()
+        yield state.give()
+
+    # an id counts once, so each task's k best of a query hold the k best of all
+    found = pairs.mapInArrow(run, "query_id bigint, vec_id bigint, score double").groupBy("query_id", "vec_id").agg(F.min("score").alias("score"))
     rank = F.row_number().over(W.partitionBy("query_id").orderBy("score", "vec_id"))
     return found.withColumn("rank", rank).filter(F.col("rank") <= k).select("query_id", "rank", F.col("vec_id").alias(id_col), "score")
 
