@@ -86,21 +86,30 @@ class ShardStore:
         grouped = sized.withColumn("grp", F.concat_ws("-", "tier", F.floor((run - 1) / F.lit(target))))
         return grouped.withColumn("n", F.count("*").over(W.partitionBy("grp"))).filter("n > 1").select("path", "grp")
 
-    def compact(self, target: int, ratio: float = 4.0, rounds: int = 3) -> int:
+    def compact(self, target: int, ratio: float = 4.0, rounds: int = 3, at_once: int = 200) -> int:
         """Rewrites groups of similarly sized files until no tier has a group; the version reached.
 
-        After the first round what is left over in several tiers is joined whatever its tier.
+        A group's files are read by one task and written as one file: no shuffle, no
+        sort. ``at_once`` groups make a job and a version. After the first round what
+        is left over in several tiers is joined whatever its tier.
         """
+        reader = self.spark.read.schema(self.schema)
         for turn in range(rounds):
-            base = self.version()
-            plan = self.plan(target, ratio if turn == 0 else 1e9)
-            plan = self.spark.createDataFrame(chosen, plan.schema) if (chosen := plan.limit(FEW + 1).collect()) and len(chosen) <= FEW else plan
-            if not chosen:
+            groups: dict[str, list[str]] = {}
+            for r in self.plan(target, ratio if turn == 0 else 1e9).collect():  # file names only
+                groups.setdefault(r.grp, []).append(r.path)
+            if not groups:
                 break
-            merged = self.read(base, plan).repartition("__run")
-            where = self._write(merged, "__run")
-            kept = self.manifest(base).join(plan, "path", "left_anti")
-            self.commit(kept.unionByName(self._files(where, base + 1)), base)
+            todo = list(groups.values())
+            for k in range(0, len(todo), at_once):
+                part, base, merged = todo[k : k + at_once], self.version(), None
+                for paths in part:
+                    one = reader.parquet(*paths).coalesce(1)
+                    merged = one if merged is None else merged.union(one)
+                where = f"{self.root}/data/{uuid.uuid4().hex}"
+                merged.write.parquet(where)
+                gone = self.spark.createDataFrame([(p,) for paths in part for p in paths], "path string")
+                self.commit(self.manifest(base).join(gone, "path", "left_anti").unionByName(self._files(where, base + 1)), base)
             self.vacuum()
         return self.version()
 
@@ -119,23 +128,19 @@ class ShardStore:
             self._fs.delete(self._path(f"{self.root}/manifest/v{v:010d}"), True)
 
     # --- reading -------------------------------------------------------------
-    def read(self, version: int | None = None, plan: DataFrame | None = None) -> DataFrame:
-        """Rows of a version; with ``plan`` those of its files, with their group as ``__run``."""
-        files = self.manifest(version).select("path") if plan is None else plan
+    def read(self, version: int | None = None) -> DataFrame:
+        """Rows of a version. Up to ``FEW`` files are named; beyond that the folder is read and other files are joined away."""
+        files = self.manifest(version).select("path")
         some = files.limit(FEW + 1).collect()
         reader = self.spark.read.schema(self.schema)
         if not some:
             return self.spark.createDataFrame([], self.schema)
         if len(some) <= FEW:
-            held = reader.parquet(*[r.path for r in some])
-        else:
-            held = reader.option("recursiveFileLookup", "true").parquet(f"{self.root}/data")
+            return reader.parquet(*[r.path for r in some])
+        held = reader.option("recursiveFileLookup", "true").parquet(f"{self.root}/data")
         names = [f.name for f in self.schema]
         marked = held.select(*names, F.col("_metadata.file_path").alias("__path"))
-        if plan is None and len(some) <= FEW:
-            return held
-        joined = marked.join(files.withColumnRenamed("path", "__path"), "__path")
-        return joined.select(*names, *([F.col("grp").alias("__run")] if plan is not None else []))
+        return marked.join(files.withColumnRenamed("path", "__path"), "__path", "left_semi").select(*names)
 
 
 def target_bytes(total: int, files: int) -> int:
