@@ -23,6 +23,8 @@ UNSAFE = re.compile("[^\x00-\x1b\x20-\x7fÀ-ÖØ-öø-įı-ſ]")
 BYTE_SPLIT = re.compile(r" ?[^\W\d_]+|'(?:[stmd]|re|ve|ll)| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
 WORD_SPLIT = re.compile(r"[^\W\d_]+|'s|'t|'re|'ve|'m|'ll|'d|\d|(?:[^\s\w]|_)+")
 LONGEST = 48
+#: Pieces that a worker's memo holds: fewer where sorting and file building need the executor's memory too.
+MEMO = {"byte": 500_000, "word": 220_000}
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -96,7 +98,7 @@ _encoders: dict[tuple[str, str, int], PieceEncoder] = {}
 def encoder(path: str, kind: str, width: int = 4) -> PieceEncoder:
     """One encoder a Python worker, so that tasks share its memo."""
     if (path, kind, width) not in _encoders:
-        _encoders[path, kind, width] = PieceEncoder(path, kind, width)
+        _encoders[path, kind, width] = PieceEncoder(path, kind, width, MEMO[kind])
     return _encoders[path, kind, width]
 
 

@@ -97,21 +97,16 @@ class Segment:
             i = self.rank(k, i)
         return value
 
-    def tokens(self, a: int, b: int) -> np.ndarray:
-        out = np.zeros(b - a, np.uint32)
-        where = None
-        for k, (chunks, bits, _) in enumerate(self.levels):
-            part = chunks[a:b].astype(np.uint32) << np.uint32(8 * k)
-            if where is None:
-                out |= part
-            else:
-                out[where] |= part
-            more = np.flatnonzero(np.unpackbits(bits[a >> 3 : (b + 7) >> 3], bitorder="little")[a & 7 : (a & 7) + b - a])
-            if not len(more):
-                break
-            a = self.rank(k, a)
-            b = a + len(more)
-            where = more if where is None else where[more]
+    def tokens(self, a: int, b: int, level: int = 0) -> np.ndarray:
+        """The ids at places a to b, by one rank a level."""
+        chunks, bits, _ = self.levels[level]
+        out = chunks[a:b].astype(np.uint32)
+        more = np.unpackbits(bits[a >> 3 : (b + 7) >> 3], bitorder="little")[a & 7 : (a & 7) + b - a].view(bool)
+        if n := int(np.count_nonzero(more)):
+            first = self.rank(level, a)
+            high = np.zeros(b - a, np.uint32)
+            np.place(high, more, self.tokens(first, first + n, level + 1))
+            out |= high << np.uint32(8)
         return out
 
 
