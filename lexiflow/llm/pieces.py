@@ -50,48 +50,49 @@ class PieceEncoder:
         if width == 2 and self.lib.get_vocab_size() > 1 << 16:
             raise ValueError("the vocabulary does not fit two bytes")
         self.code, self.dtype = {4: ("I", "<u4"), 2: ("H", "<u2")}[width]
-        self.shown = {b: c for c, b in byte_alphabet().items()}
         self.cap = cap
-        self.memo: dict[str, bytes] = {}
+        self.memo = Memo(self.lib.model, self.code)
         self.special = [t.content for t in self.lib.get_added_tokens_decoder().values()]
 
     def _library(self, text: str) -> bytes:
         return np.asarray(self.lib.encode(text, add_special_tokens=False).ids, self.dtype).tobytes()
 
-    def _learn(self, pieces: list[list[str]]) -> list[str]:
-        """Puts what is new into the memo; gives the long pieces among it, which are not to stay."""
-        met = set().union(*pieces)
-        new = met.difference(self.memo)
-        if len(new) + len(self.memo) > self.cap:
-            self.memo = {p: self.memo[p] for p in met.intersection(self.memo)}
-        tokenize, shown, memo, pack, code = self.lib.model.tokenize, self.shown, self.memo, struct.pack, self.code
-        for piece in new:
-            found = tokenize(piece.encode().decode("latin-1").translate(shown))
-            memo[piece] = pack(f"<{len(found)}{code}", *[t.id for t in found])
-        return [p for p in new if len(p) > LONGEST]
-
     def packed(self, texts: list[str | None]) -> list[bytes]:
         out: list[bytes] = [b""] * len(texts)
-        split, lower, unsafe, special = self.split, self.lower, UNSAFE.search, self.special
-        short, pieces = [], []
+        split, lower, unsafe, special, memo = self.split, self.lower, UNSAFE.search, self.special, self.memo
+        get = memo.__getitem__
         for i, text in enumerate(texts):
             if not text:
                 continue
             if unsafe(text) or ("<|" in text and any(s in text for s in special)):
                 out[i] = self._library(text)
             else:
-                short.append(i)
-                pieces.append(split(text.lower() if lower else text))
-        if pieces:
-            long = self._learn(pieces)
-            get = self.memo.__getitem__
-            for i, found in zip(short, pieces):
-                out[i] = b"".join(map(get, found))
-            for p in long:
-                del self.memo[p]
+                out[i] = b"".join(map(get, split(text.lower() if lower else text)))
+                if len(memo) > self.cap:
+                    memo.shrink(self.cap // 3)
         return out
 
 
+class Memo(dict):
+    """Piece -> packed ids; a new piece is encoded when it is asked for."""
+
+    def __init__(self, model, code: str):
+        self.tokenize, self.code = model.tokenize, code
+        self.shown = {b: c for c, b in byte_alphabet().items()}
+
+    def __missing__(self, piece: str) -> bytes:
+        found = self.tokenize(piece.encode().decode("latin-1").translate(self.shown))
+        known = struct.pack(f"<{len(found)}{self.code}", *[t.id for t in found])
+        if len(piece) <= LONGEST:
+            self[piece] = known
+        return known
+
+    def shrink(self, keep: int) -> None:
+        """Keeps the pieces that came first: frequent ones come early."""
+        for piece in list(self)[keep:]:
+            del self[piece]
+
+
 _encoders: dict[tuple[str, str, int], PieceEncoder] = {}
 
 
