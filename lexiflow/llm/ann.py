@@ -4,11 +4,13 @@ Centroids are fitted by k-means on at most ``SAMPLE`` vectors. Every vector goes
 the list of its nearest centroid; one that lies near a border is copied to other
 lists whose centroids are almost as near, unless a list already chosen is nearer to
 that centroid than the vector is. Lists longer than ``block`` are split by a hash of
-the id, so equal or crowded vectors never make one long block. Centroids are found by
-best-first search in a neighbour graph held in memory. A query reads the lists whose
-centroids are within a ratio of the nearest one's distance; the ratio is the one at
-which sample queries find their sample neighbours. Distances of what is read are
-exact, in double precision.
+the id, so equal or crowded vectors never make one long block. A vector's lists are
+found by best-first search in a neighbour graph held in memory. A query reads the
+lists whose centroids are within a ratio of the nearest one's distance, or of a usual
+such distance where its own is less; the ratio is the one at which sample queries find
+their sample neighbours. It reads on in order of distance until the lists are home to
+``k`` vectors besides itself, and a query that still has fewer than ``k`` rows is run
+against all lists. Distances of what is read are exact, in double precision.
 
 Vectors that are null, zero, of another length than most, or hold null or non-finite
 components take no part, nor do rows with a null id. Ties go to the smaller id. All
@@ -30,6 +32,7 @@ from lexiflow.llm.common import Scratch, pump
 
 SAMPLE = 16_000
 LIST = 400
+FITTED = 4  # sample vectors a centroid at least, on average
 COPIES = 4
 DEGREE, BEAM = 24, 48
 
@@ -47,28 +50,40 @@ def squared(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.maximum((a * a).sum(1)[:, None] - 2 * (a @ b.T) + (b * b).sum(1)[None, :], 0)
 
 
+def closest(x: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(nearest centroid, squared distance) of each row; the matrix of a few rows at a time is held."""
+    at, size = np.zeros(len(x), int), max(1, (4 << 20) // len(c))
+    for a in range(0, len(x), size):
+        at[a : a + size] = squared(x[a : a + size], c).argmin(1)
+    return at, ((x - c[at]) ** 2).sum(1)
+
+
 def kmeans(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
     """Lloyd's algorithm from evenly spread rows; an emptied centroid moves to the row farthest from its own."""
     k = min(k, len(x))
     c = x[np.linspace(0, len(x) - 1, k).astype(int)].copy()
     for _ in range(rounds):
-        d = squared(x, c)
-        at = d.argmin(1)
+        at, d = closest(x, c)
         sums = np.zeros_like(c)
         np.add.at(sums, at, x)
         n = np.bincount(at, minlength=k)
         c[n > 0] = sums[n > 0] / n[n > 0, None]
-        far = d[np.arange(len(x)), at].argsort()[::-1]
+        far = d.argsort()[::-1]
         for j, i in zip(np.flatnonzero(n == 0), far):
             c[j] = x[i]
     return c
 
 
 class Router:
-    """Centroids with a neighbour graph, and the ratio that prunes lists."""
+    """Centroids with a neighbour graph, and the ratio and scale that prune lists.
+
+    ``homes`` is the number of ids at home in each list, ``enough`` the number that
+    the lists of a query must have.
+    """
 
-    def __init__(self, centroids: np.ndarray, ratio: float = 1.0):
-        self.c, self.ratio = centroids, ratio
+    def __init__(self, centroids: np.ndarray, ratio: float = 1.0, scale: float = 0.0):
+        self.c, self.ratio, self.scale = centroids, ratio, scale
+        self.homes, self.enough = np.zeros(len(centroids), np.int64), 0
         k = len(centroids)
         near = squared(centroids, centroids).argsort(axis=1, kind="stable")[:, : DEGREE + 1]
         # half the edges are near ones, half go to evenly spread nodes, so that the graph hangs together
@@ -123,8 +138,26 @@ class Router:
         return out
 
     def probes(self, x: np.ndarray) -> list[list[int]]:
-        ids, dist = self.search(x, len(self.c))
-        return [[int(j) for j, e in zip(i, d) if e <= d[0] * self.ratio**2 + 1e-12] for i, d in zip(ids, dist)]
+        dist = squared(x, self.c)
+        order = np.argsort(dist, axis=1, kind="stable")
+        dist = np.take_along_axis(dist, order, 1)
+        near = (dist <= (np.maximum(np.sqrt(dist[:, :1]), self.scale) * self.ratio) ** 2 + 1e-12).sum(1)
+        held = np.cumsum(self.homes[order], axis=1)
+        needed = (held < self.enough).sum(1) + 1
+        return [i[: max(a, b)].tolist() for i, a, b in zip(order, near, needed)]
+
+    def every(self, x: np.ndarray) -> list[list[int]]:
+        return [np.flatnonzero(self.homes).tolist()] * len(x)
+
+
+def usual(first: np.ndarray, centroids: np.ndarray) -> float:
+    """Median distance to the nearest centroid of the vectors that are none themselves; where all are, between neighbouring centroids."""
+    least = 1e-6 * np.sqrt((centroids**2).sum(1).mean())
+    if not (first > least).any():
+        near = np.concatenate([np.partition(squared(centroids[a : a + 256], centroids), min(1, len(centroids) - 1), axis=1)[:, : 2] for a in range(0, len(centroids), 256)])
+        first = np.sqrt(near[:, -1])
+    first = first[first > least]
+    return float(np.median(first)) if len(first) else 0.0
 
 
 def _fit(k: int):
@@ -133,15 +166,16 @@ def _fit(k: int):
         if not held:
             return
         x = np.asarray([v for _, v in held])
-        router = Router(kmeans(x, k))
+        router = Router(kmeans(x, max(1, min(k, len(x) // FITTED))))
         asked = x[:: max(1, len(x) // 300)]
         homes = router.lists(x)
-        first = np.sqrt(squared(asked, router.c).min(1))
+        scale = usual(np.sqrt(closest(x, router.c)[1]), router.c)
         to_c = np.sqrt(squared(asked, router.c))
+        first = np.maximum(to_c.min(1), max(scale, 1e-12))
         true = squared(asked, x).argsort(axis=1, kind="stable")[:, 1:11]
-        need = [min(to_c[q, c] for c in homes[j]) / max(first[q], 1e-12) for q in range(len(asked)) for j in true[q]]
+        need = [min(to_c[q, c] for c in homes[j]) / first[q] for q in range(len(asked)) for j in true[q]]
         ratio = float(np.quantile(need, 0.985)) if need else 1.0
-        yield pa.RecordBatch.from_arrays([pa.array([c.tolist() for c in router.c], pa.list_(pa.float64())), pa.array([max(ratio, 1.05)] * len(router.c))], names=["c", "ratio"])
+        yield pa.RecordBatch.from_arrays([pa.array([c.tolist() for c in router.c], pa.list_(pa.float64())), pa.array([max(ratio, 1.05)] * len(router.c)), pa.array([scale] * len(router.c))], names=["c", "ratio", "scale"])
 
     return run
 
@@ -150,8 +184,8 @@ def fit(good: DataFrame, total: int) -> Router | None:
     """Router from a hashed sample of at most about ``SAMPLE`` vectors, fitted in one worker task."""
     share = min(1.0, SAMPLE / max(total, 1))
     sample = good.filter(F.pmod(F.xxhash64("id"), F.lit(1_000_000)) < int(share * 1_000_000) + (share == 1.0))
-    found = sample.repartition(1).mapInArrow(_fit(max(1, total // LIST)), "c array<double>, ratio double").collect()
-    return Router(np.asarray([r.c for r in found]), found[0].ratio) if found else None
+    found = sample.repartition(1).mapInArrow(_fit(max(1, total // LIST)), "c array<double>, ratio double, scale double").collect()
+    return Router(np.asarray([r.c for r in found]), found[0].ratio, found[0].scale) if found else None
 
 
 def matrix(column: pa.Array) -> np.ndarray:
@@ -160,7 +194,7 @@ def matrix(column: pa.Array) -> np.ndarray:
 
 
 def _routed(rows: DataFrame, shared, how: str) -> DataFrame:
-    """(list, id, v): each vector, as its double components' bytes, once for each of its lists."""
+    """(list, id, v, home): each vector, as its double components' bytes, once for each of its lists, of which the first is its home."""
 
     def work():
         def step(batch: pa.RecordBatch):
@@ -171,11 +205,11 @@ def _routed(rows: DataFrame, shared, how: str) -> DataFrame:
                 lists = getattr(shared.value, how)(x)
                 raw = pa.array([v.tobytes() for v in x], pa.binary())
                 take = pa.array(np.repeat(np.arange(len(lists)), [len(s) for s in lists]))
-                yield pa.RecordBatch.from_arrays([pa.array([c for s in lists for c in s], pa.int32()), part.column(0).take(take), raw.take(take)], names=["list", "id", "v"])
+                yield pa.RecordBatch.from_arrays([pa.array([c for s in lists for c in s], pa.int32()), part.column(0).take(take), raw.take(take), pa.array([j == 0 for s in lists for j in range(len(s))], pa.bool_())], names=["list", "id", "v", "home"])
 
         return step
 
-    return pump(rows, "list int, id bigint, v binary", work)
+    return pump(rows, "list int, id bigint, v binary, home boolean", work)
 
 
 HELD = 20_000
@@ -222,12 +256,13 @@ def nearest(rows: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "vec
         return spark.createDataFrame([], names)
     shared = spark.sparkContext.broadcast(router)
     posted = scratch.keep(_routed(good, shared, "lists"), "postings")
-    sizes = posted.groupBy("list").count().collect()  # one row a centroid
-    parts = spark.createDataFrame([(r.list, -(-r["count"] // block)) for r in sizes], T.StructType([T.StructField("list", T.IntegerType()), T.StructField("parts", T.LongType())]))
+    sizes = posted.groupBy("list").agg(F.count("*").alias("n"), F.count_if("home").alias("homes")).collect()  # one row a centroid
+    router.enough = k + 1  # one may be the query itself
+    router.homes[[r.list for r in sizes]] = [r.homes for r in sizes]
+    sized = spark.sparkContext.broadcast(router)
+    parts = spark.createDataFrame([(r.list, -(-r.n // block)) for r in sizes], T.StructType([T.StructField("list", T.IntegerType()), T.StructField("parts", T.LongType())]))
     pack = F.collect_list(F.struct("id", "v")).alias("held")
     blocks = posted.join(F.broadcast(parts), "list").groupBy("list", F.pmod(F.xxhash64("id"), "parts").alias("part")).agg(pack)
-    asks = _routed(asked.select("id", "v"), shared, "probes").groupBy("list", F.pmod(F.xxhash64("id"), F.lit(64)).alias("q")).agg(pack.alias("asked"))
-    pairs = asks.join(blocks, "list").select("asked", "held")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         state = Nearest(k)
@@ -239,8 +274,19 @@ def nearest(rows: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "vec
                 yield state.give()
         yield state.give()
 
-    # an id counts once, so each task's k best of a query hold the k best of all
-    found = pairs.mapInArrow(run, "query_id bigint, vec_id bigint, score double").groupBy("query_id", "vec_id").agg(F.min("score").alias("score"))
+    def ask(some: DataFrame, how: str) -> DataFrame:
+        asks = _routed(some, sized, how).groupBy("list", F.pmod(F.xxhash64("id"), F.lit(64)).alias("q")).agg(pack.alias("asked"))
+        pairs = asks.join(blocks, "list").select("asked", "held")
+        # an id counts once, so each task's k best of a query hold the k best of all
+        return pairs.mapInArrow(run, "query_id bigint, vec_id bigint, score double").groupBy("query_id", "vec_id").agg(F.min("score").alias("score"))
+
+    asked = asked.select("id", "v")
+    found = scratch.keep(ask(asked, "probes"), "found")
+    # repeated ids can leave a query short whatever its lists are home to
+    full = found.groupBy("query_id").count().filter(F.col("count") >= k).select(F.col("query_id").alias("id"))
+    short = scratch.keep(asked.join(full, "id", "left_anti"), "short")
+    if short.limit(1).count():
+        found = found.join(full, found["query_id"] == full["id"], "left_semi").unionByName(ask(short, "every"))
     rank = F.row_number().over(W.partitionBy("query_id").orderBy("score", "vec_id"))
     return found.withColumn("rank", rank).filter(F.col("rank") <= k).select("query_id", "rank", F.col("vec_id").alias(id_col), "score")
 

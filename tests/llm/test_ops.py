@@ -355,6 +355,34 @@ def test_neighbours(spark):
     assert ann.nearest(few, few.filter("vec_id = 0")).count() == 3 and ann.nearest(table.limit(0), table.limit(0)).count() == 0
 
 
+def test_neighbours_of_outliers_and_copies(spark):
+    """A query that is a centroid, or one of a few copies that have their own, still gets its ten nearest."""
+    r = np.random.default_rng(9)
+    x = r.normal(size=(2000, 8))
+    x[0] = [900.0] + [0.0] * 7
+    x[1999] = [0.0, 700.0] + [0.0] * 6
+    x[[500, 501, 502]] = [0.0, 0.0, 800.0] + [0.0] * 5
+    rows = [(i, v.tolist()) for i, v in enumerate(x)]
+    # one id many times over: as a candidate it counts once
+    rows += [(3000, (v * 0.01 + [0, 0, 0, -600.0, 0, 0, 0, 0]).tolist()) for v in x[1000:1030]]
+    table = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    got = {}
+    for g in ann.nearest(table, table.filter("vec_id in (0, 500, 501, 1999)")).collect():
+        got.setdefault(g.query_id, []).append((g.rank, g.vec_id))
+    ids, m = np.asarray([i for i, _ in rows]), np.asarray([v for _, v in rows])
+    assert set(got) == {0, 500, 501, 1999}
+    for q, found in got.items():
+        assert [k for k, _ in sorted(found)] == list(range(1, 11))
+        d = np.sqrt(((m - x[q]) ** 2).sum(1))
+        best = [int(ids[b]) for b in np.lexsort((ids, d)) if ids[b] != q][:10]
+        assert len(set(best) & {v for _, v in found}) >= 9
+    # all vectors of the sample are centroids, so no distance to the nearest one is usual
+    assert ann.usual(np.zeros(5), x[:5]) > 0 and ann.usual(np.zeros(5), np.ones((5, 3))) == 0
+    # thirty rows of one id fill the lists next to the query
+    many = spark.createDataFrame([(1, [5.0, i / 1000]) for i in range(30)] + [(2, [5.0, 0.5])] + [(10 + i, [-5.0 - i % 7, float(i % 9)]) for i in range(1200)], "vec_id bigint, embedding array<double>")
+    assert ann.nearest(many, many.filter("vec_id = 2")).count() == 10
+
+
 # --- pipeline ------------------------------------------------------------------
 def test_pipeline_against_brute_force(spark, tmp_path, sf):
     pipeline = pytest.importorskip("corpus_pipeline")
