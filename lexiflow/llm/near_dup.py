@@ -2,8 +2,8 @@
 
 One pass over the texts hashes each document's distinct word shingles with one
 function; the hash range is cut into bins and each bin keeps its least value.
-Empty bins borrow from bins that a fixed sequence of universal hashes picks
-(optimal densification). Groups of bins are bucket keys. Documents with the same
+An empty bin borrows from the first full one in an order of all bins that is fixed
+for it (optimal densification), so it finds a donor however small the set is. Groups of bins are bucket keys. Documents with the same
 words are one node. In a bucket, edges form a star around its least node instead
 of all pairs; each edge is confirmed on full shingle sets.
 
@@ -29,7 +29,6 @@ from lexiflow.llm.common import Scratch, pump, slabs
 
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 BINS, ROWS = 256, 6
-ATTEMPTS = 64
 M1, M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 BROADCAST_IDS = 2_000_000
 WORDS_KEPT = 200_000
@@ -76,36 +75,30 @@ def shingle_set(ws: list[bytes], size: int) -> np.ndarray:
     return np.unique(acc)
 
 
-def donors(bins: int) -> np.ndarray:
-    """For each bin the sequence of bins that it asks when it is empty."""
+def places(bins: int) -> np.ndarray:
+    """[i, j]: the place of bin j in the order in which bin i asks all bins when it is empty."""
     i = np.arange(bins, dtype=np.uint64)[:, None]
-    t = np.arange(ATTEMPTS, dtype=np.uint64)[None, :]
+    j = np.arange(bins, dtype=np.uint64)[None, :]
     with np.errstate(over="ignore"):
-        return (mix(i * M1 + t * M2 + np.uint64(1)) % np.uint64(bins)).astype(np.int64)
+        order = mix(mix(i * M1 + np.uint64(1)) + j * M2).argsort(axis=1)
+    return order.argsort(axis=1).astype(np.uint16)
 
 
-DONORS = donors(BINS)
+PLACES = places(BINS)
 
 
 def signature(shingles: np.ndarray) -> np.ndarray:
     """One value a bin: least hash in it, or that of the first non-empty bin it asks."""
     where = (shingles >> np.uint64(56)).astype(np.int64)
     out = np.zeros(BINS, np.uint64)
-    full = np.zeros(BINS, bool)
     first = np.concatenate([[True], where[1:] != where[:-1]])
-    out[where[first]] = shingles[first]
-    full[where[first]] = True
-    empty = np.flatnonzero(~full)
-    if len(empty):
-        asked = DONORS[empty]
-        good = full[asked]
-        pick = good.argmax(axis=1)
-        lost = ~good.any(axis=1)
-        source = asked[np.arange(len(empty)), pick]
-        if lost.any():
-            some = np.flatnonzero(full)
-            source[lost] = some[empty[lost] % len(some)]
-        out[empty] = out[source]
+    full = where[first]
+    out[full] = shingles[first]
+    if len(full) < BINS:
+        empty = np.ones(BINS, bool)
+        empty[full] = False
+        empty = np.flatnonzero(empty)
+        out[empty] = out[full[PLACES[empty[:, None], full].argmin(axis=1)]]
     return out
 
 

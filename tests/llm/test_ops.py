@@ -233,6 +233,24 @@ def test_near_duplicates(spark, empty):
     assert kept.columns == docs.columns and kept.count() == sum(v[2] for v in brute_classes([(x.doc_id, x.text) for x in docs.collect()], 5, 80).values())
 
 
+def test_short_pairs_share_a_bucket():
+    r = np.random.default_rng(4)
+    for large, small in ((5, 4), (6, 5), (10, 8)):
+        lost = 0
+        for _ in range(1000):
+            x = r.integers(0, 1 << 64, large, dtype=np.uint64)
+            a, b = (near_dup.bands(near_dup.signature(np.sort(s))) for s in (x, x[:small]))
+            lost += not (a == b).any()
+        assert lost <= 1, (large, small, lost)
+
+
+def test_short_pairs_are_one_class(spark):
+    texts = [" ".join(f"s{i}w{k}" for k in range(n)) for i in range(300) for n in (6, 5)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = {x.doc_id: x.component_id for x in near_dup.duplicate_classes(docs, size=2).collect()}
+    assert got == {d: d - d % 2 for d in range(len(texts))}
+
+
 def test_repeated_and_null_ids(spark):
     docs = spark.createDataFrame([(1, "a b c d e f"), (1, "a b c d e f"), (2, "a b c d e f"), (None, "a b c d e f"), (3, "q")], "doc_id bigint, text string")
     got = sorted((x.doc_id or 0, x.component_id or 0, x.kept) for x in near_dup.duplicate_classes(docs).collect())
