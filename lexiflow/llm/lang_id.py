@@ -6,9 +6,10 @@ longest known n-gram that ends there scores, shorter ones only where none longer
 known. A text's scores are the sums over its words.
 
 Counts cover every training row: workers count words in bounded tables and Spark
-adds them up by (lang, word). A word enters the model if it is frequent enough for
-``vocabulary`` words a language; the cut comes from the histogram of counts, so
-only the model reaches the driver. N-gram counts cover all words, kept or not.
+adds them up by (lang, word). A word enters the model, with its counts in all
+languages, if in one of them it is frequent enough for ``vocabulary`` words a
+language; the cut comes from the histogram of counts, so only the model reaches the
+driver. N-gram counts cover all words, kept or not, over their whole length.
 
 A text that is null or has no letter is ``und`` with score 0, so is every text
 when there is nothing to learn from. Ties go to the language first in order.
@@ -18,6 +19,7 @@ from __future__ import annotations
 
 import re
 from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -44,9 +46,9 @@ def letter_runs(text: str | None) -> list[str]:
     return text.lower().encode().translate(ASCII).decode().split()
 
 
-def grams(word: str) -> list[str]:
+def grams(word: str) -> Iterator[str]:
     held = f" {word} "
-    return [held[i : i + n] for n in ORDERS for i in range(len(held) - n + 1)]
+    return (held[i : i + n] for n in ORDERS for i in range(len(held) - n + 1))
 
 
 def count_words(rows: DataFrame, lang_col: str, text_col: str) -> DataFrame:
@@ -69,10 +71,10 @@ def count_words(rows: DataFrame, lang_col: str, text_col: str) -> DataFrame:
     return part.groupBy("lang", "word").agg(F.sum("n").alias("n"))
 
 
-def _emit(held: dict[str, Counter]):
+def _emit(held: dict[str, Counter], name: str = "word"):
     for lang, counts in held.items():
         if counts:
-            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(counts)), pa.array(list(counts)), pa.array(list(counts.values()), pa.int64())], names=["lang", "word", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(counts)), pa.array(list(counts)), pa.array(list(counts.values()), pa.int64())], names=["lang", name, "n"])
     held.clear()
 
 
@@ -84,10 +86,11 @@ def count_grams(words: DataFrame) -> DataFrame:
             held: dict[str, Counter] = {}
             for lang, word, n in zip(*(c.to_pylist() for c in batch.columns)):
                 counts = held.setdefault(lang, Counter())
-                for g in grams(word if len(word) <= 40 else word[:20] + word[-20:]):
+                for g in grams(word):
                     counts[g] += n
-            for lang, counts in held.items():
-                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(counts)), pa.array(list(counts)), pa.array(list(counts.values()), pa.int64())], names=["lang", "gram", "n"])
+                if sum(map(len, held.values())) > FLUSH:
+                    yield from _emit(held, "gram")
+            yield from _emit(held, "gram")
 
         return step
 
@@ -95,7 +98,7 @@ def count_grams(words: DataFrame) -> DataFrame:
 
 
 def frequent(counts: DataFrame, name: str, most: int) -> list:
-    """The rows of about the ``most`` most frequent items of each language, by a cut of the count histogram."""
+    """All rows, of whatever language and count, of the items that are among about the ``most`` most frequent of some language, by a cut of the count histogram."""
     spectrum = counts.groupBy("lang", F.least("n", F.lit(10_000)).alias("n")).agg(F.count("*").alias("items")).collect()
     cut: dict[str, int] = {}
     for lang in {r.lang for r in spectrum}:
@@ -109,7 +112,8 @@ def frequent(counts: DataFrame, name: str, most: int) -> list:
     test = F.lit(False)
     for lang, n in cut.items():
         test = test | ((F.col("lang") == lang) & (F.col("n") >= n))
-    return counts.filter(test).select("lang", name, "n").collect()
+    items = counts.filter(test).select(name).distinct()
+    return counts.join(items, name, "left_semi").select("lang", name, "n").collect()
 
 
 class Model:

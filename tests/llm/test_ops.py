@@ -284,6 +284,21 @@ def test_language_edges(spark, odd, empty):
     assert kept.columns == odd.columns and kept.filter("text is null").count() == 0
 
 
+def test_language_counts_are_whole(spark):
+    """A word below one language's cut keeps its count there if another language brings it in; long runs count whole."""
+    rows = [("en", "one " * 9 + "two " * 8 + "shared shared"), ("es", "shared uno")]
+    counts = lang_id.count_words(spark.createDataFrame(rows, "lang string, text string"), "lang", "text")
+    got = {(x.lang, x.word): x.n for x in lang_id.frequent(counts, "word", 2)}
+    assert got == {("en", "one"): 9, ("en", "two"): 8, ("en", "shared"): 2, ("es", "shared"): 1, ("es", "uno"): 1}
+    long = "".join(chr(97 + i * i % 26) + chr(97 + i % 25) for i in range(50))
+    words = spark.createDataFrame([("en", long, 3), ("en", "ab", 1), ("de", "ab", 2)], "lang string, word string, n bigint")
+    want = {}
+    for lang, word, n in words.collect():
+        for g in lang_id.grams(word):
+            want[lang, g] = want.get((lang, g), 0) + n
+    assert {(x.lang, x.gram): x.n for x in lang_id.count_grams(words).collect()} == want
+
+
 def test_url_rules_and_model(spark):
     urls = [None, "", "no scheme", "HTTP://A.Example.NET/en/x?q#f", "http://net/", "http://x.net", "http://example.com/de/1", "http://sub.example.com/de/", "http://notexample.com/de/1", "http://a.org/fr/2#t", "http://a.org/en/?x=/fr/", "x://H?/p"]
     pages = spark.createDataFrame(list(enumerate(urls)), "page_id bigint, url string")
