@@ -8,6 +8,7 @@ from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.types import StructType
 
 
 BATCH_ROWS = 1000
@@ -51,7 +52,7 @@ class Scratch:
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
-def pump(df: DataFrame, schema: str, work: Callable[[], Callable[[pa.RecordBatch], Iterable[pa.RecordBatch]]]) -> DataFrame:
+def pump(df: DataFrame, schema: str | StructType, work: Callable[[], Callable[[pa.RecordBatch], Iterable[pa.RecordBatch]]]) -> DataFrame:
     """``mapInArrow`` with a per-task set-up: ``work()`` runs once a task and gives
     the function that turns one record batch into others.
 

@@ -431,3 +431,16 @@ def test_pipeline_against_brute_force(spark, tmp_path, sf):
     docs = {d: t for d, t in docs.items() if classes[d][2]}
     bad = {h[1] for h in brute_hits(docs.items(), [(r.item_id, r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()], 10) if h[-1]}
     check_packing(pieces, [(d, t) for d, t in docs.items() if d not in bad], 2048)
+
+
+def test_texts_that_share_an_id(spark):
+    """Rows that share an id and are no near-duplicates all stay; each class keeps one row; rows repeated stay once."""
+    a, b, c = "one two three four five six seven", "entirely different words stand in here now", "x y z"
+    rows = [(1, a, "p"), (1, b, "q"), (2, c, "r"), (3, a, "s"), (3, b.upper(), "t"), (1, a, "p"), (None, a, "u"), (None, a, "u"), (4, "", "v"), (4, None, "w"), (5, c + " ", "x"), (6, "other text of six whole words", "y")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, same string")
+    kept = near_dup.keep_one(docs)
+    assert kept.columns == docs.columns
+    want = [(1, a, "p"), (1, b, "q"), (2, c, "r"), (None, a, "u"), (None, a, "u"), (4, "", "v"), (4, None, "w"), (6, "other text of six whole words", "y")]
+    assert sorted(map(repr, map(tuple, kept.collect()))) == sorted(map(repr, want))
+    got = {(x.doc_id, x.component_id) for x in near_dup.duplicate_classes(docs).collect()}
+    assert got == {(1, 1), (2, 2), (3, 1), (None, None), (4, 4), (5, 2), (6, 6)}
