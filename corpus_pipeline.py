@@ -7,7 +7,6 @@ kept; ``run`` writes each stage's rows as Parquet and gives them to the next.
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from lexiflow.llm import decontaminate, lang_id, near_dup, packing
 from lexiflow.llm.common import Scratch
@@ -24,16 +23,11 @@ def identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def deduplicated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each class of near-duplicates (five-word shingles, similarity 0.8): the least id; repeated rows once."""
-    if _repeats(docs):
-        docs = docs.filter("doc_id IS NOT NULL").dropDuplicates(["doc_id"]).unionByName(docs.filter("doc_id IS NULL"))
-    return near_dup.keep_one(docs)
-
+    """One row of each class of near-duplicates (five-word shingles, similarity 0.8), one with the least id.
 
-def _repeats(docs: DataFrame) -> bool:
-    """Whether an id stands in several rows."""
-    named = docs.select("doc_id").filter(F.col("doc_id").isNotNull())
-    return bool(named.groupBy("doc_id").count().filter("count > 1").limit(1).count())
+    Texts that share an id and are no near-duplicates all stay.
+    """
+    return near_dup.keep_one(docs)
 
 
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
