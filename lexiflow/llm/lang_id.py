@@ -6,35 +6,44 @@ longest known n-gram that ends there scores, shorter ones only where none longer
 known. A text's scores are the sums over its words.
 
 Counts cover every training row: workers count words in bounded tables and Spark
-adds them up by (lang, word). A word enters the model, with its counts in all
-languages, if in one of them it is frequent enough for ``vocabulary`` words a
-language; the cut comes from the histogram of counts, so only the model reaches the
-driver. N-gram counts cover all words, kept or not, over their whole length.
-
-A text that is null or has no letter is ``und`` with score 0, so is every text
-when there is nothing to learn from. Ties go to the language first in order.
+adds them up by (lang, word). A language brings in its most frequent words, ``growth``
+times the root of its running words, so the model grows with the corpus as
+vocabularies do and never by more than that; a word that one language brings in has
+its counts in all. The cut comes from a histogram of counts, so only the model reaches
+the driver. N-gram counts cover all words, kept or not, over their whole length, and
+are cut by the same rule. Any number of languages is learned.
+
+Words are runs of letters (with the marks that follow them), lower-cased. A text that
+is null or has no letter is ``und`` with score 0, so is every text when there is
+nothing to learn from. Ties go to the language first in order. Texts are read whole,
+however long. Repeated rows teach as often as they stand there and are judged one by
+one; an empty table gives no rows. Only the columns named are read, so other columns
+may have any name; a key column may not be called ``lang_pred`` or ``score``.
 """
 
 from __future__ import annotations
 
-import re
+import math
 from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lexiflow.llm.common import Scratch, pump
 from lexiflow.llm.pieces import UNSAFE
 
-LETTERS = re.compile(r"[^\W\d_]+")
+LETTERS = regex.compile(r"\p{L}[\p{L}\p{M}]*")
 ASCII = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 else 32 for b in range(128)) + bytes(range(128, 256))
 UNKNOWN = "und"
 ORDERS = (4, 3, 2, 1)
-MOST_LANGUAGES = 200
+GROWTH = 30.0
 FLUSH = 100_000
+SEED = 42  # that of the engine's own hash function
 
 
 def letter_runs(text: str | None) -> list[str]:
@@ -97,66 +106,88 @@ def count_grams(words: DataFrame) -> DataFrame:
     return pump(words.select("lang", "word", "n"), "lang string, gram string, n bigint", work).groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
-def frequent(counts: DataFrame, name: str, most: int) -> list:
-    """All rows, of whatever language and count, of the items that are among about the ``most`` most frequent of some language, by a cut of the count histogram."""
-    spectrum = counts.groupBy("lang", F.least("n", F.lit(10_000)).alias("n")).agg(F.count("*").alias("items")).collect()
+def frequent(counts: DataFrame, name: str, growth: float) -> DataFrame:
+    """Rows (lang, item, n), of whatever language and count, of the items that are among the most frequent of some language.
+
+    A language has about ``growth`` times the root of the sum of its counts of them. Its
+    cut is a border of a histogram whose classes widen by a fixed ratio, so the
+    histogram stays small whatever the counts; a class on the cut comes in whole, but the last, of
+    items met once, which comes in only if there is room for all of it.
+    """
+    level = F.floor(F.log2("n") * 8).cast("int")
+    spectrum = counts.groupBy("lang", level.alias("level")).agg(F.count("*").alias("items"), F.sum("n").alias("n")).collect()
     cut: dict[str, int] = {}
     for lang in {r.lang for r in spectrum}:
-        room = most
-        for r in sorted((r for r in spectrum if r.lang == lang), key=lambda r: -r.n):
-            room -= r["items"]
-            cut[lang] = r.n
-            if room < 0:
-                cut[lang] = min(r.n + 1, 10_000)
+        own = sorted((r for r in spectrum if r.lang == lang), key=lambda r: -r.level)
+        room = growth * math.sqrt(sum(r.n for r in own))
+        for r in own:
+            if room <= 0 or (r.level == 0 and r["items"] > room):
                 break
-    test = F.lit(False)
-    for lang, n in cut.items():
-        test = test | ((F.col("lang") == lang) & (F.col("n") >= n))
-    items = counts.filter(test).select(name).distinct()
-    return counts.join(items, name, "left_semi").select("lang", name, "n").collect()
+            cut[lang] = r.level
+            room -= r["items"]
+    spark = counts.sparkSession
+    cuts = spark.createDataFrame(sorted(cut.items()), "lang string, cut int")
+    items = counts.join(F.broadcast(cuts), "lang").filter(level >= F.col("cut")).select(name).distinct()
+    return counts.join(items, name, "left_semi").select("lang", F.col(name).alias("item"), "n")
 
 
 class Model:
-    """Log-probability rows, one column a language, for words and for n-grams."""
+    """Log-probability rows, one column a language: of words by their hash, in order, and of n-grams."""
 
-    def __init__(self, langs: list[str], words: list[str], word_rows: np.ndarray, grams: list[str], gram_rows: np.ndarray, floor: np.ndarray):
+    def __init__(self, langs: list[str], words: np.ndarray, word_rows: np.ndarray, grams: list[str], gram_rows: np.ndarray, floor: np.ndarray):
         self.langs, self.words, self.word_rows, self.grams, self.gram_rows, self.floor = langs, words, word_rows, grams, gram_rows, floor
 
     @staticmethod
-    def fit(words: list, grams: list, totals: dict[str, int]) -> Model:
+    def fit(words: pa.Table, grams: pa.Table, totals: dict[str, int]) -> Model:
+        """From (lang, item, n) tables: words as hashes, n-grams as they are."""
         langs = sorted(totals)
         names, counts = _table(words, langs)
         sizes = np.asarray([totals[x] for x in langs], float)
         logs = np.log((counts + 0.1) / (sizes + 0.1 * max(len(names), 1)))
         held, found = _table(grams, langs)
+        held = held.tolist()
         order = np.asarray([len(g) for g in held], int)
         sums = np.vstack([found[order == n].sum(axis=0) for n in range(max(ORDERS) + 1)])
         smooth = 0.1 * max(len(held), 1)
         gram_logs = np.log((found + 0.1) / (sums[order] + smooth))
-        return Model(langs, names, logs.astype(np.float32), held, gram_logs.astype(np.float32), np.log(0.1 / (sums[1] + smooth)).astype(np.float32))
+        return Model(langs, names.astype(np.int64), logs.astype(np.float32), held, gram_logs.astype(np.float32), np.log(0.1 / (sums[1] + smooth)).astype(np.float32))
 
 
-def _table(rows: list, langs: list[str]) -> tuple[list[str], np.ndarray]:
-    """(items in order, their counts by language) of (lang, item, n) rows."""
-    at, column = {}, {x: i for i, x in enumerate(langs)}
-    for _, item, _ in rows:
-        at.setdefault(item, len(at))
-    out = np.zeros((len(at), len(langs)))
-    for lang, item, n in rows:
-        out[at[item], column[lang]] = n
-    return list(at), out
+def _table(rows: pa.Table, langs: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """(items in order, their counts by language)."""
+    items, at = np.unique(rows["item"].to_numpy(), return_inverse=True)
+    column = {x: i for i, x in enumerate(langs)}
+    out = np.zeros((len(items), len(langs)))
+    out[at, [column[x] for x in rows["lang"].to_pylist()]] = rows["n"].to_numpy()
+    return items, out
+
+
+def word_hash(word: str) -> int:
+    """The engine's ``xxhash64`` of a string, as it gives it: signed."""
+    h = xxhash.xxh64_intdigest(word.encode("utf-8", "surrogatepass"), SEED)
+    return h - (1 << 64) if h >> 63 else h
 
 
 class Scorer:
-    """Scores texts; rows of unseen words are kept in a bounded memo."""
+    """Scores texts; the rows of words that were met are kept in a bounded memo."""
 
-    def __init__(self, model: Model, cap: int = 150_000):
-        self.langs, self.cap, self.floor = model.langs, cap, model.floor
+    def __init__(self, model: Model, cap: int = 200_000):
+        self.langs, self.cap, self.floor, self.words, self.word_rows = model.langs, cap, model.floor, model.words, model.word_rows
         self.gram_rows = np.vstack([model.gram_rows, np.zeros((1, len(model.langs)), np.float32)]) if model.langs else None
-        self.at = {w: i for i, w in enumerate(model.words)}
+        self.at: dict[str, int] = {}
         self.grams = {g: i for i, g in enumerate(model.grams)}
-        self.fixed = len(self.at)
-        self.rows = np.vstack([model.word_rows, np.zeros((cap, len(model.langs)), np.float32)]) if model.langs else np.zeros((0, 0))
+        self.rows = np.zeros((cap, len(model.langs)), np.float32)
+
+    def look_up(self, words: list[str]) -> np.ndarray:
+        """Rows of words: those of training by their hash, others backed off."""
+        out = np.zeros((len(words), len(self.langs)), np.float32)
+        hashes = np.fromiter(map(word_hash, words), np.int64, len(words))
+        place = np.minimum(np.searchsorted(self.words, hashes), len(self.words) - 1)
+        known = self.words[place] == hashes if len(self.words) else np.zeros(len(words), bool)
+        out[known] = self.word_rows[place[known]]
+        if not known.all():
+            out[~known] = self.unseen([w for w, k in zip(words, known) if not k])
+        return out
 
     def unseen(self, words: list[str]) -> np.ndarray:
         """Backed-off scores of words: at each place the row of the longest known n-gram, else the floor."""
@@ -180,10 +211,9 @@ class Scorer:
     def _learn(self, words: set[str]) -> None:
         new = sorted(words)
         if len(self.at) + len(new) > len(self.rows):
-            for old in list(self.at)[self.fixed :]:
-                del self.at[old]
+            self.at.clear()
         i = len(self.at)
-        self.rows[i : i + len(new)] = self.unseen(new)
+        self.rows[i : i + len(new)] = self.look_up(new)
         self.at.update(zip(new, range(i, i + len(new))))
 
     def score(self, text: str | None) -> tuple[str, float]:
@@ -206,20 +236,17 @@ class Scorer:
         return self.langs[best], float(1 / np.exp(np.maximum(total - total[best], -700)).sum())
 
 
-def train(rows: DataFrame, lang_col: str = "lang", text_col: str = "text", vocabulary: int = 50_000, ngrams: int = 50_000) -> Model:
-    """Model from all of ``rows``; rows without a language or a text teach nothing.
-
-    At most ``MOST_LANGUAGES`` languages, those with most words, are learned.
-    """
+def train(rows: DataFrame, lang_col: str = "lang", text_col: str = "text", growth: float = GROWTH) -> Model:
+    """Model from all of ``rows``; rows without a language or a text teach nothing."""
     scratch = Scratch(rows.sparkSession, "lang-id")
     words = scratch.keep(count_words(rows.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()), lang_col, text_col), "words")
-    totals = {r.lang: r.n for r in words.groupBy("lang").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "lang").limit(MOST_LANGUAGES).collect()}
+    totals = {r.lang: r.n for r in words.groupBy("lang").agg(F.sum("n").alias("n")).collect()}  # one row a language
     if not totals:
         empty = np.zeros((0, 0), np.float32)
-        return Model([], [], empty, [], empty, empty)
-    words = words.filter(F.col("lang").isin(list(totals)))
+        return Model([], np.zeros(0, np.int64), empty, [], empty, empty)
     counted = scratch.keep(count_grams(words), "grams")
-    model = Model.fit(frequent(words, "word", vocabulary), frequent(counted, "gram", ngrams), totals)
+    held = frequent(words, "word", growth).select("lang", F.xxhash64("item").alias("item"), "n")
+    model = Model.fit(held.toArrow(), frequent(counted, "gram", growth).toArrow(), totals)
     scratch.drop("words")
     scratch.drop("grams")
     return model

@@ -276,7 +276,8 @@ def test_language_edges(spark, odd, empty):
     model = lang_id.train(rows)
     scorer = lang_id.Scorer(model, cap=8)
     assert scorer.score("the houses")[0] == "en" and scorer.score("hausordnung")[0] == "de"
-    assert [scorer.score(t) for t in (None, "", "12 34 !?")] == [("und", 0.0)] * 3
+    assert [scorer.score(t) for t in (None, "", "12 34 !?", "½ ²", "Ⅷ ①", "\u0301 _")] == [("und", 0.0)] * 6
+    assert lang_id.letter_runs("à la ½ ①x कि _a") == ["à", "la", "x", "कि", "a"]
     assert len(lang_id.identify(odd, model, ["doc_id"]).collect()) == odd.count()
     none = lang_id.train(empty)
     assert {x.lang_pred for x in lang_id.identify(odd, none, ["doc_id"]).collect()} == {"und"}
@@ -288,8 +289,9 @@ def test_language_counts_are_whole(spark):
     """A word below one language's cut keeps its count there if another language brings it in; long runs count whole."""
     rows = [("en", "one " * 9 + "two " * 8 + "shared shared"), ("es", "shared uno")]
     counts = lang_id.count_words(spark.createDataFrame(rows, "lang string, text string"), "lang", "text")
-    got = {(x.lang, x.word): x.n for x in lang_id.frequent(counts, "word", 2)}
+    got = {(x.lang, x.item): x.n for x in lang_id.frequent(counts, "word", 2).collect()}
     assert got == {("en", "one"): 9, ("en", "two"): 8, ("en", "shared"): 2, ("es", "shared"): 1, ("es", "uno"): 1}
+    assert {(x.lang, x.item) for x in lang_id.frequent(counts, "word", 0.1).collect()} == {("en", "one")}
     long = "".join(chr(97 + i * i % 26) + chr(97 + i % 25) for i in range(50))
     words = spark.createDataFrame([("en", long, 3), ("en", "ab", 1), ("de", "ab", 2)], "lang string, word string, n bigint")
     want = {}
@@ -299,6 +301,83 @@ def test_language_counts_are_whole(spark):
     assert {(x.lang, x.gram): x.n for x in lang_id.count_grams(words).collect()} == want
 
 
+def plain_language(train, grow):
+    """A second scorer, by dictionaries: (language, score) of a text."""
+    import regex
+
+    split = lambda t: regex.findall(r"\p{L}[\p{L}\p{M}]*", t.lower())
+    words, grams = {}, {}
+    for lang, text in train:
+        if lang is None or text is None:
+            continue
+        for w in split(text):
+            words[lang, w] = words.get((lang, w), 0) + 1
+    for (lang, w), n in words.items():
+        for k in (1, 2, 3, 4):
+            for i in range(len(w) + 3 - k):
+                g = f" {w} "[i : i + k]
+                grams[lang, g] = grams.get((lang, g), 0) + n
+    langs = sorted({x for x, _ in words})
+
+    def chosen(counts):
+        keep = set()
+        for lang in langs:
+            own = {x: n for (y, x), n in counts.items() if y == lang}
+            room, levels = grow * math.sqrt(sum(own.values())), {}
+            for x, n in own.items():
+                levels.setdefault(math.floor(math.log2(n) * 8), []).append(x)
+            for level in sorted(levels, reverse=True):
+                if room <= 0 or (level == 0 and len(levels[level]) > room):
+                    break
+                keep.update(levels[level])
+                room -= len(levels[level])
+        return keep
+
+    known, held = chosen(words), chosen(grams)
+    size = {x: sum(n for (y, _), n in words.items() if y == x) for x in langs}
+    mass = {(x, k): sum(n for (y, g), n in grams.items() if y == x and len(g) == k and g in held) for x in langs for k in (1, 2, 3, 4)}
+
+    def score(text):
+        found = split(text or "")
+        if not found:
+            return "und", 0.0
+        total = {x: 0.0 for x in langs}
+        for w in found:
+            if w in known:
+                for x in langs:
+                    total[x] += math.log((words.get((x, w), 0) + 0.1) / (size[x] + 0.1 * len(known)))
+                continue
+            spot = f" {w} "
+            for end in range(2, len(spot) + 1):
+                g = next((spot[end - k : end] for k in (4, 3, 2, 1) if k <= end and spot[end - k : end] in held), None)
+                for x in langs:
+                    n = 0 if g is None else grams.get((x, g), 0)
+                    total[x] += math.log((n + 0.1) / (mass[x, len(g or "-")] + 0.1 * len(held)))
+        best = max(total.values())
+        return max(langs, key=lambda x: (total[x], -langs.index(x))), 1 / sum(math.exp(max(v - best, -700)) for v in total.values())
+
+    return score
+
+
+def test_language_against_a_second_scorer(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "lang", "text")
+    extra = spark.createDataFrame([(80_001, "en", None), (80_002, None, "the house"), (80_003, "de", "½ ②"), (80_004, "en", "zz" * 400), (80_005, "es", "ñu " * 5), (80_006, "xx", "qq")], docs.schema)
+    docs = docs.unionByName(extra)
+    rows = docs.select("*", lang_id.held_out().alias("held_out")).collect()
+    for grow in (3.0, lang_id.GROWTH):
+        model = lang_id.train(docs.filter(~lang_id.held_out()), growth=grow)
+        got = {x.doc_id: x for x in lang_id.identify(docs, model, ["doc_id"]).collect()}
+        score = plain_language([(r.lang, r.text) for r in rows if not r.held_out], grow)
+        for r in rows:
+            lang, sure = score(r.text)
+            assert got[r.doc_id].lang_pred == lang and math.isclose(got[r.doc_id].score, sure, abs_tol=2e-3), r.doc_id
+
+
+def test_word_hashes_are_the_engines(spark):
+    words = ["", "a", "straße", "日本語" * 20, "x" * 100]
+    assert [lang_id.word_hash(w) for w in words] == [r.h for r in spark.createDataFrame([(w,) for w in words], "w string").select(F.xxhash64("w").alias("h")).collect()]
+
+
 def test_url_rules_and_model(spark):
     urls = [None, "", "no scheme", "HTTP://A.Example.NET/en/x?q#f", "http://net/", "http://x.net", "http://example.com/de/1", "http://sub.example.com/de/", "http://notexample.com/de/1", "http://a.org/fr/2#t", "http://a.org/en/?x=/fr/", "x://H?/p"]
     pages = spark.createDataFrame(list(enumerate(urls)), "page_id bigint, url string")
