@@ -1,11 +1,13 @@
 """Approximate nearest neighbours over balanced posting lists.
 
-Centroids are fitted by k-means on at most ``SAMPLE`` vectors. Every vector goes to
+Centroids are fitted by k-means in two levels on at most ``SAMPLE`` vectors: one for
+``LIST`` vectors of the table, but never more than one for ``FITTED`` of the sample, so
+beyond SAMPLE / FITTED * LIST vectors lists grow with the table. Every vector goes to
 the list of its nearest centroid; one that lies near a border is copied to other
 lists whose centroids are almost as near, unless a list already chosen is nearer to
 that centroid than the vector is. Lists longer than ``block`` are split by a hash of
 the id, so equal or crowded vectors never make one long block. A vector's lists are
-found by best-first search in a neighbour graph held in memory. A query reads the
+found by best-first search with a bounded beam in a neighbour graph held in memory. A query reads the
 lists whose centroids are within a ratio of the nearest one's distance, or of a usual
 such distance where its own is less; the ratio is the one at which sample queries find
 their sample neighbours. It reads on in order of distance until the lists are home to
@@ -14,11 +16,14 @@ against all lists. Distances of what is read are exact, in double precision.
 
 Vectors that are null, zero, of another length than most, or hold null or non-finite
 components take no part, nor do rows with a null id. Ties go to the smaller id. All
-rows are indexed; repeated ids count as one candidate at their nearest copy.
+rows are indexed; repeated ids count as one candidate at their nearest copy. An empty
+table gives no rows. Only the two named columns are read, so other columns may have
+any name.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,11 +35,12 @@ from pyspark.sql.window import Window as W
 
 from lexiflow.llm.common import Scratch, pump
 
-SAMPLE = 16_000
+SAMPLE = 48_000
 LIST = 400
 FITTED = 4  # sample vectors a centroid at least, on average
 COPIES = 4
-DEGREE, BEAM = 24, 48
+DEGREE, BEAM = 24, 64
+STARTS, STEP = 16, 4
 
 
 def usable(rows: DataFrame, id_col: str, vec_col: str) -> DataFrame:
@@ -74,77 +80,126 @@ def kmeans(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
     return c
 
 
+def tree_means(x: np.ndarray, k: int) -> np.ndarray:
+    """``k`` centroids by k-means in two levels: about the root of ``k`` groups first, each then cut by its share of the
+    rows. Each row meets about twice the root of ``k`` centroids a round instead of ``k``."""
+    if k <= 4 * DEGREE:
+        return kmeans(x, k)
+    top = kmeans(x, math.isqrt(k))
+    at = closest(x, top)[0]
+    sizes = np.bincount(at, minlength=len(top))
+    share = np.maximum(1, np.floor(sizes * k / len(x)).astype(int))
+    return np.vstack([kmeans(x[at == j], share[j]) for j in np.flatnonzero(sizes)])
+
+
 class Router:
     """Centroids with a neighbour graph, and the ratio and scale that prune lists.
 
     ``homes`` is the number of ids at home in each list, ``enough`` the number that
-    the lists of a query must have.
+    the lists of a query must have. ``met`` counts the centroids that searches compared.
     """
 
     def __init__(self, centroids: np.ndarray, ratio: float = 1.0, scale: float = 0.0):
         self.c, self.ratio, self.scale = centroids, ratio, scale
-        self.homes, self.enough = np.zeros(len(centroids), np.int64), 0
+        self.homes, self.enough, self.met = np.zeros(len(centroids), np.int64), 0, 0
         k = len(centroids)
-        near = squared(centroids, centroids).argsort(axis=1, kind="stable")[:, : DEGREE + 1]
-        # half the edges are near ones, half go to evenly spread nodes, so that the graph hangs together
-        spread = (np.arange(k)[:, None] + np.linspace(1, max(k - 1, 1), DEGREE // 2).astype(int)[None, :]) % k
+        self.norm = (centroids**2).sum(1)
+        near, size = np.zeros((k, min(DEGREE, k)), np.int64), max(1, (4 << 20) // k)
+        for a in range(0, k, size):  # a block of rows of the distance matrix at a time
+            some = squared(centroids[a : a + size], centroids)
+            near[a : a + size] = np.argpartition(some, near.shape[1] - 1, axis=1)[:, : near.shape[1]]
+        # most edges are near ones, some go to evenly spread nodes, so that the graph hangs together
+        spread = (np.arange(k)[:, None] + np.linspace(1, max(k - 1, 1), DEGREE // 4).astype(int)[None, :]) % k
         self.graph = np.hstack([near, spread])
+        #: where searches start: evenly spread nodes, about twice the root of their number
+        self.doors = np.unique(np.linspace(0, k - 1, min(k, 2 * math.isqrt(k) + 1)).astype(int))
 
-    def search(self, x: np.ndarray, want: int) -> tuple[np.ndarray, np.ndarray]:
-        """Nearest centroids of each row by best-first search, a batch at a time: (ids, squared distances)."""
+    def search(self, x: np.ndarray, beam: int) -> tuple[np.ndarray, np.ndarray]:
+        """The ``beam`` best centroids met by best-first search, a batch of rows at a time: (ids, squared distances).
+
+        A search ends when the ``beam`` nearest nodes that it met have all been left along their edges.
+        Ids of -1 at infinite distance fill up where fewer were met.
+        """
         n, k = len(x), len(self.c)
-        beam = min(max(BEAM, want), k)
+        beam = min(beam, k)
+        own = (x * x).sum(1)
+        first = np.maximum(own[:, None] - 2 * (x @ self.c[self.doors].T) + self.norm[self.doors], 0)
+        start = np.argsort(first, axis=1, kind="stable")[:, :STARTS]
+        ids, dist = self.doors[start], np.take_along_axis(first, start, 1)
+        self.met += first.size
         seen = np.zeros((n, k), bool)
-        rows = np.arange(n)[:, None]
-        ids = np.tile(np.linspace(0, k - 1, min(8, k)).astype(int), (n, 1))
-        dist = ((x[:, None, :] - self.c[ids]) ** 2).sum(2)
-        seen[rows, ids] = True
-        done = np.zeros(ids.shape, bool)
-        while True:
-            open_d = np.where(done, np.inf, dist)
-            pick = open_d.argmin(1)
-            live = np.isfinite(open_d[np.arange(n), pick])
-            if not live.any():
+        np.put_along_axis(seen, ids, True, 1)
+        left = np.zeros(ids.shape, bool)  # nodes whose edges have been followed
+        live = np.arange(n)
+        while len(live):
+            open_d = np.where(left[live], np.inf, dist[live])
+            pick = np.argpartition(open_d, min(STEP, open_d.shape[1]) - 1, axis=1)[:, :STEP]
+            going = np.isfinite(np.take_along_axis(open_d, pick, 1))
+            some = going.any(1)
+            live, pick, going = live[some], pick[some], going[some]
+            if not len(live):
                 break
-            done[np.arange(n), pick] = True
-            nxt = self.graph[ids[np.arange(n), pick]]
-            fresh = ~seen[rows, nxt] & live[:, None]
-            d = np.full(nxt.shape, np.inf)
-            r, j = np.nonzero(fresh)
-            d[r, j] = ((x[r] - self.c[nxt[r, j]]) ** 2).sum(1)
-            seen[rows, nxt] |= live[:, None]
-            ids, dist, done = np.hstack([ids, nxt]), np.hstack([dist, d]), np.hstack([done, ~np.isfinite(d)])
-            order = np.argsort(dist, axis=1, kind="stable")
-            # a node met twice in one step stands twice: its second copy is already done
-            ids, dist, done = (np.take_along_axis(a, order, 1)[:, :beam] for a in (ids, dist, done))
-            twin = np.zeros(ids.shape, bool)
-            twin[:, 1:] = (ids[:, 1:] == ids[:, :-1]) & (dist[:, 1:] == dist[:, :-1])
-            dist = np.where(twin, np.inf, dist)
-            done |= twin
-        return ids[:, :want], dist[:, :want]
+            rows, place = np.nonzero(going)
+            left[live[rows], pick[rows, place]] = True
+            nodes = self.graph[ids[live[rows], pick[rows, place]]]
+            pair = np.unique((live[rows][:, None] * k + nodes).ravel())
+            r, j = pair // k, pair % k
+            fresh = ~seen[r, j]
+            r, j = r[fresh], j[fresh]
+            seen[r, j] = True
+            self.met += len(r)
+            if not len(r):
+                continue
+            d = np.maximum(own[r] - 2 * np.einsum("ij,ij->i", x[r], self.c[j]) + self.norm[j], 0)
+            counts = np.bincount(r, minlength=n)
+            width = counts.max()
+            more_i, more_d = np.full((n, width), -1), np.full((n, width), np.inf)
+            spot = np.arange(len(r)) - np.repeat(np.cumsum(counts) - counts, counts)
+            more_i[r, spot], more_d[r, spot] = j, d
+            ids, dist = np.hstack([ids, more_i]), np.hstack([dist, more_d])
+            left = np.hstack([left, np.zeros((n, width), bool)])
+            if ids.shape[1] > beam:
+                best = np.argpartition(dist, beam - 1, axis=1)[:, :beam]
+                ids, dist, left = (np.take_along_axis(a, best, 1) for a in (ids, dist, left))
+        order = np.argsort(dist, axis=1, kind="stable")
+        return np.take_along_axis(ids, order, 1), np.take_along_axis(dist, order, 1)
 
     def lists(self, x: np.ndarray) -> list[list[int]]:
         """The lists that hold each vector: the nearest centroid's and those of close ones across a border."""
-        ids, dist = self.search(x, 16)
-        out = []
-        for i, d in zip(ids, np.sqrt(dist)):
-            chosen = [int(i[0])]
-            for j, e in zip(i[1:], d[1:]):
-                if len(chosen) == COPIES or not np.isfinite(e) or e > 1.15 * d[0]:
+        ids, dist = self.search(x, BEAM)
+        ids, dist = ids[:, :16], np.sqrt(dist[:, :16])
+        n, chosen = len(x), [[int(i)] for i in ids[:, 0]]
+        close = (dist <= 1.15 * dist[:, :1]) & (ids >= 0)
+        for r in np.flatnonzero(close[:, 1:].any(1)) if ids.shape[1] > 1 else ():
+            for i, e in zip(ids[r, 1:][close[r, 1:]], dist[r, 1:][close[r, 1:]]):
+                if len(chosen[r]) == COPIES:
                     break
-                if all(((self.c[j] - self.c[m]) ** 2).sum() > e * e for m in chosen):
-                    chosen.append(int(j))
-            out.append(chosen)
-        return out
+                if (((self.c[i] - self.c[chosen[r]]) ** 2).sum(1) > e * e).all():
+                    chosen[r].append(int(i))
+        return chosen
 
     def probes(self, x: np.ndarray) -> list[list[int]]:
-        dist = squared(x, self.c)
-        order = np.argsort(dist, axis=1, kind="stable")
-        dist = np.take_along_axis(dist, order, 1)
-        near = (dist <= (np.maximum(np.sqrt(dist[:, :1]), self.scale) * self.ratio) ** 2 + 1e-12).sum(1)
-        held = np.cumsum(self.homes[order], axis=1)
-        needed = (held < self.enough).sum(1) + 1
-        return [i[: max(a, b)].tolist() for i, a, b in zip(order, near, needed)]
+        """The lists that a query reads. The beam widens until it holds a list beyond the ratio and enough ids."""
+        out: list[list[int]] = [[]] * len(x)
+        todo, beam, k = np.arange(len(x)), BEAM, len(self.c)
+        while len(todo):
+            if beam * 4 >= k:  # the beam would meet most nodes: all of them are compared
+                ids = np.argsort(dist := squared(x[todo], self.c), axis=1, kind="stable")
+                dist = np.take_along_axis(dist, ids, 1)
+                self.met += dist.size
+                whole = True
+            else:
+                ids, dist = self.search(x[todo], beam)
+                whole = False
+            reach = (np.maximum(np.sqrt(dist[:, :1]), self.scale) * self.ratio) ** 2 + 1e-12
+            near = (dist <= reach).sum(1)
+            held = np.cumsum(np.where(ids >= 0, self.homes[ids], 0), axis=1)
+            need = np.maximum(near, (held < self.enough).sum(1) + 1)
+            ready = np.ones(len(todo), bool) if whole else (need <= np.isfinite(dist).sum(1)) & (near < dist.shape[1])
+            for q in np.flatnonzero(ready):
+                out[todo[q]] = ids[q, : need[q]].tolist()
+            todo, beam = todo[~ready], beam * 4
+        return out
 
     def every(self, x: np.ndarray) -> list[list[int]]:
         return [np.flatnonzero(self.homes).tolist()] * len(x)
@@ -162,18 +217,21 @@ def usual(first: np.ndarray, centroids: np.ndarray) -> float:
 
 def _fit(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = sorted((i, v) for b in batches for i, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist()))
+        held = [(b.column(0).to_numpy(), matrix(b.column(1))) for b in batches if b.num_rows]
         if not held:
             return
-        x = np.asarray([v for _, v in held])
-        router = Router(kmeans(x, max(1, min(k, len(x) // FITTED))))
+        ids, x = np.concatenate([i for i, _ in held]), np.vstack([v for _, v in held])
+        x = x[np.lexsort((*x.T[::-1], ids))]  # one order, whatever order the rows came in
+        router = Router(tree_means(x, max(1, min(k, len(x) // FITTED))))
         asked = x[:: max(1, len(x) // 300)]
         homes = router.lists(x)
         scale = usual(np.sqrt(closest(x, router.c)[1]), router.c)
         to_c = np.sqrt(squared(asked, router.c))
         first = np.maximum(to_c.min(1), max(scale, 1e-12))
-        true = squared(asked, x).argsort(axis=1, kind="stable")[:, 1:11]
-        need = [min(to_c[q, c] for c in homes[j]) / first[q] for q in range(len(asked)) for j in true[q]]
+        need = []
+        for q, row in enumerate(asked):
+            for j in squared(row[None, :], x)[0].argsort(kind="stable")[1:11]:
+                need.append(min(to_c[q, c] for c in homes[j]) / first[q])
         ratio = float(np.quantile(need, 0.985)) if need else 1.0
         yield pa.RecordBatch.from_arrays([pa.array([c.tolist() for c in router.c], pa.list_(pa.float64())), pa.array([max(ratio, 1.05)] * len(router.c)), pa.array([scale] * len(router.c))], names=["c", "ratio", "scale"])
 

@@ -495,6 +495,40 @@ def test_neighbours_of_outliers_and_copies(spark):
     assert ann.nearest(many, many.filter("vec_id = 2")).count() == 10
 
 
+def test_centroid_search_meets_few(spark):
+    """The beam meets a fraction of the centroids, finds the nearest, and widens until the lists hold enough."""
+    r = np.random.default_rng(3)
+    spots = r.normal(size=(40, 24)) * 2
+    x = spots[r.integers(0, 40, 12_000)] + r.normal(size=(12_000, 24))
+    centroids = ann.tree_means(x, 1500)
+    assert abs(len(centroids) - 1500) < 150
+    router = ann.Router(centroids, 1.1, 1.0)
+    router.homes[:], router.enough = 1, 11
+    asked = x[:400]
+    ids, _ = router.search(asked, ann.BEAM)
+    assert router.met / len(asked) < 0.35 * len(centroids)
+    dist = ann.squared(asked, centroids)
+    assert (ids[:, 0] == dist.argmin(1)).mean() > 0.95
+    router.met = 0
+    lists = router.probes(asked)
+    assert router.met / len(asked) < 0.6 * len(centroids) and all(len(set(p)) == len(p) >= 11 for p in lists)
+    near = (np.maximum(np.sqrt(dist.min(1)), 1.0) * 1.1) ** 2
+    assert np.mean([len(set(p) & set(np.flatnonzero(d <= n))) / max(1, (d <= n).sum()) for p, d, n in zip(lists, dist, near)]) > 0.95
+    router.homes[:] = 0
+    router.homes[7], router.enough = 5, 3
+    assert all(7 in p for p in router.probes(asked[:5]))
+
+
+def test_far_queries_get_their_ten(spark):
+    r = np.random.default_rng(21)
+    x = r.normal(size=(3000, 8)) * 0.1 + r.integers(0, 5, (3000, 1))
+    far = [[1e3, 0, 0, 0, 0, 0, 0, 0], [0, -1e4, 0, 0, 0, 0, 0, 0], [0, 0, 5e3, 0, 0, 0, 0, 1], [2e3] * 8]
+    rows = [(i, list(map(float, v))) for i, v in enumerate(x)] + [(10_000 + i, list(map(float, v))) for i, v in enumerate(far)]
+    table = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    got = ann.nearest(table, table.filter("vec_id >= 10000")).groupBy("query_id").count().collect()
+    assert sorted((g.query_id, g["count"]) for g in got) == [(10_000 + i, 10) for i in range(4)]
+
+
 # --- pipeline ------------------------------------------------------------------
 def test_pipeline_against_brute_force(spark, tmp_path, sf):
     pipeline = pytest.importorskip("corpus_pipeline")
