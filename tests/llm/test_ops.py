@@ -390,6 +390,72 @@ def test_url_rules_and_model(spark):
     assert math.isclose(sum(model.good.prob("ews1", c) for c in {c for d, _ in model.good.seen.values() for c in d}), 1, rel_tol=0.2)
 
 
+def plain_url(url):
+    """(host, path, rule, ruling) by plain string handling."""
+    if url is None or "://" not in url:
+        return "", "", None, None
+    rest = url.split("://", 1)[1]
+    end = next((i for i, c in enumerate(rest) if c in "/?#"), len(rest))
+    host = "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in rest[:end])
+    path = rest[end:]
+    path = path[: next((i for i, c in enumerate(path) if c in "?#"), len(path))]
+    best = None
+    for rule, what in {"net/": "block", "example.net/en/": "allow", "example.com/de/": "block", "org/fr/": "allow"}.items():
+        domain, tail = rule.split("/", 1)
+        if host.split(".")[-len(domain.split(".")) :] == domain.split(".") and path.startswith("/" + tail) and (best is None or len(rule) > len(best[0])):
+            best = rule, what
+    return (host, path, *(best or (None, None)))
+
+
+def plain_markov(texts, order=5):
+    """A second character model: probability of a character after a context, by recursion over shorter ones."""
+    counts, letters = {}, {c for t in texts for c in t}
+    for t in texts:
+        held = "\x02" * order + t + "\x03"
+        for i in range(order, len(held)):
+            for n in range(order + 1):
+                counts.setdefault((held[i - n : i]), []).append(held[i])
+    counts = {c: {x: v.count(x) for x in set(v)} for c, v in counts.items()}
+
+    def prob(context, c):
+        lower = 1 / (len(letters) + 2) if not context else prob(context[1:], c)
+        found = counts.get(context)
+        return lower if found is None else (found.get(c, 0) + len(found) * lower) / (sum(found.values()) + len(found))
+
+    def score(t):
+        held = "\x02" * order + t + "\x03"
+        return sum(math.log(prob(held[i - order : i], held[i])) for i in range(order, len(held))) / (len(t) + 1)
+
+    return score
+
+
+def test_urls_against_plain_code(spark, sf):
+    """Every row of the table and odd ones: parts and rules by plain code, the method's verdict by a second model."""
+    urls = [r.url for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").select("url").collect()]
+    odd = [None, "", "x", "http://" + "a" * 20_000 + ".nat/" + "b" * 20_000, "http://A.ORG/FR/", "http://a.org/fr/?x", "://", "a://b://c/d", "http://http://x", "HTTP://É.Example.COM/de/\n?#", "http://x.example.net/en/1#a?b", "ftp://net", "//net/"]
+    urls += odd + urls[:5] * 40
+    pages = spark.createDataFrame([(i, u, "h", 1.5, "r") for i, u in enumerate(urls)], "page_id bigint, url string, host string, score double, rule string")
+    model = url_filter.fit(pages, sample=40)
+    got = {x.page_id: x for x in url_filter.judge(pages, model).collect()}
+    assert len(got) == len(urls)
+    parts = [plain_url(u) for u in urls]
+    assert [(got[i].host, got[i].path, got[i].rule) for i in range(len(urls))] == [p[:3] for p in parts]
+    # the models: at most 40 distinct labelled texts a class, the same ones again, however often a row repeats
+    again = url_filter.fit(pages.repartition(7), sample=40)
+    assert again.threshold == model.threshold and again.good.seen == model.good.seen
+    yes, no = (sorted({p[0] + p[1] for p in parts if p[3] == v}) for v in ("allow", "block"))
+    whole = url_filter.fit(pages, sample=10_000)
+    learn = lambda xs: [x for i, x in enumerate(xs) if i % 5 != 4]
+    good, bad = plain_markov(learn(yes)), plain_markov(learn(no))
+    for p in parts[:60]:
+        want = good(p[0] + p[1]) - bad(p[0] + p[1]) - whole.threshold if p[0] + p[1] else 0.0
+        assert math.isclose(whole.score(p[0] + p[1]), want, abs_tol=1e-9)
+    for i, p in enumerate(parts):
+        assert got[i].verdict == (p[3] or ("allow" if got[i].score >= 0 else "block"))
+    none = url_filter.judge(pages.limit(0), url_filter.fit(pages.limit(0)))
+    assert none.count() == 0
+
+
 def test_html_text(spark, sf):
     model = html_text.fit()
     wrong = total = 0
