@@ -483,7 +483,7 @@ def test_compaction(spark, odd, empty, tmp_path):
     before = store.manifest().count()
     assert store.version() == 3 and before >= 6
     assert store.compact(1 << 20) == 4
-    assert store.manifest().count() == 1 and store.versions() == [4]
+    assert store.manifest().count() == 1 and store.versions() == [1, 2, 3, 4] and store.read(2).count() == 2 * odd.count()
     key = lambda r: repr(tuple(r))
     assert sorted(map(key, store.read().collect())) == sorted(map(key, odd.collect() * 3))
     with pytest.raises(RuntimeError):
@@ -495,6 +495,39 @@ def test_compaction(spark, odd, empty, tmp_path):
     assert none.compact(1 << 20) >= 1 and none.read().count() == 0
 
 
+def test_two_writers_of_a_version(spark, tmp_path):
+    """Of many that publish one version at once exactly one succeeds, and its manifest is what stands there."""
+    from concurrent.futures import ThreadPoolExecutor
+
+    schema = spark.range(1).schema
+    for turn in range(3):
+        stores = [compaction.ShardStore(spark, f"file://{tmp_path}/w{turn}", schema) for _ in range(8)]
+        with ThreadPoolExecutor(8) as pool:
+            won = list(pool.map(lambda s: s[1]._publish(f"m{s[0]}", 1), enumerate(stores)))
+        assert won.count(True) == 1 and stores[0]._named(1) == f"m{won.index(True)}" and stores[0].versions() == [1]
+    # rename of a file onto one that stands there, as other stores do it
+    store = compaction.ShardStore(spark, f"file://{tmp_path}/r", schema)
+    store._fs = type("Far", (), {"getScheme": lambda self: "far", "__getattr__": lambda self, name, fs=store._fs: getattr(fs, name)})()
+    assert store._publish("a", 1) and not store._publish("b", 1) and store._named(1) == "a"
+
+
+def test_vacuum_spares_what_is_young_or_named(spark, tmp_path):
+    rows = spark.range(10).withColumnRenamed("id", "__run")  # a column of a reserved-looking name
+    store = compaction.ShardStore(spark, f"file://{tmp_path}/v", rows.schema)
+    for _ in range(3):
+        store.append(rows)
+    where = store._write(rows.withColumn("r", F.lit(0)), "r")  # written, not yet committed
+    base = store.version()
+    store.compact(1 << 20)
+    assert store.vacuum() == 0 and store.read(1).count() == 10 and store.read().count() == 30
+    files = store._files(where, base + 1)
+    assert store.commit(store.manifest().unionByName(files), store.version()) == store.version()
+    assert store.read().count() == 40
+    last = store.version()
+    assert store.vacuum(retain=-5, keep=2) >= 1 and store.versions() == [last - 1, last]
+    assert sorted(r["__run"] for r in store.read().collect()) == sorted(list(range(10)) * 4) and store.read(last - 1).count() == 30
+
+
 def test_tiers_join_like_sizes(spark, tmp_path):
     store = compaction.ShardStore(spark, f"file://{tmp_path}/t", spark.range(1).schema)
     sizes = [20_000] * 6 + [400_000] * 4 + [900_000]
