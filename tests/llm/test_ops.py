@@ -180,15 +180,31 @@ def test_decontamination(spark, odd, empty, block):
     docs = spark.createDataFrame(list(enumerate(texts)) + [(None, "ab cd")], "doc_id bigint, text string")
     held = [(i, " ".join(r.choice("ab cd ef gh".split()) for _ in range(n))) for i, n in enumerate((0, 1, 4, 5, 6, 9, 12, 12))] + [(20, None), (21, "don't we'll"), (7, "gh gh")]
     items = spark.createDataFrame(held[1:2] + held[3:], "item_id bigint, text string")
-    got = decontaminate.decontaminate(docs, items, width=5, block_bytes=block).collect()
+    got = decontaminate.decontaminate(docs, items, width=5, pass_bytes=block).collect()
     want = brute_hits([(x.doc_id, x.text) for x in docs.collect()], held[1:2] + held[3:], 5)
     assert sorted((g.doc_id is None, g.doc_id or 0, g.n_words, g.n_hit, g.n_items, g.items_sha256, g.contaminated) for g in got) == want
-    clean = decontaminate.clean_only(docs, items, width=5, block_bytes=block)
+    clash = docs.withColumns({c: F.lit("x") for c in ("row", "id", "items", "spans", "n_words")})
+    twice = decontaminate.decontaminate(clash, items, width=5, pass_bytes=block).collect()
+    assert sorted((g.doc_id is None, g.doc_id or 0, g.n_words, g.n_hit, g.n_items, g.items_sha256, g.contaminated) for g in twice) == want
+    clean = decontaminate.clean_only(docs, items, width=5, pass_bytes=block)
     assert clean.count() == sum(not w[-1] for w in want)
     assert decontaminate.decontaminate(empty, items).count() == 0
     assert {x.n_hit for x in decontaminate.decontaminate(docs, items.limit(0)).collect()} == {0}
 
 
+def test_common_suffixes_and_shared_windows():
+    """Windows that end alike share a bucket; every occurrence is found, with all owners, as by comparing everywhere."""
+    r = random.Random(4)
+    for width in (2, 3, 5, 10):
+        items = [(i, " ".join(r.choice("a b") for _ in range(r.randint(1, 14)))) for i in range(60)] + [(7, "a b a"), (900, None), (901, " . ")]
+        docs = [(i, " ".join(r.choice("a b b c") for _ in range(r.randint(0, 60)))) for i in range(40)]
+        held = decontaminate.ItemSet(items, width)
+        for d, t in docs:
+            spans, found = held.scan(decontaminate.words(t))
+            want = brute_hits([(d, t)], items, width)[0]
+            assert sum(b - a for a, b in spans) == want[3] and len(found) == want[4]
+
+
 # --- near-duplicates -----------------------------------------------------------
 def brute_classes(docs, size, percent):
     sets = {}
