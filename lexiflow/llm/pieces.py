@@ -103,9 +103,14 @@ def encoder(path: str, kind: str, width: int = 4) -> PieceEncoder:
     return _encoders[path, kind, width]
 
 
+def vocabulary_size(path: str) -> int:
+    """Ids that a vocabulary file has, added tokens included."""
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(path).get_vocab_size()
+
+
 def vocabulary(name: str) -> str:
     from lexiflow import _tokenizer_assets
 
     return _tokenizer_assets.path(name)
-
-

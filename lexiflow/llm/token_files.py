@@ -6,14 +6,16 @@ the ones before each 512-bit block. A token at any place is found by one look-up
 a level: its chunk, its bit, and the rank of that bit as the place one level up.
 No block is decoded on the way.
 
-Documents are written in ascending id order. Range shards are sorted apart and
-cut into segments of whole documents; a table row holds one segment's bytes with
-its place in the shard, so any store that Spark reaches can hold the files. The
-start of a document is the shard's base, the segment's start and the document's
-start added up.
+Documents are written in ascending id order. Range shards of about ``SHARD`` bytes of
+text are sorted apart, one a task, and cut into segments of whole documents; a table
+row holds one segment's bytes with its place in the shard, so any store that Spark
+reaches can hold the files. The start of a document is the shard's base, the segment's
+start and the document's start added up.
 
 Null or empty texts hold the end id alone. Documents with a null id come first;
-equal ids are ordered by their tokens. An empty table gives no segments.
+equal ids are ordered by their tokens. Texts are written whole, however long. An empty
+table gives no segments. Only the two columns named are read, so others may have any name.
+Vocabularies of any size can be written; ids travel as two bytes where all fit, else as four.
 """
 
 from __future__ import annotations
@@ -29,10 +31,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from lexiflow.llm.common import Scratch, pump, slabs
-from lexiflow.llm.pieces import END_ID, encoder, vocabulary
+from lexiflow.llm.pieces import END_ID, encoder, vocabulary, vocabulary_size
 
 MAGIC, BLOCK, SEGMENT = b"LXD1", 512, 1 << 18
-END = struct.pack("<H", END_ID)
+SHARD, CUTS = 64 << 20, 10_000
 HEAD = struct.Struct("<4sBIQ")
 
 
@@ -110,36 +112,55 @@ class Segment:
         return out
 
 
-def write_token_files(docs: DataFrame, out: Scratch, path: str, id_col: str = "doc_id", text_col: str = "text", segment: int = SEGMENT) -> DataFrame:
-    """Segments table: (shard, segment, local_start, n_docs, n_tokens, data), written and read back."""
+def deal(spark: SparkSession, n: int) -> list[int]:
+    """``n`` numbers of which each falls to another of ``n`` hash partitions."""
+    found: dict[int, int] = {}
+    tried = 0
+    while len(found) < n:
+        rows = spark.range(tried, tried + 8 * n).select("id", F.pmod(F.hash(F.col("id").cast("int")), F.lit(n)).alias("p"))
+        for r in rows.groupBy("p").agg(F.min("id").alias("id")).collect():
+            found.setdefault(r.p, r.id)
+        tried += 8 * n
+    return [found[p] for p in range(n)]
+
+
+def write_token_files(docs: DataFrame, out: Scratch, path: str, id_col: str = "doc_id", text_col: str = "text", segment: int = SEGMENT, shard: int = SHARD) -> DataFrame:
+    """Segments table: (shard, segment, local_start, n_docs, n_tokens, data), written and read back.
+
+    There is about one shard for ``shard`` bytes of text, ``CUTS`` at most; beyond that shards grow.
+    """
     spark = docs.sparkSession
-    shards = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    width = 2 if vocabulary_size(path) <= 1 << 16 else 4
+    code, end = f"<u{width}", END_ID.to_bytes(width, "little")
+    size = docs.agg(F.coalesce(F.sum(F.octet_length(text_col)), F.lit(0)).alias("n")).first()["n"]
+    shards = min(CUTS, max(-(-size // shard), int(spark.conf.get("spark.sql.shuffle.partitions"))))
     cuts = [i / shards for i in range(1, shards)]
-    found = docs.select(F.percentile_approx(id_col, cuts, 20 * shards).alias("cuts")).first()["cuts"] or []  # one number a shard
+    found = (docs.select(F.percentile_approx(id_col, cuts, 20 * shards).alias("cuts")).first()["cuts"] if cuts else []) or []  # one number a shard
     bounds = sorted(set(found))
+    dealt = deal(spark, len(bounds) + 1)
 
     def encode():
-        packed = encoder(path, "word", 2).packed
+        packed = encoder(path, "word", width).packed
         edges = np.asarray(bounds, np.int64)
 
         def step(batch: pa.RecordBatch):
             ids, texts = batch.column(0), batch.column(1).to_pylist()
             at = [0 if d is None else int(np.searchsorted(edges, d, "left")) for d in ids.to_pylist()]
             for a, b in slabs(texts):
-                raw = [r + END for r in packed(texts[a:b])]
-                yield pa.RecordBatch.from_arrays([pa.array(at[a:b], pa.int32()), ids.slice(a, b - a), pa.array(raw, pa.binary())], names=["shard", "id", "ids"])
+                raw = [r + end for r in packed(texts[a:b])]
+                yield pa.RecordBatch.from_arrays([pa.array([dealt[s] for s in at[a:b]], pa.int32()), pa.array(at[a:b], pa.int32()), ids.slice(a, b - a), pa.array(raw, pa.binary())], names=["deal", "shard", "id", "ids"])
 
         return step
 
-    coded = pump(docs.select(id_col, text_col), "shard int, id bigint, ids binary", encode)
-    ordered = coded.repartition("shard").sortWithinPartitions("shard", "id", "ids")
+    coded = pump(docs.select(F.col(id_col).cast("long"), text_col), "deal int, shard int, id bigint, ids binary", encode)
+    ordered = coded.repartition(len(dealt), "deal").sortWithinPartitions("shard", "id", "ids").drop("deal")
     schema = "shard int, segment int, local_start bigint, n_docs int, n_tokens bigint, data binary"
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard, number, start, size, held, names, sizes = None, 0, 0, 0, [], [], []
 
         def flush():
-            ids = np.concatenate([np.frombuffer(h, "<u2") for h in held])
+            ids = np.concatenate([np.frombuffer(h, code) for h in held])
             data = encode_segment(ids, names, sizes)
             return pa.RecordBatch.from_pylist([{"shard": shard, "segment": number, "local_start": start, "n_docs": len(names), "n_tokens": len(ids), "data": data}], schema=SEGMENTS)
 
@@ -153,7 +174,7 @@ def write_token_files(docs: DataFrame, out: Scratch, path: str, id_col: str = "d
                     shard, number, start = s, 0, 0
                 held.append(raw.as_py())
                 names.append(d)
-                sizes.append(len(held[-1]) // 2)
+                sizes.append(len(held[-1]) // width)
                 size += sizes[-1]
         if names:
             yield flush()
