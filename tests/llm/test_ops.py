@@ -56,9 +56,40 @@ def test_transducer_equals_library_and_composes():
     machine, ids = token_counts.CountTransducer(vocabulary(BYTE), cap=500), library(BYTE)
     for t in [t for t in ODD if t] + random_texts(400, 2):
         assert machine.count(t) == machine.count(t, 7) == len(ids(t))
-    a, b, c = (machine.chunk_map(x) for x in ("the or", "der of wo", "rds is kept"))
-    left = machine.total(machine.compose(machine.compose(a, b), c))
-    assert left == machine.total(machine.compose(a, machine.compose(b, c))) == machine.count("the order of words is kept")
+    # a map: every state before a chunk to the state after it and the tokens between
+    r = random.Random(8)
+    for t in random_texts(150, 3) + ["it's we'll 're 'r 'rx 'l 'll ''s !'t  'v\n've x'", "a\n\n b\t\tc  ", "日本" * 40 + "'" + "x" * 90]:
+        t = t.replace("<|", "")
+        cuts = sorted(r.randint(0, len(t)) for _ in range(4))
+        parts = [t[a:b] for a, b in zip([0, *cuts], [*cuts, len(t)])]
+        want, state, total = len(ids(t)), token_counts.FIRST, 0
+        for p in parts:
+            state, n = machine.run(state, p)
+            total += n
+        assert total + machine.closing(state) == want
+        f = [machine.chunk_map(p, "".join(parts[:k])[-r.randint(0, 30) :]) for k, p in enumerate(parts)]
+        left = machine.compose(machine.compose(machine.compose(machine.compose(f[0], f[1]), f[2]), f[3]), f[4])
+        f = [machine.chunk_map(p) for p in parts]
+        right = machine.compose(f[0], machine.compose(f[1], machine.compose(f[2], machine.compose(f[3], f[4]))))
+        for g in (left, right):
+            state, n = machine.apply(g, token_counts.FIRST)
+            assert n + machine.closing(state) == want
+
+
+def test_long_text_without_white_space(spark):
+    """A million characters without a space are cut into rows, and no chunk is run twice."""
+    r = random.Random(6)
+    ids = library(BYTE)
+    long = "".join(r.choice("abcdefgh日本éü0'.") for _ in range(1 << 20))
+    machine = token_counts.CountTransducer(vocabulary(BYTE))
+    ran, run = [0], machine.run
+    machine.run = lambda state, text: (ran.__setitem__(0, ran[0] + len(text)), run(state, text))[1]
+    want = len(ids(long))
+    assert machine.count(long) == want and ran[0] < 1.1 * len(long)
+    texts = [long[:300_000], "word " * 60_000, long[:5000], None, "it's <|endoftext|> " * 20_000, " " * 200_000, long[:300_000]]
+    docs = spark.createDataFrame([(i, t, "x", 1) for i, t in enumerate(texts)], "doc_id bigint, text string, row string, seq int")
+    got = {x.doc_id: (x.n_bytes, x.n_tokens) for x in token_counts.count_tokens(docs, vocabulary(BYTE), long=100_000, chunk=10_000).collect()}
+    assert got == {i: (len((t or "").encode()), len(ids(t))) for i, t in enumerate(texts)}
 
 
 def test_neighbour_rule_equals_merging():
@@ -88,6 +119,15 @@ def test_token_files_round_trip(spark, odd, empty):
         start += len(x)
     assert sorted((-1 if r.doc_id is None else r.doc_id, r.start, r.n_tokens, r.ids_crc32) for r in out) == sorted(want)
     assert token_files.read_token_files(token_files.write_token_files(empty, Scratch(spark, "t"), vocabulary(WORD))).count() == 0
+    small = token_files.write_token_files(odd, Scratch(spark, "t"), vocabulary(WORD), shard=1000)
+    assert small.select("shard").distinct().count() > 3
+    assert sorted((-1 if r.doc_id is None else r.doc_id, r.start, r.n_tokens, r.ids_crc32) for r in token_files.read_token_files(small).collect()) == sorted(want)
+
+
+def test_shards_fall_to_partitions_of_their_own(spark):
+    for n in (1, 2, 7, 64):
+        rows = spark.createDataFrame([(d,) for d in token_files.deal(spark, n)], "deal int").repartition(n, "deal")
+        assert sorted(r.c for r in rows.groupBy(F.spark_partition_id().alias("p")).agg(F.count("*").alias("c")).collect()) == [1] * n
 
 
 def test_segment_gives_any_token():
