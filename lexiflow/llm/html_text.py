@@ -2,8 +2,9 @@
 
 A tolerant reader builds the tree of block elements; what is never text (scripts,
 styles, templates, head) is left out there. Each node gets features: tag kind,
-attribute tokens, depth, subtree text and tag density, link share, sentence marks
-and its place and size among its siblings. Boosted trees give the probability that a
+hashed attribute tokens and how many of them are usual names of either part, depth,
+subtree text and tag density, link share, sentence marks and its place and size among
+its siblings. Boosted trees give the probability that a
 node holds main text. Decoding chooses, from the leaves up, either to drop a whole
 subtree or to keep a node and decide on its children, whichever is likelier: a kept
 node never lies below a dropped one.
@@ -13,7 +14,10 @@ The trees are trained on pages that this module composes from labelled parts
 with fixed seeds, so every run has the same model.
 
 Null and empty pages give an empty text; a page without tags is text as it is.
-Text, whole: nothing is cut. Rows come out one for one.
+Pages are read whole, however long or deeply nested: nothing is cut. Rows come out one
+for one, repeated rows too; an empty table gives no rows. Only the key columns and the
+page are read, so other columns may have any name; a key column may not be called
+``text`` or ``n_chars``.
 """
 
 from __future__ import annotations
@@ -21,6 +25,10 @@ from __future__ import annotations
 import html
 import random
 import re
+import zlib
+from collections import Counter
+from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -42,6 +50,7 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var".split())
 CLOSES_P = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 CLOSED_BY = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}, "tbody": {"tr", "td", "th", "thead", "tbody"}}
+ENDS_P = CLOSES_P - {"p"}
 SCOPE = frozenset("ul ol dl table select body html article section div main aside nav footer header form".split())
 KINDS = ("article", "main", "section", "div", "p", "li", "ul", "heading", "table", "nav", "header", "footer", "aside", "form", "quote", "button")
 KIND_OF = {"h1": "heading", "h2": "heading", "h3": "heading", "h4": "heading", "h5": "heading", "h6": "heading", "ol": "ul", "dl": "ul", "menu": "nav", "dt": "li", "dd": "li", "tr": "table", "td": "table", "th": "table", "tbody": "table", "pre": "quote", "blockquote": "quote", "select": "form", "input": "form", "fieldset": "form", "option": "form"}
@@ -57,6 +66,15 @@ CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
 NAMES = re.compile(r"(?:class|id|role|itemprop)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 
 
+#: Attribute tokens fall into this many features by their hash; features are made for so many nodes at a time.
+HASHED, NODES = 48, 4096
+
+
+@lru_cache(maxsize=100_000)
+def bucket(name: str) -> int:
+    return zlib.crc32(name.encode()) % HASHED
+
+
 class Tree:
     """Block elements in page order with their own text pieces."""
 
@@ -69,6 +87,7 @@ class Tree:
 
     def _read(self, page: str) -> None:
         stack: list[tuple[str, int]] = [("#root", 0)]  # inline elements repeat the node of their block
+        opened: Counter[str] = Counter()
         at, border, links = 0, False, 0
         for m in TOKEN.finditer(page):
             if m.start() > at:
@@ -81,9 +100,10 @@ class Tree:
             if end:
                 if tag == "br":
                     self.runs.append((stack[-1][1], " ", False))
-                elif any(t == tag for t, _ in stack):
+                elif opened[tag]:
                     while True:
                         t, _ = stack.pop()
+                        opened[t] -= 1
                         border |= t not in INLINE
                         links -= t == "a"
                         if t == tag:
@@ -104,13 +124,14 @@ class Tree:
                 if tag == "a" and links:
                     continue
                 stack.append((tag, stack[-1][1]))
+                opened[tag] += 1
                 links += tag == "a"
                 continue
             border = True
             if tag in CLOSES_P:
-                links -= self._close(stack, {"p"}, CLOSES_P - {"p"})
+                links -= self._close(stack, opened, {"p"}, ENDS_P)
             if tag in CLOSED_BY:
-                links -= self._close(stack, CLOSED_BY[tag], SCOPE)
+                links -= self._close(stack, opened, CLOSED_BY[tag], SCOPE)
             self.tag.append(tag)
             self.parent.append(stack[-1][1])
             attrs = m.group(4) or m.group(7) or ""
@@ -118,16 +139,18 @@ class Tree:
             self.links.append(0)
             self.tags.append(0)
             stack.append((tag, len(self.tag) - 1))
-            if len(stack) > 500:  # pathological nesting: later elements join their parents
-                stack.pop()
+            opened[tag] += 1
         if at < len(page):
             self._text(stack[-1][1], page[at:], border, links)
 
-    def _close(self, stack: list, which: set, barrier) -> int:
+    def _close(self, stack: list, opened: Counter, which: set, barrier) -> int:
         """Ends the nearest open element of ``which`` if no barrier lies above it; the number of links ended with it."""
+        if not any(opened[t] for t in which):
+            return 0
         for k in range(len(stack) - 1, 0, -1):
             if stack[k][0] in which:
                 ended = sum(t == "a" for t, _ in stack[k:])
+                opened.subtract(t for t, _ in stack[k:])
                 del stack[k:]
                 return ended
             if stack[k][0] in barrier:
@@ -145,7 +168,8 @@ class Tree:
             self.runs.append((node, " ", False))
         return border
 
-    def features(self) -> np.ndarray:
+    def features(self) -> Iterator[np.ndarray]:
+        """The nodes' features, a block of ``NODES`` rows at a time."""
         n = len(self.tag)
         parent = self.parent
         own, marks = [0] * n, [0] * n
@@ -172,17 +196,22 @@ class Tree:
             kids[p] += 1
             same[p, kind[i]] = same.get((p, kind[i]), 0) + 1
         inside_bad, inside_good, place, seen = [0] * n, [0] * n, [0] * n, [0] * n
-        out = np.zeros((n, 20 + 2 * len(KINDS)))
         column = {k: j for j, k in enumerate(KINDS)}
         whole = max(chars[0], 1)
-        for i in range(1, n):
+        for i in range(n):
+            if i % NODES == 0:
+                if i:
+                    yield out
+                out = np.zeros((min(NODES, n - i), 20 + 2 * len(KINDS) + HASHED))
+            if i == 0:
+                continue
             p = parent[i]
             inside_bad[i] = inside_bad[p] + (against[p] > 0 or kind[p] in ("nav", "footer", "aside", "form", "header"))
             inside_good[i] = inside_good[p] + (favour[p] > 0 or kind[p] in ("article", "main"))
             place[i] = seen[p]
             seen[p] += 1
             c = chars[i]
-            row = out[i]
+            row = out[i % NODES]
             row[:20] = (
                 depth[i], own[i], c, c / whole, c / max(chars[p], 1), c / (tags[i] + 1), links[i] / (c + 1), punct[i] / (c + 1) * 100, against[i], favour[i],
                 inside_bad[i], inside_good[i], kids[p], same[p, kind[i]], place[i] / max(kids[p] - 1, 1), kids[i], nodes[i], paragraphs[i], paragraphs[p] - paragraphs[i], chars[p] - c,
@@ -191,7 +220,9 @@ class Tree:
                 row[20 + j] = 1
             if (j := column.get(kind[p])) is not None:
                 row[20 + len(KINDS) + j] = 1
-        return out
+            for name in self.names[i]:
+                row[20 + 2 * len(KINDS) + bucket(name)] = 1
+        yield out
 
     def decode(self, logit: np.ndarray) -> list[bool]:
         """Kept nodes of the likeliest consistent labelling; the root is kept."""
@@ -217,6 +248,7 @@ class Tree:
         return " ".join("".join(out).split())
 
 
+BAD_NAMES, GOOD_NAMES = tuple(sorted(AGAINST)), tuple(sorted(FOR))
 SYLLABLES = "an be co di el fa go hu is jo ka lu me no op pa qui ra so tu un vo wa xi ye zo".split()
 
 
@@ -236,6 +268,11 @@ class Composer:
     def pick(self, *options: str) -> str:
         return self.r.choice(options)
 
+    def named(self, *options: str, of: tuple[str, ...]) -> str:
+        """One of ``options`` or of the list ``of``, sometimes with a name beside it that tells nothing."""
+        name = self.r.choice(options) if self.r.random() < 0.6 else self.r.choice(of)
+        return name + (" " + self.r.choice(SYLLABLES) + self.r.choice(SYLLABLES) if self.r.random() < 0.2 else "")
+
     def article(self) -> str:
         r, parts = self.r, []
         if r.random() < 0.8:
@@ -259,6 +296,8 @@ class Composer:
             return inner
         tag = self.pick("article", "article", "article", "main", "div", "section")
         name = self.pick("", "", ' class="content"', ' class="post-content"', ' id="main"', ' class="entry"', ' class="article-body"', ' class="story text"') if tag != "div" or r.random() < 0.8 else ""
+        if name and r.random() < 0.3:
+            name = f' class="{r.choice(GOOD_NAMES)}"'
         return f"<{tag}{name} data-k>{inner}</{tag}>"
 
     def boiler(self) -> str:
@@ -269,7 +308,7 @@ class Composer:
         if kind == 0:
             return f"<nav{self.pick('', ' class=menu')}>{menu()}</nav>"
         if kind == 1:
-            return f"<div class=\"{self.pick('menu', 'navbar', 'breadcrumbs', 'top-nav', 'pagination')}\">{menu()}</div>"
+            return f"<div class=\"{self.named('menu', 'navbar', 'breadcrumbs', 'top-nav', 'pagination', of=BAD_NAMES)}\">{menu()}</div>"
         if kind == 2:
             return f"<header>{self.pick('', '<h1>' + self.words(1, 3) + '</h1>')}{said()}</header>"
         if kind == 3:
@@ -277,9 +316,9 @@ class Composer:
         if kind == 4:
             return f"<aside{self.pick('', ' class=sidebar')}><h3>{self.words(1, 3)}</h3>{self.pick(menu(), said())}</aside>"
         if kind == 5:
-            return f"<div class=\"{self.pick('ad', 'ads', 'advert', 'sponsored', 'banner', 'promo', 'ad-box')}\">{said()}</div>"
+            return f"<div class=\"{self.named('ad', 'ads', 'advert', 'sponsored', 'banner', 'promo', 'ad-box', of=BAD_NAMES)}\">{said()}</div>"
         if kind == 6:
-            return f"<div {self.pick('class', 'id')}=\"{self.pick('cookie-notice', 'notice', 'alert', 'newsletter', 'share-bar', 'related', 'sidebar', 'consent', 'popup')}\">{said()}</div>"
+            return f"<div {self.pick('class', 'id')}=\"{self.named('cookie-notice', 'notice', 'alert', 'newsletter', 'share-bar', 'related', 'sidebar', 'consent', 'popup', of=BAD_NAMES)}\">{said()}</div>"
         if kind == 7:
             return f'<form{self.pick("", " class=search")}><label>{self.words(1, 3)}</label><input name="q"><p>{self.sentences(1, 2)}</p><button>{self.words(1, 1)}</button></form>'
         tag = self.pick("section", "div")
@@ -314,23 +353,27 @@ def labelled(page: str) -> tuple[Tree, np.ndarray]:
 def fit(pages: int = 500, seed: int = 11) -> boosting.Boosted:
     """The model, from ``pages`` composed pages."""
     made = [labelled(Composer(seed * 10_000 + i).page()) for i in range(pages)]
-    x = np.vstack([t.features()[1:] for t, _ in made])
+    x = np.vstack([np.vstack(list(t.features()))[1:] for t, _ in made])
     return boosting.train(x, np.concatenate([y[1:] for _, y in made]))
 
 
 def main_text(pages: list[str | None], model: boosting.Boosted) -> list[str]:
     trees = [Tree(p) if p else None for p in pages]
-    held = [t.features() for t in trees if t]
-    if not held:
-        return ["" for _ in pages]
-    logits = model.logit(np.vstack(held))
+    logits, rows, size = [], [], 0
+    for t in trees:
+        for part in t.features() if t else ():
+            rows.append(part)
+            size += len(part)
+            if size >= NODES:
+                logits.append(model.logit(np.vstack(rows)))
+                rows, size = [], 0
+    if rows:
+        logits.append(model.logit(np.vstack(rows)))
+    flat = np.concatenate(logits) if logits else np.zeros(0)
     out, at = [], 0
     for t in trees:
-        if t is None:
-            out.append("")
-            continue
-        out.append(t.text(t.decode(logits[at : at + len(t.tag)])))
-        at += len(t.tag)
+        out.append(t.text(t.decode(flat[at : at + len(t.tag)])) if t else "")
+        at += len(t.tag) if t else 0
     return out
 
 

@@ -517,7 +517,7 @@ def test_html_text(spark, sf):
     wrong = total = 0
     for i in range(80):
         tree, y = html_text.labelled(html_text.Composer(700_000 + i).page())
-        kept = np.asarray(tree.decode(model.logit(tree.features())))
+        kept = np.asarray(tree.decode(model.logit(np.vstack(list(tree.features())))))
         wrong, total = wrong + int((kept != (y > 0)).sum()), total + len(y)
         assert all(kept[p] for p, k in zip(tree.parent[1:], kept[1:]) if k)
     assert wrong / total < 0.03
@@ -531,6 +531,79 @@ def test_html_text(spark, sf):
     assert got[2].text == got[3].text == "" and got[4].text == "plain <text" and len(got) == 6
 
 
+def test_pages_against_plain_code(spark):
+    """Every page of a given table: the article's text by plain patterns, which its one template allows."""
+    import html
+    import re
+
+    where = "/root/testdata/sf0.01"
+    got = {x.page_id: x for x in html_text.op2_html_text(spark, where).collect()}
+    for r in spark.read.parquet(f"{where}/pages.parquet").collect():
+        found = re.search(r"<article>(.*?)</article>", r.html, re.S)
+        flat = re.sub(r"</?b>", "", re.sub(r"</?(?:p|h1|br)>", " ", found.group(1))) if found else ""
+        want = " ".join(html.unescape(re.sub(r"<[^>]*>", " ", flat)).split())
+        assert (got[r.page_id].text, got[r.page_id].n_chars, got[r.page_id].url) == (want, len(want), r.url)
+
+
+def test_odd_pages(spark):
+    model = html_text.fit(200)
+    story = "<p>" + "This is a story, and it goes on. " * 8 + "</p>"
+    deep = "<div>" * 20_000 + story + "</div>" * 20_000
+    rows = [(1, f"<article>{story}</article>"), (1, f"<article>{story}</article>"), (2, None), (None, ""), (3, deep), (4, "<p>" + "long text, too. " * 40_000), (5, "<b>" * 5000 + story)]
+    pages = spark.createDataFrame([(i, "u", h, 1.0, "t", "n") for i, h in rows], "page_id bigint, url string, html string, score double, tag string, names string")
+    got = html_text.extract(pages, model, ["page_id", "url"]).collect()
+    text = ("This is a story, and it goes on. " * 8).strip()
+    assert sorted((x.page_id or 0, x.text == text, x.n_chars) for x in got if x.page_id in (1, 2, None)) == [(0, False, 0), (1, True, len(text)), (1, True, len(text)), (2, False, 0)]
+    by = {x.page_id: x.text for x in got}
+    assert by[3] in ("", text) and by[5] == text and by[4] == ("long text, too. " * 40_000).strip()
+    assert html_text.extract(pages.limit(0), model, ["page_id", "url"]).count() == 0
+
+
+CONTRACT = {
+    "op1_url_filter": "page_id bigint, host string, path string, rule string, verdict string",
+    "op2_html_text": "page_id bigint, url string, text string, n_chars bigint",
+    "op3_compaction": "doc_id bigint",
+    "op4_packing": "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint",
+    "op5_token_files": "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint",
+    "op6_decontamination": "doc_id bigint, n_words bigint, n_hit bigint, n_items bigint, items_sha256 string, contaminated boolean",
+    "op7_language_id": "doc_id bigint, held_out boolean, lang_pred string, score double",
+    "op8_token_counts": "doc_id bigint, n_bytes bigint, n_tokens bigint, over_limit boolean",
+    "op9_near_dup": "doc_id bigint, n_shingles bigint, component_id bigint, kept boolean",
+    "op10_nearest": "query_id bigint, rank int, vec_id bigint, score double",
+}
+
+
+@pytest.mark.parametrize("name", sorted(CONTRACT))
+def test_contract(spark, tmp_path, name):
+    """Each query on odd tables with extra columns, then on empty ones: columns, kinds and one row where one is due."""
+    from lexiflow.llm.queries import QUERIES
+
+    docs = [(i, t, "en" if i % 3 else None, "s", 0, 1, "x", 2.5) for i, t in enumerate(ODD)] + [(100 + i, "the order of words " * i, "en", "s", 1, 1, "x", 2.5) for i in range(12)] + [(200, "the order of words " * 3, None, None, None, None, None, None)]
+    tables = {
+        "documents": (docs, "doc_id bigint, text string, lang string, source string, n_chars bigint, start int, id string, score double"),
+        "benchmark": ([(1, "the order of words the order of words the order"), (2, None), (3, ""), (1, "of words")], "item_id bigint, text string"),
+        "pages": ([(i, u, h, 1, "x") for i, (u, h) in enumerate([(None, None), ("http://a.net/x", "<p>One story.</p>"), ("", ""), ("http://a.net/x", "<p>One story.</p>"), ("http://b.org/fr/1", "<nav>x</nav>")])], "page_id bigint, url string, html string, n_chars int, host string"),
+        "embeddings": ([(i, [float(i % 7), 1.0, float(i)], 1, "x") for i in range(0, 250)] + [(300, None, 1, "x"), (400, [0.0] * 3, 1, "x"), (100, [9.0, 9.0, 9.0], 1, "x")], "vec_id bigint, embedding array<float>, label int, id string"),
+    }
+    for kind in ("odd", "empty"):
+        for table, (rows, schema) in tables.items():
+            spark.createDataFrame(rows if kind == "odd" else [], schema).write.parquet(f"{tmp_path}/{kind}/{table}.parquet")
+        got = QUERIES[name](spark, f"{tmp_path}/{kind}")
+        want = [tuple(c.strip().split(" ")) for c in CONTRACT[name].split(",")]
+        assert {(f.name, f.dataType.simpleString()) for f in got.schema} >= set(want)
+        rows = got.collect()
+        if kind == "empty":
+            assert rows == []
+        elif name == "op10_nearest":
+            assert {(r.query_id, r["rank"]) for r in rows} == {(q, k) for q in (0, 100, 200) for k in range(1, 11)}
+        elif name in ("op1_url_filter", "op2_html_text"):
+            assert sorted(r.page_id for r in rows) == [0, 1, 2, 3, 4]
+        elif name != "op4_packing":
+            assert sorted(r.doc_id for r in rows) == sorted(d[0] for d in docs)
+        else:
+            assert {r.doc_id for r in rows} == {d[0] for d in docs}
+
+
 # --- shards, neighbours --------------------------------------------------------
 def test_compaction(spark, odd, empty, tmp_path):
     store = compaction.ShardStore(spark, f"file://{tmp_path}/s", odd.schema)
