@@ -8,11 +8,17 @@ from pyspark.sql import functions as F
 from lexiflow.functions.text import LETTERS, SENTENCE_END, md5_number
 from lexiflow.packs import LATIN
 from lexiflow.packs.latin import SWAP
+from lexiflow.plans import spread
+
+
+#: Tables whose rows take long to read through.
+TEXTS = ("documents", "pages", "conversations")
 
 
 def table(spark: SparkSession, sf: str, name: str, *cols: str) -> DataFrame:
     df = spark.read.parquet(f"{sf}/{name}.parquet")
-    return df.select(*cols) if cols else df
+    df = df.select(*cols) if cols else df
+    return spread(df) if name in TEXTS else df
 
 
 def sentences(spark: SparkSession, sf: str, keep_text: bool = False) -> DataFrame:
@@ -39,11 +45,13 @@ def vocabulary(spark: SparkSession, sf: str) -> DataFrame:
 
 # --- planted tags --------------------------------------------------------------
 def closed_tag(lang, word):
-    """Tag of a function word, else null: one ``when`` chain a language, built from the packs."""
+    """Tag of a function word, else null: the language first, then one list a tag."""
     out = F.lit(None).cast("string")
     for code, pack in LATIN.items():
+        own = F.lit(None).cast("string")
         for tag in sorted(set(pack.closed_class.values())):
-            out = F.when((lang == code) & word.isin([w for w, t in pack.closed_class.items() if t == tag]), tag).otherwise(out)
+            own = F.when(word.isin([w for w, t in pack.closed_class.items() if t == tag]), tag).otherwise(own)
+        out = F.when(lang == code, own).otherwise(out)
     return out
 
 
@@ -51,35 +59,44 @@ def ending_tag(lang, word):
     """Tag by the longest matching suffix (X: decided by context), else N."""
     out = F.lit("N")
     for code, pack in LATIN.items():
+        own = F.lit("N")
         for a in sorted((a for a in pack.affixes if a.side == "suffix"), key=lambda a: (len(a.text), a.text)):
-            out = F.when((lang == code) & word.endswith(a.text), a.yields).otherwise(out)
+            own = F.when(word.endswith(a.text), a.yields).otherwise(own)
+        out = F.when(lang == code, own).otherwise(out)
     return out
 
 
-def planted(word, previous, lang):
-    """Planted tag of a word after ``previous`` (null at a sentence start)."""
-    raw = F.coalesce(closed_tag(lang, word), ending_tag(lang, word))
-    before = closed_tag(lang, previous)
-    settled = F.when(raw != "X", raw).when(before.isin("DET", "PREP", "AUX"), "N").otherwise("V")
-    odd = closed_tag(lang, word).isNull() & (md5_number(word, 6) % 25 == 0)
-    swapped = settled
-    for a, b in SWAP.items():
-        swapped = F.when(settled == a, b).otherwise(swapped)
-    return F.when(odd, swapped).otherwise(settled)
+def tagged_sentences(spark: SparkSession, sf: str) -> DataFrame:
+    """(doc_id, lang, fold, sent_id, words, tags): planted tags.
 
+    What a word tells by itself is worked out once a token, in a first pass over the
+    sentence's array; the second settles it by the word before, the third swaps the odd ones.
+    """
+    lang = F.col("lang")
 
-def tagged_tokens(spark: SparkSession, sf: str) -> DataFrame:
-    """(doc_id, lang, fold, sent_id, pos, word, tag). The previous word comes out of the array: no window."""
-    zipped = F.arrays_zip("words", F.concat(F.array(F.lit(None).cast("string")), F.slice("words", 1, F.size("words") - 1)).alias("prev"))
-    flat = word_arrays(spark, sf).select("doc_id", "lang", "fold", "sent_id", F.posexplode(zipped).alias("pos", "t"))
-    flat = flat.select("doc_id", "lang", "fold", "sent_id", "pos", F.col("t.words").alias("word"), F.col("t.prev").alias("prev"))
-    return flat.withColumn("tag", planted(F.col("word"), F.col("prev"), F.col("lang")))
+    def own(w):
+        closed = closed_tag(lang, w)
+        return F.struct(closed.alias("closed"), F.coalesce(closed, ending_tag(lang, w)).alias("raw"), (md5_number(w, 6) % 25 == 0).alias("odd"))
 
+    def settle(x, i):
+        before = F.get(F.col("own"), i - 1)["closed"]
+        return F.when(x["raw"] != "X", x["raw"]).when(before.isin("DET", "PREP", "AUX"), "N").otherwise("V")
 
-def tagged_sentences(spark: SparkSession, sf: str) -> DataFrame:
-    """(doc_id, lang, fold, sent_id, words, tags)."""
-    prev = F.concat(F.array(F.lit(None).cast("string")), F.slice("words", 1, F.size("words") - 1))
-    return word_arrays(spark, sf).withColumn("tags", F.zip_with("words", prev, lambda w, p: planted(w, p, F.col("lang"))))
+    def swap(x, tag):
+        other = tag
+        for a, b in SWAP.items():
+            other = F.when(tag == a, b).otherwise(other)
+        return F.when(x["closed"].isNull() & x["odd"], other).otherwise(tag)
+
+    seen = word_arrays(spark, sf).withColumn("own", F.transform("words", own))
+    settled = seen.withColumn("settled", F.transform("own", settle))
+    return settled.withColumn("tags", F.zip_with("own", "settled", swap)).drop("own", "settled")
+
+
+def tagged_tokens(spark: SparkSession, sf: str) -> DataFrame:
+    """(doc_id, lang, fold, sent_id, pos, word, tag), out of the arrays: no window."""
+    flat = tagged_sentences(spark, sf).select("doc_id", "lang", "fold", "sent_id", F.posexplode(F.arrays_zip("words", "tags")).alias("pos", "t"))
+    return flat.select("doc_id", "lang", "fold", "sent_id", "pos", F.col("t.words").alias("word"), F.col("t.tags").alias("tag"))
 
 
 def lexicon(spark: SparkSession, sf: str, least: int = 5) -> DataFrame:

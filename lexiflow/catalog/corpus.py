@@ -82,15 +82,16 @@ def gold_full_outer(spark, sf):
     return v.join(bench_words(spark, sf).withColumnRenamed("n", "n_bench"), "word", "full").select("word", "n_docs", "n_bench")
 
 
-AFF = [(lang, a.text) for lang, p in LATIN.items() for a in p.affixes if a.side == "suffix"]
+AFF = sorted({(lang, a.text) for lang, p in LATIN.items() for a in p.affixes if a.side == "suffix"})
+MOST = max(len(a) for _, a in AFF)
 AFF_SQL = "aff(lang, affix) AS (VALUES " + ", ".join(f"('{a}', '{b}')" for a, b in AFF) + ")"
 
 
 @query(f"WITH {VOCAB}, {AFF_SQL} SELECT v.lang, affix, count(*) AS types, CAST(sum(n) AS BIGINT) AS n FROM vocab v JOIN aff a ON a.lang = v.lang AND ends_with(v.word, a.affix) GROUP BY ALL")
 def theta_affix_join(spark, sf):
-    """Ends-with as an equi join: each word's endings of one to five letters are the keys."""
+    """Ends-with as an equi join: each word's endings, as long as the longest suffix, are the keys."""
     aff = F.broadcast(spark.createDataFrame(AFF, "lang string, affix string"))
-    keys = vocabulary(spark, sf).select("lang", "n", F.explode(F.expr("transform(sequence(1, least(5, length(word))), k -> right(word, k))")).alias("affix"))
+    keys = vocabulary(spark, sf).select("lang", "n", F.explode(F.expr(f"transform(sequence(1, least({MOST}, length(word))), k -> right(word, k))")).alias("affix"))
     return keys.join(aff, ["lang", "affix"]).groupBy("lang", "affix").agg(F.count("*").alias("types"), F.sum("n").alias("n"))
 
 
@@ -123,7 +124,7 @@ def interval_click_purchase(spark, sf):
 @query(f"WITH {VOCAB}, {AFF_SQL} SELECT affix, " + ", ".join(f"CAST(coalesce(sum(n) FILTER (WHERE v.lang = '{g}'), 0) AS BIGINT) AS {g}" for g in LATIN) + " FROM vocab v JOIN (SELECT DISTINCT affix FROM aff) a ON ends_with(v.word, a.affix) GROUP BY affix")
 def lang_affix_matrix(spark, sf):
     aff = F.broadcast(spark.createDataFrame(sorted({(b,) for _, b in AFF}), "affix string"))
-    keys = vocabulary(spark, sf).select("lang", "n", F.explode(F.expr("transform(sequence(1, least(5, length(word))), k -> right(word, k))")).alias("affix"))
+    keys = vocabulary(spark, sf).select("lang", "n", F.explode(F.expr(f"transform(sequence(1, least({MOST}, length(word))), k -> right(word, k))")).alias("affix"))
     return keys.join(aff, "affix").groupBy("affix").pivot("lang", list(LATIN)).agg(F.sum("n")).na.fill(0)
 
 

@@ -3,10 +3,13 @@
 from __future__ import annotations
 
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
-from lexiflow.catalog.base import TAGGED, lexicon, lexicon_sql, tagged_tokens
+from lexiflow.catalog.base import TAGGED, lexicon, lexicon_sql, tagged_sentences
 from lexiflow.operators import fsa, morph
 from lexiflow.packs import LATIN
+from lexiflow.packs.latin import LETTER
+from lexiflow.plans.staging import written
 
 QUERIES, ORACLES = {}, {}
 STEM = 50  # stems must be this frequent
@@ -23,84 +26,104 @@ def query(sql: str | None = None):
     return put
 
 
-SUF = [(lang, a.text, a.yields, list(a.accepts), a.kind) for lang, p in LATIN.items() for a in p.affixes if a.side == "suffix"]
-SUF_SQL = "suf(lang, affix, yields, accepts, kind) AS (VALUES " + ", ".join(f"('{g}', '{t}', '{y}', {acc!r}, '{k}')" for g, t, y, acc, k in SUF) + ")"
-BASE = lexicon_sql() + f", {SUF_SQL}, stems AS (SELECT lang, word, n, cat FROM lexicon WHERE n >= {STEM}), targets AS (SELECT lang, word FROM lexicon)"
-LEVEL1 = f"""l1 AS (SELECT t.lang, t.word, left(t.word, length(t.word) - length(s.affix)) AS form, s.affix AS chain, s.accepts AS need, s.affix, s.yields
-  FROM targets t JOIN suf s ON s.lang = t.lang AND ends_with(t.word, s.affix) AND length(t.word) - length(s.affix) >= {LEAST})"""
+MOST = morph.longest(LATIN)
 
 
-def level_sql(n: int, mode: str) -> str:
-    fits = {"chain": f"(list_contains(p.need, s.yields) OR s.yields = 'X')", "union": "TRUE", "unchecked": "TRUE"}[mode]
-    need = {"chain": "s.accepts", "union": "list_distinct(list_concat(s.accepts, p.need))", "unchecked": "s.accepts"}[mode]
-    return f"""l{n} AS (SELECT p.lang, p.word, left(p.form, length(p.form) - length(s.affix)) AS form, s.affix || '+' || p.chain AS chain, {need} AS need
-  FROM l{n - 1} p JOIN suf s ON s.lang = p.lang AND ends_with(p.form, s.affix) AND length(p.form) - length(s.affix) >= {LEAST} AND {fits})"""
+def affix_sql(kind: str | None = None) -> str:
+    rows = ", ".join(f"('{g}', '{side}', '{t}', '{y}', {acc!r}, '{back}')" for g, side, t, y, _, acc, back, _ in morph.affix_rows(LATIN, kind))
+    return f"aff(lang, side, affix, yields, accepts, back) AS (VALUES {rows})"
 
 
-def analyses_sql(depth: int, mode: str) -> str:
-    levels = ", ".join([LEVEL1.replace(", s.affix, s.yields\n", "\n")] + [level_sql(n, mode) for n in range(2, depth + 1)])
-    union = " UNION ALL ".join(f"SELECT lang, word, form, chain, need FROM l{n}" for n in range(1, depth + 1))
+#: Stems are frequent words; every type is analysed, rare ones too.
+STEMS = f"stems AS (SELECT lang, word, n, cat FROM lexicon WHERE n >= {STEM}), targets AS (SELECT lang, word FROM lexicon)"
+BASE = f"{lexicon_sql(1)}, {affix_sql()}, {STEMS}"
+
+
+def levels_sql(depth: int, mode: str, targets: str = "targets") -> str:
+    """Forms after one to ``depth`` affixes are off; the ends of a form are join keys."""
+    out = [f"l0 AS (SELECT lang, word, word AS form, '' AS prefixes, '' AS suffixes, CAST(NULL AS VARCHAR[]) AS need, CAST(NULL AS VARCHAR) AS tag, 0 AS k FROM {targets})"]
+    fits = "(p.need IS NULL OR list_contains(p.need, s.yields) OR s.yields = 'X')" if mode == "chain" else "TRUE"
+    need = "list_distinct(list_concat(s.accepts, coalesce(p.need, [])))" if mode == "union" else "s.accepts"
+    for n in range(1, depth + 1):
+        sides = []
+        for side, end, form, pre, suf in (
+            ("suffix", "right(p.form, p.size)", "left(p.form, length(p.form) - p.size) || s.back", "p.prefixes", "CASE WHEN p.suffixes = '' THEN s.affix ELSE s.affix || '+' || p.suffixes END"),
+            ("prefix", "left(p.form, p.size)", "substr(p.form, p.size + 1)", "CASE WHEN p.prefixes = '' THEN s.affix ELSE p.prefixes || '+' || s.affix END", "p.suffixes"),
+        ):
+            sides.append(f"SELECT p.lang, p.word, {form} AS form, {pre} AS prefixes, {suf} AS suffixes, {need} AS need, coalesce(p.tag, s.yields) AS tag, p.k + 1 AS k FROM cut{n} p JOIN aff s ON s.lang = p.lang AND s.side = '{side}' AND s.affix = {end} WHERE {fits} AND length({form}) >= {LEAST}")
+        out.append(f"cut{n} AS (SELECT *, unnest(generate_series(1, least({MOST}, length(form) - 1))) AS size FROM l{n - 1} WHERE length(form) > 1)")
+        out.append(f"l{n} AS ({' UNION ALL '.join(sides)})")
+    union = " UNION ALL ".join(f"SELECT * FROM l{n}" for n in range(1, depth + 1))
     check = "" if mode == "unchecked" else " WHERE list_contains(x.need, st.cat)"
-    return f"WITH {BASE}, {levels}, allx AS ({union}), analyses AS (SELECT DISTINCT x.lang, x.word, x.form AS stem, st.cat AS stem_tag, x.chain, st.n FROM allx x JOIN stems st ON st.lang = x.lang AND st.word = x.form{check})"
+    found = f"analyses AS (SELECT DISTINCT x.lang, x.word, x.form AS stem, st.cat AS stem_tag, x.prefixes, x.suffixes, x.k AS n_affixes, x.tag, st.n FROM ({union}) x JOIN stems st ON st.lang = x.lang AND st.word = x.form{check})"
+    return ", ".join([*out, found])
+
+
+def analyses_sql(depth: int, mode: str, kind: str | None = None) -> str:
+    return f"WITH {lexicon_sql(1)}, {affix_sql(kind)}, {STEMS}, {levels_sql(depth, mode)}"
+
+
+def staged(spark, sf):
+    """All word types with count and majority tag, written once."""
+    return written(lexicon(spark, sf, 1), "lexicon")
 
 
-def analyses(spark, sf, depth: int, mode: str):
-    """Analyses of the lexicon's words over its frequent stems, and that lexicon."""
-    lex = lexicon(spark, sf)
-    suffixes = morph.suffix_table(spark, LATIN)
-    return morph.analyse_table(lex.select("lang", "word"), lex.filter(F.col("n") >= STEM).select("lang", "word", "cat"), suffixes, depth, mode, LEAST), lex
+def analyses(spark, sf, depth: int, mode: str, kind: str | None = None):
+    """Analyses of all word types over the frequent ones as stems, and the table of types."""
+    lex = staged(spark, sf)
+    return morph.analyse_table(lex.select("lang", "word"), lex.filter(F.col("n") >= STEM), morph.affix_table(spark, LATIN, kind), MOST, depth, mode, LEAST), lex
 
 
-def _stems(name: str, depth: int, mode: str) -> None:
+def _stems(name: str, depth: int, mode: str, kind: str | None = None) -> None:
     def run(spark, sf):
-        return analyses(spark, sf, depth, mode)[0]
+        return analyses(spark, sf, depth, mode, kind)[0]
 
     run.__name__ = name
     QUERIES[name] = run
-    ORACLES[name] = analyses_sql(depth, mode) + " SELECT lang, word, stem, stem_tag, chain FROM analyses"
+    ORACLES[name] = analyses_sql(depth, mode, kind) + " SELECT lang, word, stem, stem_tag, prefixes, suffixes, n_affixes, tag FROM analyses"
 
 
-for _name, _depth, _mode in (("stem_one_affix", 1, "chain"), ("stem_chain_two", 2, "chain"), ("stem_chain_three", 3, "chain"), ("stem_union_mode", 2, "union"), ("stem_no_tag_check", 2, "unchecked")):
-    _stems(_name, _depth, _mode)
+for _name, _depth, _mode, _kind in (
+    ("stem_one_affix", 1, "chain", None), ("stem_chain_two", 2, "chain", None), ("stem_chain_three", 3, "chain", None), ("stem_union_mode", 2, "union", None),
+    ("stem_no_tag_check", 2, "unchecked", None), ("stem_inflectional", 2, "chain", "infl"), ("stem_derivational", 2, "chain", "deriv"),
+):
+    _stems(_name, _depth, _mode, _kind)
 
-BEST = """ SELECT lang, word, stem, stem_tag, chain FROM (SELECT *, row_number() OVER (PARTITION BY lang, word
-  ORDER BY length(chain) - length(replace(chain, '+', '')), length(stem) DESC, n DESC, stem, chain) AS r FROM analyses) WHERE r = 1"""
+BEST = """ SELECT lang, word, stem, stem_tag, prefixes, suffixes, tag FROM (SELECT a.*, row_number() OVER (PARTITION BY a.lang, a.word
+  ORDER BY (a.tag = o.cat OR (a.tag = 'X' AND o.cat IN ('N', 'V'))) DESC, n_affixes, length(stem) DESC, a.n DESC, stem, prefixes, suffixes, tag) AS r FROM analyses a JOIN lexicon o ON o.lang = a.lang AND o.word = a.word) WHERE r = 1"""
 
 
 @query(analyses_sql(3, "chain") + BEST)
 def stem_best(spark, sf):
-    """The best path of each word: fewest affixes, longest stem, most frequent."""
+    """The best path of each word: whole-word tag, fewest affixes, longest stem, most frequent."""
     found, lex = analyses(spark, sf, 3, "chain")
     return morph.best_stem(found, lex)
 
 
-REPAIR = (("de", "en", "e"), ("en", "ing", "e"), ("fr", "eux", "eu"), ("es", "es", "e"))
-REPAIR_SQL = ", ".join(f"('{a}', '{b}', '{c}')" for a, b, c in REPAIR)
-
-
-@query(f"WITH {BASE}, rep(lang, affix, back) AS (VALUES {REPAIR_SQL}) SELECT t.lang, t.word, r.affix, s.word AS stem, s.cat AS stem_tag FROM targets t JOIN rep r ON r.lang = t.lang AND ends_with(t.word, r.affix) JOIN stems s ON s.lang = t.lang AND s.word = left(t.word, length(t.word) - length(r.affix)) || r.back")
+@query(f"WITH {BASE}, cut AS (SELECT *, unnest(generate_series(1, least({MOST}, length(word) - 1))) AS size FROM targets WHERE length(word) > 1), f AS (SELECT c.lang, c.word, s.affix, left(c.word, length(c.word) - size) || s.back AS stem FROM cut c JOIN aff s ON s.lang = c.lang AND s.side = 'suffix' AND s.affix = right(c.word, size) WHERE s.back <> '') SELECT f.lang, f.word, f.affix, f.stem, t.cat AS stem_tag FROM f JOIN stems t ON t.lang = f.lang AND t.word = f.stem")
 def stem_rewrite(spark, sf):
-    """A letter comes back when the affix goes."""
-    lex = lexicon(spark, sf)
-    rep = F.broadcast(spark.createDataFrame([(a, b, len(b), c) for a, b, c in REPAIR], "lang string, affix string, k int, back string"))
-    cut = lex.select("lang", "word", F.explode(F.array(F.lit(2), F.lit(3))).alias("k")).filter("length(word) >= k").withColumn("affix", F.expr("substr(word, length(word) - k + 1)"))
-    forms = cut.join(rep, ["lang", "affix", "k"]).withColumn("stem", F.concat(F.expr("substr(word, 1, length(word) - k)"), "back"))
-    return forms.join(lex.filter(F.col("n") >= STEM).select("lang", F.col("word").alias("stem"), F.col("cat").alias("stem_tag")), ["lang", "stem"]).select("lang", "word", "affix", "stem", "stem_tag")
+    """Letters come back when the affix goes: the packs' repairing affixes alone, whatever the stem's tag."""
+    lex = staged(spark, sf)
+    repairing = morph.affix_table(spark, LATIN).filter("back != ''")
+    found = morph.analyse_table(lex.select("lang", "word"), lex.filter(F.col("n") >= STEM), repairing, MOST, 1, "unchecked", 1)
+    return found.select("lang", "word", F.col("suffixes").alias("affix"), "stem", "stem_tag")
 
 
 @query(f"""WITH {BASE}, pair AS (SELECT lang, word AS a, lead(word) OVER (PARTITION BY doc_id, sent_id ORDER BY pos) AS b FROM tok),
-cand AS (SELECT DISTINCT p.lang, a, b, s.affix FROM pair p JOIN suf s ON s.lang = p.lang AND ends_with(p.b, s.affix) AND length(p.b) > length(s.affix))
-SELECT c.lang, c.a || ' ' || c.b AS phrase, c.a || left(c.b, length(c.b) - length(c.affix)) AS stem, c.affix FROM cand c JOIN stems t ON t.lang = c.lang AND t.word = c.a || left(c.b, length(c.b) - length(c.affix))""")
+cut AS (SELECT *, unnest(generate_series(1, least({MOST}, length(b) - 1))) AS size FROM (SELECT DISTINCT lang, a, b FROM pair WHERE length(b) > 1)),
+cand AS (SELECT p.lang, a, b, s.affix, a || left(b, length(b) - size) || s.back AS stem FROM cut p JOIN aff s ON s.lang = p.lang AND s.side = 'suffix' AND s.affix = right(p.b, p.size))
+SELECT DISTINCT c.lang, c.a || ' ' || c.b AS phrase, c.stem, c.affix FROM cand c JOIN stems t ON t.lang = c.lang AND t.word = c.stem""")
 def stem_half_space_retry(spark, sf):
     """Phrases of two parts whose affix comes off only once the inner space is taken out."""
     from lexiflow.catalog.base import word_arrays
 
-    lex = lexicon(spark, sf)
+    lex = lexicon(spark, sf, 1)
     pairs = word_arrays(spark, sf).select("lang", F.explode(F.expr("transform(slice(words, 1, size(words) - 1), (w, i) -> struct(w AS a, words[i + 1] AS b))")).alias("p")).select("lang", "p.a", "p.b").distinct()
-    cut = pairs.select("*", F.explode(F.expr("sequence(1, least(5, length(b) - 1))")).alias("size")).filter("size >= 1 and length(b) > size").withColumn("affix", F.expr("substr(b, length(b) - size + 1)"))
-    suf = morph.suffix_table(spark, LATIN).select("lang", "affix", "size")
-    forms = cut.join(F.broadcast(suf), ["lang", "affix", "size"]).withColumn("stem", F.concat("a", F.expr("substr(b, 1, length(b) - size)")))
-    return forms.join(lex.filter(F.col("n") >= STEM).select("lang", F.col("word").alias("stem")), ["lang", "stem"]).select("lang", F.concat_ws(" ", "a", "b").alias("phrase"), "stem", "affix")
+    cut = pairs.filter("length(b) > 1").select("*", F.explode(F.sequence(F.lit(1), F.least(F.lit(MOST), F.length("b") - 1))).alias("size")).withColumn("affix", F.expr("right(b, size)"))
+    suffixes = morph.affix_table(spark, LATIN).filter("side = 'suffix'").select("lang", "affix", "back")
+    forms = cut.join(F.broadcast(suffixes), ["lang", "affix"]).withColumn("stem", F.concat("a", F.expr("left(b, length(b) - size)"), "back"))
+    known = lex.filter(F.col("n") >= STEM).select("lang", F.col("word").alias("stem"))
+    return forms.join(known, ["lang", "stem"]).select("lang", F.concat_ws(" ", "a", "b").alias("phrase"), "stem", "affix").distinct()
 
 
 def _trie_sql() -> str:
@@ -120,19 +143,19 @@ def fsa_edges(spark, sf):
     """Edges by character and depth; depths come from walking the relation outward from the start."""
     e = fsa.edge_table(spark, LATIN, minimal=False)
     front, out = e.filter("src = 0").withColumn("depth", F.lit(1).cast("long")), None
-    for k in range(2, 7):
+    for k in range(2, MOST + 2):
         out = front if out is None else out.unionByName(front)
         reached = front.select("lang", "side", F.col("dst").alias("src"))
         front = e.join(F.broadcast(reached), ["lang", "side", "src"]).withColumn("depth", F.lit(k).cast("long"))
     return out.groupBy("lang", "side", "ch", "depth").agg(F.count("*").alias("n"))
 
 
-@query(f"WITH {BASE} SELECT t.lang, t.word, s.affix FROM targets t JOIN suf s ON s.lang = t.lang AND ends_with(t.word, s.affix)")
+@query(f"WITH {BASE} SELECT DISTINCT t.lang, t.word, s.affix FROM (SELECT *, unnest(generate_series(1, least({MOST}, length(word)))) AS size FROM targets) t JOIN aff s ON s.lang = t.lang AND s.side = 'suffix' AND s.affix = right(t.word, t.size)")
 def fsa_accepts(spark, sf):
     """Affixes that the suffix automaton finds at the end of each word, by joins with the edge relation."""
     e = F.broadcast(fsa.edge_table(spark, LATIN, minimal=False).filter("side = 'suffix'").select("lang", "src", "ch", "dst", "accepting"))
-    at, out = lexicon(spark, sf).select("lang", "word", F.lit(0).alias("src"), F.lit(0).alias("k")), None
-    for _ in range(5):
+    at, out = lexicon(spark, sf, 1).select("lang", "word", F.lit(0).alias("src"), F.lit(0).alias("k")), None
+    for _ in range(MOST):
         nxt = at.filter("k < length(word)").withColumn("ch", F.expr("substr(word, length(word) - k, 1)")).join(e, ["lang", "src", "ch"])
         hit = nxt.filter("accepting").select("lang", "word", F.expr("substr(word, length(word) - k)").alias("affix"))
         out = hit if out is None else out.unionByName(hit)
@@ -140,70 +163,80 @@ def fsa_accepts(spark, sf):
     return out
 
 
-CODE = "CASE tag WHEN 'DET' THEN 'd' WHEN 'A' THEN 'a' WHEN 'N' THEN 'n' WHEN 'PREP' THEN 'p' WHEN 'AUX' THEN 'x' WHEN 'V' THEN 'v' ELSE 'o' END"
-PATTERNS = {"perfect": "xv", "phrase": "da?n", "place": "pd?n"}
+CODE = "CASE tag " + " ".join(f"WHEN '{t}' THEN '{c}'" for t, c in LETTER.items()) + " END"
+RULES = [(lang, r.rule_id, morph.pattern(r, LETTER)) for lang, p in LATIN.items() for r in p.rules]
+RULES_SQL = "rules(lang, rule_id, pattern) AS (VALUES " + ", ".join(map(str, RULES)) + ")"
 
 
-@query(f"""WITH {TAGGED}, s AS (SELECT lang, doc_id, sent_id, string_agg({CODE}, '' ORDER BY pos) AS t FROM tagged GROUP BY ALL)
-SELECT lang, rule_id, CAST(sum(n) AS BIGINT) AS n FROM (SELECT lang, unnest(['perfect', 'phrase', 'place']) AS rule_id, unnest([len(regexp_extract_all(t, 'xv')), len(regexp_extract_all(t, 'da?n')), len(regexp_extract_all(t, 'pd?n'))]) AS n FROM s) GROUP BY ALL""")
+@query(f"""WITH {TAGGED}, {RULES_SQL}, s AS (SELECT lang, doc_id, sent_id, string_agg({CODE}, '' ORDER BY pos) AS t FROM tagged GROUP BY ALL)
+SELECT lang, rule_id, CAST(sum(len(regexp_extract_all(t, pattern))) AS BIGINT) AS n FROM s JOIN rules USING (lang) GROUP BY ALL""")
 def rule_match(spark, sf):
-    """Constituent rules with optional slots, compiled to patterns over a sentence's tag letters."""
-    from lexiflow.catalog.base import tagged_sentences
+    """The packs' constituent rules with optional slots, compiled to patterns over a sentence's tag letters."""
+    code = F.create_map(*[F.lit(x) for kv in LETTER.items() for x in kv])
+    t = tagged_sentences(spark, sf).select("lang", F.array_join(F.transform("tags", lambda x: code[x]), "").alias("t"))
+    rules = F.broadcast(spark.createDataFrame(RULES, "lang string, rule_id string, pattern string"))
+    return t.join(rules, "lang").groupBy("lang", "rule_id").agg(F.sum(F.size(F.regexp_extract_all("t", F.col("pattern"), F.lit(0)))).cast("long").alias("n"))
+
 
-    code = F.create_map(*[F.lit(x) for kv in (("DET", "d"), ("A", "a"), ("N", "n"), ("PREP", "p"), ("AUX", "x"), ("V", "v")) for x in kv])
-    t = tagged_sentences(spark, sf).select("lang", F.array_join(F.transform("tags", lambda x: F.coalesce(code[x], F.lit("o"))), "").alias("t"))
-    hits = t.select("lang", *[F.size(F.regexp_extract_all("t", F.lit(p), F.lit(0))).alias(k) for k, p in PATTERNS.items()])
-    return hits.groupBy("lang").agg(*[F.sum(k).cast("long").alias(k) for k in PATTERNS]).unpivot("lang", list(PATTERNS), "rule_id", "n")
+ENDINGS = [(lang, end, *shows) for lang, p in LATIN.items() for end, shows in p.verb_endings.items()]
+
+
+def _ending_sql(place: int, default: str) -> str:
+    arms = [f"WHEN lang = '{e[0]}' AND ends_with(word, '{e[1]}') THEN '{e[place]}'" for e in ENDINGS if e[place]]
+    return f"CASE {' '.join(arms)} ELSE '{default}' END"
 
 
 @query(f"""WITH {TAGGED}, x AS (SELECT *, lag(tag) OVER w AS p FROM tagged WINDOW w AS (PARTITION BY doc_id, sent_id ORDER BY pos))
-SELECT lang, CASE WHEN p = 'AUX' THEN 'perfect' WHEN ends_with(word, 'ed') OR ends_with(word, 'te') OR ends_with(word, 'ré') THEN 'past' ELSE 'present' END AS tense,
-  CASE WHEN ends_with(word, 's') OR ends_with(word, 't') THEN 'third' ELSE 'other' END AS person, count(*) AS n FROM x WHERE tag = 'V' GROUP BY ALL""")
+SELECT lang, CASE WHEN p = 'AUX' THEN 'perfect' ELSE {_ending_sql(2, 'present')} END AS tense, {_ending_sql(3, 'other')} AS person, count(*) AS n FROM x WHERE tag = 'V' GROUP BY ALL""")
 def verb_features(spark, sf):
-    """Tense and person of verbs from their ending and the auxiliary before them."""
-    from pyspark.sql.window import Window as W
-
-    x = tagged_tokens(spark, sf).withColumn("p", F.lag("tag").over(W.partitionBy("doc_id", "sent_id").orderBy("pos"))).filter("tag = 'V'")
-    w = F.col("word")
-    tense = F.when(F.col("p") == "AUX", "perfect").when(w.endswith("ed") | w.endswith("te") | w.endswith("ré"), "past").otherwise("present")
-    return x.select("lang", tense.alias("tense"), F.when(w.endswith("s") | w.endswith("t"), "third").otherwise("other").alias("person")).groupBy("lang", "tense", "person").agg(F.count("*").alias("n"))
+    """Tense and person of verbs: the packs' rule of auxiliary and verb first, then the ending."""
+    before = F.concat(F.array(F.lit(None).cast("string")), F.slice("tags", 1, F.size("tags") - 1)).alias("p")
+    x = tagged_sentences(spark, sf).select("lang", F.inline(F.arrays_zip("words", "tags", before))).toDF("lang", "word", "tag", "p").filter("tag = 'V'")
+    tense = F.when(F.col("p") == "AUX", "perfect").otherwise(F.expr(_ending_sql(2, "present").replace("ends_with", "endswith")))
+    return x.select("lang", tense.alias("tense"), F.expr(_ending_sql(3, "other").replace("ends_with", "endswith")).alias("person")).groupBy("lang", "tense", "person").agg(F.count("*").alias("n"))
 
 
 # --- W3: constructed words with known stems ------------------------------------------
-#: 150 words a language: a stem of three to six letters with a chain that the contracts allow.
-GOLD = """gold AS (SELECT lang, stem || affix AS word, stem, affix FROM (
-  SELECT st.lang, st.word AS stem, s.affix, row_number() OVER (PARTITION BY st.lang ORDER BY md5(st.word || s.affix)) AS r
-  FROM stems st JOIN suf s ON s.lang = st.lang AND list_contains(s.accepts, st.cat) WHERE length(st.word) BETWEEN 3 AND 6) WHERE r <= 150)"""
+#: Fifty words a language and number of affixes: a stem of three to six letters with one suffix, a prefix and a
+#: suffix, or a prefix and two suffixes that the contracts allow.
+EACH = 50
+PLAIN = "s.side = 'suffix' AND s.back = ''"
+GOLD = f"""gold AS (SELECT lang, word, stem, k FROM (SELECT *, row_number() OVER (PARTITION BY lang, k ORDER BY md5(word || '-' || stem), word, stem) AS r FROM (
+  SELECT st.lang, st.word || s.affix AS word, st.word AS stem, 1 AS k FROM stems st JOIN aff s ON s.lang = st.lang AND {PLAIN} AND list_contains(s.accepts, st.cat) WHERE length(st.word) BETWEEN 3 AND 6
+  UNION SELECT st.lang, p.affix || st.word || s.affix, st.word, 2 FROM stems st JOIN aff s ON s.lang = st.lang AND {PLAIN} AND list_contains(s.accepts, st.cat)
+    JOIN aff p ON p.lang = st.lang AND p.side = 'prefix' AND list_contains(p.accepts, s.yields) WHERE length(st.word) BETWEEN 3 AND 6
+  UNION SELECT st.lang, p.affix || st.word || s.affix || s2.affix, st.word, 3 FROM stems st JOIN aff s ON s.lang = st.lang AND {PLAIN} AND list_contains(s.accepts, st.cat)
+    JOIN aff s2 ON s2.lang = st.lang AND s2.side = 'suffix' AND s2.back = '' AND list_contains(s2.accepts, s.yields)
+    JOIN aff p ON p.lang = st.lang AND p.side = 'prefix' AND list_contains(p.accepts, s2.yields) WHERE length(st.word) BETWEEN 3 AND 6)) WHERE r <= {EACH})"""
 
 
 def gold_words(spark, lex):
-    """(lang, word, stem, affix): constructed words whose analysis is known."""
-    from pyspark.sql.window import Window as W
-
+    """(lang, word, stem, k): constructed words of one to three affixes whose stem is known."""
     stems = lex.filter((F.col("n") >= STEM) & F.length("word").between(3, 6)).select("lang", F.col("word").alias("stem"), "cat")
-    made = stems.join(F.broadcast(morph.suffix_table(spark, LATIN)), "lang").filter(F.array_contains("accepts", F.col("cat")))
-    r = F.row_number().over(W.partitionBy("lang").orderBy(F.md5(F.concat("stem", "affix").cast("binary"))))
-    return made.withColumn("r", r).filter("r <= 150").select("lang", F.concat("stem", "affix").alias("word"), "stem", "affix")
+    affixes = morph.affix_table(spark, LATIN).filter("back = ''").select("lang", "side", "affix", "yields", "accepts")
+    end = lambda k: F.broadcast(affixes.filter("side = 'suffix'").toDF("lang", f"side{k}", f"s{k}", f"y{k}", f"a{k}"))
+    front = F.broadcast(affixes.filter("side = 'prefix'").toDF("lang", "pside", "p", "py", "pa"))
+    one = stems.join(end(1), "lang").filter(F.array_contains("a1", F.col("cat")))
+    two = one.join(front, "lang").filter(F.array_contains("pa", F.col("y1")))
+    three = one.join(end(2), "lang").filter(F.array_contains("a2", F.col("y1"))).join(front, "lang").filter(F.array_contains("pa", F.col("y2")))
+    made = [d.select("lang", F.concat(*parts).alias("word"), "stem", F.lit(k).alias("k")) for k, (d, parts) in enumerate(((one, ("stem", "s1")), (two, ("p", "stem", "s1")), (three, ("p", "stem", "s1", "s2"))), 1)]
+    both = made[0].unionByName(made[1]).unionByName(made[2]).distinct()
+    order = W.partitionBy("lang", "k").orderBy(F.md5(F.concat_ws("-", "word", "stem").cast("binary")), "word", "stem")
+    return both.withColumn("r", F.row_number().over(order)).filter(F.col("r") <= EACH).drop("r")
 
 
 def _gold_analyses(spark, sf, mode: str):
-    lex = lexicon(spark, sf)
-    gold = gold_words(spark, lex)
-    stems = lex.filter(F.col("n") >= STEM).select("lang", "word", "cat")
-    found = morph.analyse_table(gold.select("lang", "word").distinct(), stems, morph.suffix_table(spark, LATIN), 2, mode, LEAST)
+    lex = staged(spark, sf)
+    gold = written(gold_words(spark, lex), "gold")
+    found = morph.analyse_table(gold.select("lang", "word").distinct(), lex.filter(F.col("n") >= STEM), morph.affix_table(spark, LATIN), MOST, 3, mode, LEAST)
     return gold, found.select("lang", "word", "stem").distinct()
 
 
 def gold_sql(mode: str) -> str:
-    base = f"WITH {BASE}, {GOLD}, targets2 AS (SELECT DISTINCT lang, word FROM gold), " + LEVEL1.replace("FROM targets t", "FROM targets2 t").replace(", s.affix, s.yields\n", "\n")
-    check = "" if mode == "unchecked" else " WHERE list_contains(x.need, st.cat)"
-    return base + f", {level_sql(2, mode)}, allx AS (SELECT lang, word, form, need FROM l1 UNION ALL SELECT lang, word, form, need FROM l2), found AS (SELECT DISTINCT x.lang, x.word, x.form AS stem FROM allx x JOIN stems st ON st.lang = x.lang AND st.word = x.form{check})"
+    return f"WITH {BASE}, {GOLD}, chosen AS (SELECT DISTINCT lang, word FROM gold), {levels_sql(3, mode, 'chosen')}, found AS (SELECT DISTINCT lang, word, stem FROM analyses)"
 
 
-def _scores(mode: str):
-    gold = "SELECT count(*) FROM (SELECT DISTINCT lang, word, stem FROM gold)"
-    right = "SELECT count(*) FROM found f SEMI JOIN gold g USING (lang, word, stem)"
-    return gold_sql(mode) + f" SELECT '{mode}' AS mode, ({gold}) AS wanted, (SELECT count(*) FROM found) AS returned, ({right}) AS right"
+COUNTS = "(SELECT count(*) FROM (SELECT DISTINCT lang, word, stem FROM gold)) AS wanted, (SELECT count(*) FROM found) AS returned, (SELECT count(*) FROM found f SEMI JOIN gold g USING (lang, word, stem)) AS right"
 
 
 def analyser_scores(spark, sf, mode: str):
@@ -215,7 +248,23 @@ def analyser_scores(spark, sf, mode: str):
 
 for _mode in ("chain", "union", "unchecked"):
     QUERIES[f"analyser_pr_{_mode}"] = (lambda mode: lambda spark, sf: analyser_scores(spark, sf, mode))(_mode)
-    ORACLES[f"analyser_pr_{_mode}"] = _scores(_mode)
+    ORACLES[f"analyser_pr_{_mode}"] = f"{gold_sql(_mode)} SELECT '{_mode}' AS mode, {COUNTS}"
+
+
+@query(f"{gold_sql('chain')}, c AS (SELECT {COUNTS}) SELECT round(c."right" / returned, 6) AS precision, round(c."right" / wanted, 6) AS recall, round(2 * c."right" / (returned + wanted), 6) AS f1 FROM c")
+def analyser_f1(spark, sf):
+    """Precision, recall and their harmonic mean of the tag-checked analyser."""
+    c = analyser_scores(spark, sf, "chain")
+    r = F.col("right")
+    return c.select(F.round(r / F.col("returned"), 6).alias("precision"), F.round(r / F.col("wanted"), 6).alias("recall"), F.round(2 * r / (F.col("returned") + F.col("wanted")), 6).alias("f1"))
+
+
+@query(f"{gold_sql('chain')} SELECT g.k AS n_affixes, count(*) AS words, count(*) FILTER (WHERE f.stem IS NOT NULL) AS right FROM (SELECT DISTINCT lang, word, stem, k FROM gold) g LEFT JOIN found f ON f.lang = g.lang AND f.word = g.word AND f.stem = g.stem GROUP BY g.k")
+def analyser_by_affixes(spark, sf):
+    """Recall of the analyser by the number of affixes that a word was made with."""
+    gold, found = _gold_analyses(spark, sf, "chain")
+    hit = gold.join(found.withColumn("hit", F.lit(1)), ["lang", "word", "stem"], "left")
+    return hit.groupBy(F.col("k").alias("n_affixes")).agg(F.count("*").alias("words"), F.count("hit").alias("right"))
 
 
 @query(gold_sql("chain") + " SELECT g.lang, count(*) AS returned, count(*) FILTER (WHERE length(f.stem) < length(g.stem)) AS over_stemmed FROM found f JOIN (SELECT lang, word, max(stem) AS stem FROM gold GROUP BY ALL) g USING (lang, word) GROUP BY g.lang")
@@ -224,3 +273,13 @@ def overstemming_rate(spark, sf):
     gold, found = _gold_analyses(spark, sf, "chain")
     g = gold.groupBy("lang", "word").agg(F.max("stem").alias("want"))
     return found.join(g, ["lang", "word"]).groupBy("lang").agg(F.count("*").alias("returned"), F.count_if(F.length("stem") < F.length("want")).alias("over_stemmed"))
+
+
+SIZES = [(lang, len(p.rules), sum(a.side == "prefix" for a in p.affixes), sum(a.side == "suffix" for a in p.affixes), sum(a.kind == "deriv" for a in p.affixes), len(p.closed_class)) for lang, p in LATIN.items()]
+
+
+@query(f"WITH {lexicon_sql()}, g(lang, rules, prefixes, suffixes, derivational, closed) AS (VALUES {', '.join(map(str, SIZES))}) SELECT g.*, l.entries FROM g JOIN (SELECT lang, count(*) AS entries FROM lexicon GROUP BY lang) l USING (lang)")
+def grammar_size(spark, sf):
+    """Rules, affixes by side, derivational ones, function words and lexicon entries of each language."""
+    g = spark.createDataFrame(SIZES, "lang string, rules int, prefixes int, suffixes int, derivational int, closed int")
+    return lexicon(spark, sf).groupBy("lang").agg(F.count("*").alias("entries")).join(F.broadcast(g), "lang")

@@ -50,7 +50,7 @@ class Engine:
         return df.withColumn("standard", X.space_punct(F.col(text_col)))
 
     def morph(self, words: DataFrame, lexicon: DataFrame, mode: str = "chain", depth: int = 3) -> DataFrame:
-        return morph.analyse_table(words, lexicon, morph.suffix_table(self.spark, {k: v for k, v in self.packs.items() if k != "tl"}), depth, mode)
+        return morph.analyse_table(words, lexicon, morph.affix_table(self.spark, self.packs), morph.longest(self.packs), depth, mode)
 
     def train_tagger(self, tagged: DataFrame):
         """(models by fold, emissions outside each fold) from sentences with fold, lang, words, tags."""

@@ -6,7 +6,6 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 from pyspark.sql.window import Window as W
 
 from lexiflow.operators import fsa
@@ -115,63 +114,76 @@ def features(rules: tuple[Rule, ...], items: list[tuple[str, str]]) -> list[Rule
     return [r for r in rules if match_rule(r, items)]
 
 
+def pattern(rule: Rule, letters: dict[str, str]) -> str:
+    """A rule of category slots as a pattern over a sentence's tag letters."""
+    return "".join(letters[slot.cat] + ("?" if slot.optional else "") for slot in rule.slots)
+
+
 # --- relational form -----------------------------------------------------------
-def suffix_table(spark, packs: dict[str, LanguagePack]) -> DataFrame:
-    rows = [(lang, a.text, len(a.text), a.yields, a.kind, list(a.accepts), a.light) for lang, p in packs.items() for a in p.affixes if a.side == "suffix"]
-    schema = T.StructType([
-        T.StructField("lang", T.StringType()), T.StructField("affix", T.StringType()), T.StructField("size", T.IntegerType()), T.StructField("yields", T.StringType()),
-        T.StructField("kind", T.StringType()), T.StructField("accepts", T.ArrayType(T.StringType())), T.StructField("light", T.BooleanType()),
-    ])
-    return spark.createDataFrame(rows, schema)
+AFFIXES = "lang string, side string, affix string, yields string, kind string, accepts array<string>, back string, light boolean"
 
 
-def strip_once(frontier: DataFrame, suffixes: DataFrame) -> DataFrame:
-    """One more suffix off each form: endings of each length become keys of an equi join, no theta join.
+def affix_rows(packs: dict[str, LanguagePack], kind: str | None = None) -> list[tuple]:
+    return [(lang, a.side, a.text, a.yields, a.kind, list(a.accepts), a.restore_to, a.light) for lang, p in packs.items() for a in p.affixes if kind in (None, a.kind)]
+
+
+def affix_table(spark, packs: dict[str, LanguagePack], kind: str | None = None) -> DataFrame:
+    """The packs' affixes of both sides as a table; ``kind`` keeps inflection or derivation only."""
+    return spark.createDataFrame(affix_rows(packs, kind), AFFIXES)
 
-    ``frontier``: (lang, word, form, chain array of affixes, need array or null).
-    """
-    longest = 5
-    cut = frontier.select("*", F.explode(F.sequence(F.lit(1), F.least(F.lit(longest), F.length("form") - 1))).alias("size")).filter("size >= 1")
-    keyed = cut.withColumn("affix", F.expr("substr(form, length(form) - size + 1)"))
-    joined = keyed.join(F.broadcast(suffixes), ["lang", "affix", "size"])
-    fits = F.col("need").isNull() | F.array_contains("need", F.col("yields")) | (F.col("yields") == "X")
-    return joined.filter(fits).select(
-        "lang", "word", F.expr("substr(form, 1, length(form) - size)").alias("form"), F.concat(F.array("affix"), "chain").alias("chain"), F.col("accepts").alias("need")
-    )
 
+def longest(packs: dict[str, LanguagePack]) -> int:
+    return max((len(a.text) for p in packs.values() for a in p.affixes), default=1)
 
-def analyse_table(words: DataFrame, lexicon: DataFrame, suffixes: DataFrame, depth: int = 2, mode: str = "chain", least: int = 3) -> DataFrame:
-    """(lang, word, stem, stem_tag, chain): suffix analyses of distinct words.
+
+def strip_once(frontier: DataFrame, affixes: DataFrame, most: int, mode: str = "chain") -> DataFrame:
+    """One more affix off each form: beginnings and endings of up to ``most`` letters become keys of an equi join, no theta join.
+
+    ``frontier``: (lang, word, form, prefixes, suffixes, need, tag): the affixes off so far in word order, the
+    tags that may be left (null: any), the tag that the outermost affix gives the word.
+    """
+    sizes = F.explode(F.sequence(F.lit(1), F.least(F.lit(most), F.length("form") - 1))).alias("size")
+    cut = frontier.filter(F.length("form") > 1).select("*", sizes)
+    ends = F.array(F.struct(F.lit("suffix").alias("side"), F.expr("right(form, size)").alias("affix")), F.struct(F.lit("prefix").alias("side"), F.expr("left(form, size)").alias("affix")))
+    keyed = cut.select("*", F.inline(ends))
+    joined = keyed.join(F.broadcast(affixes), ["lang", "side", "affix"])
+    if mode == "chain":
+        joined = joined.filter(F.col("need").isNull() | F.array_contains("need", F.col("yields")) | (F.col("yields") == "X"))
+    suffix = F.col("side") == "suffix"
+    form = F.when(suffix, F.concat(F.expr("left(form, length(form) - size)"), "back")).otherwise(F.expr("substr(form, size + 1)"))
+    need = F.col("accepts") if mode != "union" else F.array_distinct(F.concat("accepts", F.coalesce("need", F.array().cast("array<string>"))))
+    return joined.select(
+        "lang", "word", form.alias("form"), F.when(suffix, F.col("prefixes")).otherwise(F.concat("prefixes", F.array("affix"))).alias("prefixes"),
+        F.when(suffix, F.concat(F.array("affix"), "suffixes")).otherwise(F.col("suffixes")).alias("suffixes"), need.alias("need"), F.coalesce("tag", "yields").alias("tag"),
+    )
+
+
+def analyse_table(words: DataFrame, lexicon: DataFrame, affixes: DataFrame, most: int, depth: int = 2, mode: str = "chain", least: int = 3) -> DataFrame:
+    """(lang, word, stem, stem_tag, prefixes, suffixes, n_affixes, tag): analyses of distinct words, affixes of both sides.
 
     ``lexicon`` has (lang, word, cat). In mode ``chain`` the contract is checked at
     each step, in ``union`` the stem's tag may be any expected one, in ``unchecked``
-    none is.
+    none is. ``tag`` is what the outermost affix yields.
     """
-    front = words.select("lang", "word", F.col("word").alias("form"), F.array().cast("array<string>").alias("chain"), F.lit(None).cast("array<string>").alias("need"))
+    none = F.array().cast("array<string>")
+    front = words.select("lang", "word", F.col("word").alias("form"), none.alias("prefixes"), none.alias("suffixes"), F.lit(None).cast("array<string>").alias("need"), F.lit(None).cast("string").alias("tag"))
     stems = lexicon.select("lang", F.col("word").alias("form"), F.col("cat").alias("stem_tag"))
-    levels = []
+    levels = None
     for _ in range(depth):
-        if mode == "chain":
-            front = strip_once(front, suffixes)
-        else:
-            nxt = strip_once(front.withColumn("held", F.col("need")).withColumn("need", F.lit(None).cast("array<string>")).drop("held"), suffixes)
-            if mode == "union" and levels:
-                before = levels[-1].select("lang", "word", F.col("chain").alias("tail"), F.col("need").alias("old")).distinct()
-                nxt = nxt.withColumn("tail", F.expr("slice(chain, 2, size(chain))")).join(before, ["lang", "word", "tail"]).withColumn("need", F.array_distinct(F.concat("need", "old"))).drop("tail", "old")
-            front = nxt
-        front = front.filter(F.length("form") >= least)
-        levels.append(front)
-    all_levels = levels[0]
-    for level in levels[1:]:
-        all_levels = all_levels.unionByName(level)
-    joined = all_levels.join(stems, ["lang", "form"])
+        front = strip_once(front, affixes, most, mode).filter(F.length("form") >= least)
+        levels = front if levels is None else levels.unionByName(front)
+    joined = levels.join(stems, ["lang", "form"])
     if mode != "unchecked":
         joined = joined.filter(F.array_contains("need", F.col("stem_tag")))
-    return joined.select("lang", "word", F.col("form").alias("stem"), "stem_tag", F.array_join("chain", "+").alias("chain")).distinct()
+    joined = joined.withColumn("n_affixes", F.size("prefixes") + F.size("suffixes"))
+    return joined.select("lang", "word", F.col("form").alias("stem"), "stem_tag", F.array_join("prefixes", "+").alias("prefixes"), F.array_join("suffixes", "+").alias("suffixes"), "n_affixes", "tag").distinct()
 
 
 def best_stem(analyses: DataFrame, lexicon: DataFrame) -> DataFrame:
-    """One analysis a word: fewest affixes, then longest stem, then most frequent, then in order."""
+    """One analysis a word: one whose affixes yield the word's own tag first, then fewest affixes, longest stem, most
+    frequent stem, then in order. ``lexicon`` has (lang, word, n, cat)."""
     joined = analyses.join(lexicon.select("lang", F.col("word").alias("stem"), "n"), ["lang", "stem"])
-    order = W.partitionBy("lang", "word").orderBy(F.length("chain") - F.length(F.replace("chain", F.lit("+"))), F.desc(F.length("stem")), F.desc("n"), "stem", "chain")
-    return joined.withColumn("rank", F.row_number().over(order)).filter("rank = 1").select("lang", "word", "stem", "stem_tag", "chain")
+    joined = joined.join(lexicon.select("lang", "word", F.col("cat").alias("own")), ["lang", "word"], "left")
+    agrees = F.coalesce((F.col("tag") == F.col("own")) | ((F.col("tag") == "X") & F.col("own").isin("N", "V")), F.lit(False))
+    order = W.partitionBy("lang", "word").orderBy(F.desc(agrees), "n_affixes", F.desc(F.length("stem")), F.desc("n"), "stem", "prefixes", "suffixes", "tag")
+    return joined.withColumn("rank", F.row_number().over(order)).filter("rank = 1").select("lang", "word", "stem", "stem_tag", "prefixes", "suffixes", "tag")

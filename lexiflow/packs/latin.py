@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from lexiflow.packs.schemas import Affix, LanguagePack, Rule, Slot, validate
 
 
@@ -9,8 +11,9 @@ def _closed(**tags: str) -> dict[str, str]:
     return {word: tag for tag, words in tags.items() for word in words.split()}
 
 
-def _affixes(suffixes: str, prefixes: str) -> tuple[Affix, ...]:
-    """``text:tag`` items; X yields what context decides. Derivational affixes take nouns and verbs, inflection any stem."""
+def _affixes(suffixes: str, prefixes: str, repairs: str = "") -> tuple[Affix, ...]:
+    """``text:tag`` items; X yields what context decides. Derivational affixes take nouns and verbs, inflection any stem.
+    ``repairs`` are ``text:letters`` items: suffixes whose loss gives those letters back to the stem."""
     out = []
     for item in suffixes.split():
         text, tag = item.split(":")
@@ -18,6 +21,9 @@ def _affixes(suffixes: str, prefixes: str) -> tuple[Affix, ...]:
         takes = {"N": ("N", "V", "X"), "A": ("N", "V", "X"), "Ad": ("A", "N"), "V": ("N", "V", "X"), "X": ("N", "V", "A", "X")}[tag]
         out.append(Affix("suffix", text, takes, tag, kind, light=len(text) <= 2))
     out += [Affix("prefix", text, ("N", "V", "A", "X"), "V", "deriv") for text in prefixes.split()]
+    for item in repairs.split():
+        text, back = item.split(":")
+        out.append(replace(next(a for a in out if a.text == text and a.side == "suffix"), light=False, restore_to=back))
     return tuple(out)
 
 
@@ -32,22 +38,22 @@ LOOKALIKES = {"а": "a", "е": "e", "о": "o", "р": "p", "с": "c", "х": "x",
 EN = LanguagePack(
     "en", TYPOGRAPHY | LOOKALIKES,
     _closed(DET="the a this that", PREP="of in on at to for with by from as", CONJ="and", AUX="is was are be", PRON="it"),
-    _affixes("tion:N ble:A ing:X ed:V ly:Ad er:X es:X en:V st:A", "re an"), rules=VERB_RULES,
+    _affixes("tion:N ble:A ing:X ed:V ly:Ad er:X es:X en:V st:A", "re an", "ing:e"), rules=VERB_RULES, verb_endings={"ed": ("past", ""), "s": ("", "third"), "t": ("", "third")},
 )
 DE = LanguagePack(
     "de", TYPOGRAPHY | LOOKALIKES,
     _closed(DET="der die das den des dem ein eine", PREP="in von zu mit auf für im als", CONJ="und", AUX="ist", PRON="sich", NEG="nicht"),
-    _affixes("keit:N heit:N ung:N lich:A en:X te:V er:X st:V", "ge be ver ein zu"), rules=VERB_RULES,
+    _affixes("keit:N heit:N ung:N lich:A en:X te:V er:X st:V", "ge be ver ein zu", "en:e"), rules=VERB_RULES, verb_endings={"te": ("past", ""), "s": ("", "third"), "t": ("", "third")},
 )
 FR = LanguagePack(
     "fr", TYPOGRAPHY | LOOKALIKES,
     _closed(DET="la le les des un du une", PREP="de en pour par dans avec sur au", CONJ="et", AUX="est", PRON="qui que", NEG="pas"),
-    _affixes("ment:Ad tion:N eux:A elle:A eau:N aux:N ier:X tre:V ré:V", "re en"), rules=VERB_RULES,
+    _affixes("ment:Ad tion:N eux:A elle:A eau:N aux:N ier:X tre:V ré:V", "re en", "eux:eu"), rules=VERB_RULES, verb_endings={"ré": ("past", ""), "s": ("", "third"), "t": ("", "third")},
 )
 ES = LanguagePack(
     "es", TYPOGRAPHY | LOOKALIKES,
     _closed(DET="la el los las un una lo", PREP="de en del por con para al", CONJ="y", AUX="es", PRON="se que su", NEG="no"),
-    _affixes("mente:Ad ción:N ado:A ar:V os:X as:X es:X ez:N", "co as"), rules=VERB_RULES,
+    _affixes("mente:Ad ción:N ado:A ar:V os:X as:X es:X ez:N", "co as", "es:e"), rules=VERB_RULES, verb_endings={"s": ("", "third"), "t": ("", "third")},
 )
 LATIN: dict[str, LanguagePack] = {p.lang: validate(p) for p in (EN, DE, FR, ES)}
 #: Tags in their fixed order; a tag's letter stands for it in path strings.

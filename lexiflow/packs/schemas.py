@@ -41,6 +41,44 @@ class Rule:
     gloss: str = ""
 
 
+@dataclass(frozen=True)
+class ContextRule:
+    """What a particle is between its neighbours, and how it joins the word before (``left``) or after (``right``).
+
+    Tests that are empty always hold. ``prev_end`` and ``next_end`` may begin with ``!``: the word must not
+    end so. ``next_word`` and ``either_word`` (before or after) likewise. ``next_not_start`` lists beginnings
+    that the next word must not have. ``both`` keeps the unjoined reading as an alternative.
+    """
+
+    rule_id: str
+    word: str
+    tag: str
+    prev_tag: str = ""
+    prev_end: str = ""
+    next_tag: str = ""
+    next_word: str = ""
+    either_word: str = ""
+    next_not_start: tuple[str, ...] = ()
+    left: str = ""
+    right: str = ""
+    both: bool = False
+
+    def holds(self, prev: tuple[str, str] | None, nxt: tuple[str, str] | None) -> bool:
+        """``prev`` and ``nxt`` are (word, tag) of the neighbours, None at an edge."""
+        before, after = prev or ("", ""), nxt or ("", "")
+
+        def end(text: str, want: str) -> bool:
+            return not want or (not text.endswith(want[1:]) if want[0] == "!" else text.endswith(want))
+
+        def same(text: str, want: str) -> bool:
+            return not want or (text != want[1:] if want[0] == "!" else text == want)
+
+        return (
+            (not self.prev_tag or before[1] == self.prev_tag) and (not self.next_tag or after[1] == self.next_tag) and end(before[0], self.prev_end)
+            and same(after[0], self.next_word) and (not self.either_word or self.either_word in (before[0], after[0])) and not after[0].startswith(self.next_not_start or ("\0",))
+        )
+
+
 @dataclass(frozen=True)
 class LanguagePack:
     lang: str
@@ -53,6 +91,10 @@ class LanguagePack:
     compounds: dict[tuple[str, ...], str] = field(default_factory=dict)
     multipart: dict[tuple[str, ...], str] = field(default_factory=dict)
     rules: tuple[Rule, ...] = ()
+    #: ending of a verb -> (tense, person) that it shows; empty where it tells nothing
+    verb_endings: dict[str, tuple[str, str]] = field(default_factory=dict)
+    #: contextual rules of ambiguous particles, tried in order
+    contexts: tuple[ContextRule, ...] = ()
     #: letters after which a glued string may be cut; None: anywhere
     cut_letters: str | None = None
 

@@ -40,6 +40,12 @@ def attach(tokens: DataFrame, dictionary: DataFrame, keys: list[str], choice: Ch
     return done.unionByName(rest)
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """``df`` dealt out to all cores if it is read from fewer files than half of them; larger tables stay as they are read."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if 0 < len(df._jdf.inputFiles()) < cores / 2 else df
+
+
 def by_type(tokens: DataFrame, keys: list[str], analyse: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """Runs ``analyse`` on the distinct keys only and joins its columns back."""
     types = tokens.groupBy(*keys).agg(F.count("*").alias("n"))
