@@ -285,10 +285,12 @@ class Classes:
 
     def named_classes(self) -> DataFrame:
         """(same, class_id, first_same): least id of each node's class, and of that id's nodes in the class the first by digest."""
-        member = self.heads.join(self.classes, "node", "left").withColumn("root", F.coalesce("root", "node"))
-        least = member.groupBy("root").agg(F.min("id").alias("class_id"))
-        lead = member.join(least, "root").filter("id = class_id").groupBy("root").agg(F.min("same").alias("first_same"), F.min("class_id").alias("class_id"))
-        return self.scratch.keep(member.select("same", "root").join(lead, "root").select("same", "class_id", "first_same"), "named")
+        nodes = self.classes.unionByName(self.classes.select(F.col("root").alias("node"), "root").distinct())
+        member = self.scratch.keep(self.heads.join(nodes, "node").select("same", "id", "root"), "member")
+        lead = self.scratch.keep(member.groupBy("root").agg(F.min(F.struct("id", "same")).alias("lead")), "lead")
+        several = member.join(small(lead), "root").select("same", F.col("lead.id").alias("class_id"), F.col("lead.same").alias("first_same"))
+        alone = self.heads.join(nodes, "node", "left_anti").select("same", F.col("id").alias("class_id"), F.col("same").alias("first_same"))
+        return self.scratch.keep(several.unionByName(alone), "named")
 
 
 def _same_words(held: DataFrame) -> DataFrame:
