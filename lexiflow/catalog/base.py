@@ -143,7 +143,11 @@ tagged AS (SELECT doc_id, lang, fold, sent_id, pos, word, prev, CASE WHEN closed
   CASE s WHEN 'N' THEN 'V' WHEN 'V' THEN 'N' WHEN 'A' THEN 'Ad' WHEN 'Ad' THEN 'A' ELSE s END ELSE s END AS tag FROM settled)"""
 
 
-def lexicon_sql(least: int = 5) -> str:
-    return TAGGED + f""", votes AS (SELECT lang, word, tag, count(*) AS k FROM tagged GROUP BY ALL),
+def lexicon_part(least: int = 5) -> str:
+    return f"""votes_all AS (SELECT lang, word, tag, count(*) AS k FROM tagged GROUP BY ALL),
 lexicon AS (SELECT lang, word, sum(k)::BIGINT AS n, arg_max(tag, k * 100 + tag_order) AS cat
-  FROM (SELECT *, row_number() OVER (PARTITION BY lang, word ORDER BY tag) AS tag_order FROM votes) GROUP BY lang, word HAVING sum(k) >= {least})"""
+  FROM (SELECT *, row_number() OVER (PARTITION BY lang, word ORDER BY tag) AS tag_order FROM votes_all) GROUP BY lang, word HAVING sum(k) >= {least})"""
+
+
+def lexicon_sql(least: int = 5) -> str:
+    return f"{TAGGED}, {lexicon_part(least)}"

@@ -251,7 +251,7 @@ for _mode in ("chain", "union", "unchecked"):
     ORACLES[f"analyser_pr_{_mode}"] = f"{gold_sql(_mode)} SELECT '{_mode}' AS mode, {COUNTS}"
 
 
-@query(f"{gold_sql('chain')}, c AS (SELECT {COUNTS}) SELECT round(c."right" / returned, 6) AS precision, round(c."right" / wanted, 6) AS recall, round(2 * c."right" / (returned + wanted), 6) AS f1 FROM c")
+@query(f"{gold_sql('chain')}, c AS (SELECT {COUNTS.replace('AS right', 'AS right_ones')}) SELECT round(c.right_ones / returned, 6) AS precision, round(c.right_ones / wanted, 6) AS recall, round(2 * c.right_ones / (returned + wanted), 6) AS f1 FROM c")
 def analyser_f1(spark, sf):
     """Precision, recall and their harmonic mean of the tag-checked analyser."""
     c = analyser_scores(spark, sf, "chain")

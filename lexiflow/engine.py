@@ -12,6 +12,7 @@ from lexiflow.functions import text as X
 from lexiflow.operators import morph, segment, tagger
 from lexiflow.operators.tokenise import DEPTHS, Tokeniser, standard_text
 from lexiflow.packs import LATIN, TL, LanguagePack
+from lexiflow.plans.staging import written
 
 TOKEN = "array<struct<surface:string,std:string,tag:string,join_left:string,alternatives:array<string>>>"
 
@@ -52,15 +53,15 @@ class Engine:
     def morph(self, words: DataFrame, lexicon: DataFrame, mode: str = "chain", depth: int = 3) -> DataFrame:
         return morph.analyse_table(words, lexicon, morph.affix_table(self.spark, self.packs), morph.longest(self.packs), depth, mode)
 
-    def train_tagger(self, tagged: DataFrame):
-        """(models by fold, emissions outside each fold) from sentences with fold, lang, words, tags."""
-        emissions = tagger.minus_fold(tagger.emission_counts(tagged), ["lang", "word", "tag"])
-        models = tagger.collect_models(tagger.minus_fold(tagger.transition_counts(tagged), ["prev", "tag"]), emissions, tagger.hapax_counts(emissions), tagger.ending_counts(emissions))
-        return models, emissions
+    def train_tagger(self, tagged: DataFrame, lexicon: DataFrame, depth: int = 2) -> tagger.Trained:
+        """From sentences with fold, lang, words, tags; rules are estimated from analyses over ``lexicon`` (lang, word, cat)."""
+        types = tagged.select("lang", F.explode("words").alias("word")).distinct()
+        return tagger.train(tagged, self.morph(types, lexicon, depth=depth), written)
 
-    def tag(self, sentences: DataFrame, model, how: str = "morph", nbest: int = 1) -> DataFrame:
-        models, emissions = model
-        return tagger.decode(tagger.attach_counts(sentences, emissions), models, how, nbest)
+    def tag(self, sentences: DataFrame, model: tagger.Trained, how: str = "morph", nbest: int = 1) -> DataFrame:
+        """Best paths of sentences (doc_id, sent_id, fold, lang, words); the hybrid has the rule-based part too."""
+        closed = tagger.closed_words(self.packs) if how == "morph" else None
+        return tagger.decode(tagger.attach(sentences, model.pairs, model.rules), model.models, how, nbest, closed)
 
     def learn(self, lexicon: DataFrame, tagged: DataFrame, min_count: int = 2, min_share: float = 0.8) -> DataFrame:
         return tagger.learn(lexicon, tagged, min_count, min_share)

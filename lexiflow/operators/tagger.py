@@ -1,5 +1,11 @@
 """Bigram tagger with probabilistic morphology for unknown words.
 
+An unknown word is analysed; each way to take it apart is a rule (prefixes, category of the
+stem, suffixes), and the tags of the training words that the rule makes are counted. A
+word's tags are those of all its rules, each by its frequency. A word without a rule
+goes by its last letters, and one whose ending was never met by the words seen once.
+The rule-based part leaves function words their one tag and other words the open ones.
+
 Scores are thousandths of natural logarithms rounded to integers, so sums do not
 depend on order. Ties between paths go to the path that is later in tag order.
 """
@@ -9,17 +15,21 @@ from __future__ import annotations
 import math
 from collections import defaultdict
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 from lexiflow.packs.latin import LETTER, TAGS
 
 NEVER = -10**9
 START = "^"
-ENDINGS = 4
+ENDINGS = 3
+FOLDS = 10
 HEAD = 2000
+OPEN = frozenset(("A", "Ad", "N", "V"))
 
 
 def milli(x: float) -> int:
@@ -29,37 +39,47 @@ def milli(x: float) -> int:
 class TaggerModel:
     """Counts of one training set, as integer scores."""
 
-    def __init__(self, transitions: dict[tuple[str, str], int], tags: dict[str, int], hapax: dict[str, int], endings: dict[str, dict[str, int]]):
+    def __init__(self, transitions: dict[tuple[str, str], int], tags: dict[str, int], hapax: dict[str, int], endings: dict[str, dict[str, int]], rules: dict[str, dict[str, int]]):
         size = len(TAGS)
         out = defaultdict(int)
         for (a, _), n in transitions.items():
             out[a] += n
         self.trans = {a: [milli((transitions.get((a, b), 0) + 1) / (out[a] + size)) for b in TAGS] for a in (START, *TAGS)}
         self.tags = {t: max(tags.get(t, 0), 1) for t in TAGS}
-        total, singles = sum(self.tags.values()), sum(hapax.values())
+        total = sum(self.tags.values())
         self.prior = {t: self.tags[t] / total for t in TAGS}
-        self.guess = self._scores({t: (hapax.get(t, 0) + 0.01) / (singles + 0.01 * size) for t in TAGS})
-        self.endings = {}
-        for ending, counts in endings.items():
-            n = sum(counts.values())
-            self.endings[ending] = self._scores({t: (counts.get(t, 0) + 0.01) / (n + 0.01 * size) for t in TAGS})
+        self.guess = self._scores(hapax)
+        self.endings = {ending: self._scores(counts) for ending, counts in endings.items()}
+        self.rules = rules
 
-    def _scores(self, share: dict[str, float]) -> list[int]:
-        """Emission of a word whose tag distribution is known: P(tag|word) / P(tag)."""
-        return [milli(share[t] / self.prior[t]) for t in TAGS]
+    def _scores(self, counts: dict[str, int]) -> list[int]:
+        """Emission of a word whose tags are spread as ``counts``: P(tag|word) / P(tag)."""
+        total, size = sum(counts.values()), len(TAGS)
+        return [milli((counts.get(t, 0) + 0.01) / (total + 0.01 * size) / self.prior[t]) for t in TAGS]
 
     def known(self, counts: dict[str, int]) -> list[int]:
         return [milli(counts[t] / self.tags[t]) if counts.get(t) else NEVER for t in TAGS]
 
-    def unknown(self, word: str, how: str) -> list[int]:
-        """``prior``: the tags of words seen once; ``morph``: those of words with the same longest known ending."""
+    def unknown(self, word: str, how: str, rules: tuple[str, ...] = ()) -> list[int]:
+        """``prior``: the tags of words seen once; ``morph``: those of the word's rules, else of its longest known ending."""
         if how == "morph":
+            pooled: dict[str, int] = defaultdict(int)
+            for rule in rules:
+                for tag, n in self.rules.get(rule, {}).items():
+                    pooled[tag] += n
+            if pooled:
+                return self._scores(pooled)
             for n in range(min(ENDINGS, len(word)), 0, -1):
                 if (row := self.endings.get(word[-n:])) is not None:
                     return row
         return self.guess
 
 
+def allowed(row: list[int], closed: str | None) -> list[int]:
+    """Scores with the tags that the rules rule out: a function word has its own tag, any other word an open one."""
+    return [e if (t == closed if closed else t in OPEN) else NEVER for t, e in zip(TAGS, row)]
+
+
 def viterbi(emissions: list[list[int]], trans: dict[str, list[int]], nbest: int = 1) -> list[tuple[int, str]]:
     """The ``nbest`` best (score, path) of a sentence; a path is a string of tag letters."""
     letters = [LETTER[t] for t in TAGS]
@@ -76,12 +96,17 @@ def viterbi(emissions: list[list[int]], trans: dict[str, list[int]], nbest: int
 
 
 # --- counts: one pass for all folds ---------------------------------------------
+def outside(counts: DataFrame, own: DataFrame, keys: list[str]) -> DataFrame:
+    """(fold, *keys, n) with n > 0: for each fold ``counts`` (keys, n) less what is the fold's ``own`` (fold, keys, n).
+    For tables whose size the tag set or the alphabet bounds; words are subtracted where they are looked up."""
+    every = counts.withColumnRenamed("n", "all_n").withColumn("fold", F.explode(F.sequence(F.lit(0), F.lit(FOLDS - 1))))
+    joined = every.join(own.withColumnRenamed("n", "own_n"), ["fold", *keys], "left")
+    return joined.select("fold", *keys, (F.col("all_n") - F.coalesce("own_n", F.lit(0))).alias("n")).filter("n > 0")
+
+
 def minus_fold(counts: DataFrame, keys: list[str]) -> DataFrame:
-    """Counts of all other folds for each fold, by subtraction: (fold, *keys, n), n > 0."""
-    folds = counts.sparkSession.range(10).select(F.col("id").cast("int").alias("fold"))
-    total = counts.groupBy(*keys).agg(F.sum("n").alias("all_n"))
-    joined = total.crossJoin(F.broadcast(folds)).join(counts.withColumnRenamed("n", "own"), ["fold", *keys], "left")
-    return joined.select("fold", *keys, (F.col("all_n") - F.coalesce("own", F.lit(0))).alias("n")).filter("n > 0")
+    """Counts of all other folds for each fold, by subtraction."""
+    return outside(counts.groupBy(*keys).agg(F.sum("n").alias("n")), counts, keys)
 
 
 def transition_counts(tagged: DataFrame) -> DataFrame:
@@ -94,38 +119,101 @@ def emission_counts(tagged: DataFrame) -> DataFrame:
     return tagged.select("fold", "lang", F.inline(F.arrays_zip("words", "tags"))).toDF("fold", "lang", "word", "tag").groupBy("fold", "lang", "word", "tag").agg(F.count("*").alias("n"))
 
 
-def hapax_counts(emissions: DataFrame) -> DataFrame:
-    """(fold, tag, n): tags of words seen once outside the fold."""
-    return emissions.groupBy("fold", "lang", "word").agg(F.sum("n").alias("s"), F.first("tag").alias("tag")).filter("s = 1").groupBy("fold", "tag").agg(F.count("*").alias("n"))
+def emission_pairs(own: DataFrame) -> DataFrame:
+    """Adds to (fold, lang, word, tag, n): ``total`` of the word with the tag, ``word_total``, and ``word_own`` of the word in the fold.
+    One shuffle of types; what the other folds have is the difference, worked out where it is asked for."""
+    by = lambda *c: W.partitionBy("lang", "word", *c)
+    return own.withColumn("word_total", F.sum("n").over(by())).withColumn("word_own", F.sum("n").over(by("fold"))).withColumn("total", F.sum("n").over(by("tag")))
+
+
+def emission_totals(pairs: DataFrame) -> DataFrame:
+    """(fold, lang, tag, types, n): types and tokens of each tag outside the fold."""
+    keys = ["lang", "tag"]
+    types = pairs.select("lang", "word", "tag", "total").distinct()
+    gone = pairs.filter("n = total").groupBy("fold", *keys).agg(F.count("*").alias("n"))
+    n_types = outside(types.groupBy(*keys).agg(F.count("*").alias("n")), gone, keys).withColumnRenamed("n", "types")
+    return n_types.join(minus_fold(pairs.groupBy("fold", *keys).agg(F.sum("n").alias("n")), keys), ["fold", *keys])
+
+
+def hapax_counts(pairs: DataFrame) -> DataFrame:
+    """(fold, tag, n): tags of words seen once outside the fold.
+
+    Words seen once at all, less the fold's own; and words of the fold that are met once elsewhere.
+    """
+    once = pairs.filter("word_total = 1").groupBy("fold", "tag").agg(F.count("*").alias("n"))
+    first = minus_fold(once, ["tag"])
+    left = pairs.filter("word_total > 1 AND word_total - word_own = 1").select("fold", "lang", "word").distinct()
+    here = pairs.select("fold", "lang", "word", "tag", "n")
+    rest = left.join(pairs.select("lang", "word", "tag", "total").distinct(), ["lang", "word"]).join(here, ["fold", "lang", "word", "tag"], "left")
+    second = rest.filter(F.col("total") - F.coalesce("n", F.lit(0)) == 1).groupBy("fold", "tag").agg(F.count("*").alias("n"))
+    return first.unionByName(second).groupBy("fold", "tag").agg(F.sum("n").alias("n"))
+
+
+def type_counts(pairs: DataFrame, keyed, key: str) -> DataFrame:
+    """(fold, key, tag, n): word types outside the fold by what ``keyed`` makes of (.., lang, word, tag): rows with a column ``key``.
+    Frequent types count once."""
+    every = keyed(pairs.select("lang", "word", "tag").distinct()).groupBy(key, "tag").agg(F.count("*").alias("n"))
+    gone = keyed(pairs.filter("n = total").select("fold", "lang", "word", "tag")).groupBy("fold", key, "tag").agg(F.count("*").alias("n"))
+    return outside(every, gone, [key, "tag"])
+
+
+def ending_counts(pairs: DataFrame) -> DataFrame:
+    """(fold, ending, tag, n): word types by ending of up to ``ENDINGS`` letters."""
+    ends = F.explode(F.transform(F.sequence(F.lit(1), F.least(F.lit(ENDINGS), F.length("word"))), lambda k: F.expr("word").substr(-k, k))).alias("ending")
+    return type_counts(pairs, lambda t: t.select("*", ends), "ending")
+
+
+def word_rules(analyses: DataFrame) -> DataFrame:
+    """(lang, word, rule) of the analyser's results: the ways to take a word apart, as texts."""
+    rule = F.concat("lang", F.lit(":"), "prefixes", F.lit("<"), "stem_tag", F.lit(">"), "suffixes")
+    return analyses.select("lang", "word", rule.alias("rule")).distinct()
+
+
+def rule_counts(pairs: DataFrame, rules: DataFrame) -> DataFrame:
+    """(fold, rule, tag, n): word types that a rule makes, by tag."""
+    return type_counts(pairs, lambda t: t.join(rules, ["lang", "word"]), "rule")
+
+
+@dataclass
+class Trained:
+    """Counts of tagged sentences: pairs of word and tag by fold, models by fold, rules of words."""
+
+    pairs: DataFrame
+    rules: DataFrame
+    models: dict[int, TaggerModel]
 
 
-def ending_counts(emissions: DataFrame) -> DataFrame:
-    """(fold, ending, tag, n): word types by ending of up to four letters; frequent types count once."""
-    types = emissions.select("fold", "lang", "word", "tag").distinct()
-    return types.select("fold", "tag", F.explode(F.transform(F.sequence(F.lit(1), F.least(F.lit(ENDINGS), F.length("word"))), lambda k: F.expr("word").substr(-k, k))).alias("ending")).groupBy("fold", "ending", "tag").agg(F.count("*").alias("n"))
+def train(tagged: DataFrame, analyses: DataFrame, keep=lambda df, name: df, least: int = 2) -> Trained:
+    """From sentences (fold, lang, words, tags) and the analyses of their word types; the model of a fold is of
+    all other folds. ``keep`` may write a table that is read several times."""
+    pairs = keep(emission_pairs(emission_counts(tagged)), "pairs")
+    rules = keep(word_rules(analyses), "rules")
+    transitions = minus_fold(transition_counts(tagged), ["prev", "tag"])
+    return Trained(pairs, rules, collect_models(transitions, emission_totals(pairs), hapax_counts(pairs), ending_counts(pairs), rule_counts(pairs, rules), least))
 
 
-def collect_models(transitions: DataFrame, emissions: DataFrame, hapax: DataFrame, endings: DataFrame, least: int = 2, most: int = 200_000) -> dict[int, TaggerModel]:
-    """One model a fold. Only tag tables and the ``most`` most frequent endings are
-    collected, not the emissions: those are joined by word."""
-    trans, tags, single, ends = (defaultdict(dict) for _ in range(4))
+def collect_models(transitions: DataFrame, totals: DataFrame, hapax: DataFrame, endings: DataFrame, rules: DataFrame, least: int = 2) -> dict[int, TaggerModel]:
+    """One model a fold. What is collected is bounded by the tags, the affixes and the letters; words are joined instead."""
+    trans, tags, single, ends, made = (defaultdict(dict) for _ in range(5))
     for r in transitions.collect():
         trans[r.fold][r.prev, r.tag] = r.n
-    for r in emissions.groupBy("fold", "tag").agg(F.sum("n").alias("n")).collect():
+    for r in totals.groupBy("fold", "tag").agg(F.sum("n").alias("n")).collect():
         tags[r.fold][r.tag] = r.n
     for r in hapax.collect():
         single[r.fold][r.tag] = r.n
-    kept = endings.groupBy("fold", "ending").agg(F.sum("n").alias("s"), F.map_from_entries(F.collect_list(F.struct("tag", "n"))).alias("m")).filter(F.col("s") >= least)
-    for r in kept.orderBy(F.desc("s"), "ending").limit(10 * most).collect():
-        ends[r.fold][r.ending] = r.m
-    return {f: TaggerModel(trans[f], tags[f], single[f], ends[f]) for f in trans}
+    for name, table, out, few in (("ending", endings, ends, least), ("rule", rules, made, 1)):
+        held = table.groupBy("fold", name).agg(F.sum("n").alias("s"), F.map_from_entries(F.collect_list(F.struct("tag", "n"))).alias("m")).filter(F.col("s") >= few)
+        for r in held.collect():
+            out[r.fold][r[name]] = r.m
+    return {f: TaggerModel(trans[f], tags[f], single[f], ends[f], made[f]) for f in trans}
 
 
-def decode(sentences: DataFrame, models: dict[int, TaggerModel], how: str, nbest: int = 1) -> DataFrame:
-    """(keys..., path, score): best path of each sentence.
+def decode(sentences: DataFrame, models: dict[int, TaggerModel], how: str, nbest: int = 1, closed: dict[tuple[str, str], str] | None = None) -> DataFrame:
+    """(doc_id, sent_id, fold, rank, path, score): best paths of each sentence.
 
-    ``sentences``: doc_id, sent_id, fold, words array, seen array of maps tag -> count
-    (null where the word is unknown to the fold's training part).
+    ``sentences``: doc_id, sent_id, fold, lang, words, and as ``attach`` gives them ``seen`` (an array of tag
+    counts for each word, null where it is unknown) and ``rules`` (of unknown words). With ``closed``, tags of
+    function words by (lang, word), the rule-based part rules out tags before decoding.
     """
     shared = sentences.sparkSession.sparkContext.broadcast(models)
 
@@ -133,16 +221,17 @@ def decode(sentences: DataFrame, models: dict[int, TaggerModel], how: str, nbest
         cache: dict = {}
         for b in batches:
             out = []
-            for fold, words, seen in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4).to_pylist()):
+            for fold, lang, words, seen, rules in zip(*(b.column(i).to_pylist() for i in range(2, 7))):
                 model = shared.value[fold]
                 rows = []
-                for w, s in zip(words, seen):
+                for w, s, z in zip(words, seen, rules):
                     s = tuple((x["tag"], x["n"]) for x in s) if s else None
-                    key = (fold, w, s)
+                    key = (fold, lang, w, s)
                     if (row := cache.get(key)) is None:
                         if len(cache) > 200_000:
                             cache.clear()
-                        row = cache[key] = model.known(dict(s)) if s else model.unknown(w, how)
+                        row = model.known(dict(s)) if s else model.unknown(w, how, tuple(z or ()))
+                        row = cache[key] = row if closed is None else allowed(row, closed.get((lang, w)))
                     rows.append(row)
                 out.append(viterbi(rows, model.trans, nbest))
             take = pa.array([i for i, found in enumerate(out) for _ in found])
@@ -151,25 +240,40 @@ def decode(sentences: DataFrame, models: dict[int, TaggerModel], how: str, nbest
                 [b.column(i).take(take) for i in range(3)] + [pa.array([k for k, _ in flat], pa.int32()), pa.array([x[1] for _, x in flat], pa.string()), pa.array([x[0] for _, x in flat], pa.int64())], names=["doc_id", "sent_id", "fold", "rank", "path", "score"]
             )
 
-    return sentences.select("doc_id", "sent_id", "fold", "words", "seen").mapInArrow(run, "doc_id bigint, sent_id int, fold int, rank int, path string, score bigint")
+    held = sentences.select("doc_id", "sent_id", "fold", "lang", "words", "seen", "rules")
+    return held.mapInArrow(run, "doc_id bigint, sent_id int, fold int, rank int, path string, score bigint")
 
 
-def attach_counts(tagged: DataFrame, emissions: DataFrame) -> DataFrame:
-    """Adds ``seen``: each word's tag counts outside the sentence's fold.
+def attach(sentences: DataFrame, pairs: DataFrame, rules: DataFrame, learned: DataFrame | None = None) -> DataFrame:
+    """Adds ``seen``, each word's tag counts outside the sentence's fold, and ``rules``, those of unknown words.
 
-    Words are looked up by type: token -> join on (fold, lang, word) -> array again.
+    Words are looked up by type. ``learned`` (lang, word, tag, n) tells of words that training lacks.
     The heavy head of the vocabulary goes by a broadcast join of ``HEAD`` rows, so no
     reducer gets all occurrences of one word.
     """
-    table = emissions.groupBy("fold", "lang", "word").agg(F.collect_list(F.struct("tag", "n")).alias("seen"), F.sum("n").alias("s"))
-    cut = table.orderBy(F.desc("s"), "fold", "lang", "word").limit(HEAD).select("fold", "lang", "word", "seen")
-    tokens = tagged.select("doc_id", "sent_id", "fold", "lang", F.posexplode("words").alias("pos", "word"))
-    head = tokens.join(F.broadcast(cut), ["fold", "lang", "word"], "left")
-    common, rare = head.filter("seen is not null"), head.filter("seen is null").drop("seen")
-    tail = rare.join(table.select("fold", "lang", "word", "seen"), ["fold", "lang", "word"], "left")
-    both = common.unionByName(tail)
-    packed = both.groupBy("doc_id", "sent_id", "fold").agg(F.array_sort(F.collect_list(F.struct("pos", "word", "seen"))).alias("t"))
-    return packed.select("doc_id", "sent_id", "fold", F.col("t.word").alias("words"), F.transform(F.col("t"), lambda x: x["seen"]).alias("seen"))
+    tokens = sentences.select("doc_id", "sent_id", "fold", "lang", F.posexplode("words").alias("pos", "word"))
+    types = tokens.groupBy("fold", "lang", "word").agg(F.count("*").alias("s"))
+    totals = pairs.select("lang", "word", "tag", "total").distinct()
+    own = pairs.select("fold", "lang", "word", "tag", F.col("n").alias("own"))
+    looked = types.join(totals, ["lang", "word"], "left").join(own, ["fold", "lang", "word", "tag"], "left").withColumn("n", F.col("total") - F.coalesce("own", F.lit(0)))
+    counts = F.array_sort(F.collect_list(F.when(F.col("n") > 0, F.struct("tag", "n"))))
+    table = looked.groupBy("fold", "lang", "word", "s").agg(counts.alias("seen"))
+    if learned is not None:
+        more = learned.groupBy("lang", "word").agg(F.array_sort(F.collect_list(F.struct("tag", "n"))).alias("more"))
+        table = table.join(more, ["lang", "word"], "left").withColumn("seen", F.when(F.size("seen") > 0, F.col("seen")).otherwise(F.col("more"))).drop("more")
+    table = table.join(rules.groupBy("lang", "word").agg(F.array_sort(F.collect_list("rule")).alias("rules")), ["lang", "word"], "left")
+    table = table.withColumn("rules", F.when(F.coalesce(F.size("seen"), F.lit(0)) <= 0, F.col("rules")))
+    cut = table.orderBy(F.desc("s"), "fold", "lang", "word").limit(HEAD).drop("s").withColumn("hit", F.lit(True))
+    first = tokens.join(F.broadcast(cut), ["fold", "lang", "word"], "left")
+    names = ["doc_id", "sent_id", "fold", "lang", "pos", "word", "seen", "rules"]
+    rare = first.filter("hit IS NULL").drop("seen", "rules", "hit").join(table.drop("s"), ["fold", "lang", "word"], "left")
+    both = first.filter("hit").select(*names).unionByName(rare.select(*names))
+    packed = both.groupBy("doc_id", "sent_id", "fold", "lang").agg(F.array_sort(F.collect_list(F.struct("pos", "word", "seen", "rules"))).alias("t"))
+    return packed.select("doc_id", "sent_id", "fold", "lang", F.col("t.word").alias("words"), F.col("t.seen").alias("seen"), F.col("t.rules").alias("rules"))
+
+
+def closed_words(packs) -> dict[tuple[str, str], str]:
+    return {(lang, w): t for lang, p in packs.items() for w, t in p.closed_class.items()}
 
 
 def learn(lexicon: DataFrame, tagged: DataFrame, min_count: int = 2, min_share: float = 0.8) -> DataFrame:
