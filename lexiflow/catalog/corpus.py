@@ -41,9 +41,9 @@ def docs_filters(spark, sf):
     return table(spark, sf, "documents").filter(F.col("lang").isin("de", "fr") & F.col("n_chars").between(500, 2000) & F.col("text").rlike(r"\d")).select("doc_id", "lang", "n_chars")
 
 
-@query(r"SELECT doc_id, CAST(unnest(generate_series(0, len(w) - 1)) AS INTEGER) AS pos, unnest(w) AS word FROM (SELECT doc_id, regexp_extract_all(lower(text), '\p{L}+') AS w FROM documents WHERE lang = 'en' AND n_chars < 1000) WHERE len(w) > 0")
+@query(r"SELECT doc_id, CAST(unnest(generate_series(0, len(w) - 1)) AS INTEGER) AS pos, unnest(w) AS word FROM (SELECT doc_id, regexp_extract_all(lower(text), '\p{L}+') AS w FROM documents) WHERE len(w) > 0")
 def tokens_exploded(spark, sf):
-    return table(spark, sf, "documents").filter("lang = 'en' and n_chars < 1000").select("doc_id", F.posexplode(words_of()).alias("pos", "word"))
+    return table(spark, sf, "documents").select("doc_id", F.posexplode(words_of()).alias("pos", "word"))
 
 
 BENCH = r"bench AS (SELECT word, count(*) AS n FROM (SELECT unnest(regexp_extract_all(lower(text), '\p{L}+')) AS word FROM benchmark) GROUP BY word)"
@@ -76,9 +76,9 @@ def unknown_anti(spark, sf):
     return bench_words(spark, sf).join(vocabulary(spark, sf).filter("n >= 5"), "word", "left_anti")
 
 
-@query(f"WITH {VOCAB}, {BENCH} SELECT coalesce(v.word, b.word) AS word, v.n AS n_docs, b.n AS n_bench FROM (SELECT word, CAST(sum(n) AS BIGINT) AS n FROM vocab WHERE lang = 'en' AND n >= 50 GROUP BY word) v FULL JOIN bench b ON b.word = v.word")
+@query(f"WITH {VOCAB}, {BENCH} SELECT coalesce(v.word, b.word) AS word, v.n AS n_docs, b.n AS n_bench FROM (SELECT word, CAST(sum(n) AS BIGINT) AS n FROM vocab GROUP BY word) v FULL JOIN bench b ON b.word = v.word")
 def gold_full_outer(spark, sf):
-    v = vocabulary(spark, sf).filter("lang = 'en' and n >= 50").select("word", F.col("n").alias("n_docs"))
+    v = vocabulary(spark, sf).groupBy("word").agg(F.sum("n").alias("n_docs"))
     return v.join(bench_words(spark, sf).withColumnRenamed("n", "n_bench"), "word", "full").select("word", "n_docs", "n_bench")
 
 
@@ -134,9 +134,9 @@ def vocab_counts(spark, sf):
     return vocabulary(spark, sf).groupBy("lang").agg(F.sum("n").alias("tokens"), F.count("*").alias("types"), F.min(k).cast("long").alias("shortest"), F.max(k).cast("long").alias("longest"), F.round(F.avg(k), 6).alias("mean_length"))
 
 
-@query(f"WITH {VOCAB} SELECT lang, left(word, 2) AS stem, string_agg(word, ' ' ORDER BY word) AS forms FROM vocab WHERE n >= 100 GROUP BY ALL")
+@query(f"WITH {VOCAB} SELECT lang, left(word, 6) AS stem, string_agg(word, ' ' ORDER BY word) AS forms FROM vocab GROUP BY ALL")
 def word_forms_listagg(spark, sf):
-    return vocabulary(spark, sf).filter("n >= 100").groupBy("lang", F.expr("left(word, 2)").alias("stem")).agg(F.array_join(F.array_sort(F.collect_list("word")), " ").alias("forms"))
+    return vocabulary(spark, sf).groupBy("lang", F.expr("left(word, 6)").alias("stem")).agg(F.array_join(F.array_sort(F.collect_list("word")), " ").alias("forms"))
 
 
 @query(f"WITH {TOK} SELECT lang, count(DISTINCT word) AS types FROM tok GROUP BY lang")

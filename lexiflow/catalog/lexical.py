@@ -6,16 +6,18 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
 from lexiflow.catalog.base import TAGGED, TOK, VOCAB, closed_sql, closed_tag, lexicon, lexicon_sql, table, tagged_tokens, tokens, vocabulary
-from lexiflow.functions.text import phon_key
-from lexiflow.operators import segment
+from lexiflow.functions.text import LETTERS, phon_key
+from lexiflow.operators import segment, spell
 from lexiflow.packs import LATIN
 from lexiflow.packs.latin import ACCENTS
+from lexiflow.plans.staging import written
 
 QUERIES, ORACLES = {}, {}
+BENCH = r"bench AS (SELECT DISTINCT unnest(regexp_extract_all(lower(text), '\p{L}+')) AS word FROM benchmark)"
 #: Lexicon cuts: general look-up and splitting.
 LEX, SPLIT = 5, 50
-#: Glued-word search: parts of two letters or more, words of up to 24 letters.
-LEAST, LONGEST = 2, 24
+#: Glued-word search: parts of two letters or more.
+LEAST = 2
 
 
 def query(sql: str | None = None):
@@ -41,17 +43,19 @@ def lexicon_lookup(spark, sf):
 
 
 LIGHT = [(lang, a.text) for lang, p in LATIN.items() for a in p.affixes if a.side == "suffix" and a.light]
+LIGHT_MOST = max(len(a) for _, a in LIGHT)
 LIGHT_SQL = ", ".join(f"('{lang}', '{t}')" for lang, t in LIGHT)
 
 
-@query(f"""WITH {VOCAB}, light(lang, affix) AS (VALUES {LIGHT_SQL}), k AS (SELECT * FROM vocab WHERE n >= {LEX})
-SELECT v.lang, v.word, l.affix, k.word AS stem, k.n AS stem_n FROM vocab v JOIN light l ON l.lang = v.lang AND ends_with(v.word, l.affix)
-JOIN k ON k.lang = v.lang AND k.word = left(v.word, length(v.word) - length(l.affix)) WHERE v.n < {LEX}""")
+@query(f"""WITH {VOCAB}, light(lang, affix) AS (VALUES {LIGHT_SQL}), known AS (SELECT * FROM vocab WHERE n >= {LEX}),
+cut AS (SELECT lang, word, right(word, k) AS affix, left(word, length(word) - k) AS stem FROM (SELECT lang, word, unnest(generate_series(1, {LIGHT_MOST})) AS k FROM vocab WHERE n < {LEX}) WHERE length(word) > k),
+keyed AS MATERIALIZED (SELECT c.* FROM cut c JOIN light l ON l.lang = c.lang AND l.affix = c.affix)
+SELECT c.lang, c.word, c.affix, c.stem, s.n AS stem_n FROM keyed c JOIN known s ON s.lang = c.lang AND s.word = c.stem""")
 def light_affix_lookup(spark, sf):
-    """Unknown types whose form without a light ending is known: endings of one and two letters become join keys."""
+    """Unknown types whose form without a light ending is known: endings become join keys."""
     vocab = vocabulary(spark, sf)
     light = F.broadcast(spark.createDataFrame(LIGHT, "lang string, affix string"))
-    cut = vocab.filter(F.col("n") < LEX).select("lang", "word", F.explode(F.array(F.lit(1), F.lit(2))).alias("k")).filter("length(word) > k")
+    cut = vocab.filter(F.col("n") < LEX).select("lang", "word", F.explode(F.sequence(F.lit(1), F.lit(LIGHT_MOST))).alias("k")).filter("length(word) > k")
     keyed = cut.select("lang", "word", F.expr("substr(word, length(word) - k + 1)").alias("affix"), F.expr("substr(word, 1, length(word) - k)").alias("stem"))
     stems = vocab.filter(F.col("n") >= LEX).select("lang", F.col("word").alias("stem"), F.col("n").alias("stem_n"))
     return keyed.join(light, ["lang", "affix"]).join(stems, ["lang", "stem"]).select("lang", "word", "affix", "stem", "stem_n")
@@ -78,97 +82,90 @@ def proper_nouns(spark, sf):
 
 # --- glued words -----------------------------------------------------------------
 def _glued(spark, sf):
-    """(unknown types of allowed length, splitting lexicon)."""
-    vocab = vocabulary(spark, sf)
-    return vocab.filter((F.col("n") < SPLIT) & (F.length("word") <= LONGEST)).select("lang", "word"), vocab.filter(F.col("n") >= SPLIT)
+    """(unknown types, splitting lexicon)."""
+    vocab = written(vocabulary(spark, sf), "vocabulary")
+    return vocab.filter(F.col("n") < SPLIT).select("lang", "word"), vocab.filter(F.col("n") >= SPLIT)
 
 
-GLUED = VOCAB + f", lex AS (SELECT lang, word, n FROM vocab WHERE n >= {SPLIT}), unk AS (SELECT lang, word FROM vocab WHERE n < {SPLIT} AND length(word) <= {LONGEST})"
+GLUED = VOCAB + f", lex AS (SELECT lang, word, n FROM vocab WHERE n >= {SPLIT}), unk AS (SELECT lang, word FROM vocab WHERE n < {SPLIT})"
 
 
-@query(f"""WITH {GLUED} SELECT u.lang, u.word, a.word AS head, b.word AS tail FROM (SELECT lang, word, unnest(generate_series({LEAST}, length(word) - {LEAST})) AS k FROM unk) u
-JOIN lex a ON a.lang = u.lang AND a.word = left(u.word, k) JOIN lex b ON b.lang = u.lang AND b.word = substr(u.word, k + 1)""")
+@query(f"""WITH {GLUED}, cut AS (SELECT lang, word, left(word, k) AS head, substr(word, k + 1) AS tail FROM (SELECT lang, word, unnest(generate_series({LEAST}, length(word) - {LEAST})) AS k FROM unk)),
+half AS MATERIALIZED (SELECT c.* FROM cut c JOIN lex a ON a.lang = c.lang AND a.word = c.head)
+SELECT h.lang, h.word, h.head, h.tail FROM half h JOIN lex b ON b.lang = h.lang AND b.word = h.tail""")
 def segment_two_part(spark, sf):
     words, lex = _glued(spark, sf)
     return segment.two_part(words.filter(F.length("word") >= 2 * LEAST), lex, LEAST)
 
 
-RECURSIVE = GLUED.replace("sent AS", "RECURSIVE sent AS", 1) + f""", step(lang, word, spot, parts, n_parts, score) AS (
-  SELECT lang, word, CAST(0 AS BIGINT), '', 0, CAST(0 AS BIGINT) FROM unk
-  UNION ALL SELECT s.lang, s.word, s.spot + k, CASE WHEN s.parts = '' THEN l.word ELSE s.parts || ' ' || l.word END, s.n_parts + 1, s.score + CAST(round(1000 * ln(l.n)) AS BIGINT)
-  FROM (SELECT *, unnest(generate_series({LEAST}, length(word) - spot)) AS k FROM step WHERE spot < length(word)) s JOIN lex l ON l.lang = s.lang AND l.word = substr(s.word, CAST(s.spot + 1 AS BIGINT), k)),
-done AS (SELECT * FROM step WHERE spot = length(word) AND n_parts > 1)"""
+def paths_sql(source: str, lexicon: str) -> str:
+    """Readings of ``source`` words: known pieces as edges, then place by place from the left the number of readings, the
+    best by parts and the best by frequency of what is spelled so far. Nothing is listed."""
+    return f"""edge AS (SELECT u.lang, u.word, u.a, u.a + u.k AS b, u.piece, l.n FROM (SELECT lang, word, a, k, substr(word, a + 1, k) AS piece FROM (SELECT lang, word, a, unnest(generate_series({LEAST}, length(word) - a)) AS k
+  FROM (SELECT lang, word, CAST(unnest(generate_series(0, length(word) - {LEAST})) AS BIGINT) AS a FROM {source}))) u JOIN {lexicon} l ON l.lang = u.lang AND l.word = u.piece WHERE u.k < length(u.word)),
+walk(lang, word, spot, ways, few, most) AS (
+  SELECT DISTINCT lang, word, CAST(0 AS BIGINT), [CAST(1 AS BIGINT)], [{{n: CAST(0 AS BIGINT), p: CAST([] AS VARCHAR[])}}], [{{n: CAST(0 AS BIGINT), p: CAST([] AS VARCHAR[])}}] FROM edge
+  UNION ALL
+  SELECT w.lang, w.word, w.spot + 1, list_append(w.ways, CAST(coalesce(sum(w.ways[e.a + 1]), 0) AS BIGINT)),
+    list_append(w.few, min({{n: w.few[e.a + 1].n + 1, p: list_append(w.few[e.a + 1].p, e.piece)}}) FILTER (WHERE w.ways[e.a + 1] > 0)),
+    list_append(w.most, min({{n: w.most[e.a + 1].n - CAST(round(1000 * ln(e.n)) AS BIGINT), p: list_append(w.most[e.a + 1].p, e.piece)}}) FILTER (WHERE w.ways[e.a + 1] > 0))
+  FROM walk w LEFT JOIN edge e ON e.lang = w.lang AND e.word = w.word AND e.b = w.spot + 1 WHERE w.spot < length(w.word) GROUP BY w.lang, w.word, w.spot, w.ways, w.few, w.most),
+done AS (SELECT lang, word, ways[spot + 1] AS n_readings, few[spot + 1].n AS n_parts, array_to_string(few[spot + 1].p, ' ') AS fewest, array_to_string(most[spot + 1].p, ' ') AS likeliest FROM walk WHERE spot = length(word) AND ways[spot + 1] > 0)"""
 
 
-def _lexicon_dict(lex) -> dict:
-    """The splitting lexicon for the workers, after a check of its size."""
-    size = lex.agg(F.coalesce(F.sum(F.octet_length("word") + 64), F.lit(0)).alias("b")).first()["b"]
-    if size > 256 << 20:
-        raise ValueError("the splitting lexicon is too large for the workers; raise its frequency cut")
-    return {(r.lang, r.word): r.n for r in lex.collect()}
+READINGS = f"WITH {GLUED.replace('sent AS', 'RECURSIVE sent AS', 1)}, {paths_sql('unk', 'lex')}"
 
 
 def _segmented(spark, sf, how="fewest"):
     words, lex = _glued(spark, sf)
-    return segment.segment_words(words, _lexicon_dict(lex), LEAST, 1000, how)
+    return segment.segment_words(words, lex, LEAST, how)
 
 
-@query(f"WITH {RECURSIVE} SELECT lang, word, count(*) AS n_readings, min(n_parts)::BIGINT AS n_parts FROM done GROUP BY ALL")
+@query(f"{READINGS} SELECT lang, word, n_readings, n_parts FROM done")
 def segment_recursive(spark, sf):
-    """All readings of every unknown type, counted; the kernel is a bounded dynamic program on distinct words."""
+    """All readings of every unknown type, counted by dynamic programming over places, on distinct words of any length."""
     return _segmented(spark, sf).filter("n_readings > 0").select("lang", "word", "n_readings", "n_parts")
 
 
-@query(f"WITH {RECURSIVE} SELECT lang, word, parts AS best FROM (SELECT *, row_number() OVER (PARTITION BY lang, word ORDER BY n_parts, string_split(parts, ' ')) AS r FROM done) WHERE r = 1")
+@query(f"{READINGS} SELECT lang, word, fewest AS best FROM done")
 def segment_rank_fewest(spark, sf):
     return _segmented(spark, sf).filter("n_readings > 0").select("lang", "word", "best")
 
 
-@query(f"WITH {RECURSIVE} SELECT lang, word, parts AS best FROM (SELECT *, row_number() OVER (PARTITION BY lang, word ORDER BY score DESC, string_split(parts, ' ')) AS r FROM done) WHERE r = 1")
+@query(f"{READINGS} SELECT lang, word, likeliest AS best FROM done")
 def segment_rank_freq(spark, sf):
     return _segmented(spark, sf, "freq").filter("n_readings > 0").select("lang", "word", "best")
 
 
-SHORT = 6
+#: The exhaustive procedure tries 2 ^ (letters - 1) splits, so it takes words of up to so many letters.
+SHORT = 12
 
 
-@query(f"WITH {RECURSIVE} SELECT lang, word, count(*) AS n_readings FROM done WHERE length(word) <= {SHORT} GROUP BY ALL")
+@query(f"{READINGS} SELECT lang, word, n_readings FROM done WHERE length(word) <= {SHORT}")
 def segment_enumerate(spark, sf):
-    """The reference's procedure on types of up to six letters: every subset of cuts as a bit mask, all parts looked up."""
+    """The reference's procedure, the foil of dynamic programming: every subset of the cuts is tried, all parts looked up."""
     words, lex = _glued(spark, sf)
-    masks = words.filter((F.length("word") <= SHORT) & (F.length("word") > 1)).select("lang", "word", F.explode(F.expr("sequence(1, CAST(pow(2, length(word) - 1) AS INT) - 1)")).alias("mask"))
-    cuts = F.expr("filter(sequence(1, length(word) - 1), i -> (shiftright(mask, i - 1) & 1) = 1)")
-    ends = masks.withColumn("a", F.concat(F.array(F.lit(0)), cuts)).withColumn("b", F.concat(F.expr("slice(a, 2, size(a))"), F.array(F.length("word"))))
-    parts = ends.withColumn("parts", F.expr("transform(a, (x, i) -> substr(word, x + 1, b[i] - x))")).filter(F.forall("parts", lambda p: F.length(p) >= LEAST))
-    looked = parts.select("lang", "word", "mask", F.size("parts").alias("need"), F.explode("parts").alias("part"))
-    hit = looked.join(lex.select("lang", F.col("word").alias("part")), ["lang", "part"]).groupBy("lang", "word", "mask", "need").agg(F.count("*").alias("got")).filter("got = need")
-    return hit.groupBy("lang", "word").agg(F.count("*").alias("n_readings"))
+    found = segment.segment_words(words.filter((F.length("word") <= SHORT) & (F.length("word") > 1)), lex, LEAST, "exhaustive")
+    return found.filter("n_readings > 0").select("lang", "word", "n_readings")
 
 
-@query()
+@query(f"""WITH {GLUED.replace('sent AS', 'RECURSIVE sent AS', 1)}, go(lang, word, spot, parts) AS (SELECT lang, word, CAST(0 AS BIGINT), '' FROM unk
+  UNION ALL SELECT g.lang, g.word, max({{k: g.spot + g.k, p: g.spot}}).k, any_value(g.parts) || CASE WHEN g.spot = 0 THEN '' ELSE ' ' END || max({{k: g.spot + g.k, w: l.word}}).w
+  FROM (SELECT *, substr(word, spot + 1, k) AS piece FROM (SELECT *, unnest(generate_series({LEAST}, length(word) - spot)) AS k FROM go WHERE spot < length(word))) g JOIN lex l ON l.lang = g.lang AND l.word = g.piece WHERE g.spot > 0 OR g.k < length(g.word) GROUP BY g.lang, g.word, g.spot)
+SELECT lang, word, parts FROM go WHERE spot = length(word)""")
 def segment_greedy(spark, sf):
     """Longest match from the left, the foil of the full search."""
-    words, lex = _glued(spark, sf)
-    shared = spark.sparkContext.broadcast(_lexicon_dict(lex))
-
-    def run(batches):
-        import pyarrow as pa
-
-        for b in batches:
-            found = [segment.greedy(w, lambda p, lang=lang: (lang, p) in shared.value, None, LEAST) for lang, w in zip(b.column(0).to_pylist(), b.column(1).to_pylist())]
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([" ".join(x) if x else None for x in found], pa.string())], names=["lang", "word", "parts"])
-
-    return words.mapInArrow(run, "lang string, word string, parts string").filter("parts is not null")
+    return _segmented(spark, sf, "greedy").filter("n_readings > 0").select("lang", "word", F.col("best").alias("parts"))
 
 
 @query(f"""WITH {VOCAB} SELECT lang, CAST(length(word) AS BIGINT) AS size, count(*) AS types, CAST(sum(length(word) - length(translate(left(word, length(word) - 1), 'aeiou', '')) - 1) AS BIGINT) AS vowel_cuts,
-  CAST(sum(CAST(pow(2, length(word) - 1) AS BIGINT)) AS BIGINT) AS all_splits FROM vocab WHERE length(word) <= {LONGEST} GROUP BY ALL""")
+  sum(pow(2::DOUBLE, length(word) - 1)) AS all_splits FROM vocab GROUP BY ALL""")
 def segment_cutpoint_cost(spark, sf):
     """Cut points after a vowel, and splits that an exhaustive search would try, by word length."""
     size = F.length("word")
     cuts = size - F.length(F.translate(F.expr("left(word, length(word) - 1)"), "aeiou", "")) - 1
-    return vocabulary(spark, sf).filter(size <= LONGEST).groupBy("lang", size.cast("long").alias("size")).agg(
-        F.count("*").alias("types"), F.sum(cuts).cast("long").alias("vowel_cuts"), F.sum(F.pow(F.lit(2), size - 1).cast("long")).alias("all_splits")
+    return vocabulary(spark, sf).groupBy("lang", size.cast("long").alias("size")).agg(
+        F.count("*").alias("types"), F.sum(cuts).cast("long").alias("vowel_cuts"), F.sum(F.pow(F.lit(2.0), size - 1)).alias("all_splits")
     )
 
 
@@ -232,40 +229,27 @@ def letter_or_abbrev(spark, sf):
 
 
 # --- spelling ------------------------------------------------------------------------
-EXPAND = (("ä", "ae"), ("ö", "oe"), ("ü", "ue"), ("ß", "ss"))
-
-
-def _expanded(col):
-    for a, b in EXPAND:
-        col = F.replace(col, F.lit(a), F.lit(b))
-    return col
-
-
-def expanded_sql(col: str) -> str:
-    for a, b in EXPAND:
-        col = f"replace({col}, '{a}', '{b}')"
-    return col
-
-
-VARIANTS = f"variants AS (SELECT {expanded_sql('word')} AS variant, max({{n: n, word: word}}).word AS standard, count(*) AS n_standards FROM vocab WHERE lang = 'de' AND n >= {LEX} AND {expanded_sql('word')} <> word GROUP BY 1)"
+def plain_sql(lang: str, word: str) -> str:
+    wide = word
+    for a, b in spell.EXPAND:
+        wide = f"replace({wide}, '{a}', '{b}')"
+    return f"CASE WHEN {lang} = 'de' THEN {wide} ELSE translate({word}, '{ACCENTS[0]}', '{ACCENTS[1]}') END"
 
 
-def variant_table(spark, sf):
-    """(variant, standard, n_standards): spellings without umlauts back to the most frequent word."""
-    words = known_words(spark, sf).filter("lang = 'de'").withColumn("variant", _expanded(F.col("word"))).filter("variant != word")
-    return words.groupBy("variant").agg(F.max(F.struct("n", "word")).alias("m"), F.count("*").alias("n_standards")).select("variant", F.col("m.word").alias("standard"), "n_standards")
+VARIANTS = f"variants AS (SELECT lang, {plain_sql('lang', 'word')} AS variant, max({{n: n, word: word}}).word AS standard, count(*) AS n_standards FROM vocab WHERE n >= {LEX} AND {plain_sql('lang', 'word')} <> word GROUP BY 1, 2)"
 
 
 @query(f"WITH {VOCAB}, {VARIANTS} SELECT * FROM variants")
 def spell_variants(spark, sf):
-    return variant_table(spark, sf)
+    return spell.variant_table(known_words(spark, sf))
 
 
-@query(f"WITH {VOCAB}, {VARIANTS} SELECT v.word AS original, a.variant, a.standard, v.n, a.standard = v.word AS right FROM vocab v JOIN variants a ON a.variant = {expanded_sql('v.word')} WHERE v.lang = 'de' AND {expanded_sql('v.word')} <> v.word")
+@query(f"WITH {VOCAB}, {VARIANTS} SELECT v.lang, v.word AS original, a.variant, a.standard, v.n, a.standard = v.word AS right FROM (SELECT *, {plain_sql('lang', 'word')} AS plain FROM vocab) v JOIN variants a ON a.lang = v.lang AND a.variant = v.plain WHERE v.plain <> v.word")
 def spelling_standard(spark, sf):
-    """Words spelled without umlauts, rewritten to the standard; ``right`` tells whether the old word comes back."""
-    dirty = vocabulary(spark, sf).filter("lang = 'de'").withColumn("variant", _expanded(F.col("word"))).filter("variant != word")
-    return dirty.join(variant_table(spark, sf), "variant").select(F.col("word").alias("original"), "variant", "standard", "n", (F.col("standard") == F.col("word")).alias("right"))
+    """Words spelled without their language's letters, rewritten to the standard; ``right`` tells whether the old word comes back."""
+    vocab = written(vocabulary(spark, sf), "vocabulary")
+    dirty = vocab.withColumn("variant", spell.plain_spelling(F.col("lang"), F.col("word"))).filter("variant != word")
+    return dirty.join(spell.variant_table(vocab.filter(F.col("n") >= LEX)), ["lang", "variant"]).select("lang", F.col("word").alias("original"), "variant", "standard", "n", (F.col("standard") == F.col("word")).alias("right"))
 
 
 PHON = f"replace(translate(lower(word), '{ACCENTS[0]}', '{ACCENTS[1]}'), 'ß', 'ss')"
@@ -281,21 +265,26 @@ def phon_variants(spark, sf):
 
 
 EDIT_MIN = 20
+DROPS = "unnest(list_transform(generate_series(0, length(word)), lambda i: {spot: i, key: CASE WHEN i = 0 THEN word ELSE left(word, i - 1) || substr(word, i + 1) END}))"
 
 
-@query(f"""WITH {VOCAB}, lex AS (SELECT * FROM vocab WHERE n >= {EDIT_MIN} AND regexp_matches(word, '^[a-z]{{6,}}$')), odd AS (SELECT * FROM vocab WHERE n < {LEX} AND regexp_matches(word, '^[a-z]{{6,}}$')),
-k1 AS (SELECT lang, word, n, unnest(list_distinct(list_transform(generate_series(0, length(word)), lambda i: CASE WHEN i = 0 THEN word ELSE left(word, i - 1) || substr(word, i + 1) END))) AS key FROM lex),
-k2 AS (SELECT lang, word, unnest(list_distinct(list_transform(generate_series(0, length(word)), lambda i: CASE WHEN i = 0 THEN word ELSE left(word, i - 1) || substr(word, i + 1) END))) AS key FROM odd),
-c AS (SELECT DISTINCT k2.lang, k2.word, k1.word AS candidate, k1.n FROM k2 JOIN k1 USING (lang, key) WHERE levenshtein(k2.word, k1.word) = 1)
+@query(f"""WITH {VOCAB}, lex AS (SELECT * FROM vocab WHERE n >= {EDIT_MIN} AND length(word) >= 4), odd AS (SELECT * FROM vocab WHERE n < {LEX} AND length(word) >= 4),
+k1 AS (SELECT lang, word, n, {DROPS} AS d FROM lex), k2 AS (SELECT lang, word, {DROPS} AS d FROM odd),
+c AS (SELECT DISTINCT a.lang, a.word, b.word AS candidate, b.n FROM (SELECT lang, word, d.spot AS spot, d.key AS key FROM k2) a JOIN (SELECT lang, word, n, d.spot AS spot, d.key AS key FROM k1) b ON a.lang = b.lang AND a.key = b.key WHERE a.spot = b.spot OR a.spot = 0 OR b.spot = 0)
 SELECT lang, word, max({{n: n, candidate: candidate}}).candidate AS suggestion, count(*) AS candidates FROM c GROUP BY lang, word""")
 def spell_edit1(spark, sf):
-    """Suggestions at one edit: both sides meet on deletion keys, so no pair is compared that shares none."""
-    vocab = vocabulary(spark, sf).filter(F.col("word").rlike("^[a-z]{6,}$"))
-    keys = F.explode(F.array_distinct(F.expr("transform(sequence(0, length(word)), i -> CASE WHEN i = 0 THEN word ELSE concat(left(word, i - 1), substr(word, i + 1)) END)"))).alias("key")
-    lex = vocab.filter(F.col("n") >= EDIT_MIN).select("lang", F.col("word").alias("candidate"), "n", keys)
-    odd = vocab.filter(F.col("n") < LEX).select("lang", "word", keys)
-    near = odd.join(lex, ["lang", "key"]).filter(F.levenshtein("word", "candidate") == 1).select("lang", "word", "candidate", "n").distinct()
-    return near.groupBy("lang", "word").agg(F.max(F.struct("n", "candidate")).alias("m"), F.count("*").alias("candidates")).select("lang", "word", F.col("m.candidate").alias("suggestion"), "candidates")
+    """Suggestions at one edit for all rare words of four letters or more."""
+    vocab = written(vocabulary(spark, sf), "vocabulary")
+    return spell.one_edit(vocab.filter(F.col("n") < LEX), vocab.filter(F.col("n") >= EDIT_MIN))
+
+
+@query(f"""WITH {VOCAB}, {VARIANTS}, {BENCH}, w AS (SELECT 'en' AS lang, word FROM bench) SELECT w.lang, w.word, v.word IS NOT NULL AS ok, CASE WHEN v.word IS NULL THEN s.standard END AS suggestion,
+CASE WHEN v.word IS NOT NULL THEN 'known' WHEN s.standard IS NOT NULL THEN 'variant' ELSE 'unknown' END AS reason
+FROM w LEFT JOIN (SELECT * FROM vocab WHERE n >= {LEX}) v ON v.lang = w.lang AND v.word = w.word LEFT JOIN variants s ON s.lang = w.lang AND s.variant = w.word""")
+def spell_check(spark, sf):
+    """The optional check on the words of ``benchmark`` against the English lexicon."""
+    words = table(spark, sf, "benchmark", "text").select(F.lit("en").alias("lang"), F.explode(F.regexp_extract_all(F.lower("text"), F.lit(LETTERS), F.lit(0))).alias("word")).distinct()
+    return spell.check(words, known_words(spark, sf))
 
 
 @query(f"WITH {lexicon_sql()} SELECT lang, word, cat, n FROM lexicon")

@@ -83,31 +83,125 @@ def render(found: list[tuple[str, ...]]) -> str:
     return texts[0] + (f" [{'، '.join(texts[1:])}]" if texts[1:] else "") if texts else ""
 
 
-def segment_words(words: DataFrame, freqs: dict[tuple[str, str], int], least: int = 2, most: int = 1000, how: str = "fewest") -> DataFrame:
-    """(lang, word, n_readings, n_parts, best, truncated) for each (lang, word).
+MOST = (1 << 63) - 1
+LIMIT = 64 << 20
+SPLITS = "lang string, word string, n_readings bigint, n_parts bigint, best string"
 
-    ``freqs`` is a lexicon of a size that the caller has checked; words come
-    distinct, so each string is split once however often it occurs.
+
+def solve(word: str, edges: dict[int, list[tuple[int, int]]], how: str = "fewest") -> tuple[int, tuple[str, ...]]:
+    """(number of readings, best one) without listing any: from the end to the start of the word.
+
+    ``edges``: place -> (end, frequency) of the known pieces that begin there. The unsplit word is no reading.
+    ``how`` is ``fewest`` parts or ``freq``, the largest sum of log frequencies; ties go to the first in order.
+    Numbers beyond 2^63 - 1 are given as that.
     """
-    shared = words.sparkSession.sparkContext.broadcast(freqs)
+    count = {len(word): 1}
+    best: dict[int, tuple] = {len(word): (0, ())}
+    for a in range(len(word) - 1, -1, -1):
+        open_ = [(b, n) for b, n in edges.get(a, ()) if b in count and not (a == 0 and b == len(word))]
+        if open_:
+            count[a] = sum(count[b] for b, _ in open_)
+            best[a] = min((best[b][0] + (1 if how == "fewest" else -round(1000 * math.log(n))), (word[a:b], *best[b][1])) for b, n in open_)
+    return (min(count[0], MOST), best[0][1]) if 0 in count else (0, ())
+
+
+def pieces(word: str, known: dict[str, int], least: int, longest: int) -> dict[int, list[tuple[int, int]]]:
+    out: dict[int, list[tuple[int, int]]] = {}
+    for a in range(len(word) - least + 1):
+        found = [(b, n) for b in range(a + least, min(len(word), a + longest) + 1) if (n := known.get(word[a:b])) is not None]
+        if found:
+            out[a] = found
+    return out
+
+
+def longest_first(word: str, edges: dict[int, list[tuple[int, int]]]) -> tuple[str, ...]:
+    """Longest match from the left; empty where it runs aground."""
+    at, parts = 0, []
+    while at < len(word):
+        b = max((b for b, _ in edges.get(at, ()) if at or b < len(word)), default=None)
+        if b is None:
+            return ()
+        parts.append(word[at:b])
+        at = b
+    return tuple(parts)
+
+
+def exhaustive(word: str, edges: dict[int, list[tuple[int, int]]]) -> int:
+    """Readings by trying every subset of the cuts, as the reference does: a bit for each cut, all subsets at once."""
+    import numpy as np
+
+    cuts = len(word) - 1
+    masks = np.arange(1, 1 << cuts, dtype=np.int64)
+    good = np.ones(len(masks), bool)
+    for a in range(len(word)):
+        have = {b for b, _ in edges.get(a, ())}
+        for b in range(a + 1, len(word) + 1):
+            if b not in have:
+                # a piece from a to b: cuts at its ends and none inside
+                ends = (1 << (a - 1) if a else 0) | (1 << (b - 1) if b < len(word) else 0)
+                inside = sum(1 << (c - 1) for c in range(a + 1, b))
+                good &= (masks & (ends | inside)) != ends
+    return int(good.sum())
+
+
+def _row(word: str, edges: dict[int, list[tuple[int, int]]], how: str) -> tuple[int, tuple[str, ...]]:
+    if how == "greedy":
+        found = longest_first(word, edges)
+        return int(bool(found)), found
+    if how == "exhaustive":
+        return exhaustive(word, edges), ()
+    return solve(word, edges, how)
+
+
+def _batch(langs: list, words: list, rows: list) -> pa.RecordBatch:
+    cols = (langs, words, [n for n, _ in rows], [len(p) for _, p in rows], [" ".join(p) for _, p in rows])
+    kinds = (pa.string(), pa.string(), pa.int64(), pa.int64(), pa.string())
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=["lang", "word", "n_readings", "n_parts", "best"])
+
+
+def segment_words(words: DataFrame, lexicon: DataFrame, least: int = 2, how: str = "fewest", limit: int = LIMIT) -> DataFrame:
+    """(lang, word, n_readings, n_parts, best) for each (lang, word), however long; words come distinct.
+
+    A lexicon (lang, word, n) of at most ``limit`` bytes goes to the workers. A larger one is met by a
+    shuffled join with the words' pieces, and each word is solved from the pieces that are known.
+    """
+    known = lexicon.select("lang", "word", "n")
+    size = known.agg(F.coalesce(F.sum(F.octet_length("word") + 64), F.lit(0)).alias("b")).first()["b"]
+    if size > limit:
+        return _by_pieces(words, known, least, how)
+    by_lang: dict[str, dict[str, int]] = {}
+    for r in known.collect():
+        by_lang.setdefault(r.lang, {})[r.word] = r.n
+    shared = words.sparkSession.sparkContext.broadcast(by_lang)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        longest = {lang: max(map(len, own)) for lang, own in shared.value.items()}
+        for batch in batches:
+            langs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+            yield _batch(langs, texts, [_row(w, pieces(w, shared.value.get(g, {}), least, longest.get(g, 0)), how) for g, w in zip(langs, texts)])
+
+    return words.select("lang", "word").mapInArrow(run, SPLITS)
+
+
+def _by_pieces(words: DataFrame, known: DataFrame, least: int, how: str) -> DataFrame:
+    longest = known.agg(F.max(F.length("word")).alias("m")).first()["m"]
+    at = words.select("lang", "word", F.explode(F.sequence(F.lit(0), F.length("word") - 1)).alias("a"))
+    reach = F.least(F.lit(longest), F.length("word") - F.col("a"))
+    cut = at.withColumn("reach", reach).filter(F.col("reach") >= least).select("lang", "word", "a", F.explode(F.sequence(F.lit(least), F.col("reach"))).alias("k"))
+    keyed = cut.select("lang", F.col("word").alias("whole"), "a", (F.col("a") + F.col("k")).alias("b"), F.expr("substr(word, a + 1, k)").alias("word"))
+    edges = keyed.join(known, ["lang", "word"]).groupBy("lang", F.col("whole").alias("word")).agg(F.collect_list(F.struct("a", "b", "n")).alias("edges"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lexicon = shared.value
-        by_lang: dict[str, dict[str, int]] = {}
-        for (lang, w), n in lexicon.items():
-            by_lang.setdefault(lang, {})[w] = n
         for batch in batches:
-            out = []
-            for lang, word in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                own = by_lang.get(lang, {})
-                found, cut = readings(word, own.__contains__, None, least, most)
-                best = rank(found, how, own)[0] if found else ()
-                out.append((lang, word, len(found), len(best), " ".join(best), cut))
-            cols = list(zip(*out)) if out else [[]] * 6
-            kinds = (pa.string(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.bool_())
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=["lang", "word", "n_readings", "n_parts", "best", "truncated"])
-
-    return words.select("lang", "word").mapInArrow(run, "lang string, word string, n_readings bigint, n_parts bigint, best string, truncated boolean")
+            langs, texts, out = batch.column(0).to_pylist(), batch.column(1).to_pylist(), []
+            for w, found in zip(texts, batch.column(2).to_pylist()):
+                table: dict[int, list[tuple[int, int]]] = {}
+                for e in found or ():
+                    table.setdefault(e["a"], []).append((e["b"], e["n"]))
+                out.append(_row(w, table, how))
+            yield _batch(langs, texts, out)
+
+    return words.select("lang", "word").join(edges, ["lang", "word"], "left").mapInArrow(run, SPLITS)
 
 
 def two_part(words: DataFrame, lexicon: DataFrame, least: int = 2) -> DataFrame:
