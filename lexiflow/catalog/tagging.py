@@ -340,59 +340,7 @@ def self_train_round2(spark, sf):
     return rate(1, first, old).unionByName(rate(2, again, old.unionByName(learned.select("lang", "word", F.lit(1).alias("hit")))))
 
 
-# --- tokeniser measures: planted faults (density 115 in 400) -----------------------------
-KINDS = ("glue_digits", "code_point", "variant", "split_affix", "glue_next", "none")
-
-
-def faults(spark, sf):
-    """(lang, kind, clean, dirty, fixed) of each disturbed token; repairs use the engine's steps."""
-    from lexiflow.functions.text import separate_runs, unify_chars
-    from lexiflow.packs import LATIN
-
-    h = F.md5(F.concat_ws("-", F.col("doc_id").cast("string"), F.col("sent_id").cast("string"), F.col("pos").cast("string")).cast("binary"))
-    number = F.conv(F.substring(h, 1, 8), 16, 10).cast("long")
-    t = tokens(spark, sf).filter(number % 400 < 115).withColumn("pick", F.conv(F.substring(h, 9, 1), 16, 10).cast("int") % 3)
-    kind = F.when(F.col("pick") == 0, "glue_digits").when(F.col("pick") == 1, "code_point").otherwise("variant")
-    dirty = F.when(F.col("pick") == 0, F.concat("word", F.lit("13"))).when(F.col("pick") == 1, F.translate("word", "aeo", "аео")).otherwise(F.replace(F.replace("word", F.lit("ß"), F.lit("ss")), F.lit("ü"), F.lit("ue")))
-    d = t.select("lang", kind.alias("kind"), F.col("word").alias("clean"), dirty.alias("dirty"))
-    digits = F.regexp_extract(separate_runs(F.col("dirty")), r"^(\S+) 13$", 1)
-    fixed = F.when(F.col("kind") == "glue_digits", digits).when(F.col("kind") == "code_point", unify_chars(F.col("dirty"), LATIN["en"])).otherwise(F.col("dirty"))
-    return d.filter((F.col("kind") != "variant") | (F.col("dirty") != F.col("clean"))).withColumn("fixed", fixed)
-
-
-HIT = f"""hit AS (SELECT lang, word, CAST(('0x' || substr(h, 9, 1)) AS INTEGER) % 3 AS pick FROM (SELECT lang, word, md5(doc_id || '-' || sent_id || '-' || pos) AS h FROM tok) WHERE CAST(('0x' || substr(h, 1, 8)) AS BIGINT) % 400 < 115),
-f AS (SELECT lang, CASE pick WHEN 0 THEN 'glue_digits' WHEN 1 THEN 'code_point' ELSE 'variant' END AS kind, pick < 2 AS ok FROM hit WHERE pick < 2 OR replace(replace(word, 'ß', 'ss'), 'ü', 'ue') <> word)"""
-
-
-@query(f"WITH {TAGGED}, {HIT} SELECT kind, count(*) AS present, count(*) FILTER (WHERE ok) AS correct FROM f GROUP BY ROLLUP (kind)")
-def tokeniser_performance(spark, sf):
-    """Faults present and put right by the row-local steps, by kind and in all. Variant spellings need the
-    lexicon and count as errors here; ``spelling_standard`` handles those."""
-    return faults(spark, sf).rollup("kind").agg(F.count("*").alias("present"), F.count_if(F.col("fixed") == F.col("clean")).alias("correct"))
-
-
-@query(f"WITH {TAGGED}, {HIT} SELECT lang, kind AS cause, count(*) AS n FROM f WHERE NOT ok GROUP BY ALL")
-def error_causes(spark, sf):
-    return faults(spark, sf).filter(F.col("fixed") != F.col("clean")).groupBy("lang", F.col("kind").alias("cause")).agg(F.count("*").alias("n"))
-
-
-PHEN = r"""SELECT lang, unnest(['derivational', 'verb_prefix', 'numbers', 'abbreviations']) AS phenomenon, unnest([
-  len(regexp_extract_all(s, '(?:tion|keit|heit|ung|ment|ción|mente)(?:[^\p{L}]|$)')), len(regexp_extract_all(s, '(?:^|[^\p{L}])(?:ge|be|ver|re|co)\p{L}')), len(regexp_extract_all(s, '\d+')), len(regexp_extract_all(s, '(?:^|[^\p{L}])\p{L}\.'))]) AS n FROM top"""
-
-
-@query(f"WITH {TAGGED}, top AS (SELECT lang, lower(sentence) AS s FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY doc_id, sent_id) AS r FROM sent WHERE length(sentence) > 0) WHERE r <= 100) SELECT lang, phenomenon, CAST(sum(n) AS BIGINT) AS present FROM ({PHEN}) GROUP BY ALL")
-def phenomenon_counts(spark, sf):
-    """Phenomena in the first hundred sentences of each language (the reference's second test)."""
-    from lexiflow.catalog.base import sentences
-
-    s = sentences(spark, sf).filter(F.length("sentence") > 0)
-    top = s.withColumn("r", F.row_number().over(W.partitionBy("lang").orderBy("doc_id", "sent_id"))).filter("r <= 100").select("lang", F.lower("sentence").alias("s"))
-    n = lambda p: F.size(F.regexp_extract_all("s", F.lit(p), F.lit(0)))
-    rows = top.select("lang", n(r"(?:tion|keit|heit|ung|ment|ción|mente)(?:[^\p{L}]|$)").alias("derivational"), n(r"(?:^|[^\p{L}])(?:ge|be|ver|re|co)\p{L}").alias("verb_prefix"), n(r"\d+").alias("numbers"), n(r"(?:^|[^\p{L}])\p{L}\.").alias("abbreviations"))
-    kinds = ["derivational", "verb_prefix", "numbers", "abbreviations"]
-    return rows.unpivot("lang", kinds, "phenomenon", "n").groupBy("lang", "phenomenon").agg(F.sum("n").cast("long").alias("present"))
-
-
+# --- token boundaries -----------------------------------------------------------------------
 @query(r"""WITH g AS (SELECT doc_id, regexp_extract_all(text, '[\p{L}\p{M}]+|\d+') AS gold, regexp_extract_all(regexp_replace(text, ' (\d)', '\1', 'g'), '[\p{L}\p{M}\d]+') AS coarse,
   regexp_extract_all(regexp_replace(text, ' (\d)', '\1', 'g'), '[\p{L}\p{M}]+|\d+') AS fine FROM documents)
 SELECT doc_id, CAST(len(gold) AS BIGINT) AS gold, CAST(len(coarse) AS BIGINT) AS coarse, CAST(len(fine) AS BIGINT) AS fine FROM g""")

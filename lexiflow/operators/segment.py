@@ -183,13 +183,18 @@ def segment_words(words: DataFrame, lexicon: DataFrame, least: int = 2, how: str
     return words.select("lang", "word").mapInArrow(run, SPLITS)
 
 
-def _by_pieces(words: DataFrame, known: DataFrame, least: int, how: str) -> DataFrame:
-    longest = known.agg(F.max(F.length("word")).alias("m")).first()["m"]
+def known_pieces(words: DataFrame, known: DataFrame, least: int) -> DataFrame:
+    """(lang, whole, a, b, n): each known piece of each word with its place, by an equi join on the piece. The whole word is none."""
+    longest = known.agg(F.coalesce(F.max(F.length("word")), F.lit(0)).alias("m")).first()["m"]
     at = words.select("lang", "word", F.explode(F.sequence(F.lit(0), F.length("word") - 1)).alias("a"))
     reach = F.least(F.lit(longest), F.length("word") - F.col("a"))
     cut = at.withColumn("reach", reach).filter(F.col("reach") >= least).select("lang", "word", "a", F.explode(F.sequence(F.lit(least), F.col("reach"))).alias("k"))
     keyed = cut.select("lang", F.col("word").alias("whole"), "a", (F.col("a") + F.col("k")).alias("b"), F.expr("substr(word, a + 1, k)").alias("word"))
-    edges = keyed.join(known, ["lang", "word"]).groupBy("lang", F.col("whole").alias("word")).agg(F.collect_list(F.struct("a", "b", "n")).alias("edges"))
+    return keyed.filter("word != whole").join(known.select("lang", "word", "n"), ["lang", "word"]).select("lang", "whole", "a", "b", "n")
+
+
+def _by_pieces(words: DataFrame, known: DataFrame, least: int, how: str) -> DataFrame:
+    edges = known_pieces(words, known, least).groupBy("lang", F.col("whole").alias("word")).agg(F.collect_list(F.struct("a", "b", "n")).alias("edges"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import replace
 
-from lexiflow.packs.schemas import Affix, LanguagePack, Rule, Slot, validate
+from lexiflow.packs.schemas import Affix, ContextRule, LanguagePack, Rule, Slot, validate
 
 
 def _closed(**tags: str) -> dict[str, str]:
@@ -32,28 +32,40 @@ VERB_RULES = (
     Rule("phrase", (Slot(cat="DET"), Slot(cat="A", optional=True), Slot(cat="N")), gloss="determiner, perhaps adjective, noun"),
     Rule("place", (Slot(cat="PREP"), Slot(cat="DET", optional=True), Slot(cat="N")), gloss="preposition, perhaps determiner, noun"),
 )
+
+
+def _contexts(prefix: str, particle: str, letter: str) -> tuple[ContextRule, ...]:
+    """The reference's three shapes for a language: a verb prefix or noun, a particle of four meanings, a letter or word."""
+    return (
+        ContextRule("prefix", prefix, "verbPrefix", next_tag="V", next_not_start=("re", "ge", "co")), ContextRule("prefix-else", prefix, "noun"),
+        ContextRule("letter", particle, "abbreviation", prev_tag="N", next_word="."), ContextRule("suffix", particle, "suffix_or_interjection", prev_tag="V", prev_end="e", next_tag="N", both=True),
+        ContextRule("call", particle, "interjection", prev_tag="V", prev_end="!e", next_word="!."), ContextRule("article", particle, "article", prev_tag="N", prev_end="e", next_word="!."),
+        ContextRule("dotted", letter, "abbreviation", either_word="."), ContextRule("dotted-else", letter, "preposition"),
+    )
+
+
 TYPOGRAPHY = {"“": '"', "”": '"', "’": "'", "‘": "'", "–": "-", "—": "-", " ": " "}
 LOOKALIKES = {"а": "a", "е": "e", "о": "o", "р": "p", "с": "c", "х": "x", "у": "y"}
 
 EN = LanguagePack(
     "en", TYPOGRAPHY | LOOKALIKES,
     _closed(DET="the a this that", PREP="of in on at to for with by from as", CONJ="and", AUX="is was are be", PRON="it"),
-    _affixes("tion:N ble:A ing:X ed:V ly:Ad er:X es:X en:V st:A", "re an", "ing:e"), rules=VERB_RULES, verb_endings={"ed": ("past", ""), "s": ("", "third"), "t": ("", "third")},
+    _affixes("tion:N ble:A ing:X ed:V ly:Ad er:X es:X en:V st:A", "re an", "ing:e"), rules=VERB_RULES, verb_endings={"ed": ("past", ""), "s": ("", "third"), "t": ("", "third")}, contexts=_contexts("to", "a", "and"),
 )
 DE = LanguagePack(
     "de", TYPOGRAPHY | LOOKALIKES,
     _closed(DET="der die das den des dem ein eine", PREP="in von zu mit auf für im als", CONJ="und", AUX="ist", PRON="sich", NEG="nicht"),
-    _affixes("keit:N heit:N ung:N lich:A en:X te:V er:X st:V", "ge be ver ein zu", "en:e"), rules=VERB_RULES, verb_endings={"te": ("past", ""), "s": ("", "third"), "t": ("", "third")},
+    _affixes("keit:N heit:N ung:N lich:A en:X te:V er:X st:V", "ge be ver ein zu", "en:e"), rules=VERB_RULES, verb_endings={"te": ("past", ""), "s": ("", "third"), "t": ("", "third")}, contexts=_contexts("zu", "ein", "und"),
 )
 FR = LanguagePack(
     "fr", TYPOGRAPHY | LOOKALIKES,
     _closed(DET="la le les des un du une", PREP="de en pour par dans avec sur au", CONJ="et", AUX="est", PRON="qui que", NEG="pas"),
-    _affixes("ment:Ad tion:N eux:A elle:A eau:N aux:N ier:X tre:V ré:V", "re en", "eux:eu"), rules=VERB_RULES, verb_endings={"ré": ("past", ""), "s": ("", "third"), "t": ("", "third")},
+    _affixes("ment:Ad tion:N eux:A elle:A eau:N aux:N ier:X tre:V ré:V", "re en", "eux:eu"), rules=VERB_RULES, verb_endings={"ré": ("past", ""), "s": ("", "third"), "t": ("", "third")}, contexts=_contexts("pour", "en", "et"),
 )
 ES = LanguagePack(
     "es", TYPOGRAPHY | LOOKALIKES,
     _closed(DET="la el los las un una lo", PREP="de en del por con para al", CONJ="y", AUX="es", PRON="se que su", NEG="no"),
-    _affixes("mente:Ad ción:N ado:A ar:V os:X as:X es:X ez:N", "co as", "es:e"), rules=VERB_RULES, verb_endings={"s": ("", "third"), "t": ("", "third")},
+    _affixes("mente:Ad ción:N ado:A ar:V os:X as:X es:X ez:N", "co as", "es:e"), rules=VERB_RULES, verb_endings={"s": ("", "third"), "t": ("", "third")}, contexts=_contexts("para", "es", "y"),
 )
 LATIN: dict[str, LanguagePack] = {p.lang: validate(p) for p in (EN, DE, FR, ES)}
 #: Tags in their fixed order; a tag's letter stands for it in path strings.
