@@ -97,6 +97,8 @@ class LanguagePack:
     contexts: tuple[ContextRule, ...] = ()
     #: letters after which a glued string may be cut; None: anywhere
     cut_letters: str | None = None
+    #: whether the language is written in Latin letters; elsewhere runs of them are foreign words
+    latin: bool = True
 
 
 def validate(pack: LanguagePack) -> LanguagePack:

@@ -32,7 +32,8 @@ def test_glued_words(word, points, want):
 
 
 def test_brackets_show_alternatives():
-    assert std("دربرابرباد", alternatives=True).startswith("در [در بر ابر باد]")
+    assert std("دربرابرباد", alternatives=True) == "در برابر باد [در بر ابر باد]"
+    assert std("ازکاربرمیگشتیم", alternatives=True) == "از کار برمیگشتیم [از کاربر میگشتیم، از کار بر میگشتیم]"
     assert segment.render([("a", "b"), ("ab",)]) == "a b [ab]"
 
 
@@ -127,6 +128,41 @@ def test_idempotent_and_nothing_lost():
         assert once.replace(" ", "").replace(ZWNJ, "") == text.replace(" ", "").replace(ZWNJ, "")
 
 
+def test_the_worked_sentence():
+    """The glued sentence with a date, a time and a two-part verb, its time in logical order."""
+    got = tok.tokens("اوازشنبه(march13 )ساعت۲:۳۰دقیقه،به مسافرت رفته است.")
+    assert [t.std for t in got] == ["او", "از", "شنبه", "(", "march", "13", ")", "ساعت", "2:30", "دقیقه", "،", "به", "مسافرت", "رفته است", "."]
+    assert {t.std: t.tag for t in got}["march"] == "englishWord" and got[-2].tag == "verb" and got[8].tag == "number"
+    assert standard_text(got) == "او از شنبه (march 13) ساعت 2:30 دقیقه، به مسافرت رفته است."
+
+
+@pytest.mark.parametrize("word,tags", [("این", ("adjective",)), ("ساختمانها", ("noun",)), ("را", ("preposition",)), ("ما", ("pronoun",)), ("نساختهایم", ("verb", "adjective"))])
+def test_tags_of_words(word, tags):
+    assert tok.candidates(word) == tags
+
+
+def test_words_keep_their_accents():
+    from lexiflow.packs import LATIN
+
+    for lang, text, want in (("de", "Die Prüfung ist schön.", "Die Prüfung ist schön ."), ("fr", "Un célèbre garçon", "Un célèbre garçon"), ("es", "El año, señor", "El año , señor"), ("fr", "cafe\u0301 13h", "café 13 h")):
+        assert " ".join(t.std for t in Tokeniser(LATIN[lang], DEPTHS["split"]).tokens(text)) == want
+        assert all(t.tag != "englishWord" for t in Tokeniser(LATIN[lang]).tokens(text))
+    assert {t.std: t.tag for t in Tokeniser(LATIN["de"]).tokens("Die Prüfung ist schön.")}["Die"] == "DET"
+    assert [t.std for t in Tokeniser(TL, DEPTHS["split"]).tokens("کتابmarché13")] == ["کتاب", "marché", "13"]
+
+
+def test_ezafe_and_affixes_that_stand_alone():
+    assert std("خانۀ من") == "خانه" + ZWNJ + "ی من" and std(std("خانۀ من")) == std("خانۀ من")
+    tags = {t.std: t.tag for t in tok.tokens("ها بی تر")}
+    assert tags["ها"] == "Postfix" and tags["تر"] == "Postfix"
+
+
+def test_parts_that_the_recogniser_accepts():
+    loose = Tokeniser(TL, accept="recogniser")
+    assert [t.std.replace(ZWNJ, "") for t in loose.tokens("ازکتابها")] == ["از", "کتابها"]
+    assert [t.tag for t in tok.tokens("ازکتابها")] == ["unknown"]
+
+
 def test_schema_is_checked():
     with pytest.raises(ValueError):
         validate(LanguagePack("x", affixes=(Affix("middle", "a", (), "N"),)))
