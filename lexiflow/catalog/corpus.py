@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
 from lexiflow.catalog.base import TOK, VOCAB, table, tokens, vocabulary
-from lexiflow.functions.text import LETTERS
+from lexiflow.functions.text import LETTERS, md5_number
 from lexiflow.packs import LATIN
 
 QUERIES, ORACLES = {}, {}
@@ -95,13 +97,20 @@ def theta_affix_join(spark, sf):
     return keys.join(aff, ["lang", "affix"]).groupBy("lang", "affix").agg(F.count("*").alias("types"), F.sum("n").alias("n"))
 
 
-@query(r"""SELECT doc_id, CAST(len(regexp_extract_all(f, '\p{L}+')) AS BIGINT) AS n_first FROM (SELECT doc_id, regexp_extract(text, '^[^.!?\n]*') AS f FROM documents)""")
+@query(rf"""WITH {TOK}, size AS (SELECT doc_id, sent_id, count(*) AS n FROM tok GROUP BY ALL), span AS (SELECT doc_id, sent_id, CAST(sum(n) OVER (PARTITION BY doc_id ORDER BY sent_id) - n AS BIGINT) AS lo, CAST(sum(n) OVER (PARTITION BY doc_id ORDER BY sent_id) - 1 AS BIGINT) AS hi FROM size),
+whole AS (SELECT doc_id, unnest(w) AS word, CAST(unnest(generate_series(0, len(w) - 1)) AS BIGINT) AS spot FROM (SELECT doc_id, regexp_extract_all(lower(text), '\p{{L}}+') AS w FROM documents) WHERE len(w) > 0)
+SELECT s.doc_id, s.sent_id, count(*) AS n, min(w.spot) AS first, md5(string_agg(w.word, ' ' ORDER BY w.spot)) AS digest FROM span s JOIN whole w ON w.doc_id = s.doc_id AND w.spot BETWEEN s.lo AND s.hi GROUP BY ALL""")
 def span_range_join(spark, sf):
-    """Tokens whose offset lies in the first sentence's span (spans and tokens are row-local: no shuffle)."""
-    first = F.length(F.regexp_extract("text", r"^[^.!?\n]*", 0))
-    d = table(spark, sf, "documents", "doc_id", "text").withColumn("stop", first)
-    starts = F.expr(r"transform(regexp_extract_all(substr(text, 1, stop), '\\p{L}+', 0), w -> length(w))")
-    return d.select("doc_id", F.size(starts).cast("long").alias("n_first"))
+    """Tokens, numbered through a document, joined to the sentence span that holds their number: buckets of 64 numbers make the
+    range join an equi join with a residual test."""
+    size = tokens(spark, sf).groupBy("doc_id", "sent_id").agg(F.count("*").alias("n"))
+    end = F.sum("n").over(W.partitionBy("doc_id").orderBy("sent_id"))
+    span = size.withColumn("hi", end - 1).withColumn("lo", F.col("hi") - F.col("n") + 1).drop("n")
+    span = span.withColumn("bucket", F.explode(F.sequence(F.expr("lo div 64"), F.expr("hi div 64"))))
+    flat = table(spark, sf, "documents", "doc_id", "text").select("doc_id", F.posexplode(words_of()).alias("spot", "word")).withColumn("bucket", F.expr("CAST(spot AS BIGINT) div 64"))
+    hit = flat.join(span, ["doc_id", "bucket"]).filter("spot BETWEEN lo AND hi")
+    held = hit.groupBy("doc_id", "sent_id").agg(F.array_sort(F.collect_list(F.struct("spot", "word"))).alias("t"))
+    return held.select("doc_id", "sent_id", F.size("t").cast("long").alias("n"), F.col("t")[0]["spot"].cast("long").alias("first"), F.md5(F.array_join(F.col("t.word"), " ").cast("binary")).alias("digest"))
 
 
 @query("""SELECT p.event_id, max(e.ts) AS error_ts FROM events p LEFT JOIN events e ON e.user_id = p.user_id AND e.event_type = 'error' AND (e.ts, e.event_id) < (p.ts, p.event_id) WHERE p.event_type = 'purchase' GROUP BY p.event_id""")
@@ -295,6 +304,46 @@ def hash_functions(spark, sf):
     return table(spark, sf, "documents").select("doc_id", F.md5(F.col("text").cast("binary")).alias("digest"), F.sha2(F.col("text").cast("binary"), 256).alias("sha"))
 
 
+@query("SELECT event_id, CAST(props->>'k' AS BIGINT) AS k FROM events")
+def variant_props(spark, sf):
+    """The same properties as a variant value."""
+    return table(spark, sf, "events").select("event_id", F.variant_get(F.parse_json("props"), "$.k", "bigint").alias("k"))
+
+
+SHARES = {"en": 5, "de": 20, "fr": 20, "es": 30}
+NUMBER = "CAST(('0x' || substr(md5(text), 1, 8)) AS BIGINT) % 100"
+
+
+@query(f"SELECT doc_id, lang FROM documents WHERE {NUMBER} < 10")
+def bernoulli_sample(spark, sf):
+    """A tenth of the documents by their text's digest: the same ones at every run, copies together."""
+    return table(spark, sf, "documents", "doc_id", "lang", "text").filter(md5_number(F.col("text")) % 100 < 10).select("doc_id", "lang")
+
+
+@query(f"SELECT doc_id, lang FROM documents WHERE {NUMBER} < CASE lang {' '.join(f"WHEN '{g}' THEN {n}" for g, n in SHARES.items())} END")
+def stratified_sample(spark, sf):
+    """A share of its own for each language."""
+    share = F.create_map(*[F.lit(x) for kv in SHARES.items() for x in kv])
+    return table(spark, sf, "documents", "doc_id", "lang", "text").filter(md5_number(F.col("text")) % 100 < share[F.col("lang")]).select("doc_id", "lang")
+
+
+ALL_AFF = sorted({(lang, a.side, a.text) for lang, p in LATIN.items() for a in p.affixes})
+
+
+@query("SELECT * FROM (VALUES " + ", ".join(f"('{g}', '{s}', '{a}')" for g, s, a in ALL_AFF) + ") AS t(lang, side, affix)")
+def fsa_paths(spark, sf):
+    """The affixes back out of the automata: a recursive query walks the edge relation from the start to the accepting states."""
+    from lexiflow.operators import fsa
+
+    return spark.sql(
+        """WITH RECURSIVE walk(lang, side, state, path, accepting) AS (
+             SELECT lang, side, dst, ch, accepting FROM {e} WHERE src = 0
+             UNION ALL SELECT e.lang, e.side, e.dst, CASE WHEN e.side = 'suffix' THEN e.ch || w.path ELSE w.path || e.ch END, e.accepting FROM walk w JOIN {e} e ON e.lang = w.lang AND e.side = w.side AND e.src = w.state)
+           SELECT lang, side, path AS affix FROM walk WHERE accepting""",
+        e=fsa.edge_table(spark, LATIN),
+    )
+
+
 @query("SELECT d.doc_id, coalesce(l.quality, -1) AS quality, nullif(l.toxic, 0) AS toxic, CASE WHEN l.doc_id IS NULL THEN 'none' ELSE 'labelled' END AS state FROM documents d LEFT JOIN labels l USING (doc_id)")
 def null_functions(spark, sf):
     both = table(spark, sf, "documents", "doc_id").join(table(spark, sf, "labels").withColumn("hit", F.lit(1)), "doc_id", "left")
@@ -308,8 +357,6 @@ def part_name_lexicon(spark, sf):
 
 @query(r"SELECT fold, count(*) AS docs, CAST(sum(n) AS BIGINT) AS tokens FROM (SELECT CAST(CAST(('0x' || substr(md5(text), 1, 8)) AS BIGINT) % 10 AS INTEGER) AS fold, len(regexp_extract_all(text, '\p{L}+')) AS n FROM documents) GROUP BY fold")
 def fold_sizes(spark, sf):
-    from lexiflow.functions.text import md5_number
-
     d = table(spark, sf, "documents", "text").select((md5_number(F.col("text")) % 10).cast("int").alias("fold"), F.size(words_of()).alias("k"))
     return d.groupBy("fold").agg(F.count("*").alias("docs"), F.sum("k").cast("long").alias("tokens"))
 
@@ -346,7 +393,11 @@ def dedup_documents(spark, sf):
 def late_rows_count(spark, sf):
     """Rows more than ten minutes behind the latest time seen before them, in arrival order: partial maxima
     of arrival blocks make the running maximum, so no task sorts the whole table."""
-    e = table(spark, sf, "events", "event_id", "ts").withColumn("block", F.floor(F.col("event_id") / 5000))
+    e = table(spark, sf, "events", "event_id", "ts")
+    facts = e.agg(F.count("*").alias("n"), F.min("event_id").alias("lo"), F.max("event_id").alias("hi")).first()
+    # about as many blocks as rows in a block, so neither side grows with more than the root of the table
+    width = max(1, ((facts["hi"] or 0) - (facts["lo"] or 0)) // max(1, math.isqrt(facts["n"] or 1)))
+    e = e.withColumn("block", F.floor(F.col("event_id") / width))
     tops = e.groupBy("block").agg(F.max("ts").alias("t"))
     before = tops.withColumn("before", F.max("t").over(W.orderBy("block").rowsBetween(W.unboundedPreceding, -1))).select("block", "before")
     own = F.max("ts").over(W.partitionBy("block").orderBy("event_id"))

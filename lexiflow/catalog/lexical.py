@@ -287,9 +287,20 @@ def spell_check(spark, sf):
     return spell.check(words, known_words(spark, sf))
 
 
-@query(f"WITH {lexicon_sql()} SELECT lang, word, cat, n FROM lexicon")
+@query(f"WITH {lexicon_sql()} SELECT lang, {PHON} AS phon, word, cat, n FROM lexicon")
 def lexicon_listing(spark, sf):
-    """The lexicon: word, majority tag, frequency."""
-    return lexicon(spark, sf).select("lang", "word", "cat", "n")
+    """The lexicon: sound key, word, majority tag, frequency."""
+    return lexicon(spark, sf).select("lang", phon_key(F.col("word")).alias("phon"), "word", "cat", "n")
+
+
+@query(f"""WITH {VOCAB}, tri AS (SELECT lang, word AS a, lead(word) OVER w AS b, lead(word, 2) OVER w AS c FROM tok WINDOW w AS (PARTITION BY doc_id, sent_id ORDER BY pos))
+SELECT t.lang, a || b || c AS joined, count(*) AS n_apart, any_value(v.n) AS n_joined FROM tri t JOIN vocab v ON v.lang = t.lang AND v.word = a || b || c WHERE v.n >= {LEX} GROUP BY t.lang, a || b || c""")
+def compound_join_three(spark, sf):
+    """Three parts written apart whose joined form the lexicon has."""
+    from lexiflow.catalog.base import word_arrays
+
+    joined = F.explode(F.expr("transform(slice(words, 1, greatest(0, size(words) - 2)), (w, i) -> concat(w, words[i + 1], words[i + 2]))")).alias("joined")
+    triples = word_arrays(spark, sf).select("lang", joined).groupBy("lang", "joined").agg(F.count("*").alias("n_apart"))
+    return triples.join(known_words(spark, sf).select("lang", F.col("word").alias("joined"), F.col("n").alias("n_joined")), ["lang", "joined"])
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import unicodedata
+
 from pyspark.sql import functions as F
 
 from lexiflow.catalog.base import table
@@ -119,8 +121,8 @@ def dot_colon_retag(spark, sf):
 
 
 SPACED = r"text"
-for _p, _r in ((r"[ \t]+", " "), (r" +([)\]}!?,;.:])", r"\1"), (r"([!?,;)\]}])([\p{L}\d(\[{])", r"\1 \2"), (r"([.:])(\p{L}{2})", r"\1 \2"), (r"([\p{L}\d])([(\[{])", r"\1 \2"), (r"([(\[{]) +", r"\1"), (r"([\p{L}\d]) ?([/-]) ?([\p{L}\d])", r"\1\2\3")):
-    SPACED = f"regexp_replace({SPACED}, '{_p}', '{_r}', 'g')"
+for _p, _r in X.SPACING:
+    SPACED = f"regexp_replace({SPACED}, '{_p}', '{_r.replace('$', chr(92))}', 'g')"
 
 
 @query(f"SELECT doc_id, md5({SPACED}) AS standard, CAST(length({SPACED}) AS BIGINT) AS n_chars FROM documents")
@@ -163,6 +165,58 @@ for _name, _pattern in (("number_tags", r"\d+(?:\.\d+)?"), ("foreign_word_tags",
     QUERIES[_name], ORACLES[_name] = _tag_counts(_pattern)
 
 
+#: Letters with an accent, and base letter and mark.
+PARTS = {c: unicodedata.normalize("NFD", c) for c in ACCENTS[0] if len(unicodedata.normalize("NFD", c)) == 2}
+
+
+@query("SELECT doc_id, md5(nfc_normalize(text)) AS composed, CAST(length(text) - length(translate(text, '" + "".join(PARTS) + "', '')) AS BIGINT) AS n_marks FROM documents")
+def nfc_compose(spark, sf):
+    """Accented letters taken apart into letter and mark come back as one code point."""
+    apart = F.col("text")
+    for whole, two in PARTS.items():
+        apart = F.replace(apart, F.lit(whole), F.lit(two))
+    d = docs(spark, sf).select("doc_id", apart.alias("apart"), F.length("text").alias("size"))
+    return d.select("doc_id", F.md5(X.nfc(F.col("apart")).cast("binary")).alias("composed"), (F.length("apart") - F.col("size")).cast("long").alias("n_marks"))
+
+
+@query(rf"""WITH t AS (SELECT lang, doc_id, unnest(w) AS t, unnest(generate_series(1, len(w))) AS i FROM (SELECT lang, doc_id, regexp_extract_all(text, '{RUNS_SQL}') AS w FROM documents) WHERE len(w) > 0),
+n AS (SELECT *, lag(t) OVER o AS b, lead(t) OVER o AS a FROM t WINDOW o AS (PARTITION BY doc_id ORDER BY i))
+SELECT lang, t AS sign, CASE WHEN (t = ':' AND regexp_matches(b, '^\d') AND regexp_matches(a, '^\d')) OR (t = '.' AND regexp_matches(b, '^\p{{L}}$') AND regexp_matches(a, '^\p{{L}}$')) THEN 'betwDelim' ELSE 'endDelim' END AS tag, count(*) AS n
+FROM n WHERE t IN ('.', ':') GROUP BY ALL""")
+def dot_colon_tags(spark, sf):
+    """Dots and colons as tokens, settled by their neighbours in the token array."""
+    w = docs(spark, sf).select("lang", X.runs(F.col("text")).alias("w"))
+    flat = w.select("lang", F.inline(F.filter(F.arrays_zip(F.col("w").alias("sign"), X.retag(F.col("w")).alias("tag")), lambda x: x["sign"].isin(".", ":"))))
+    return flat.groupBy("lang", "sign", "tag").agg(F.count("*").alias("n"))
+
+
+@query(f"""SELECT doc_id, CAST(len(c) AS BIGINT) AS n, array_to_string(c, ' ') AS chains FROM (SELECT doc_id, list_transform(regexp_extract_all(text || ' see u . s. a, or b.c', '{X.CHAIN}', 1), lambda x: replace(x, ' ', '')) AS c FROM documents)""")
+def abbreviation_chains(spark, sf):
+    """Single letters with dots and stray spaces become one token; two are added to each text, as few stand there."""
+    c = X.abbreviation_chains(F.concat("text", F.lit(" see u . s. a, or b.c")))
+    return docs(spark, sf).select("doc_id", F.size(c).cast("long").alias("n"), F.array_join(c, " ").alias("chains"))
+
+
+@query(rf"""SELECT lang, CASE WHEN regexp_matches(t, '\p{{Cyrillic}}') AND regexp_matches(t, '\p{{Latin}}') THEN 'mixed' WHEN regexp_matches(t, '\p{{Cyrillic}}') THEN 'cyrillic' WHEN regexp_matches(t, '\p{{Latin}}') THEN 'latin' ELSE 'other' END AS script, count(*) AS n
+  FROM (SELECT lang, unnest(regexp_extract_all(translate(text, '{LOOK[0]}', '{LOOK[1]}'), '[\p{{L}}\p{{M}}]+')) AS t FROM documents) GROUP BY ALL""")
+def script_tokens(spark, sf):
+    """Words by script once letters are swapped for look-alikes: words of two scripts give the swap away."""
+    t = docs(spark, sf).select("lang", F.explode(F.regexp_extract_all(F.translate("text", *LOOK), F.lit(r"[\p{L}\p{M}]+"), F.lit(0))).alias("t"))
+    both = F.col("t").rlike(r"\p{IsCyrillic}") & F.col("t").rlike(r"\p{IsLatin}")
+    return t.groupBy("lang", F.when(both, "mixed").otherwise(X.script_of(F.col("t"))).alias("script")).agg(F.count("*").alias("n"))
+
+
+MONTHS = "january february march april may june july august september october november december".split()
+
+
+@query("SELECT o_orderkey, lower(strftime(o_orderdate, '%-d %B')) AS first, lower(strftime(o_orderdate, '%B %-d')) AS second FROM orders")
+def day_month_tokens(spark, sf):
+    """Day and month in either order, found in a text and kept as one token."""
+    text = F.concat(F.lit("From "), F.date_format("o_orderdate", "d MMMM"), F.lit(" (2 pieces) until "), F.date_format("o_orderdate", "MMMM d"), F.lit("."))
+    found = X.day_month(text, MONTHS)
+    return table(spark, sf, "orders").select("o_orderkey", found[0].alias("first"), found[1].alias("second"))
+
+
 @query(r"""SELECT o_orderkey, date_text, CAST(try_strptime(date_text, '%Y-%m-%d') AS DATE) AS parsed FROM (
   SELECT o_orderkey, regexp_extract('due' || strftime(o_orderdate, '%Y-%m-%d') || 'or later', '\d{4}-\d{1,2}-\d{1,2}') AS date_text FROM orders)""")
 def date_time_tokens(spark, sf):

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lexiflow.functions import text as X
-from lexiflow.operators import morph, segment, tagger
+from lexiflow.operators import chain, fsa, morph, segment, spell, tagger
 from lexiflow.operators.tokenise import DEPTHS, Tokeniser, standard_text
 from lexiflow.packs import LATIN, TL, LanguagePack
 from lexiflow.plans.staging import written
@@ -53,6 +53,25 @@ class Engine:
     def morph(self, words: DataFrame, lexicon: DataFrame, mode: str = "chain", depth: int = 3) -> DataFrame:
         return morph.analyse_table(words, lexicon, morph.affix_table(self.spark, self.packs), morph.longest(self.packs), depth, mode)
 
+    def correct(self, texts: DataFrame, lexicon: chain.Lexicon, keys: list[str]) -> DataFrame:
+        """The whole chain over a corpus (keys, lang, text) with a lexicon from tables: (keys, standard, n_tokens)."""
+        return chain.correct(texts, lexicon, {k: p for k, p in self.packs.items() if p.latin}, keys)
+
+    def recognise(self, tokens: DataFrame, lexicon: chain.Lexicon) -> DataFrame:
+        """Adds how, tag and std to tokens (lang, word, ...)."""
+        return chain.recognise(tokens, lexicon, {k: p for k, p in self.packs.items() if p.latin})
+
+    def spell(self, words: DataFrame, lexicon: DataFrame, max_edit: int = 0) -> DataFrame:
+        """(lang, word, ok, suggestion, reason) of distinct words."""
+        return spell.check(words, lexicon, max_edit)
+
+    def evaluate(self, gold: DataFrame, output: DataFrame, keys: list[str]) -> DataFrame:
+        """One row: wanted, returned, right, precision, recall, f1 of ``output`` against ``gold`` on ``keys``."""
+        both = gold.select(*keys).distinct().withColumn("g", F.lit(1)).join(output.select(*keys).distinct().withColumn("f", F.lit(1)), keys, "full")
+        n = both.agg(F.count("g").alias("wanted"), F.count("f").alias("returned"), F.count_if(F.col("g").isNotNull() & F.col("f").isNotNull()).alias("right"))
+        share = lambda a, b: F.try_divide(a, b)
+        return n.select("*", share(F.col("right"), F.col("returned")).alias("precision"), share(F.col("right"), F.col("wanted")).alias("recall"), share(2 * F.col("right"), F.col("returned") + F.col("wanted")).alias("f1"))
+
     def train_tagger(self, tagged: DataFrame, lexicon: DataFrame, depth: int = 2) -> tagger.Trained:
         """From sentences with fold, lang, words, tags; rules are estimated from analyses over ``lexicon`` (lang, word, cat)."""
         types = tagged.select("lang", F.explode("words").alias("word")).distinct()
@@ -68,14 +87,30 @@ class Engine:
 
 
 def register_sql(spark: SparkSession, packs: dict[str, LanguagePack] | None = None) -> None:
-    """SQL functions: ``fold_key(text)``, ``standardise(text)``, and the table functions
+    """SQL functions: ``fold_key(text)``, ``standardise(text)``, ``f1_score(hits, returned, wanted)``, ``affix_lengths(lang, word, side)``, and the table functions
     ``analyses(lang, word)`` and ``readings(lang, word)`` for LATERAL use."""
     from pyspark.sql.functions import udtf
 
     packs = packs or {**LATIN, "tl": TL}
     accents = __import__("lexiflow.packs.latin", fromlist=["ACCENTS"]).ACCENTS
     spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION fold_key(t STRING) RETURNS STRING RETURN replace(translate(lower(t), '{accents[0]}', '{accents[1]}'), 'ß', 'ss')")
-    spark.sql(r"CREATE OR REPLACE TEMPORARY FUNCTION standardise(t STRING) RETURNS STRING RETURN regexp_replace(regexp_replace(t, '[ \\t]+', ' '), ' +([)\\]}!?,;.:])', '$1')")
+    body = "t"
+    for pattern, to in X.SPACING:
+        body = f"regexp_replace({body}, r'{pattern}', '{to}')"
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION standardise(t STRING) RETURNS STRING RETURN {body}")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION f1_score(hits BIGINT, returned BIGINT, wanted BIGINT) RETURNS DOUBLE RETURN try_divide(2 * hits, returned + wanted)")
+    walks = {(lang, side): fsa.of_pack(p, side) for lang, p in packs.items() for side in ("prefix", "suffix")}
+
+    @F.arrow_udf("array<int>")
+    def affix_lengths(langs: pa.Array, words: pa.Array, sides: pa.Array) -> pa.Array:
+        """Lengths of the affixes that a word begins (prefix) or ends with (suffix), by walking the automaton."""
+        out = []
+        for lang, word, side in zip(langs.to_pylist(), words.to_pylist(), sides.to_pylist()):
+            walk = walks.get((lang, side))
+            out.append(walk.walk(word if side == "prefix" else word[::-1]) if walk and word else [])
+        return pa.array(out, pa.list_(pa.int32()))
+
+    spark.udf.register("affix_lengths", affix_lengths)
 
     @udtf(returnType="stem string, prefixes string, suffixes string, rank int")
     class Analyses:

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import unicodedata
+
+import pyarrow as pa
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -75,16 +78,55 @@ def token_class(token: Column) -> Column:
     )
 
 
+#: Steps of the standard spacing: pattern and replacement.
+SPACING = (
+    (r"[ \t]+", " "), (r" +([)\]}!?,;.:])", "$1"), (r"([!?,;)\]}])([\p{L}\d(\[{])", "$1 $2"), (r"([.:])(\p{L}{2})", "$1 $2"),
+    (r"([\p{L}\d])([(\[{])", "$1 $2"), (r"([(\[{]) +", "$1"), (r"([\p{L}\d]) ?([/-]) ?([\p{L}\d])", "$1$2$3"),
+)
+
+
 def space_punct(col: Column) -> Column:
     """Standard spacing of a text: closing marks close up and are followed by a space, opening ones the
     other way round, marks between expressions stand tight; a mark between digits or single letters too."""
-    out = F.regexp_replace(col, r"[ \t]+", " ")
-    out = F.regexp_replace(out, r" +([)\]}!?,;.:])", "$1")
-    out = F.regexp_replace(out, r"([!?,;)\]}])([\p{L}\d(\[{])", "$1 $2")
-    out = F.regexp_replace(out, r"([.:])(\p{L}{2})", "$1 $2")
-    out = F.regexp_replace(out, r"([\p{L}\d])([(\[{])", "$1 $2")
-    out = F.regexp_replace(out, r"([(\[{]) +", "$1")
-    return F.regexp_replace(out, r"([\p{L}\d]) ?([/-]) ?([\p{L}\d])", "$1$2$3")
+    for pattern, to in SPACING:
+        col = F.regexp_replace(col, pattern, to)
+    return col
+
+
+def retag(tokens: Column) -> Column:
+    """Classes of an array of tokens, dot and colon settled by their neighbours: between two numbers, or two single
+    letters, they are delimiters of the between kind, else closing ones."""
+
+    def settle(t: Column, i: Column) -> Column:
+        before, after = F.get(tokens, i - 1), F.get(tokens, i + 1)
+        digits = (t == ":") & before.rlike(r"^\d") & after.rlike(r"^\d")
+        letters = (t == ".") & before.rlike(r"^\p{L}$") & after.rlike(r"^\p{L}$")
+        return F.when(F.coalesce(digits | letters, F.lit(False)), "betwDelim").otherwise(token_class(t))
+
+    return F.transform(tokens, settle)
+
+
+CHAIN = r"(?:^|[^\p{L}])((?:\p{L} ?\. ?)+\p{L})(?:[^\p{L}]|$)"
+
+
+def abbreviation_chains(col: Column) -> Column:
+    """Single letters joined by dots, closed up to one token each."""
+    return F.transform(F.regexp_extract_all(col, F.lit(CHAIN), F.lit(1)), lambda x: F.replace(x, F.lit(" "), F.lit("")))
+
+
+def day_month(col: Column, months: list[str]) -> Column:
+    """Pairs of day and month name, in either order, as one token each."""
+    names = "|".join(months)
+    return F.regexp_extract_all(F.lower(col), F.lit(rf"\d{{1,2}} (?:{names})|(?:{names}) \d{{1,2}}"), F.lit(0))
+
+
+def nfc(col: Column) -> Column:
+    """Base letters and marks composed to one code point. Texts without a mark never leave the engine's own columns."""
+    @F.arrow_udf("string")
+    def compose(texts: pa.Array) -> pa.Array:
+        return pa.array([None if t is None else unicodedata.normalize("NFC", t) for t in texts.to_pylist()], pa.string())
+
+    return F.when(col.rlike(r"\p{M}"), compose(F.when(col.rlike(r"\p{M}"), col))).otherwise(col)
 
 
 def ezafe(col: Column, mode: str = "canonical") -> Column:

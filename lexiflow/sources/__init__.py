@@ -60,8 +60,16 @@ class LexiconStore:
         return held if version is None else held.filter(F.col("version") <= version)
 
 
+def read_tagged(spark: SparkSession, path: str) -> DataFrame:
+    """(line, pos, word, tag) of ``word/tag word/tag`` lines in any store that the engine reads; ``line`` is unique, not gapless."""
+    lines = spark.read.text(path).select(F.monotonically_increasing_id().alias("line"), F.split(F.trim("value"), r"\s+").alias("items"))
+    flat = lines.select("line", F.posexplode("items").alias("pos", "item")).filter("item != ''")
+    return flat.select("line", "pos", F.regexp_extract("item", "^(.*)/([^/]*)$", 1).alias("word"), F.regexp_extract("item", "^(.*)/([^/]*)$", 2).alias("tag"))
+
+
 class TaggedLines(DataSource):
-    """``word/tag word/tag`` lines of local text files as (line, pos, word, tag); registered as ``tagged_lines``."""
+    """``word/tag word/tag`` lines of local text files as (line, pos, word, tag); registered as ``tagged_lines``. For files of this
+    machine, with their line numbers; ``read_tagged`` reads from any store."""
 
     @classmethod
     def name(cls) -> str:

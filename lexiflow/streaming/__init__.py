@@ -87,6 +87,11 @@ def learn(tagged: DataFrame) -> DataFrame:
     return tagged.groupBy("lang", "word").transformWithStateInPandas(WordLearner(), "lang string, word string, cat string", "Append", "None")
 
 
+def dropped_rows(query) -> int:
+    """Rows that came behind the watermark and were dropped, over the batches that the query remembers."""
+    return sum(int(op.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for op in p["stateOperators"])
+
+
 def run_once(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
     """Runs what is there to a memory table and gives its rows; a rerun with the same checkpoint goes on from there."""
     q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
