@@ -12,7 +12,7 @@ import pytest
 from lexiflow.catalog import all_queries
 
 QUERIES, ORACLES = all_queries()
-SLOW = {"bigram_viterbi", "morph_viterbi", "cv_accuracy", "cv_accuracy_baseline", "known_unknown_accuracy", "confusion_matrix", "cv_gain", "nbest_tags", "segment_enumerate"}
+SLOW = {"bigram_viterbi", "morph_viterbi", "cv_accuracy", "cv_accuracy_baseline", "known_unknown_accuracy", "confusion_matrix", "cv_gain", "known_unknown_baseline", "error_causes"}
 
 
 @pytest.fixture(scope="module")
@@ -42,7 +42,7 @@ def test_query(spark, sf, duck, name):
     assert norm(df.select(*[f"`{c}`" for c in cols]).collect()) == norm(want.select(*[f'"{c}"' for c in cols]).fetchall())
 
 
-@pytest.mark.parametrize("name", ["morph_viterbi"])
+@pytest.mark.parametrize("name", ["morph_viterbi", "cv_gain"])
 def test_decoding(spark, sf, duck, name):
     df = QUERIES[name](spark, sf)
     cols = sorted(df.columns)

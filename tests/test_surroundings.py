@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from lexiflow import sources, streaming
 from lexiflow.catalog import base, corpus, lexical, tagging
 from lexiflow.engine import Engine, register_sql
+from lexiflow.functions import text
 from lexiflow.operators import segment, tagger
 from lexiflow.packs import TL
 from lexiflow.packs.latin import LETTER, TAGS
@@ -58,6 +59,20 @@ def test_interval_join_equals_batch(spark, sf, folder, tmp_path):
     assert rows(live, "click", "purchase") == rows(corpus.interval_click_purchase(spark, sf), "click", "purchase")
 
 
+def test_late_rows_are_counted(spark, tmp_path):
+    src = f"file://{tmp_path}/in"
+    for k, hours in enumerate(([50], [51], [1, 2, 60])):  # rows are late by the watermark that the batch before began with
+        made = [(10 * k + i, f"2024-01-0{1 + h // 24} {h % 24:02d}:00:00", 1, "click", 1.0) for i, h in enumerate(hours)]
+        df = spark.createDataFrame(made, "event_id bigint, ts string, user_id bigint, event_type string, value double").withColumn("ts", F.to_timestamp("ts"))
+        df.coalesce(1).write.mode("append").parquet(src)
+        if k == 0:
+            schema = spark.read.parquet(src).schema
+    live = streaming.tumbling(streaming.timed(streaming.read_stream(spark, src, schema, files=1), "10 minutes"))
+    q = live.writeStream.format("memory").queryName("live_late").outputMode("append").option("checkpointLocation", f"file://{tmp_path}/c").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert streaming.dropped_rows(q) == 2
+
+
 def test_restart_goes_on(spark, tmp_path):
     src = f"file://{tmp_path}/in"
     spark.createDataFrame([(1, "a b")], "doc_id bigint, text string").withColumn("lang", F.lit("en")).write.parquet(src)
@@ -86,6 +101,8 @@ def test_sources_round_trip(spark, sf, tmp_path):
     spark.dataSource.register(sources.TaggedLines)
     got = spark.read.format("tagged_lines").option("path", f"{tmp_path}/tag.txt").load()
     assert rows(got, "line", "pos", "word", "tag") == [(0, 0, "the", "DET"), (0, 1, "cat", "N"), (1, 0, "runs", "V")]
+    plain = sources.read_tagged(spark, f"file://{tmp_path}/tag.txt")
+    assert rows(plain, "pos", "word", "tag") == [(0, "runs", "V"), (0, "the", "DET"), (1, "cat", "N")] and plain.select("line").distinct().count() == 2
     store = sources.LexiconStore(spark, f"file://{tmp_path}/lex")
     for v, w in ((1, "eins"), (2, "zwei")):
         store.append(spark.createDataFrame([("de", "N", w, w, "N", 5, "", "both")], "lang string, kind string, written string, phon string, cat string, freq bigint, stress string, scope string"), v)
@@ -125,7 +142,7 @@ def test_plans(spark, sf):
         assert "CartesianProduct" not in p and "NestedLoop" not in p
     assert "Window" not in plan(tagging.tag_transitions(spark, sf))
     p = plan(lexical.segment_recursive(spark, sf))
-    assert p.index("MapInArrow") < p.index("HashAggregate")  # distinct types first: the kernel stands above the aggregate
+    assert "MapInArrow" in p and "vocabulary-" in p  # the kernel reads the written table of distinct types
 
 
 def test_readings_equal_enumeration():
@@ -140,6 +157,94 @@ def test_readings_equal_enumeration():
     assert segment.readings("aaaa", {"a", "aa"}.__contains__, most=2)[1]
 
 
+def test_solving_equals_listing():
+    """Number and best of all readings by dynamic programming, the greedy and the exhaustive way, against listing them."""
+    r = random.Random(7)
+    for _ in range(300):
+        known = {"".join(r.choice("ab") for _ in range(r.randint(1, 3))): r.randint(1, 90) for _ in range(9)}
+        w = "".join(r.choice("ab") for _ in range(r.randint(2, 11)))
+        edges = segment.pieces(w, known, 1, 3)
+        found, _ = segment.readings(w, known.__contains__)
+        for how in ("fewest", "freq"):
+            n, best = segment.solve(w, edges, how)
+            assert n == len(found) and best == (segment.rank(found, how, known)[0] if found else ())
+        assert segment.exhaustive(w, edges) == len(found) and segment.longest_first(w, edges) == (segment.greedy(w, known.__contains__) or ())
+    long = "ab" * 400
+    n, best = segment.solve(long, segment.pieces(long, {"ab": 9, "abab": 2, "ba": 1}, 1, 4))
+    assert n == segment.MOST and len(best) == 200
+
+
+def test_large_lexicon_way_agrees(spark, sf):
+    vocab = base.vocabulary(spark, sf)
+    words = vocab.filter("n < 20").select("lang", "word").limit(3000).unionByName(spark.createDataFrame([("en", "the" * 40), ("xx", "abc")], "lang string, word string"))
+    lex = vocab.filter("n >= 20")
+    for how in ("fewest", "freq", "greedy"):
+        ways = [rows(segment.segment_words(words, lex, 2, how, limit), "lang", "word", "n_readings", "n_parts", "best") for limit in (segment.LIMIT, 0)]
+        assert ways[0] == ways[1] and any(x[2] > 1 for x in ways[0]) != (how == "greedy")
+
+
+def test_rules_of_particles_in_both_forms(spark):
+    """A rule's test on neighbours and its SQL form agree."""
+    import itertools
+
+    from lexiflow.operators import chain
+    from lexiflow.packs import LATIN
+
+    sides = [None, ("re" + "x", "V"), ("table", "N"), ("house", "V"), (".", ""), ("ox", "N")]
+    for lang, pack in LATIN.items():
+        cases = [(w, p, n) for w in sorted({r.word for r in pack.contexts}) for p, n in itertools.product(sides, sides)]
+        df = spark.createDataFrame([(i, w, *(p or (None, None)), *(n or (None, None))) for i, (w, p, n) in enumerate(cases)], "i int, word string, prev string, prev_tag string, next string, next_tag string")
+        got = {r.i: r.m for r in df.select("i", F.expr(chain.rule_sql(pack.contexts, "undecided")).alias("m")).collect()}
+        for i, (w, p, n) in enumerate(cases):
+            want = next((r.tag for r in pack.contexts if r.word == w and r.holds(p, n)), "undecided")
+            assert got[i] == want, (lang, w, p, n)
+
+
+def test_chain_on_small_texts(spark):
+    """Each way of recognising a word, joined parts that do not overlap, and texts that settle."""
+    from lexiflow.operators import chain
+    from lexiflow.packs import LATIN
+
+    lex = [("en", "house", 900, "N"), ("en", "garden", 800, "N"), ("en", "open", 700, "V"), ("en", "notebook", 60, "N"), ("en", "café", 50, "N"), ("en", "sunflower", 9, "N"), ("en", "flowerpot", 9, "N")]
+    lexicon = chain.Lexicon(spark.createDataFrame(lex, "lang string, word string, n bigint, cat string"))
+    texts = [(1, "en", "The house ,gardenhouse 13opened reopening cafe q zzz."), (2, "en", "note book and sun flower pot"), (3, "en", ""), (4, "en", None), (5, "en", "reopen(now)!")]
+    df = spark.createDataFrame(texts, "key int, lang string, text string")
+    toks = chain.recognise(chain.tokens(df.withColumn("text", chain.clean(F.col("text"), LATIN["en"])), ["key"]), lexicon, LATIN)
+    how = {r.word: (r.how, r.std) for r in toks.collect()}
+    assert {w: how[w][0] for w in ("the", "house", ",", "gardenhouse", "13", "opened", "reopening", "cafe", "q", "zzz")} == {
+        "the": "closed", "house": "lexicon", ",": "form", "gardenhouse": "segment", "13": "form", "opened": "light", "reopening": "stem", "cafe": "variant", "q": "abbreviation", "zzz": "unknown",
+    }
+    assert how["gardenhouse"][1] == "garden house" and how["cafe"][1] == "café"
+    out = {r.key: r.standard for r in chain.correct(df, lexicon, LATIN, ["key"]).collect()}
+    assert out == {1: "the house, garden house 13 opened reopening café q zzz.", 2: "notebook and sunflower pot", 5: "reopen (now)!"}
+    again = chain.correct(spark.createDataFrame([(k, "en", t) for k, t in out.items()], "key int, lang string, text string"), lexicon, LATIN, ["key"])
+    assert {r.key: r.standard for r in again.collect()} == out
+
+
+def test_spelling_and_evaluation(spark):
+    eng = Engine(spark)
+    lexicon = spark.createDataFrame([("de", "prüfung", 30), ("de", "haus", 50), ("de", "straße", 9)], "lang string, word string, n bigint")
+    words = spark.createDataFrame([("de", w) for w in ("haus", "pruefung", "strasse", "hauss", "prufung", "xyz", "hau")], "lang string, word string")
+    got = {r.word: (r.ok, r.suggestion, r.reason) for r in eng.spell(words, lexicon, 1).collect()}
+    assert got == {
+        "haus": (True, None, "known"), "pruefung": (False, "prüfung", "variant"), "strasse": (False, "straße", "variant"), "hauss": (False, "haus", "edit"),
+        "prufung": (False, "prüfung", "edit"), "xyz": (False, None, "unknown"), "hau": (False, None, "unknown"),
+    }
+    a, b = spark.createDataFrame([(1,), (2,), (3,)], "k int"), spark.createDataFrame([(2,), (3,), (4,), (5,)], "k int")
+    e = eng.evaluate(a, b, ["k"]).first()
+    assert (e.wanted, e.returned, e.right, e.precision) == (3, 4, 2, 0.5) and math.isclose(e.f1, 4 / 7)
+
+
+def test_unknown_words_by_their_rules():
+    """The tags of a word are those of all its rules, each by its frequency; endings only where no rule is known."""
+    model = tagger.TaggerModel({("^", "N"): 1}, {"N": 50, "V": 50}, {"N": 3}, {"ly": {"Ad": 9}}, {"en:<N>ing": {"V": 30, "N": 10}, "en:re<V>ing": {"N": 60}})
+    best = lambda row: TAGS[max(range(len(TAGS)), key=row.__getitem__)]
+    assert best(model.unknown("doing", "morph", ("en:<N>ing",))) == "V" and best(model.unknown("redoing", "morph", ("en:<N>ing", "en:re<V>ing"))) == "N"
+    assert model.unknown("oddly", "morph", ("en:<X>q",)) == model.endings["ly"] and model.unknown("zzz", "morph") == model.guess == model.unknown("doing", "prior", ("en:<N>ing",))
+    row = tagger.allowed([0] * len(TAGS), "DET")
+    assert [t for t, e in zip(TAGS, row) if e == 0] == ["DET"] and {t for t, e in zip(TAGS, tagger.allowed([0] * len(TAGS), None)) if e == 0} == tagger.OPEN
+
+
 def test_viterbi_equals_exhaustive():
     import itertools
 
@@ -167,7 +272,7 @@ def test_engine(spark, sf):
     assert [t.tag for t in eng.prepare(df, depth="split").filter("doc_id = 1").first().tokens][:1] == [""]
     lex = base.lexicon(spark, sf)
     assert eng.morph(lex, lex).count() > 0 and "standard" in eng.standardise(df).columns
-    model = eng.train_tagger(base.tagged_sentences(spark, sf))
+    model = eng.train_tagger(base.tagged_sentences(spark, sf), lex.filter("n >= 50"))
     assert eng.tag(base.tagged_sentences(spark, sf), model).count() == base.word_arrays(spark, sf).count()
     assert eng.learn(lex.filter("n > 50"), base.tagged_tokens(spark, sf)).count() > 0
 
@@ -177,6 +282,8 @@ def test_sql_functions(spark):
     assert spark.sql("SELECT fold_key('Straße É') AS k").first().k == "strasse e"
     got = spark.sql("SELECT w, reading FROM VALUES ('ازتو'), ('دربرابرباد') AS t(w), LATERAL readings('tl', w)")
     assert got.count() == 3
+    assert spark.sql("SELECT standardise('a ( b )c ,d') AS s").first().s == spark.range(1).select(text.space_punct(F.lit("a ( b )c ,d")).alias("s")).first().s
+    assert spark.sql("SELECT f1_score(2, 4, 3) AS f").first().f == 4 / 7 and spark.sql("SELECT affix_lengths('en', 'nation', 'suffix') AS n, affix_lengths('en', 'rean', 'prefix') AS p").first() == ([4], [2])
     assert {r.stem for r in spark.sql("SELECT * FROM analyses('tl', 'بیمهرگان')").collect()} == {"مهره"} and TL.lexicon
 
 
