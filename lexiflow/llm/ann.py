@@ -40,7 +40,7 @@ LIST = 400
 FITTED = 4  # sample vectors a centroid at least, on average
 COPIES = 4
 DEGREE, BEAM = 24, 64
-STARTS, STEP = 16, 4
+STARTS, STEP, SLAB = 16, 4, 128
 
 
 def usable(rows: DataFrame, id_col: str, vec_col: str) -> DataFrame:
@@ -115,6 +115,11 @@ class Router:
         self.doors = np.unique(np.linspace(0, k - 1, min(k, 2 * math.isqrt(k) + 1)).astype(int))
 
     def search(self, x: np.ndarray, beam: int) -> tuple[np.ndarray, np.ndarray]:
+        """``_search`` for ``SLAB`` rows at a time: what is held grows with rows, edges and components."""
+        parts = [self._search(x[a : a + SLAB], beam) for a in range(0, len(x), SLAB)]
+        return np.vstack([p[0] for p in parts]), np.vstack([p[1] for p in parts])
+
+    def _search(self, x: np.ndarray, beam: int) -> tuple[np.ndarray, np.ndarray]:
         """The ``beam`` best centroids met by best-first search, a batch of rows at a time: (ids, squared distances).
 
         A search ends when the ``beam`` nearest nodes that it met have all been left along their edges.
