@@ -41,7 +41,7 @@ LETTERS = regex.compile(r"\p{L}[\p{L}\p{M}]*")
 ASCII = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 else 32 for b in range(128)) + bytes(range(128, 256))
 UNKNOWN = "und"
 ORDERS = (4, 3, 2, 1)
-GROWTH = 30.0
+GROWTH = 15.0
 FLUSH = 100_000
 SEED = 42  # that of the engine's own hash function
 
@@ -103,7 +103,9 @@ def count_grams(words: DataFrame) -> DataFrame:
 
         return step
 
-    return pump(words.select("lang", "word", "n"), "lang string, gram string, n bigint", work).groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    # a small table of many words: its files alone would make few, long tasks
+    dealt = words.select("lang", "word", "n").repartition(int(words.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return pump(dealt, "lang string, gram string, n bigint", work).groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
 def frequent(counts: DataFrame, name: str, growth: float) -> DataFrame:
