@@ -229,14 +229,13 @@ def _fit(k: int):
         x = x[np.lexsort((*x.T[::-1], ids))]  # one order, whatever order the rows came in
         router = Router(tree_means(x, max(1, min(k, len(x) // FITTED))))
         asked = x[:: max(1, len(x) // 300)]
-        homes = router.lists(x)
         scale = usual(np.sqrt(closest(x, router.c)[1]), router.c)
         to_c = np.sqrt(squared(asked, router.c))
         first = np.maximum(to_c.min(1), max(scale, 1e-12))
-        need = []
-        for q, row in enumerate(asked):
-            for j in squared(row[None, :], x)[0].argsort(kind="stable")[1:11]:
-                need.append(min(to_c[q, c] for c in homes[j]) / first[q])
+        near = [squared(row[None, :], x)[0].argsort(kind="stable")[1:11] for row in asked]
+        met = np.unique(np.concatenate(near)) if len(x) > 1 else np.zeros(0, int)
+        homes = dict(zip(met.tolist(), router.lists(x[met]) if len(met) else []))
+        need = [min(to_c[q, c] for c in homes[j]) / first[q] for q, js in enumerate(near) for j in js.tolist()]
         ratio = float(np.quantile(need, 0.985)) if need else 1.0
         yield pa.RecordBatch.from_arrays([pa.array([c.tolist() for c in router.c], pa.list_(pa.float64())), pa.array([max(ratio, 1.05)] * len(router.c)), pa.array([scale] * len(router.c))], names=["c", "ratio", "scale"])
 
