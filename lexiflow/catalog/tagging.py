@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
-from lexiflow.catalog.base import TAGGED, lexicon_part, tagged_sentences, tokens
+from lexiflow.catalog.base import TAGGED, lexicon_part, tagged_sentences, tagged_tokens, tokens
 from lexiflow.catalog.morphology import LEAST, MOST, STEM, STEMS, affix_sql, levels_sql, staged
 from lexiflow.operators import morph, tagger
 from lexiflow.packs import LATIN
@@ -159,13 +159,14 @@ guess AS (SELECT p.fold, p.tag, {_milli(f'(coalesce(h.n, 0) + 0.01::DOUBLE) / (h
 words AS (SELECT DISTINCT t.fold, t.lang, t.word, w.word IS NOT NULL AS known FROM tagged t LEFT JOIN (SELECT DISTINCT fold, lang, word FROM emit_out) w USING (fold, lang, word)),
 seen_em AS (SELECT w.fold, w.lang, w.word, t.tag, coalesce({_milli('e.n / p.n')}, {tagger.NEVER}) AS s FROM words w CROSS JOIN tags t JOIN pri p ON p.fold = w.fold AND p.tag = t.tag
   LEFT JOIN emit_out e ON e.fold = w.fold AND e.lang = w.lang AND e.word = w.word AND e.tag = t.tag WHERE w.known)"""
-PRIOR_EM = "em_prior AS (SELECT * FROM seen_em UNION ALL SELECT w.fold, w.lang, w.word, g.tag, g.s FROM words w JOIN guess g ON g.fold = w.fold WHERE NOT w.known)"
+#: Tags that a word can't have make no row: each word has one that it can have, and no best path takes another.
+PRIOR_EM = f"em_prior AS MATERIALIZED (SELECT * FROM seen_em WHERE s > {tagger.NEVER} UNION ALL SELECT w.fold, w.lang, w.word, g.tag, g.s FROM words w JOIN guess g ON g.fold = w.fold WHERE NOT w.known)"
 CLOSED_SQL = "closed(lang, word, tag) AS (VALUES " + ", ".join(f"('{g}', '{w}', '{t}')" for (g, w), t in sorted(CLOSED.items())) + ")"
 
 
 def masked_sql(name: str, source: str) -> str:
-    return f"""{name} AS (SELECT m.fold, m.lang, m.word, m.tag, CASE WHEN coalesce(c.tag = m.tag, t.free) THEN m.s ELSE {tagger.NEVER} END AS s
-  FROM {source} m JOIN tags t ON t.tag = m.tag LEFT JOIN closed c ON c.lang = m.lang AND c.word = m.word)"""
+    return f"""{name} AS MATERIALIZED (SELECT m.fold, m.lang, m.word, m.tag, m.s
+  FROM {source} m JOIN tags t ON t.tag = m.tag LEFT JOIN closed c ON c.lang = m.lang AND c.word = m.word WHERE coalesce(c.tag = m.tag, t.free) AND m.s > {tagger.NEVER})"""
 
 
 SHARE = _milli(f"(coalesce(x.n, 0) + 0.01::DOUBLE) / (tot.n + 0.01::DOUBLE * {N}) / p.p")
@@ -186,17 +187,17 @@ def path_sql(how: str, nbest: int = 1, where: str = "TRUE") -> str:
     """Best paths by position for the emissions ``em_{how}``; the last rows of each sentence are ``done_{how}``."""
     one = nbest == 1
     top = (lambda x: f"max({x})") if one else (lambda x: f"max({x}, {nbest})")
-    first = "{s: a.s + e.s, p: a.letter}"
-    step = "{s: v.best.s + a.s + e.s, p: v.best.p || a.letter}"
+    first = "{s: a.s + k.s, p: a.letter}"
+    step = "{s: v.best.s + a.s + k.s, p: v.best.p || a.letter}"
     source = f"v_{how}" if one else f"(SELECT doc_id, sent_id, fold, pos, tag, unnest(best) AS best FROM v_{how})"
     final = "max(best) AS best" if one else f"max(b, {nbest}) AS best"
     rows = f"v_{how} JOIN ends_{how} USING (doc_id, sent_id, pos)" if one else f"(SELECT doc_id, sent_id, fold, pos, unnest(best) AS b FROM v_{how}) JOIN ends_{how} USING (doc_id, sent_id, pos)"
-    return f"""tk_{how} AS (SELECT doc_id, sent_id, fold, lang, pos, word FROM tagged WHERE {where}),
+    return f"""tk_{how} AS MATERIALIZED (SELECT k.doc_id, k.sent_id, k.fold, k.pos, e.tag, e.s FROM tagged k JOIN em_{how} e ON e.fold = k.fold AND e.lang = k.lang AND e.word = k.word WHERE {where.replace('fold', 'k.fold')}),
 v_{how}(doc_id, sent_id, fold, pos, tag, best) AS (
-  SELECT k.doc_id, k.sent_id, k.fold, k.pos, a.tag, {first if one else '[' + first + ']'} FROM tk_{how} k JOIN a ON a.fold = k.fold AND a.prev = '^' JOIN em_{how} e ON e.fold = k.fold AND e.lang = k.lang AND e.word = k.word AND e.tag = a.tag WHERE k.pos = 0
+  SELECT k.doc_id, k.sent_id, k.fold, k.pos, a.tag, {first if one else '[' + first + ']'} FROM tk_{how} k JOIN a ON a.fold = k.fold AND a.prev = '^' AND a.tag = k.tag WHERE k.pos = 0
   UNION ALL
   SELECT k.doc_id, k.sent_id, k.fold, k.pos, a.tag, {top(step)} FROM {source} v JOIN tk_{how} k ON k.doc_id = v.doc_id AND k.sent_id = v.sent_id AND k.pos = v.pos + 1
-    JOIN a ON a.fold = k.fold AND a.prev = v.tag JOIN em_{how} e ON e.fold = k.fold AND e.lang = k.lang AND e.word = k.word AND e.tag = a.tag GROUP BY k.doc_id, k.sent_id, k.fold, k.pos, a.tag),
+    JOIN a ON a.fold = k.fold AND a.prev = v.tag AND a.tag = k.tag GROUP BY k.doc_id, k.sent_id, k.fold, k.pos, a.tag),
 ends_{how} AS (SELECT doc_id, sent_id, max(pos) AS pos FROM tk_{how} GROUP BY ALL),
 done_{how} AS (SELECT doc_id, sent_id, fold, {final} FROM {rows} GROUP BY doc_id, sent_id, fold)"""
 
