@@ -36,6 +36,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from lexiflow.llm import boosting
 from lexiflow.llm.common import pump, slabs
+from lexiflow.plans import spread
 
 TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)"
@@ -396,4 +397,4 @@ def extract(pages: DataFrame, model: boosting.Boosted, keys: list[str], html_col
 
 
 def op2_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return extract(spark.read.parquet(f"{sf_dir}/pages.parquet"), fit(), ["page_id", "url"])
+    return extract(spread(spark.read.parquet(f"{sf_dir}/pages.parquet")), fit(), ["page_id", "url"])

@@ -36,6 +36,7 @@ from pyspark.sql import functions as F
 
 from lexiflow.llm.common import Scratch, pump
 from lexiflow.llm.pieces import UNSAFE
+from lexiflow.plans import spread
 
 LETTERS = regex.compile(r"\p{L}[\p{L}\p{M}]*")
 ASCII = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 else 32 for b in range(128)) + bytes(range(128, 256))
@@ -308,7 +309,7 @@ def held_out(id_col: str = "doc_id"):
 
 
 def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs = spread(spark.read.parquet(f"{sf_dir}/documents.parquet"))
     model = train(docs.filter(~held_out()).select("lang", "text"))
     return identify(docs.select("doc_id", held_out().alias("held_out"), "text"), model, ["doc_id", "held_out"])
 

@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from lexiflow.llm.common import Scratch, pump, slabs
+from lexiflow.plans import spread
 
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 BINS, ROWS = 256, 6
@@ -413,4 +414,4 @@ def _kept_repeats(docs: DataFrame, stay: DataFrame, id_col: str, text_col: str,
 
 
 def op9_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return duplicate_classes(spark.read.parquet(f"{sf_dir}/documents.parquet"), size=2)
+    return duplicate_classes(spread(spark.read.parquet(f"{sf_dir}/documents.parquet")), size=2)

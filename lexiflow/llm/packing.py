@@ -28,6 +28,7 @@ from pyspark.sql.window import Window as W
 
 from lexiflow.llm.common import Scratch, pump, slabs
 from lexiflow.llm.pieces import END_ID, encoder, vocabulary
+from lexiflow.plans import spread
 
 END = np.asarray([END_ID], "<u4").tobytes()
 
@@ -213,4 +214,4 @@ def padding(pieces: DataFrame, limit: int = 2048) -> DataFrame:
 
 
 def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pack(spark.read.parquet(f"{sf_dir}/documents.parquet"), vocabulary("byte_bpe_50k.json"))
+    return pack(spread(spark.read.parquet(f"{sf_dir}/documents.parquet")), vocabulary("byte_bpe_50k.json"))

@@ -36,6 +36,7 @@ from pyspark.sql import functions as F
 
 from lexiflow.llm.common import pump, slabs
 from lexiflow.llm.pieces import BYTE_SPLIT, UNSAFE, byte_alphabet, vocabulary
+from lexiflow.plans import spread
 
 #: Fixed value: the vocabulary's split for any Unicode text.
 ANY_SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
@@ -410,4 +411,4 @@ def special_strings(path: str) -> list[str]:
 
 
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return count_tokens(spark.read.parquet(f"{sf_dir}/documents.parquet"), vocabulary("byte_bpe_50k.json"))
+    return count_tokens(spread(spark.read.parquet(f"{sf_dir}/documents.parquet")), vocabulary("byte_bpe_50k.json"))

@@ -32,6 +32,7 @@ from pyspark.sql import types as T
 
 from lexiflow.llm.common import Scratch, pump, slabs
 from lexiflow.llm.pieces import END_ID, encoder, vocabulary, vocabulary_size
+from lexiflow.plans import spread
 
 MAGIC, BLOCK, SEGMENT = b"LXD1", 512, 1 << 18
 SHARD, CUTS = 64 << 20, 10_000
@@ -214,5 +215,5 @@ def read_token_files(segments: DataFrame) -> DataFrame:
 
 
 def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs = spread(spark.read.parquet(f"{sf_dir}/documents.parquet"))
     return read_token_files(write_token_files(docs, Scratch(spark, "token-files"), vocabulary("word_bpe_49k.json")))
