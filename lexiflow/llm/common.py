@@ -31,7 +31,8 @@ class Scratch:
     """One run's folder below the shared one; tables written here cut the lineage.
 
     A written table survives the loss of executors. ``drop`` removes a table that
-    no later step reads.
+    no later step reads; the others stay, as results are read from them later, until the
+    shared folder is cleared.
     """
 
     def __init__(self, spark: SparkSession, tag: str):

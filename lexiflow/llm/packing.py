@@ -11,7 +11,9 @@ places in order. Only the histogram reaches the driver.
 
 Null or empty texts are documents of the end token alone. Repeated rows are
 packed as often as they occur. An empty table gives no pieces. Ties are ranked
-by id, start and checksum, so a rerun gives the same plan.
+by id, start and checksum, so a rerun gives the same plan. Texts are packed whole, however
+long: each full block is a piece. Only the two columns named are read, so others may
+have any name.
 """
 
 from __future__ import annotations
