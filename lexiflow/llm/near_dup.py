@@ -34,7 +34,8 @@ from lexiflow.plans import spread
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 BINS, ROWS = 256, 6
 M1, M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
-BROADCAST_ROWS, BROADCAST_IDS = 250_000, 1_000_000
+#: Rows of a broadcast side at most: of any kind, and of a few numbers keyed by one.
+BROADCAST_ROWS, BROADCAST_IDS = 100_000, 500_000
 TURNS = 2
 WORDS_KEPT = 200_000
 _known: dict[bytes, int] = {}
@@ -230,7 +231,7 @@ class Classes:
         # buckets with one node lead nowhere
         keys = nodes.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("centre"), F.min_by("n_shingles", "node").alias("centre_size")).filter("n > 1")
         keys = keep(keys, "keys")
-        self.buckets = keep(nodes.join(small(keys), "key"), "buckets")
+        self.buckets = keep(nodes.join(small(keys, BROADCAST_IDS), "key"), "buckets")
         links = self._tied(named) if tie else None
         stars = self.buckets.filter("node != centre").filter(self._fits("n_shingles", "centre_size")).select(F.col("centre").alias("a"), F.col("node").alias("b")).distinct()
         self.held = self._held_texts()
@@ -268,22 +269,29 @@ class Classes:
         """Classes after stars around other centres and, for what is then still apart in a bucket, block by block."""
         edges = lambda c: c.select(F.col("node").alias("a"), F.col("root").alias("b"))
         for turn in range(1, TURNS + 1):
-            left = self.scratch.keep(_open_buckets(self.buckets, classes), f"open-{turn}")
+            left = self._open(classes, f"{turn}")
             if not left.limit(1).count():
                 return classes
             order = F.xxhash64("node", F.lit(turn))
             centres = left.groupBy("key").agg(*[F.min_by(c, order).alias(f"c_{c}") for c in ("node", "root", "n_shingles")])
-            spread = left.join(small(self.scratch.keep(centres, f"centres-{turn}")), "key").filter("root != c_root").filter(self._fits("n_shingles", "c_n_shingles"))
+            spread = left.join(small(self.scratch.keep(centres, f"centres-{turn}"), BROADCAST_IDS), "key").filter("root != c_root").filter(self._fits("n_shingles", "c_n_shingles"))
             more = self._settled(spread.select(F.col("c_node").alias("a"), F.col("node").alias("b")).distinct(), turn)
             if not more.limit(1).count():
                 break
             classes = components(self.scratch, edges(classes).unionByName(more), f"classes-{turn}")
-        left = self.scratch.keep(_open_buckets(self.buckets, classes), "open-last")
+        left = self._open(classes, "last")
         if left.limit(1).count():
             more = self.scratch.keep(_rest_links(self.scratch, self.held, left, self.size, self.percent), "links-rest")
             classes = components(self.scratch, edges(classes).unionByName(more), "classes-last")
         return classes
 
+    def _open(self, classes: DataFrame, name: str) -> DataFrame:
+        """(key, node, n_shingles, root) of the buckets of three nodes or more that still span several classes."""
+        held = self.buckets.filter("n > 2").select("key", "node", "n_shingles").join(classes, "node", "left").withColumn("root", F.coalesce("root", "node"))
+        held = self.scratch.keep(held, f"held-{name}")
+        spans = held.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo != hi").select("key")
+        return self.scratch.keep(held.join(small(self.scratch.keep(spans, f"spans-{name}"), BROADCAST_IDS), "key"), f"open-{name}")
+
     def named_classes(self) -> DataFrame:
         """(same, class_id, first_same): least id of each node's class, and of that id's nodes in the class the first by digest."""
         nodes = self.classes.unionByName(self.classes.select(F.col("root").alias("node"), "root").distinct())
@@ -315,13 +323,6 @@ def duplicate_classes(docs: DataFrame, size: int = 5, percent: int = 80, id_col:
     return out.select(F.col("id").alias(id_col), "n_shingles", least.alias("component_id"), F.coalesce(F.col("id") == least, F.lit(True)).alias("kept"))
 
 
-def _open_buckets(buckets: DataFrame, classes: DataFrame) -> DataFrame:
-    """(key, node, n_shingles, root) of the buckets of three nodes or more that still span several classes."""
-    held = buckets.filter("n > 2").select("key", "node", "n_shingles").join(classes, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    spans = held.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo != hi").select("key")
-    return held.join(spans, "key")
-
-
 def _rest_links(scratch: Scratch, texts: DataFrame, rest: DataFrame, size: int, percent: int, few: int = 64, many: int = 256, hashes: int = 1 << 20) -> DataFrame:
     """Links (a, b) between nodes of different classes in the open buckets, from full sets.
 
