@@ -180,25 +180,28 @@ def components(scratch: Scratch, edges: DataFrame, tag: str, rounds: int = 40) -
     """(node, root): least node reachable over ``edges`` (a, b), for nodes that have an edge.
 
     Large-star and small-star steps in turn; each step's table is written, so the
-    lineage stays short. A hub's neighbours are never gathered: only their least is.
+    lineage stays short. A hub's neighbours are never gathered: only their least is, and
+    it goes to them by broadcast unless the edges have more than ``BROADCAST_IDS`` ends.
     """
     both = lambda e: e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
     now = scratch.keep(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a != b").distinct(), f"{tag}-0")
+    n = now.count()
     for step in range(rounds):
+        sent = F.broadcast if 2 * n <= BROADCAST_IDS else (lambda df: df)
         # large star: every neighbour above the node goes to the least of the neighbourhood
         near = both(now)
         least = near.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = near.join(least, "a").filter("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a != b").distinct()
+        large = near.join(sent(least), "a").filter("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a != b").distinct()
         # small star: a node and its lower neighbours go to the least of them
         low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a")
-        nxt = small.select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b"))).filter("a != b").distinct()
+        lowest = large.join(sent(low), "a")
+        nxt = lowest.select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b"))).filter("a != b").distinct()
         nxt = scratch.keep(nxt, f"{tag}-{step + 1}")
         # all edges point at a root iff no target is a source and each source has one target
         facts = nxt.agg(F.count("*").alias("n"), F.count_distinct("a").alias("sources")).first()
         deep = nxt.join(nxt.select(F.col("a").alias("b")), "b", "left_semi").limit(1).count() if facts["n"] == facts["sources"] else 1
         scratch.drop(f"{tag}-{step}")
-        now = nxt
+        now, n = nxt, facts["n"]
         if not deep:
             break
     else:
