@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from lexiflow.packs.latin import ACCENTS
+from lexiflow.plans import matched
 
 #: Letters of German and what stands for them.
 EXPAND = (("ä", "ae"), ("ö", "oe"), ("ü", "ue"), ("ß", "ss"))
@@ -34,7 +35,7 @@ def one_edit(words: DataFrame, lexicon: DataFrame, least: int = 4) -> DataFrame:
     keys = F.posexplode(F.expr("transform(sequence(0, length(word)), i -> CASE WHEN i = 0 THEN word ELSE concat(left(word, i - 1), substr(word, i + 1)) END)"))
     known = lexicon.filter(F.length("word") >= least).select("lang", F.col("word").alias("candidate"), "n", keys.alias("there", "key"))
     odd = words.filter(F.length("word") >= least).select("lang", "word", keys.alias("here", "key"))
-    near = odd.join(known, ["lang", "key"]).filter("here = there OR here = 0 OR there = 0").select("lang", "word", "candidate", "n").distinct()
+    near = matched(odd, known, ["lang", "key"]).filter("here = there OR here = 0 OR there = 0").select("lang", "word", "candidate", "n").distinct()
     return near.groupBy("lang", "word").agg(F.max(F.struct("n", "candidate")).alias("m"), F.count("*").alias("candidates")).select("lang", "word", F.col("m.candidate").alias("suggestion"), "candidates")
 
 

@@ -4,7 +4,7 @@ import pytest
 
 from lexiflow import plans
 from lexiflow.catalog import all_queries
-from lexiflow.operators import segment
+from lexiflow.operators import segment, spell
 
 QUERIES = all_queries()[0]
 
@@ -41,3 +41,12 @@ def test_pieces_of_words_are_not_broadcast(lexicon, monkeypatch):
     shuffled = segment.known_pieces(words, known, 2)
     assert "BroadcastHashJoin" not in shuffled._jdf.queryExecution().executedPlan().toString()
     assert want and sorted(shuffled.collect()) == sorted(want)
+
+
+def test_keys_of_rare_words_are_not_broadcast(lexicon, monkeypatch):
+    monkeypatch.setattr(plans, "BROADCAST_BYTES", 0)
+    near = spell.one_edit(lexicon.filter("n < 50"), lexicon.filter("n >= 50"))
+    assert not sent(near)
+    shuffled = near.collect()
+    monkeypatch.setattr(plans, "BROADCAST_BYTES", 64 << 20)
+    assert sorted(spell.one_edit(lexicon.filter("n < 50"), lexicon.filter("n >= 50")).collect()) == sorted(shuffled)
