@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterable, Iterator
@@ -71,6 +74,27 @@ def pump(df: DataFrame, schema: str | StructType, work: Callable[[], Callable[[p
     return df.mapInArrow(run, schema)
 
 
+_memos: list[dict] = []
+
+
+def worker_memo() -> dict:
+    """A dictionary that the tasks of a Python worker share, known to ``only``."""
+    _memos.append({})
+    return _memos[-1]
+
+
+def only(memo: dict) -> None:
+    """Empties the memos of other operators and gives their memory back: a worker outlives the stage that filled them."""
+    others = [m for m in _memos if m is not memo and m]
+    for m in others:
+        m.clear()
+    if others:
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        with contextlib.suppress(OSError, AttributeError):  # only glibc has it
+            ctypes.CDLL(None).malloc_trim(0)
+
+
 def slabs(texts: list[str | None], limit: int = 1 << 20) -> Iterator[tuple[int, int]]:
     """Index ranges of about ``limit`` characters, so that per-batch lists stay small.
     A single longer text makes a range of its own."""

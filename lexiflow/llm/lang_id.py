@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lexiflow.llm.common import Scratch, pump
+from lexiflow.llm.common import Scratch, only, pump, worker_memo
 from lexiflow.llm.pieces import UNSAFE
 from lexiflow.plans import spread
 
@@ -255,12 +255,13 @@ def train(rows: DataFrame, lang_col: str = "lang", text_col: str = "text", growt
     return model
 
 
-_scorers: dict[int, Scorer] = {}
+_scorers: dict[str, Scorer] = worker_memo()
 
 
 def scorer(shared) -> Scorer:
     """One scorer a worker and model."""
     if shared.value[0] not in _scorers:
+        only(_scorers)
         _scorers.clear()
         _scorers[shared.value[0]] = Scorer(shared.value[1])
     return _scorers[shared.value[0]]

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from lexiflow.llm.common import Scratch, pump, slabs
+from lexiflow.llm.common import Scratch, only, pump, slabs, worker_memo
 from lexiflow.plans import spread
 
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -38,7 +38,7 @@ M1, M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 BROADCAST_ROWS, BROADCAST_IDS = 100_000, 500_000
 TURNS = 2
 WORDS_KEPT = 200_000
-_known: dict[bytes, int] = {}
+_known: dict[bytes, int] = worker_memo()
 
 
 def words(text: str | None) -> list[bytes]:
@@ -54,6 +54,8 @@ def word_hashes(ws: list[bytes]) -> np.ndarray:
     try:
         return np.fromiter(map(_known.__getitem__, ws), np.uint64, len(ws))
     except KeyError:
+        if not _known:
+            only(_known)
         if len(_known) > WORDS_KEPT:
             _known.clear()
         for w in set(ws).difference(_known):

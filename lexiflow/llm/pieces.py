@@ -15,6 +15,8 @@ import struct
 
 import numpy as np
 
+from lexiflow.llm.common import only, worker_memo
+
 END_ID = 1
 #: Only these characters take the memo: ASCII without the separators 1C-1F, the
 #: letters of Latin-1 and of Latin Extended-A (but the dotted capital I).
@@ -93,12 +95,13 @@ class Memo(dict):
             del self[piece]
 
 
-_encoders: dict[tuple[str, str, int], PieceEncoder] = {}
+_encoders: dict[tuple[str, str, int], PieceEncoder] = worker_memo()
 
 
 def encoder(path: str, kind: str, width: int = 4) -> PieceEncoder:
     """One encoder a Python worker, so that tasks share its memo."""
     if (path, kind, width) not in _encoders:
+        only(_encoders)
         _encoders[path, kind, width] = PieceEncoder(path, kind, width, MEMO[kind])
     return _encoders[path, kind, width]
 
