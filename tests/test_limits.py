@@ -4,7 +4,7 @@ import pytest
 
 from lexiflow import plans
 from lexiflow.catalog import all_queries
-from lexiflow.operators import segment, spell
+from lexiflow.operators import segment, spell, tagger
 
 QUERIES = all_queries()[0]
 
@@ -50,3 +50,20 @@ def test_keys_of_rare_words_are_not_broadcast(lexicon, monkeypatch):
     shuffled = near.collect()
     monkeypatch.setattr(plans, "BROADCAST_BYTES", 64 << 20)
     assert sorted(spell.one_edit(lexicon.filter("n < 50"), lexicon.filter("n >= 50")).collect()) == sorted(shuffled)
+
+
+def test_only_tags_that_a_word_can_have_are_walked():
+    trans = {t: [-5] * len(tagger.TAGS) for t in (tagger.START, *tagger.TAGS)}
+    one = [tagger.NEVER] * len(tagger.TAGS)
+    one[2] = -1
+    assert tagger.states(one) == ((2, "c", -1),) and len(tagger.states([tagger.NEVER] * len(tagger.TAGS))) == len(tagger.TAGS)
+    assert tagger.viterbi([one] * 3, trans, 2) == [(-18, "ccc")] and tagger.viterbi([one] * 3, trans) == [(-18, "ccc")]
+
+
+def test_paths_do_not_depend_on_which_words_are_sent(spark, sf, monkeypatch):
+    from lexiflow.catalog import tagging
+
+    run = tagging.Run(spark, sf)
+    every = {r for r in run.decode("morph").collect()}
+    monkeypatch.setattr(tagger, "HEAD", 5)
+    assert {r for r in run.decode("morph").collect()} == every and every
