@@ -512,6 +512,20 @@ def test_urls_against_plain_code(spark, sf):
     assert none.count() == 0
 
 
+def test_url_models_count_every_labelled_url(spark):
+    """More labelled URLs a class than any sample: all of them are counted, and the threshold separates all of them."""
+    urls = [f"http://news{i % 97}.org/fr/story-{i}?x={i % 3}" for i in range(6_000)] + [f"http://{'pills' if i % 2 else 'bets'}{i % 89}.net/win/{i}" for i in range(6_000)] * 2
+    model = url_filter.fit(spark.createDataFrame([(u,) for u in urls], "url string"))
+    texts = {v: {p[0] + p[1] for p in map(plain_url, urls) if p[3] == v} for v in ("allow", "block")}
+    for held, verdict in ((model.good, "allow"), (model.bad, "block")):
+        want = url_filter.CharModel(texts[verdict])
+        assert len(texts[verdict]) == 6_000 and held.seen == want.seen and held.size == want.size == len(set().union(*texts[verdict])) + 2
+    assert all(model.score(x) > 0 for x in texts["allow"]) and all(model.score(x) < 0 for x in texts["block"])
+    few = url_filter.fit(spark.createDataFrame([("http://a.org/fr/1",), ("http://b.net/2",)], "url string"))
+    assert few.ready and few.score("a.org/fr/1") > 0 > few.score("b.net/2")
+    assert not url_filter.fit(spark.createDataFrame([("http://a.org/fr/1",)], "url string")).ready
+
+
 def test_html_text(spark, sf):
     model = html_text.fit()
     wrong = total = 0
