@@ -6,7 +6,7 @@ import pytest
 from lexiflow.catalog import all_queries
 
 QUERIES, ORACLES = all_queries()
-NAMES = ("hamza_family",)
+NAMES = ("ezafe_rewrite", "hamza_family")
 ROWS = [(1, "en", "The unhappy painter quickly re-painted a fine house."), (2, "de", "Die Zeitungen der Freiheit, unmöglich."), (3, "fr", "خانۀ من est grand, déjà vu."), (4, "es", None), (5, None, "no language"), (6, "en", ""), (7, "en", "... 12 !"), (8, "de", "ſtar Ωmega r n t")]
 
 
@@ -37,3 +37,5 @@ def test_planted_spellings_are_put_right(spark, tmp_path):
     spark.createDataFrame(rows, "doc_id bigint, lang string, text string").write.parquet(f"file://{tmp_path}/documents.parquet")
     got = QUERIES["hamza_family"](spark, f"file://{tmp_path}").first()
     assert (got.n_words, got.n_variants) == (4, 4) and got.standard == digest("مسئولان آمریکایی مؤثر مؤثر") and got.dirty == digest("مسؤولان آمریکائی موثر موثر")
+    marks = {r.mode: r for r in QUERIES["ezafe_rewrite"](spark, f"file://{tmp_path}").collect()}
+    assert set(marks) == {"canonical", "literal"} and marks["literal"].n_marks == 0 and marks["literal"].output == digest("Even her cat sat.")
