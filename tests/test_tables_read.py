@@ -6,7 +6,7 @@ import pytest
 from lexiflow.catalog import all_queries
 
 QUERIES, ORACLES = all_queries()
-NAMES = ("ezafe_rewrite", "fsa_edges", "fsa_stats", "hamza_family")
+NAMES = ("ezafe_rewrite", "fsa_edges", "fsa_paths", "fsa_stats", "hamza_family")
 ROWS = [(1, "en", "The unhappy painter quickly re-painted a fine house."), (2, "de", "Die Zeitungen der Freiheit, unmöglich."), (3, "fr", "خانۀ من est grand, déjà vu."), (4, "es", None), (5, None, "no language"), (6, "en", ""), (7, "en", "... 12 !"), (8, "de", "ſtar Ωmega r n t")]
 
 
