@@ -67,3 +67,27 @@ def test_paths_do_not_depend_on_which_words_are_sent(spark, sf, monkeypatch):
     every = {r for r in run.decode("morph").collect()}
     monkeypatch.setattr(tagger, "HEAD", 5)
     assert {r for r in run.decode("morph").collect()} == every and every
+
+
+def test_all_sentences_at_once_equal_one_by_one():
+    """Ties, words with one tag, words with none, long runs of unsure words and empty sentences, against the walk of one sentence."""
+    import random
+
+    import numpy as np
+
+    rng, size = random.Random(3), len(tagger.TAGS)
+    trans = [[[-rng.choice((1, 1, 2, 5)) for _ in range(size)] for _ in range(size + 1)] for _ in range(2)]
+    rows = [[e if rng.random() < few else tagger.NEVER for e in (-rng.choice((1, 2, 2, 3)) for _ in range(size))] for few in (0, 0.1, 0.1, 0.2, 0.5, 1) for _ in range(6)]
+    held = [tagger.states(r) for r in rows]
+    table = np.full((len(rows), size), tagger.OUT, np.int64)
+    for i, found in enumerate(held):
+        for j, _, e in found:
+            table[i, j] = e
+    sentences = [[rng.randrange(len(rows)) for _ in range(rng.choice((0, 1, 2, 3, 8, 40)))] for _ in range(300)]
+    which = [rng.randrange(2) for _ in sentences]
+    scores, letters = tagger.best_of_all(table, np.array([x for s in sentences for x in s], np.int64), np.array([len(s) for s in sentences]), np.array(which), np.array(trans, np.int64))
+    text = letters.tobytes().decode()
+    for s, w, score in zip(sentences, which, scores.tolist()):
+        path, text = text[: len(s)], text[len(s) :]
+        assert (score, path) == (tagger.best_paths([held[x] for x in s], trans[w][-1], trans[w][:-1])[0] if s else (0, ""))
+    assert not text
