@@ -82,24 +82,43 @@ def dictionary(types: DataFrame, lexicon: Lexicon, packs: dict[str, LanguagePack
     return out.unionByName(some).unionByName(rest.select("lang", "word", F.lit("unknown").alias("how"), F.lit("unknown").alias("tag"), F.col("word").alias("std")))
 
 
-def recognise(toks: DataFrame, lexicon: Lexicon, packs: dict[str, LanguagePack]) -> DataFrame:
-    """Adds how, tag, std to tokens (lang, word, ...): types are looked up once and attached by measured size."""
-    types = toks.groupBy("lang", "word").agg(F.count("*").alias("n"))
+def paired(texts: DataFrame, keys: list[str]) -> DataFrame:
+    """The same with the word that follows (``next``), out of the text's array."""
+    words = X.runs(F.lower("text"))
+    flat = F.posexplode(F.transform(words, lambda w, i: F.struct(w.alias("word"), F.get(words, i + 1).alias("next"))))
+    return texts.select(*keys, "lang", flat.alias("pos", "t")).select(*keys, "lang", "pos", "t.word", "t.next")
+
+
+def recognise(toks: DataFrame, lexicon: Lexicon, packs: dict[str, LanguagePack], types: DataFrame | None = None) -> DataFrame:
+    """Adds how, tag, std to tokens (lang, word, ...): types (lang, word, n), counted here if not given, are looked up once and attached by measured size."""
+    types = written(toks.groupBy("lang", "word").agg(F.count("*").alias("n")) if types is None else types, "types")
     found = written(dictionary(types.select("lang", "word"), lexicon, packs).join(types, ["lang", "word"]), "dictionary")
     return attach(toks, found, ["lang", "word"], choose(found)).drop("n")
 
 
+def listed(toks: DataFrame, lexicon: Lexicon) -> DataFrame:
+    """``next`` gives way to ``listed``: whether the lexicon has the word and the next one as one. A lexicon, or else the part of it
+    that is asked for, meets the tokens by broadcast if its measured size allows, so that they are not shuffled for it."""
+    known = lexicon.least(lexicon.known).select("lang", F.col("word").alias("whole"))
+    toks = toks.withColumn("whole", F.concat("word", "next")).drop("next")
+    if choose(known, "whole").how != "broadcast":
+        known = written(toks.filter("whole IS NOT NULL").select("lang", "whole").distinct().join(known, ["lang", "whole"]), "wholes")
+    hit = known.withColumn("listed", F.lit(True))
+    both = toks.join(F.broadcast(hit) if choose(known, "whole").how == "broadcast" else hit, ["lang", "whole"], "left")
+    return both.withColumn("listed", F.coalesce("listed", F.lit(False))).drop("whole")
+
+
 def join_apart(toks: DataFrame, lexicon: Lexicon, keys: list[str]) -> DataFrame:
     """(keys, pos, std, joined) of recognised tokens: two neighbours of which one is no known word become one where the
-    lexicon has their joined form. Of runs of such neighbours the first, third, ... join, so none joins twice."""
+    lexicon has their joined form. Of runs of such neighbours the first, third, ... join, so none joins twice.
+    Tokens are shuffled once if they come with ``listed``."""
     order = W.partitionBy(*keys).orderBy("pos")
-    unknown = ~F.col("how").isin("closed", "lexicon")
-    letters = ~F.col("how").isin("form")
-    near = toks.withColumns({"next": F.lead("word").over(order), "odd": unknown, "odd_next": F.lead(unknown).over(order), "plain": letters, "plain_next": F.lead(letters).over(order)})
-    near = near.withColumn("whole", F.when(F.col("plain") & F.col("plain_next") & (F.col("odd") | F.col("odd_next")), F.concat("word", "next")))
-    known = lexicon.least(lexicon.known).select("lang", F.col("word").alias("whole"), F.lit(True).alias("hit"))
-    asked = near.filter("whole IS NOT NULL").select("lang", "whole").distinct().join(known, ["lang", "whole"])
-    hit = near.join(asked, ["lang", "whole"], "left").withColumn("hit", F.coalesce("hit", F.lit(False)))
+    if "listed" not in toks.columns:
+        toks = listed(toks.withColumn("next", F.lead("word").over(order)), lexicon)
+    # only what the windows need, a standard form only where it is another
+    slim = toks.select(*keys, "pos", "word", F.when(F.col("std") != F.col("word"), F.col("std")).alias("std"), "listed", (~F.col("how").isin("closed", "lexicon")).alias("odd"), (F.col("how") != "form").alias("plain"))
+    near = slim.withColumns({"next": F.lead("word").over(order), "odd_next": F.lead("odd").over(order), "plain_next": F.lead("plain").over(order)})
+    hit = near.withColumn("hit", F.coalesce(F.col("listed") & F.col("plain") & F.col("plain_next") & (F.col("odd") | F.col("odd_next")), F.lit(False)))
     run = F.sum(F.when(F.col("hit"), 0).otherwise(1)).over(order)
     place = F.row_number().over(W.partitionBy(*keys, "run").orderBy("pos"))
     marked = hit.withColumn("run", run).withColumn("place", place)
@@ -107,7 +126,7 @@ def join_apart(toks: DataFrame, lexicon: Lexicon, keys: list[str]) -> DataFrame:
     opened = F.max(F.when(F.col("hit"), 0).otherwise(1)).over(W.partitionBy(*keys, "run"))
     marked = marked.withColumn("joins", F.col("hit") & ((F.col("place") - opened) % 2 == 1))
     after = marked.withColumn("gone", F.coalesce(F.lag("joins").over(order), F.lit(False)))
-    return after.filter("NOT gone").select(*keys, "pos", F.when(F.col("joins"), F.col("whole")).otherwise(F.col("std")).alias("std"), F.col("joins").alias("joined"))
+    return after.filter("NOT gone").select(*keys, "pos", F.when(F.col("joins"), F.concat("word", "next")).otherwise(F.coalesce("std", "word")).alias("std"), F.col("joins").alias("joined"))
 
 
 def render(toks: DataFrame, keys: list[str]) -> DataFrame:
@@ -120,8 +139,9 @@ def correct(texts: DataFrame, lexicon: Lexicon, packs: dict[str, LanguagePack],
     """(keys, standard, n_tokens) of (keys, lang, text): the whole chain."""
     pack = next(iter(packs.values()))
     cleaned = texts.withColumn("text", clean(F.lower("text"), pack))
-    toks = written(recognise(tokens(cleaned, keys), lexicon, packs), "tokens")
-    return render(join_apart(toks, lexicon, keys), keys)
+    toks = paired(cleaned, keys)
+    types = toks.groupBy("lang", "word").agg(F.count("*").alias("n"))
+    return render(join_apart(recognise(listed(toks, lexicon), lexicon, packs, types), lexicon, keys), keys)
 
 
 # --- contextual rules ------------------------------------------------------------------

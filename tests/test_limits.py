@@ -91,3 +91,22 @@ def test_all_sentences_at_once_equal_one_by_one():
         path, text = text[: len(s)], text[len(s) :]
         assert (score, path) == (tagger.best_paths([held[x] for x in s], trans[w][-1], trans[w][:-1])[0] if s else (0, ""))
     assert not text
+
+
+def test_chain_shuffles_tokens_once(spark, sf, monkeypatch):
+    """Words and joined forms reach the tokens by broadcast, so only the order within a text takes a shuffle; without broadcasts the texts are equal."""
+    from pyspark.sql import functions as F
+
+    from lexiflow.catalog import chain as catalog
+    from lexiflow.operators import chain
+    from lexiflow.packs import LATIN
+
+    texts = catalog.sources(spark, sf).filter("src != 'pages'").filter(F.crc32(F.col("key").cast("binary")) % 4 == 0)
+    lexicon = catalog.lexicon_of(spark, sf)
+    out = chain.correct(texts, lexicon, LATIN, ["key"])
+    before = out._jdf.queryExecution().executedPlan().toString()
+    dealt = [line for line in before.splitlines() if "Exchange hashpartitioning" in line]
+    assert len(dealt) == 1 and "hashpartitioning(key" in dealt[0]
+    want = sorted(out.collect())
+    monkeypatch.setattr("lexiflow.operators.chain.choose", lambda df, *a: plans.choose(df, *a, limit=0))
+    assert sorted(chain.correct(texts, lexicon, LATIN, ["key"]).collect()) == want and want
