@@ -64,12 +64,12 @@ def test_words_of_no_language_have_no_path(spark, odd, tmp_path):
     docs.coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
     con = duckdb.connect()
     con.sql(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
-    for name in ("cv_accuracy",):
+    for name in ("cv_accuracy", "cv_accuracy_baseline"):
         got = tagging.QUERIES[name](spark, str(tmp_path)).select("fold", "tokens", "right").collect()
         assert sorted(map(tuple, got)) == sorted(con.sql(tagging.ORACLES[name]).select("fold", "tokens", '"right"').fetchall())
 
 
-@pytest.mark.parametrize("name", ["cv_gain", "cv_accuracy", "known_unknown_accuracy"])
+@pytest.mark.parametrize("name", ["cv_gain", "cv_accuracy", "known_unknown_accuracy", "cv_accuracy_baseline"])
 def test_tokens_are_not_shuffled(spark, sf, monkeypatch, name):
     monkeypatch.setattr(tagger, "attach", None)
     plan = tagging.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
