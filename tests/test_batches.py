@@ -69,7 +69,7 @@ def test_words_of_no_language_have_no_path(spark, odd, tmp_path):
         assert sorted(map(tuple, got)) == sorted(con.sql(tagging.ORACLES[name]).select("fold", "tokens", '"right"').fetchall())
 
 
-@pytest.mark.parametrize("name", ["cv_gain", "cv_accuracy", "known_unknown_accuracy", "cv_accuracy_baseline"])
+@pytest.mark.parametrize("name", ["cv_gain", "cv_accuracy", "known_unknown_accuracy", "cv_accuracy_baseline", "morph_viterbi"])
 def test_tokens_are_not_shuffled(spark, sf, monkeypatch, name):
     monkeypatch.setattr(tagger, "attach", None)
     plan = tagging.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
