@@ -24,7 +24,8 @@ def odd(spark, tmp_path_factory):
 def test_words_tags_and_sentences_are_those_of_the_sentence_tagger(spark, odd):
     got = {}
     for r in base.tagged_batches(spark, odd).collect():
-        n = {c: np.frombuffer(r[c], k).tolist() for c, k in (("sent_id", np.int32), ("size", np.int32), ("fold", np.uint8), ("at", np.int32), ("tag", np.uint8))}
+        n = {c: batches.unsqueezed(r[c], k).tolist() for c, k in (("sent_id", np.int32), ("size", np.int32), ("fold", np.uint8), ("at", np.int32), ("tag", np.uint8))}
+        assert batches.unsqueezed(r.names).decode().split(batches.WORDS) == [x.word for x in r.types]
         at = 0
         for doc, sent, size, fold in zip(r.doc_id, n["sent_id"], n["size"], n["fold"]):
             words = [r.types[k] for k in n["at"][at : at + size]]
