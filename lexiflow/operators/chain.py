@@ -82,11 +82,15 @@ def dictionary(types: DataFrame, lexicon: Lexicon, packs: dict[str, LanguagePack
     return out.unionByName(some).unionByName(rest.select("lang", "word", F.lit("unknown").alias("how"), F.lit("unknown").alias("tag"), F.col("word").alias("std")))
 
 
-def paired(texts: DataFrame, keys: list[str]) -> DataFrame:
-    """The same with the word that follows (``next``), out of the text's array."""
-    words = X.runs(F.lower("text"))
-    flat = F.posexplode(F.transform(words, lambda w, i: F.struct(w.alias("word"), F.get(words, i + 1).alias("next"))))
-    return texts.select(*keys, "lang", flat.alias("pos", "t")).select(*keys, "lang", "pos", "t.word", "t.next")
+def split(texts: DataFrame, keys: list[str]) -> DataFrame:
+    """(keys, lang, words) of (keys, lang, text): lower-cased tokens, runs detached, as an array."""
+    return texts.select(*keys, "lang", X.runs(F.lower("text")).alias("words"))
+
+
+def paired(held: DataFrame, keys: list[str]) -> DataFrame:
+    """(keys, lang, pos, word, next) of (keys, lang, words): words, each with the one that follows."""
+    both = F.arrays_zip(F.col("words").alias("word"), F.slice("words", 2, F.greatest(F.size("words"), F.lit(0))).alias("next"))
+    return held.select(*keys, "lang", F.posexplode(both).alias("pos", "t")).select(*keys, "lang", "pos", "t.word", "t.next")
 
 
 def recognise(toks: DataFrame, lexicon: Lexicon, packs: dict[str, LanguagePack], types: DataFrame | None = None) -> DataFrame:
@@ -139,8 +143,10 @@ def correct(texts: DataFrame, lexicon: Lexicon, packs: dict[str, LanguagePack],
     """(keys, standard, n_tokens) of (keys, lang, text): the whole chain."""
     pack = next(iter(packs.values()))
     cleaned = texts.withColumn("text", clean(F.lower("text"), pack))
-    toks = paired(cleaned, keys)
-    types = toks.groupBy("lang", "word").agg(F.count("*").alias("n"))
+    # written: texts are cleaned and split once, not once a step or, inside a function over their words, once a word
+    held = written(split(cleaned, keys), "words")
+    toks = paired(held, keys)
+    types = held.select("lang", F.explode("words").alias("word")).groupBy("lang", "word").agg(F.count("*").alias("n"))
     return render(join_apart(recognise(listed(toks, lexicon), lexicon, packs, types), lexicon, keys), keys)
 
 
